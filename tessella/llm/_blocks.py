@@ -40,8 +40,20 @@ def counted(keys: np.ndarray, weight: np.ndarray | None = None) -> tuple[np.ndar
     if weight is None:
         keys = np.sort(keys)
         new = np.flatnonzero(np.append(True, keys[1:] != keys[:-1]))
-        return keys[new], np.diff(np.append(new, len(keys)))
+        return keys[new], np.diff(np.append(new, len(keys)))  # by sorting: faster than np.unique's hashing here
     order = np.argsort(keys, kind="stable")
     keys = keys[order]
     new = np.flatnonzero(np.append(True, keys[1:] != keys[:-1]))
     return keys[new], np.add.reduceat(weight[order], new)
+
+
+def pack_sorted(x: np.ndarray) -> bytes:
+    """Sorted integers as differences with their bytes in planes, which leaves the high planes to compression."""
+    step = np.diff(x, prepend=x.dtype.type(0))
+    return pack(step.view(np.uint8).reshape(-1, x.dtype.itemsize).T)
+
+
+def unpack_sorted(b: bytes, kind) -> np.ndarray:
+    size = np.dtype(kind).itemsize
+    planes = unpack(b, np.uint8).reshape(size, -1)
+    return np.cumsum(np.ascontiguousarray(planes.T).view(kind).ravel(), dtype=kind)

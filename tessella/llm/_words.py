@@ -66,6 +66,23 @@ def text_buffers(arr: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw[off[0] : off[-1]], off - off[0]
 
 
+def span_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, step: int = 1 << 19) -> np.ndarray:
+    """Polynomial hashes (before mixing) of the byte spans, which are sorted by start; runs of about ``step`` bytes at a
+    time, so that the arrays stay in cache and the table of powers stays small."""
+    out = np.zeros(len(starts), _U)
+    if not len(starts):
+        return out
+    cut = np.unique(np.searchsorted(starts, np.arange(0, int(starts[-1]) + step, step)))
+    for a, z in zip(cut[:-1], cut[1:], strict=True):
+        lo, hi = int(starts[a]), int(ends[a:z].max())
+        up, down = _table(hi - lo + 1)
+        run = np.zeros(hi - lo + 1, _U)
+        np.cumsum((raw[lo:hi].astype(_U) + _U(1)) * up[: hi - lo], dtype=_U, out=run[1:])
+        s = starts[a:z] - lo
+        out[a:z] = (run[ends[a:z] - lo] - run[s]) * down[s]
+    return out
+
+
 class Words:
     """The words of one array of texts.
 
@@ -86,10 +103,7 @@ class Words:
         begin[edge] = inside[edge + 1]
         stop[edge - 1] = inside[edge]
         starts, ends = np.flatnonzero(begin), np.flatnonzero(stop) + 1
-        up, down = _table(n + 1)
-        run = np.zeros(n + 1, _U)
-        np.cumsum((raw.astype(_U) + _U(1)) * up[:n], dtype=_U, out=run[1:])
-        self.hash = mix((run[ends] - run[starts]) * down[starts] + (ends - starts).astype(_U) * _U(0xD6E8FEB86659FD93))
+        self.hash = mix(span_hashes(raw, starts, ends) + (ends - starts).astype(_U) * _U(0xD6E8FEB86659FD93))
         self.first = np.searchsorted(starts, off, "left")
         self.doc = np.repeat(np.arange(self.n_docs), np.diff(self.first))
         self.starts, self.ends = starts, ends

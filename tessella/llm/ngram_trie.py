@@ -16,7 +16,8 @@ to 64 occurrences).
 Smoothing, on lookup: p1 = (c+1)/(N+V+1), p2 = (c(vw) + m2 p1)/(c(v) + m2), p3 = (c(uvw) + m3 p2)/(c(uv) + m3), a
 Dirichlet prior from the order below. A text's score is the sum of log10 p3 over its words and its end.
 
-n-grams are told apart by hashes: words by 64 bits, within a shard contexts and successors by 32 bits. Words are
+n-grams are told apart by hashes: words by 64 bits, within a shard contexts and successors by 32 bits, and what stands
+before a pair by 24. Words are
 ``[^\\x20\\x09-\\x0D]+`` with A-Z lower-cased; null and empty texts are one end token; repeated rows count each; an empty
 table gives no rows. Ids may be of any type; the split is by crc32 of the id as text (a null id is no training row).
 """
@@ -31,7 +32,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tessella.llm._blocks import counted, get_block, pack, put_block, unpack
+from tessella.llm._blocks import counted, get_block, pack, pack_sorted, put_block, unpack, unpack_sorted
 from tessella.llm._store import _fs, parts_for, put, saved, shared_dir, whole
 from tessella.llm._words import NON_SPACE, Words, gathered, mix
 from tessella.llm.elias_fano import EliasFano
@@ -70,8 +71,9 @@ class Grams:
         self.u[self.begin] = BEGIN
         self.shards = shards
         self.pair = ((self.v >> _U(32)) << _U(32)) | (self.word >> _U(32))
-        self.owner1 = (self.word % _U(shards)).astype(np.int32)
-        self.owner2 = (mix((self.v & _LOW) * _U(0x9E3779B97F4A7C15) + (self.word & _LOW)) % _U(shards)).astype(np.int32)
+        small = np.uint16 if shards < 1 << 16 else np.int32  # 16 bits are sorted by radix
+        self.owner1 = (self.word % _U(shards)).astype(small)
+        self.owner2 = (mix((self.v & _LOW) * _U(0x9E3779B97F4A7C15) + (self.word & _LOW)) % _U(shards)).astype(small)
         self.order1, self.order2 = np.argsort(self.owner1, kind="stable"), np.argsort(self.owner2, kind="stable")
         self.cut1, self.cut2 = (np.searchsorted(o[p], np.arange(shards + 1)) for o, p in ((self.owner1, self.order1), (self.owner2, self.order2)))
 
@@ -84,7 +86,7 @@ class Grams:
         """(tokens, distinct pairs, numbers, distinct (pair number, u), numbers) of shard ``s``."""
         at = self.order2[self.cut2[s] : self.cut2[s + 1]]
         pair, i = np.unique(self.pair[at], return_inverse=True)
-        triple, j = np.unique((i.astype(_U) << _U(32)) | (self.u[at] >> _U(32)), return_inverse=True)
+        triple, j = np.unique((i.astype(_U) << _U(32)) | (self.u[at] >> _U(40)), return_inverse=True)
         return at, pair, i, triple, j
 
 
@@ -98,7 +100,8 @@ def _ask(g: Grams, train: np.ndarray, s: int) -> bytes | None:
     high = (pair >> _U(32)).astype(np.uint32)
     new = np.flatnonzero(np.append(True, high[1:] != high[:-1])) if len(high) else np.zeros(0, np.int64)
     per = np.bincount((triple >> _U(32)).astype(np.int64), minlength=len(pair))
-    parts = [word.tobytes(), pack(tally(i, at, len(word))), high[new].tobytes(), pack(np.diff(np.append(new, len(high))).astype(np.uint32)), (pair & _LOW).astype(np.uint32).tobytes(), pack(tally(j, bt, len(pair))), pack(per.astype(np.uint32)), (triple & _LOW).astype(np.uint32).tobytes(), pack(tally(k, bt, len(triple)))]
+    u = (triple & _LOW).astype(np.uint32).view(np.uint8).reshape(-1, 4)[:, :3].tobytes()
+    parts = [pack_sorted(word), pack(tally(i, at, len(word))), pack_sorted(high[new]), pack(np.diff(np.append(new, len(high))).astype(np.uint32)), (pair & _LOW).astype(np.uint32).tobytes(), pack(tally(j, bt, len(pair))), pack(per.astype(np.uint32)), u, pack(tally(k, bt, len(triple)))]
     return np.array([len(p) for p in parts], np.int64).tobytes() + b"".join(parts)
 
 
@@ -106,11 +109,13 @@ class _Question:
     def __init__(self, blob: bytes):
         cut = np.append(0, np.cumsum(np.frombuffer(blob[:72], np.int64))) + 72
         part = [blob[a:z] for a, z in zip(cut[:-1], cut[1:], strict=True)]
-        self.word, self.c1 = np.frombuffer(part[0], _U), unpack(part[1], np.uint32)
-        high = np.repeat(np.frombuffer(part[2], np.uint32), unpack(part[3], np.uint32))
+        self.word, self.c1 = unpack_sorted(part[0], _U), unpack(part[1], np.uint32)
+        high = np.repeat(unpack_sorted(part[2], np.uint32), unpack(part[3], np.uint32))
         self.pair, self.c2 = (high.astype(_U) << _U(32)) | np.frombuffer(part[4], np.uint32), unpack(part[5], np.uint32)
         self.of = np.repeat(np.arange(len(self.pair)), unpack(part[6], np.uint32))
-        self.u, self.c3 = np.frombuffer(part[7], np.uint32), unpack(part[8], np.uint32)
+        u = np.zeros((len(part[7]) // 3, 4), np.uint8)
+        u[:, :3] = np.frombuffer(part[7], np.uint8).reshape(-1, 3)
+        self.u, self.c3 = u.view(np.uint32).ravel(), unpack(part[8], np.uint32)
 
 
 class NgramTrie:
@@ -134,7 +139,7 @@ class NgramTrie:
         ctx = np.cumsum(np.append(False, v[1:] != v[:-1])) if len(v) else np.zeros(0, np.int64)
         # predecessors of each context, in order; a triple keeps the rank of its u among those of its context
         key = (ctx[triple].astype(_U) << _U(32)) | u.astype(_U)
-        before = np.unique(key)
+        before, _ = counted(key)
         start = np.searchsorted(before, np.arange(len(new) + 1).astype(_U) << _U(32))
         rank = np.searchsorted(before, key) - start[ctx[triple]]
         width = np.diff(start)[ctx] if len(ctx) else np.zeros(0, np.int64)
@@ -151,46 +156,65 @@ class NgramTrie:
         return np.array([len(x) for x in pad], np.int64).tobytes() + b"".join(x.tobytes() for x in pad)
 
     def lookup(self, pair: np.ndarray, of: np.ndarray, u: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Codes of the pairs, and of the triples (number in ``pair``, u); 0 where there is none."""
-        n1 = self.level1.n
-        v, w = pair >> _U(32), pair & _LOW
-        at1 = self.level1.successor(np.zeros(len(v), np.int64), np.full(len(v), n1), v)
-        safe = np.minimum(at1, max(n1 - 1, 0))
-        has = (self.level1.access(safe) == v) & (at1 < n1) if n1 else np.zeros(len(v), bool)
-        lo, hi = (self.ptr2.access(safe + k).astype(np.int64) if n1 else np.zeros(len(v), np.int64) for k in (0, 1))
-        want = (safe.astype(_U) << _U(32)) | w
-        at2 = self.level2.successor(lo, np.where(has, hi, lo), want)
-        safe2 = np.minimum(at2, max(self.level2.n - 1, 0))
-        has2 = has & (at2 < hi) & (self.level2.access(safe2) == want) if n1 else has
-        code2 = np.where(has2, self.code2[safe2], 0).astype(np.uint8) if n1 else np.zeros(len(v), np.uint8)
-        if not self.level3.n:
-            return code2, np.zeros(len(u), np.uint8)
-        # u's rank among the predecessors of v, then the successor search within (v, w)
-        ctx, node, ok = safe[of], safe2[of], has2[of]
-        bn = self.before.n
-        key = (ctx.astype(_U) << _U(32)) | u.astype(_U)
-        starts = np.searchsorted(self._before, np.arange(n1 + 1).astype(_U) << _U(32))
-        rank = np.searchsorted(self._before, key)
-        ok = ok & (self._before[np.minimum(rank, bn - 1)] == key)
-        width = np.diff(starts)[(self._level2 >> _U(32)).astype(np.int64)]
-        value = (np.cumsum(width) - width)[node] + rank - starts[ctx]
-        lo, hi = self.ptr3.access(node).astype(np.int64), self.ptr3.access(node + 1).astype(np.int64)
-        at3 = self.level3.successor(np.where(ok, lo, 0), np.where(ok, hi, 0), np.maximum(value, 0))
-        safe3 = np.minimum(at3, self.level3.n - 1)
-        ok &= (at3 < hi) & (self.level3.access(safe3) == value.astype(_U))
-        return code2, np.where(ok, self.code3[safe3], 0).astype(np.uint8)
-
-    @property
-    def _before(self) -> np.ndarray:
-        if not hasattr(self, "_b"):
-            self._b = self.before.decode()
-        return self._b
-
-    @property
-    def _level2(self) -> np.ndarray:
-        if not hasattr(self, "_l2"):
-            self._l2 = self.level2.decode()
-        return self._l2
+        """Codes of the pairs (sorted), and of the triples (number in ``pair``, u; sorted); 0 where there is none.
+
+        A whole question at once: each level is decoded in one sweep and searched in the order of the keys.
+        """
+        if not self.level2.n:
+            return np.zeros(len(pair), np.uint8), np.zeros(len(u), np.uint8)
+        level1, level2, before, starts, level3, base = self._open()
+        v = pair >> _U(32)
+        new = np.flatnonzero(np.append(True, v[1:] != v[:-1]))
+        at = np.minimum(np.searchsorted(level1, v[new]), len(level1) - 1)
+        each = np.diff(np.append(new, len(v)))
+        ctx, has = np.repeat(at, each), np.repeat(level1[at] == v[new], each)
+        want = (ctx.astype(_U) << _U(32)) | (pair & _LOW)
+        node = np.minimum(np.searchsorted(level2, want), len(level2) - 1)
+        has &= level2[node] == want
+        code2 = np.where(has, self.code2[node], 0).astype(np.uint8)
+        code3 = np.zeros(len(u), np.uint8)
+        ask = np.flatnonzero(has[of])
+        if len(ask) and len(level3):
+            # u's rank among the predecessors of v, then its place among those of (v, w)
+            c, k = ctx[of[ask]], node[of[ask]]
+            key = (c.astype(_U) << _U(32)) | u[ask].astype(_U)
+            rank = np.minimum(np.searchsorted(before, key), len(before) - 1)
+            ok = before[rank] == key
+            ask, c, k, rank = ask[ok], c[ok], k[ok], rank[ok]
+            value = (base[k] + rank - starts[c]).astype(_U)
+            place = np.minimum(np.searchsorted(level3, value), len(level3) - 1)
+            code3[ask] = np.where(level3[place] == value, self.code3[place], 0)
+        return code2, code3
+
+    def _open(self) -> tuple[np.ndarray, ...]:
+        if not hasattr(self, "_arrays"):
+            level2, before = self.level2.decode(), self.before.decode()
+            starts = np.searchsorted(before, np.arange(self.level1.n + 1, dtype=_U) << _U(32))
+            width = np.diff(starts)[(level2 >> _U(32)).astype(np.int64)]
+            self._arrays = self.level1.decode(), level2, before, starts, self.level3.decode(), np.cumsum(width) - width
+        return self._arrays
+
+    def frequency(self, v: int, w: int, u: int | None = None) -> float:
+        """One n-gram's decoded count, in place: successor searches on the mapped levels, nothing decoded."""
+        one = lambda x: np.array([x])
+        if not self.level1.n:
+            return 0.0
+        c = self.level1.successor(one(0), one(self.level1.n), one(v))
+        if c[0] == self.level1.n or self.level1.access(c)[0] != v:
+            return 0.0
+        want = one((int(c[0]) << 32) | w)
+        k = self.level2.successor(self.ptr2.access(c).astype(np.int64), hi := self.ptr2.access(c + 1).astype(np.int64), want)
+        if k[0] >= hi[0] or self.level2.access(k)[0] != want[0]:
+            return 0.0
+        if u is None:
+            return float(CODEBOOK[self.code2[k[0]]])
+        *_, starts, _, base = self._open()
+        r = self.before.successor(one(int(starts[c[0]])), end := one(int(starts[c[0] + 1])), one((int(c[0]) << 32) | u))
+        if r[0] >= end[0] or self.before.access(r)[0] != (int(c[0]) << 32) | u:
+            return 0.0
+        value = one(int(base[k[0]] + r[0] - starts[c[0]]))
+        t = self.level3.successor(self.ptr3.access(k).astype(np.int64), hi := self.ptr3.access(k + 1).astype(np.int64), value)
+        return float(CODEBOOK[self.code3[t[0]]]) if t[0] < hi[0] and self.level3.access(t)[0] == value[0] else 0.0
 
 
 def _merged(qs: list[_Question]) -> tuple[np.ndarray, ...]:
@@ -204,7 +228,7 @@ def _merged(qs: list[_Question]) -> tuple[np.ndarray, ...]:
     return word[c1 > 0], c1[c1 > 0], pair[on2], c2[on2], number[(triple >> _U(32)).astype(np.int64)], (triple & _LOW).astype(np.uint32), c3
 
 
-def lm_scores(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: str = "text", m2: float = 8.0, m3: float = 4.0, keep_tries: bool = True, block_bytes: int = 16 << 20, shard_input: int = 8 << 20) -> DataFrame:
+def lm_scores(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: str = "text", m2: float = 8.0, m3: float = 4.0, keep_tries: bool = True, block_bytes: int = 12 << 20, shard_input: int = 8 << 20) -> DataFrame:
     """One row per row of ``docs``: id, held_out, n_tokens, n_known, train_tokens, base_score, score.
 
     ``keep_tries`` leaves the shards' files in the shared folder; else each goes once its shard has answered.

@@ -22,7 +22,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tessella.llm._words import _LOWER, Words, _table, byte_class, mix, pieces, text_buffers
+from tessella.llm._blocks import counted
+from tessella.llm._words import _LOWER, Words, byte_class, mix, pieces, span_hashes, text_buffers
 from tessella.llm.quality import held_out, training_rows
 
 DIMS = 1 << 20
@@ -35,20 +36,18 @@ def features(arr: pa.Array, keep: np.ndarray | None = None) -> tuple[np.ndarray,
     """(row, place) of the distinct features, sorted; only places where ``keep`` is not 0 if given."""
     w = Words(arr, LETTERS)
     raw, _ = text_buffers(arr)
-    up, down = _table(len(raw) + 1)
-    run = np.zeros(len(raw) + 1, np.uint64)
-    np.cumsum((_LOWER[raw].astype(np.uint64) + np.uint64(1)) * up[: len(raw)], dtype=np.uint64, out=run[1:])
+    raw = _LOWER[raw]
     place, row = [w.hash >> np.uint64(44)], [w.doc]
     for k in PREFIXES:
         ok = np.flatnonzero(w.ends - w.starts >= k)
         s = w.starts[ok]
-        place.append(mix((run[s + k] - run[s]) * down[s] + np.uint64(k)) >> np.uint64(44))
+        place.append(mix(span_hashes(raw, s, s + k) + np.uint64(k)) >> np.uint64(44))
         row.append(w.doc[ok])
     p, r = np.concatenate(place), np.concatenate(row).astype(np.uint64)
     if keep is not None:
         on = keep[p] != 0
         p, r = p[on], r[on]
-    key = np.unique((r << np.uint64(20)) | p)
+    key, _ = counted((r << np.uint64(20)) | p)
     return (key >> np.uint64(20)).astype(np.int64), (key & np.uint64(DIMS - 1)).astype(np.int64)
 
 
