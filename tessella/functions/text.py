@@ -24,7 +24,9 @@ def words(c: Column) -> Column:
 
 def word_grams(c: Column, n: int = 3) -> Column:
     """Distinct runs of ``n`` words; a text of fewer words, but some, is one gram."""
+    # the words are shifted and zipped: inside a lambda they would be found anew for every gram
     w = words(c)
     k = F.size(w) - n + 1
-    grams = F.transform(F.sequence(F.lit(1), F.greatest(k, F.lit(1))), lambda i: F.array_join(F.slice(w, i, F.lit(n)), " "))
-    return F.array_distinct(F.when(k >= 1, grams).when(F.size(w) > 0, F.array(F.array_join(w, " "))).otherwise(F.array().cast("array<string>")))
+    rows = F.arrays_zip(w, *[F.slice(w, i + 1, F.greatest(F.size(w), F.lit(1))) for i in range(1, n)])
+    grams = F.transform(F.slice(rows, 1, F.greatest(k, F.lit(1))), lambda x: F.concat_ws(" ", *[x[str(i)] for i in range(n)]))
+    return F.array_distinct(F.when(F.size(w) > 0, grams).otherwise(F.array().cast("array<string>")))

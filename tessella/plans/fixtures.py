@@ -84,7 +84,7 @@ PROVIDERS = RECORDS.replace("FROM base", f"FROM ({_base('supplier', 's_suppkey',
 #: Some values missing: one in eight names, phones and balances of PARTY.
 PARTY_NULLS = f"""SELECT record_id, orig_id, site, CASE WHEN {choice("concat('n0', record_id)", 8)} = 0 THEN NULL ELSE name END AS name, address,
   CASE WHEN {choice("concat('p0', record_id)", 8)} = 0 THEN NULL ELSE phone END AS phone, nation,
-  CASE WHEN {choice("concat('b0', record_id)", 8)} = 0 THEN NULL WHEN {choice("concat('b9', record_id)", 40)} = 0 THEN -99.0 ELSE balance END AS balance FROM ({PARTY}) p"""
+  CASE WHEN {choice("concat('b0', record_id)", 8)} = 0 THEN NULL WHEN {choice("concat('b9', record_id)", 40)} = 0 THEN -9999.0 ELSE balance END AS balance FROM ({PARTY}) p"""
 #: claim_id, record_id of the provider as written on the claim, truth, amount.
 CLAIMS = f"""SELECT concat(CAST(l_orderkey AS STRING), '-', CAST(l_linenumber AS STRING), '-', CAST(l_partkey AS STRING)) AS claim_id, l_suppkey AS prov_truth,
   CASE WHEN {choice("concat(CAST(l_orderkey AS STRING), 'c')", 2)} = 0 THEN concat('a', CAST(l_suppkey AS STRING)) ELSE concat('b', CAST(l_suppkey AS STRING)) END AS wanted,
