@@ -27,7 +27,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tessella.llm._blocks import counted, get_block, pack, put_block, unpack
+from tessella.llm._blocks import counted, get_block, pack, pack_sorted, put_block, unpack, unpack_sorted
 from tessella.llm._graph import components
 from tessella.llm._store import parts_for, saved, shared_dir
 from tessella.llm._words import NON_SPACE, Words, gathered, mix, shingles
@@ -112,7 +112,7 @@ def link_forest(n: np.ndarray, first: np.ndarray, hashes: np.ndarray, left: np.n
     return parent, link.sum(1)
 
 
-def jaccard_join(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text", block_docs: int = 512, block_grams: int = 1 << 20, block_bytes: int = 16 << 20, shard_input: int = 8 << 20) -> DataFrame:
+def jaccard_join(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text", block_docs: int = 512, block_grams: int = 1 << 20, block_bytes: int = 12 << 20, shard_input: int = 8 << 20) -> DataFrame:
     """One row per row of ``docs``: id, n_shingles, class_id (hex), component_id, n_links (other sets that it links with)."""
     if not 50 <= percent <= 100:
         raise ValueError("percent must be 50 to 100")
@@ -134,12 +134,12 @@ def jaccard_join(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "
             for s in range(shards):
                 at = order[cut[s] : cut[s + 1]]
                 if len(at) or not len(keys) and not s:  # a block without shingles asks once, for nothing, and so stays
-                    yield pa.RecordBatch.from_pydict({"shard": [s], "block": [uri], "keys": [keys[at].tobytes()], "counts": [pack(np.minimum(count[at], 65535).astype(np.uint16))]}, schema=asked)
+                    yield pa.RecordBatch.from_pydict({"shard": [s], "block": [uri], "keys": [pack_sorted(keys[at])], "counts": [pack(np.minimum(count[at], 65535).astype(np.uint16))]}, schema=asked)
 
     asks = plain.mapInArrow(ask, "shard long, block string, keys binary, counts binary")
 
     def answer(group: pa.Table) -> pa.Table:
-        keys = [np.frombuffer(x, _U) for x in group["keys"].to_pylist()]
+        keys = [unpack_sorted(x, _U) for x in group["keys"].to_pylist()]
         count = [unpack(x, np.uint16).astype(np.int64) for x in group["counts"].to_pylist()]
         all_keys, total = counted(np.concatenate(keys), np.concatenate(count))
         code = _code(total)
