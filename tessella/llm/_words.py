@@ -72,7 +72,7 @@ def span_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, step: int
     out = np.zeros(len(starts), _U)
     if not len(starts):
         return out
-    cut = np.unique(np.searchsorted(starts, np.arange(0, int(starts[-1]) + step, step)))
+    cut = np.unique(np.append(np.searchsorted(starts, np.arange(0, int(starts[-1]) + 1, step)), len(starts)))
     for a, z in zip(cut[:-1], cut[1:], strict=True):
         lo, hi = int(starts[a]), int(ends[a:z].max())
         up, down = _table(hi - lo + 1)

@@ -160,7 +160,7 @@ class NgramTrie:
 
         A whole question at once: each level is decoded in one sweep and searched in the order of the keys.
         """
-        if not self.level2.n:
+        if not self.level2.n or not len(pair):
             return np.zeros(len(pair), np.uint8), np.zeros(len(u), np.uint8)
         level1, level2, before, starts, level3, base = self._open()
         v = pair >> _U(32)
@@ -228,7 +228,7 @@ def _merged(qs: list[_Question]) -> tuple[np.ndarray, ...]:
     return word[c1 > 0], c1[c1 > 0], pair[on2], c2[on2], number[(triple >> _U(32)).astype(np.int64)], (triple & _LOW).astype(np.uint32), c3
 
 
-def lm_scores(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: str = "text", m2: float = 8.0, m3: float = 4.0, keep_tries: bool = True, block_bytes: int = 12 << 20, shard_input: int = 8 << 20) -> DataFrame:
+def lm_scores(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: str = "text", m2: float = 8.0, m3: float = 4.0, keep_tries: bool = True, block_bytes: int = 8 << 20, shard_input: int = 8 << 20) -> DataFrame:
     """One row per row of ``docs``: id, held_out, n_tokens, n_known, train_tokens, base_score, score.
 
     ``keep_tries`` leaves the shards' files in the shared folder; else each goes once its shard has answered.
