@@ -7,6 +7,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 from tessella.registry import query, table
@@ -52,7 +53,7 @@ def op_partitioned_roundtrip(spark: SparkSession, d: str) -> DataFrame:
     return spark.read.parquet(path).where("p_type = 'ECONOMY'").select("p_partkey", "p_type")
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def _robust(x: pd.Series) -> pd.Series:
     return (x.abs() + 1).pow(0.5)
 
@@ -62,7 +63,7 @@ def udf_scalar(spark: SparkSession, d: str) -> DataFrame:
     return table(spark, d, "part").select("p_partkey", F.round(_robust("p_retailprice"), 6).alias("y"))
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def _spread(x: pd.Series) -> float:
     return float(x.max() - x.min())
 
@@ -73,7 +74,7 @@ def udf_grouped(spark: SparkSession, d: str) -> DataFrame:
     return table(spark, d, "part").groupBy("p_type").agg(F.round(_spread("p_retailprice"), 4).alias("spread"))
 
 
-@udtf(returnType="word string, at int")
+@udtf(returnType=T.StructType([T.StructField("word", T.StringType()), T.StructField("at", T.IntegerType())]))
 class _Split:
     def eval(self, text: str) -> Iterator[tuple[str, int]]:
         for i, w in enumerate((text or "").split(" ")):

@@ -57,3 +57,13 @@ def test_no_cross_join_in_the_set_join(spark):
     plan = en.set_join(spark.createDataFrame([(1, 1), (2, 1)], "id long, tok long"), 0.5)._jdf.queryExecution().toString()
     assert "CartesianProduct" not in plan
     assert "BroadcastNestedLoopJoin" not in plan
+
+
+def test_the_entry_imports_without_a_session():
+    """Queries can be listed before any session is there."""
+    import subprocess
+    import sys
+
+    root = os.path.dirname(os.path.abspath(entry.__file__))
+    run = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(len(e.queries()))"], cwd=root, capture_output=True, text=True, timeout=120)
+    assert run.returncode == 0, run.stderr[-500:]
