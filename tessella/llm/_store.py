@@ -11,6 +11,8 @@ import math
 import os
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 import pyarrow as pa
 import pyarrow.fs as pafs
@@ -52,14 +54,21 @@ def _fs(uri: str) -> tuple[pafs.FileSystem, str]:
     return pafs.FileSystem.from_uri(uri)
 
 
-def put(uri: str, data: bytes) -> str:
-    """Write a whole file under a name of its own, then move it to ``uri``."""
+@contextmanager
+def putting(uri: str) -> Iterator[pa.NativeFile]:
+    """A stream to a file of its own, moved to ``uri`` when it is whole."""
     fs, path = _fs(uri)
     fs.create_dir(os.path.dirname(path), recursive=True)
     mine = f"{path}.{uuid.uuid4().hex}.part"
     with fs.open_output_stream(mine) as out:
-        out.write(data)
+        yield out
     fs.move(mine, path)
+
+
+def put(uri: str, data: bytes) -> str:
+    """Writes a whole file."""
+    with putting(uri) as out:
+        out.write(data)
     return uri
 
 

@@ -2,12 +2,13 @@
 
 Rows are dealt by ranges of the id, so shard k holds ids below those of shard k+1 and each shard is sorted. A shard's
 ids are one run, each document ended by an end id; the run is cut into sequences of ``length`` ids, the last one filled
-with zeros that its mask marks. A shard file is an Arrow file of the columns ids (fixed-size list of uint32) and mask
-(fixed-size list of uint8, 1 for a real id), with batches of ``rows`` sequences; a second file holds the documents'
+with zeros that its mask marks. A shard file is an Arrow file of the columns ids (fixed-size list of uint16, or of uint32 for vocabularies of
+more than 65,536) and mask (fixed-size list of bits, 1 for a real id), with batches of ``rows`` sequences; a second file holds the documents'
 ids, and the places where they begin in the run. Memory-mapped, a sequence is a view of the file's pages.
 
-Encoding is by pieces: a byte-level BPE never merges across its pre-tokens, so each worker encodes a pre-token once and
-then takes its ids from a cache of bounded size. That is checked against the plain call in the tests.
+Encoding is by chunks: a byte-level BPE never merges across its pre-tokens, so a text can be cut where one must begin;
+each worker encodes a distinct chunk once and then takes its ids from a cache of bounded size. That is checked against
+the plain call in the tests.
 
 Null and empty texts are one end id. Equal ids (repeated rows) stay next to each other in any order. An empty table
 gives no files and no rows. Special tokens' strings in a text are ordinary text.
@@ -17,91 +18,186 @@ from __future__ import annotations
 
 import zlib
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
-import regex
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tessella.llm._store import parts_for, put, saved, shared_dir, whole
-from tessella.llm._words import pieces
-
-#: Fixed value: the pre-token pattern of the byte-level BPE vocabularies.
-PIECE = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
+from tessella.llm._store import parts_for, put, putting, saved, shared_dir, whole
+from tessella.llm._words import mix, pieces, span_hashes, text_buffers
+
+_MARKS = np.zeros(256, bool)
+_MARKS[np.frombuffer(b".,;:!?", np.uint8)] = True
+
+
+def chunk_spans(raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where each text can be cut without changing its ids: before any single blank between two signs that are no white
+    space, and before a mark of punctuation (not ') after an ASCII letter.
+
+    There a pre-token always begins. Bytes that may belong to a wide white space (U+0085, U+00A0, U+1680 to U+3000) are
+    left uncut, which is always right.
+    """
+    n = len(raw)
+    near = np.zeros(n + 4, np.uint8)
+    near[3:-1] = raw  # near[i + 3 + k] is the byte k places from i
+    space = (near == 0x20) | ((near >= 9) & (near <= 13)) | ((near >= 0x1C) & (near <= 0x1F)) | (near == 0)
+    lead = (near == 0xC2) | ((near >= 0xE1) & (near <= 0xE3))
+    cut = (raw == 0x20) & ~space[2:-2] & ~space[4:] & ~lead[4:] & ~(near[1:-3] == 0xC2) & ~lead[:-4]
+    before = near[2:-2] | 0x20
+    cut |= _MARKS[raw] & (before >= 97) & (before <= 122)
+    cut[off[(off < n)]] = True
+    starts = np.flatnonzero(cut)
+    return starts, np.append(starts[1:], n)
+
+
+class _Runs:
+    """Chunk hashes with their ids as sorted arrays: about 20 bytes a chunk. Small runs are merged into the large one."""
+
+    def __init__(self, kind: np.dtype):
+        self.kind, self.runs = kind, []
+
+    def __len__(self) -> int:
+        return sum(len(r[0]) for r in self.runs)
+
+    def add(self, h: np.ndarray, begin: np.ndarray, size: np.ndarray, ids: np.ndarray) -> None:
+        """``h`` sorted; ids of chunk i are ids[begin[i] : begin[i] + size[i]]."""
+        self.runs.append((h, begin, size, ids))
+        while len(self.runs) > 1 and 4 * len(self.runs[-1][0]) > len(self.runs[-2][0]):
+            (h1, b1, s1, i1), (h2, b2, s2, i2) = self.runs[-2:]
+            h, begin, size = np.concatenate([h1, h2]), np.concatenate([b1, b2 + np.int32(len(i1))]), np.concatenate([s1, s2])
+            order = np.argsort(h, kind="stable")
+            self.runs[-2:] = [(h[order], begin[order], size[order], np.concatenate([i1, i2]))]
+
+    def find(self, h: np.ndarray) -> np.ndarray:
+        """Number of the run that holds each hash, -1 for none."""
+        out = np.full(len(h), -1, np.int8)
+        for k, (keys, *_) in enumerate(self.runs):
+            at = np.minimum(np.searchsorted(keys, h), len(keys) - 1)
+            out[keys[at] == h] = k
+        return out
+
+    def take(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(ids, begin, size) of hashes that are all known."""
+        begin, size, base, table = np.zeros(len(h), np.int64), np.zeros(len(h), np.int64), 0, []
+        for keys, b, s, ids in self.runs:
+            at = np.minimum(np.searchsorted(keys, h), len(keys) - 1)
+            hit = keys[at] == h
+            begin[hit], size[hit] = base + b[at[hit]], s[at[hit]]
+            table.append(ids)
+            base += len(ids)
+        return (np.concatenate(table) if len(table) > 1 else table[0]), begin, size
 
 
 class PieceEncoder:
-    """Texts to ids with the tokenizers library, a pre-token at a time; ``most`` bounds the cache."""
+    """Texts to ids with the tokenizers library, each distinct chunk once; ``most`` bounds the number of chunks kept.
+
+    Chunks are told apart by 64-bit hashes of their bytes.
+    """
 
-    def __init__(self, path: str, most: int = 400_000):
+    def __init__(self, path: str, most: int = 700_000):
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
         self.tok.encode_special_tokens = True
+        self.kind = np.dtype(np.uint16 if self.tok.get_vocab_size() <= 1 << 16 else np.uint32)
         self.most = most
-        self.known: dict[str, np.ndarray] = {}
-
-    def encode(self, texts: list[str]) -> list[np.ndarray]:
-        split = [PIECE.findall(t) for t in texts]
-        known = self.known
-        new = list({p for s in split for p in s if p not in known})
-        if len(known) + len(new) > self.most:
-            known.clear()
-            new = list({p for s in split for p in s})
-        for at in range(0, len(new), 20_000):
-            some = new[at : at + 20_000]
-            for p, e in zip(some, self.tok.encode_batch_fast(some, add_special_tokens=False), strict=True):
-                known[p] = np.array(e.ids, np.uint32).tobytes()
-        return [np.frombuffer(b"".join(map(known.__getitem__, s)), np.uint32) for s in split]
+        self.known = _Runs(self.kind)
+
+    def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts in a run, number of ids of each text)."""
+        raw, off = text_buffers(texts)
+        if not len(raw):
+            return np.zeros(0, self.kind), np.zeros(len(off) - 1, np.int64)
+        starts, ends = chunk_spans(raw, off)
+        h = mix(span_hashes(raw, starts, ends) + (ends - starts).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
+        order = np.argsort(h)
+        h = h[order]
+        fresh = np.append(True, h[1:] != h[:-1])
+        first, inverse = order[fresh], np.empty(len(h), np.int64)
+        inverse[order] = np.cumsum(fresh) - 1
+        h = h[fresh]
+        new = np.flatnonzero(self.known.find(h) < 0)
+        if len(self.known) + len(new) > self.most:
+            self.known, new = _Runs(self.kind), np.arange(len(h))
+        if len(new):
+            sizes, ids, a, z = [], [], starts[first[new]], ends[first[new]]
+            for at in range(0, len(new), 10_000):
+                some = [raw[i:j].tobytes().decode() for i, j in zip(a[at : at + 10_000].tolist(), z[at : at + 10_000].tolist(), strict=True)]
+                got = [e.ids for e in self.tok.encode_batch_fast(some, add_special_tokens=False)]
+                sizes.append(np.fromiter(map(len, got), np.int32, len(got)))
+                ids.append(np.fromiter(chain.from_iterable(got), self.kind, int(sizes[-1].sum())))
+            size = np.concatenate(sizes)
+            self.known.add(h[new], np.cumsum(size, dtype=np.int32) - size, size, np.concatenate(ids))
+        table, begin, size = self.known.take(h)
+        length = size[inverse]
+        ids = table[np.repeat(begin[inverse] - (np.cumsum(length) - length), length) + np.arange(length.sum())]
+        doc = np.searchsorted(off, starts, "right") - 1
+        return ids, np.bincount(doc, length, len(off) - 1).astype(np.int64)
 
 
 def _lists(flat: np.ndarray, length: int, kind: pa.DataType) -> pa.Array:
     return pa.FixedSizeListArray.from_arrays(pa.array(flat, kind), length)
 
 
-def shard_bytes(ids: np.ndarray, length: int, rows: int) -> bytes:
-    """The Arrow file of one run of ids."""
-    n = -(-len(ids) // length) * length
-    full, mask = np.zeros(n, np.uint32), np.zeros(n, np.uint8)
-    full[: len(ids)], mask[: len(ids)] = ids, 1
-    schema = pa.schema([("ids", pa.list_(pa.uint32(), length)), ("mask", pa.list_(pa.uint8(), length))], metadata={"n_ids": str(len(ids))})
-    out = pa.BufferOutputStream()
-    with pa.ipc.new_file(out, schema) as w:
-        for at in range(0, n, rows * length):
-            to = min(n, at + rows * length)
-            w.write_batch(pa.record_batch([_lists(full[at:to], length, pa.uint32()), _lists(mask[at:to], length, pa.uint8())], schema=schema))
-    return out.getvalue().to_pybytes()
-
-
-def write_token_files(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", length: int = 1024, rows: int = 256, end_id: int = 0, shard_input: int = 8 << 20) -> DataFrame:
+def write_shard(uri: str, parts: list[np.ndarray], length: int, rows: int) -> str:
+    """The Arrow file of one run of ids, given in parts; a batch at a time, so nothing is copied whole."""
+    total, kind = sum(map(len, parts)), parts[0].dtype
+    schema = pa.schema([("ids", pa.list_(pa.from_numpy_dtype(kind), length)), ("mask", pa.list_(pa.bool_(), length))], metadata={"n_ids": str(total)})
+    size, held, have, left = rows * length, [], 0, total
+    with putting(uri) as out, pa.ipc.new_file(out, schema) as w:
+        for part in [*parts, np.zeros(-total % length, kind)]:
+            while len(part):
+                held.append(part[: size - have])
+                have += len(held[-1])
+                part = part[len(held[-1]) :]
+                if have == size:
+                    left -= _write(w, schema, held, length, left)
+                    held, have = [], 0
+        if have:
+            _write(w, schema, held, length, left)
+    return uri
+
+
+def _write(w: pa.RecordBatchWriter, schema: pa.Schema, held: list[np.ndarray], length: int, left: int) -> int:
+    ids = np.concatenate(held)
+    w.write_batch(pa.record_batch([_lists(ids, length, schema.field("ids").type.value_type), _lists(np.arange(len(ids)) < left, length, pa.bool_())], schema=schema))
+    return len(ids)
+
+
+def write_token_files(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", length: int = 1024, rows: int = 256, end_id: int = 0, shard_input: int = 12 << 20) -> DataFrame:
     """Writes the shards; returns the manifest (shard, uri, index_uri, n_docs, n_ids), itself a table in the shared folder."""
     base = shared_dir(docs.sparkSession, "tokens")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shard = TaskContext.get().partitionId()
-        enc, ids, parts, counts = PieceEncoder(tokenizer), [], [], []
-        end = np.array([end_id], np.uint32)
+        enc, ids, parts = PieceEncoder(tokenizer), [], []
         for b in pieces(batches, text_col, 2 << 20):
+            got, n = enc.encode(b.column(text_col))
             ids.append(b.column(id_col))
-            for x in enc.encode([t or "" for t in b.column(text_col).to_pylist()]):
-                parts += [x, end]
-                counts.append(len(x) + 1)
-            parts = [np.concatenate(parts)]
-        if not counts:
+            cut = np.cumsum(n + 1)
+            got = np.insert(got, np.cumsum(n), end_id)
+            parts += [got[z - k : z] for z, k in zip(cut.tolist(), (n + 1).tolist(), strict=True)]
+        if not ids:
             return
-        run_ids = parts[0]
-        index = pa.table({"id": pa.chunked_array(ids), "begin": pa.array(np.cumsum([0, *counts[:-1]]), pa.int64()), "n": pa.array(counts, pa.int64())})
+        # in order of the ids within the shard: views change places, not the ids
+        names = pa.chunked_array(ids)
+        order = pc.sort_indices(names, sort_keys=[("", "ascending")], null_placement="at_start")
+        parts = [parts[i] for i in order.to_pylist()]
+        n = np.fromiter(map(len, parts), np.int64, len(parts))
+        index = pa.table({"id": names.take(order), "begin": pa.array(np.cumsum(n) - n, pa.int64()), "n": pa.array(n, pa.int64())})
         out = pa.BufferOutputStream()
-        with pa.ipc.new_file(out, index.schema) as w:
+        with pa.ipc.new_file(out, index.schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as w:
             w.write_table(index)
-        uri = put(f"{base}/shard-{shard:06d}.arrow", shard_bytes(run_ids, length, rows))
+        uri = write_shard(f"{base}/shard-{shard:06d}.arrow", parts, length, rows)
         index_uri = put(f"{base}/shard-{shard:06d}.index.arrow", out.getvalue().to_pybytes())
-        yield pa.RecordBatch.from_pydict({"shard": [shard], "uri": [uri], "index_uri": [index_uri], "n_docs": [len(counts)], "n_ids": [len(run_ids)]})
+        yield pa.RecordBatch.from_pydict({"shard": [shard], "uri": [uri], "index_uri": [index_uri], "n_docs": [len(n)], "n_ids": [int(n.sum())]})
 
     n = parts_for(docs, shard_input)
-    dealt = docs.select(id_col, text_col).repartitionByRange(n, id_col).sortWithinPartitions(id_col)
+    dealt = docs.select(id_col, text_col).repartitionByRange(n, id_col)
     return saved(dealt.mapInArrow(run, "shard long, uri string, index_uri string, n_docs long, n_ids long"), "manifest")
 
 
@@ -123,11 +219,15 @@ class TokenShard:
         return self._row(0, i)
 
     def mask(self, i: int) -> np.ndarray:
-        return self._row(1, i)
+        return np.arange(self.length) + i * self.length < self.n_ids
+
+    def stored_mask(self, i: int) -> pa.Array:
+        """The mask as it lies in the file: a view of its bits."""
+        return self.reader.get_batch(i // self.rows).column(1)[i % self.rows].values
 
     def all_ids(self) -> np.ndarray:
         parts = [self.reader.get_batch(k) for k in range(self.reader.num_record_batches)]
-        return np.concatenate([b.column(0).flatten().to_numpy()[b.column(1).flatten().to_numpy() > 0] for b in parts]) if parts else np.zeros(0, np.uint32)
+        return np.concatenate([b.column(0).flatten().to_numpy()[b.column(1).flatten().to_numpy(zero_copy_only=False)] for b in parts]) if parts else np.zeros(0, np.uint32)
 
 
 def read_token_files(manifest: DataFrame, id_type: str = "bigint", id_col: str = "doc_id") -> DataFrame:
