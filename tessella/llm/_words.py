@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -109,6 +110,15 @@ class Words:
         self.starts, self.ends = starts, ends
 
 
+def trim() -> None:
+    """Hands freed memory back: workers live on after their task, and allocators would keep it for them."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # another C library
+        pass
+
+
 def pieces(batches: Iterator[pa.RecordBatch], column: str = "text", most: int = 8 << 20) -> Iterator[pa.RecordBatch]:
     """The same rows in batches of about ``most`` text bytes: bounded memory whatever the rows' lengths."""
     for batch in batches:
@@ -121,6 +131,7 @@ def pieces(batches: Iterator[pa.RecordBatch], column: str = "text", most: int =
             to = max(at + 1, int(np.searchsorted(size, base + most, "right")))
             yield batch.slice(at, to - at)
             at = to
+    trim()
 
 
 def gathered(batches: Iterator[pa.RecordBatch], column: str = "text", most: int = 16 << 20) -> Iterator[pa.Table]:

@@ -45,7 +45,7 @@ def _unz(b: bytes, kind) -> np.ndarray:
     return np.frombuffer(pa.decompress(b[8:], n, "zstd", asbytes=True) if n else b"", kind)
 
 
-def positional_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = 8 << 20) -> DataFrame:
+def positional_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = 4 << 20) -> DataFrame:
     """The index of ``docs``, one row per block, written to the shared folder. Ids must be integers."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

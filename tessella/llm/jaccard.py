@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from tessella.llm._blocks import counted, get_block, pack, pack_sorted, put_block, unpack, unpack_sorted
 from tessella.llm._graph import components
 from tessella.llm._store import parts_for, saved, shared_dir
-from tessella.llm._words import NON_SPACE, Words, gathered, mix, shingles
+from tessella.llm._words import NON_SPACE, Words, gathered, mix, shingles, trim
 
 _U = np.uint64
 
@@ -112,7 +112,7 @@ def link_forest(n: np.ndarray, first: np.ndarray, hashes: np.ndarray, left: np.n
     return parent, link.sum(1)
 
 
-def jaccard_join(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text", block_docs: int = 512, block_grams: int = 1 << 20, block_bytes: int = 12 << 20, shard_input: int = 8 << 20) -> DataFrame:
+def jaccard_join(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text", block_docs: int = 512, block_grams: int = 1 << 20, block_bytes: int = 4 << 20, shard_input: int = 8 << 20) -> DataFrame:
     """One row per row of ``docs``: id, n_shingles, class_id (hex), component_id, n_links (other sets that it links with)."""
     if not 50 <= percent <= 100:
         raise ValueError("percent must be 50 to 100")
@@ -139,6 +139,7 @@ def jaccard_join(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "
     asks = plain.mapInArrow(ask, "shard long, block string, keys binary, counts binary")
 
     def answer(group: pa.Table) -> pa.Table:
+        trim()
         keys = [unpack_sorted(x, _U) for x in group["keys"].to_pylist()]
         count = [unpack(x, np.uint16).astype(np.int64) for x in group["counts"].to_pylist()]
         all_keys, total = counted(np.concatenate(keys), np.concatenate(count))
@@ -150,6 +151,7 @@ def jaccard_join(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "
     held = pa.schema([("id", pa.int64()), ("class", pa.string()), ("n", pa.int64()), ("prefix", pa.list_(pa.int64())), ("grams", pa.binary())])
 
     def candidates(group: pa.Table) -> pa.Table:
+        trim()
         block = get_block(group["block"][0].as_py())
         sets = ShingleSets(block["text"], k)
         _, once = np.unique(sets.key, axis=0, return_index=True)

@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 
 from tessella.llm._blocks import counted, get_block, pack, pack_sorted, put_block, unpack, unpack_sorted
 from tessella.llm._store import _fs, parts_for, put, saved, shared_dir, whole
-from tessella.llm._words import NON_SPACE, Words, gathered, mix
+from tessella.llm._words import NON_SPACE, Words, gathered, mix, trim
 from tessella.llm.elias_fano import EliasFano
 
 _U = np.uint64
@@ -251,6 +251,7 @@ def lm_scores(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_co
     asks = plain.mapInArrow(ask, "shard long, block string, blob binary")
 
     def answer(group: pa.Table) -> pa.Table:
+        trim()
         qs = [_Question(x) for x in group["blob"].to_pylist()]
         word, c1, pair, c2, triple, u, c3 = _merged(qs)
         uri = put(f"{base}/tries/shard-{group['shard'][0].as_py():06d}.trie", NgramTrie.build(pair, c2, triple, u, c3))
@@ -273,6 +274,7 @@ def lm_scores(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_co
     n, v, texts = (int(x or 0) for x in answers.agg(F.sum("tokens"), F.sum("types"), F.sum("texts")).first())
 
     def score(group: pa.Table) -> pa.Table:
+        trim()
         t = get_block(group["block"][0].as_py())
         g = Grams(t["text"], shards)
         c1, c2, c3 = (np.zeros(len(g.word)) for _ in range(3))

@@ -58,6 +58,8 @@ CLASSES: dict[str, np.ndarray] = {
     "slash": _class(47, 92, 95),
 }
 STATISTICS = [f"share_{c}" for c in CLASSES] + ["log_bytes", "log_words", "word_length", "word_spread", "longest_word", "distinct_words", "top_word", "line_length", "distinct_lines", "repeated_shingles", "words_a_stop", "odd_word_ends"]
+#: Text bytes whose statistics are made at once: the arrays are some ten times as large.
+PIECE = 2 << 20
 _LINES = np.ones(256, bool)
 _LINES[10] = False
 
@@ -180,7 +182,7 @@ def fit_quality(docs: DataFrame, labels: DataFrame, max_train_rows: int = 20_000
     """Trees learned on the driver from the statistics of the bounded sample."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in pieces(batches):
+        for b in pieces(batches, most=PIECE):
             x = statistics(b.column("text"))
             yield pa.RecordBatch.from_arrays([pa.array([r.tobytes() for r in x], pa.binary()), b.column("y")], ["x", "y"])
 
@@ -197,7 +199,7 @@ def score_quality(docs: DataFrame, model: FlatTrees, text_col: str = "text") ->
     schema = f"{docs.schema.simpleString()[7:-1]},score:double"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in pieces(batches, text_col):
+        for b in pieces(batches, text_col, PIECE):
             yield b.append_column("score", pa.array(sent.value.probability(statistics(b.column(text_col))), pa.float64()))
 
     return docs.mapInArrow(run, schema)

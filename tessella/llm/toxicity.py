@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from tessella.llm._blocks import counted
 from tessella.llm._words import _LOWER, Words, byte_class, mix, pieces, span_hashes, text_buffers
-from tessella.llm.quality import held_out, training_rows
+from tessella.llm.quality import PIECE, held_out, training_rows
 
 DIMS = 1 << 20
 PREFIXES = (4, 5, 6, 7)
@@ -95,7 +95,7 @@ def fit_ordinal(row: np.ndarray, col: np.ndarray, grade: np.ndarray, dims: int,
 
 def fit_toxicity(docs: DataFrame, labels: DataFrame, max_train_rows: int = 8_000, max_features: int = 4_096, id_col: str = "doc_id") -> Ordinal:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in pieces(batches):
+        for b in pieces(batches, most=PIECE):
             row, place = features(b.column("text"))
             cut = np.searchsorted(row, np.arange(b.num_rows + 1))
             yield pa.RecordBatch.from_arrays([pa.array([place[a:z].astype(np.uint32).tobytes() for a, z in zip(cut[:-1], cut[1:], strict=True)], pa.binary()), b.column("y")], ["x", "y"])
@@ -131,7 +131,7 @@ def score_toxicity(docs: DataFrame, model: Ordinal, text_col: str = "text") -> D
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in pieces(batches, text_col):
+        for b in pieces(batches, text_col, PIECE):
             p = sent.value.at_least(b.column(text_col))
             each = -np.diff(np.concatenate([np.ones((len(p), 1)), p, np.zeros((len(p), 1))], 1), axis=1)
             yield b.append_column("severity", pa.array(p.sum(1))).append_column("p_toxic", pa.array(p[:, 0])).append_column("grade", pa.array(each.argmax(1), pa.int32()))
