@@ -24,9 +24,9 @@ def t_two_sided(t: Column, nu: Column) -> Column:
     a = F.atan(F.abs(t) / F.sqrt(nu))
     h = (math.pi / 2 - a) / PANELS
     # from the tail end, so that small probabilities do not cancel
-    value = lambda i: F.pow(F.cos(a + h * i), nu - 1)
+    value = lambda i: F.pow(F.greatest(F.cos(a + h * i), F.lit(0.0)), nu - 1)
     inner = F.aggregate(F.sequence(F.lit(1), F.lit(PANELS - 1)), F.lit(0.0), lambda s, i: s + value(i) * F.when(i % 2 == 1, 4.0).otherwise(2.0))
-    area = h / 3 * (value(F.lit(0)) + inner)
+    area = h / 3 * (value(F.lit(0)) + inner + value(F.lit(PANELS)))
     scale = 2 * F.exp(log_gamma((nu + 1) / 2) - log_gamma(nu / 2)) / math.sqrt(math.pi)
     return F.when(t == 0, F.lit(1.0)).otherwise(F.least(F.lit(1.0), scale * area))
 
