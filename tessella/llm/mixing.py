@@ -22,6 +22,10 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from tessella.llm._store import saved
+
+#: The plan is sent to all tasks up to so many sources, and joined by shuffle beyond.
+MOST_SENT = 200_000
 #: Fixed value: a prime, so that strides through blocks are coprime with any smaller number of blocks.
 PRIME = 2_147_483_647
 
@@ -72,15 +76,18 @@ def sainte_lague(parties: DataFrame, weight: str, seats: str, group: list[str],
 
 def mix_sources(docs: DataFrame, max_epochs: int = 3, block_words: int = 64, shard_words: int = 1 << 18, seed: str = "mix", id_col: str = "doc_id") -> DataFrame:
     """One row per row of ``docs``: its columns, then size, source_size, target, taken."""
-    sized = docs.withColumn("size", words_of(F.col("text")))
-    sizes = sized.groupBy("source").agg(F.sum("size").alias("source_size"))
+    # texts are read once; what is kept of them is three narrow columns
+    sized = saved(docs.select(F.col(id_col).alias("_id"), "source", words_of(F.col("text")).alias("size")), "sizes")
+    sizes = saved(sized.groupBy("source").agg(F.sum("size").alias("source_size")), "sources")
+    few = sizes.count() <= MOST_SENT  # rows of about 50 bytes
     plan = source_targets(sizes, max_epochs).withColumn("n_shards", F.greatest(F.lit(1), F.ceil(F.col("source_size") / shard_words)).cast("long"))
     plan = plan.withColumn("_all", F.lit(0)).withColumn("blocks", F.greatest(F.lit(1), F.round(F.sum("target").over(Window.partitionBy()) / block_words)).cast("long"))
     plan = plan.withColumn("_cap", F.greatest(F.lit(1), F.ceil(F.col("source_size") * max_epochs / block_words)).cast("long")).withColumn("_key", F.coalesce(F.concat(F.lit("s"), F.col("source")), F.lit("~")))
     plan = sainte_lague(plan, "target", "blocks", ["_all"], "_key", "_cap").withColumnRenamed("quota", "source_blocks").select("_key", "source_size", "target", "n_shards", "source_blocks")
     key = F.coalesce(F.concat(F.lit("s"), F.col("source")), F.lit("~"))
-    line = sized.select(F.col(id_col).alias("_id"), key.alias("_key"), F.col("size"), F.md5(F.concat(F.coalesce(F.col(id_col).cast("string"), F.lit("")), F.lit(seed))).alias("_o"))
-    line = line.join(plan, "_key").withColumn("shard", _h(F.concat(F.lit(seed), F.coalesce(F.col("_id").cast("string"), F.lit("")))) % F.col("n_shards"))
+    line = sized.select("_id", key.alias("_key"), F.col("size"), F.md5(F.concat(F.coalesce(F.col("_id").cast("string"), F.lit("")), F.lit(seed))).alias("_o"))
+    # a hot source stays where it is and is dealt to its shards next; without the hint its key would take it to one task
+    line = line.join(F.broadcast(plan) if few else plan, "_key").withColumn("shard", _h(F.concat(F.lit(seed), F.coalesce(F.col("_id").cast("string"), F.lit("")))) % F.col("n_shards"))
     shard = line.groupBy("_key", "shard").agg(F.sum("size").alias("s"), F.first("source_blocks").alias("source_blocks"), F.first("target").alias("target"), F.first("source_size").alias("source_size"))
     shard = shard.withColumn("n", F.greatest(F.lit(1), F.round(F.col("s") / block_words)).cast("long")).withColumn("w", F.col("s").cast("double")).withColumn("_cap", F.col("n") * max_epochs)
     quota = sainte_lague(shard, "w", "source_blocks", ["_key"], "shard", "_cap").select("_key", "shard", F.col("s").alias("shard_words"), "n", "quota")
