@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from tessella.llm._store import saved
 from tessella.llm.decontaminate import contamination
 from tessella.llm.jaccard import jaccard_join
-from tessella.llm.mixing import mix_sources
+from tessella.llm.mixing import source_key, whole_copies
 from tessella.llm.quality import classified
 from tessella.llm.token_files import token_file_rows
 
@@ -37,11 +37,10 @@ def drop_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the source mix takes words of, each as often as it takes its size (rounded, once at least)."""
-    taken = mix_sources(docs.select("doc_id", "source", "text")).where("taken > 0")
-    times = F.greatest(F.lit(1), F.round(F.col("taken") / F.col("size"))).cast("int")
-    times = taken.groupBy("doc_id").agg(F.max(times).alias("times"))
-    return docs.join(times, "doc_id").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("times")))).select(*docs.columns)
+    """Documents as often as the source mix takes their size: whole copies, none too, that keep each source's words."""
+    times = whole_copies(docs.select("doc_id", "source", "text"))
+    kept = docs.withColumn("_key", source_key(F.col("source"))).join(times, ["doc_id", "_key"])
+    return kept.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("copies")))).select(*docs.columns)
 
 
 def to_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -74,18 +74,22 @@ def sainte_lague(parties: DataFrame, weight: str, seats: str, group: list[str],
     return p.join(won, [*group, key], "left").select(*parties.columns, (F.col("_a") + F.coalesce("_more", F.lit(0))).alias("quota"))
 
 
-def mix_sources(docs: DataFrame, max_epochs: int = 3, block_words: int = 64, shard_words: int = 1 << 18, seed: str = "mix", id_col: str = "doc_id") -> DataFrame:
-    """One row per row of ``docs``: its columns, then size, source_size, target, taken."""
+def source_key(source: Column) -> Column:
+    """A key without nulls."""
+    return F.coalesce(F.concat(F.lit("s"), source), F.lit("~"))
+
+
+def _shares(docs: DataFrame, max_epochs: int, block_words: int, shard_words: int, seed: str, id_col: str) -> DataFrame:
+    """One row per row of ``docs``: _id, _key, shard, size, source_size, target, taken."""
     # texts are read once; what is kept of them is three narrow columns
     sized = saved(docs.select(F.col(id_col).alias("_id"), "source", words_of(F.col("text")).alias("size")), "sizes")
     sizes = saved(sized.groupBy("source").agg(F.sum("size").alias("source_size")), "sources")
     few = sizes.count() <= MOST_SENT  # rows of about 50 bytes
     plan = source_targets(sizes, max_epochs).withColumn("n_shards", F.greatest(F.lit(1), F.ceil(F.col("source_size") / shard_words)).cast("long"))
     plan = plan.withColumn("_all", F.lit(0)).withColumn("blocks", F.greatest(F.lit(1), F.round(F.sum("target").over(Window.partitionBy()) / block_words)).cast("long"))
-    plan = plan.withColumn("_cap", F.greatest(F.lit(1), F.ceil(F.col("source_size") * max_epochs / block_words)).cast("long")).withColumn("_key", F.coalesce(F.concat(F.lit("s"), F.col("source")), F.lit("~")))
+    plan = plan.withColumn("_cap", F.greatest(F.lit(1), F.ceil(F.col("source_size") * max_epochs / block_words)).cast("long")).withColumn("_key", source_key(F.col("source")))
     plan = sainte_lague(plan, "target", "blocks", ["_all"], "_key", "_cap").withColumnRenamed("quota", "source_blocks").select("_key", "source_size", "target", "n_shards", "source_blocks")
-    key = F.coalesce(F.concat(F.lit("s"), F.col("source")), F.lit("~"))
-    line = sized.select("_id", key.alias("_key"), F.col("size"), F.md5(F.concat(F.coalesce(F.col("_id").cast("string"), F.lit("")), F.lit(seed))).alias("_o"))
+    line = sized.select("_id", source_key(F.col("source")).alias("_key"), F.col("size"), F.md5(F.concat(F.coalesce(F.col("_id").cast("string"), F.lit("")), F.lit(seed))).alias("_o"))
     # a hot source stays where it is and is dealt to its shards next; without the hint its key would take it to one task
     line = line.join(F.broadcast(plan) if few else plan, "_key").withColumn("shard", _h(F.concat(F.lit(seed), F.coalesce(F.col("_id").cast("string"), F.lit("")))) % F.col("n_shards"))
     shard = line.groupBy("_key", "shard").agg(F.sum("size").alias("s"), F.first("source_blocks").alias("source_blocks"), F.first("target").alias("target"), F.first("source_size").alias("source_size"))
@@ -101,7 +105,32 @@ def mix_sources(docs: DataFrame, max_epochs: int = 3, block_words: int = 64, sha
     part = lambda b: F.greatest(F.lit(0).cast("long"), F.least(e, F.floor((b + 1) * s / n).cast("long")) - F.greatest(o, F.floor(b * s / n).cast("long")))
     once = F.aggregate(F.sequence(lo, hi), F.lit(0).cast("long"), lambda a, b: a + F.when(won(b), part(b)).otherwise(F.lit(0).cast("long")))
     taken = F.when(F.col("size") > 0, F.floor(F.col("quota") / n).cast("long") * F.col("size") + once).otherwise(F.lit(0).cast("long"))
-    return j.select(F.col("_id").alias(id_col), "size", "source_size", "target", taken.alias("taken"))
+    return j.select("_id", "_key", "shard", "size", "source_size", "target", taken.alias("taken"))
+
+
+def mix_sources(docs: DataFrame, max_epochs: int = 3, block_words: int = 64, shard_words: int = 1 << 18, seed: str = "mix", id_col: str = "doc_id") -> DataFrame:
+    """One row per row of ``docs``: id, size, source_size, target, taken."""
+    return _shares(docs, max_epochs, block_words, shard_words, seed, id_col).select(F.col("_id").alias(id_col), "size", "source_size", "target", "taken")
+
+
+def whole_copies(docs: DataFrame, max_epochs: int = 3, block_words: int = 64, shard_words: int = 1 << 18, seed: str = "mix", id_col: str = "doc_id") -> DataFrame:
+    """(id, _key, copies) per id and source with copies: how often the mix plays it as a whole; _key is ``source_key``.
+
+    taken/size is rounded down, and the rests of a shard, in order of size, are summed from a seeded start: where the sum
+    passes a whole number there is one copy more. So each id has taken/size copies on average, and the words of a shard
+    differ from those taken by no more than its longest document, as neighbours in the order are of like size.
+    """
+    shares = _shares(docs, max_epochs, block_words, shard_words, seed, id_col)
+    one = shares.groupBy("_key", "shard", "_id").agg(F.sum("size").alias("size"), F.sum("taken").alias("taken")).where("taken > 0")
+    # whole numbers, so that the sums do not depend on the order of adding
+    rest = F.floor((F.col("taken") % F.col("size")) * F.lit(1 << 30) / F.col("size")).cast("long")
+    order = Window.partitionBy("_key", "shard").orderBy("size", F.md5(F.concat(F.coalesce(F.col("_id").cast("string"), F.lit("")), F.lit(seed))))
+    start = _h(F.concat(F.lit(seed), F.col("_key"), F.col("shard").cast("string"), F.lit("copies"))) % F.lit(1 << 30)
+    upto = F.sum("_rest").over(order.rowsBetween(Window.unboundedPreceding, 0)) + start
+    step = one.withColumn("_rest", rest).withColumn("_upto", upto)
+    more = F.floor(F.col("_upto") / (1 << 30)) - F.floor((F.col("_upto") - F.col("_rest")) / (1 << 30))
+    copies = F.floor(F.col("taken") / F.col("size")) + more
+    return step.select(F.col("_id").alias(id_col), "_key", copies.cast("int").alias("copies")).where("copies > 0")
 
 
 def op8_source_mix(spark, sf_dir: str) -> DataFrame:

@@ -2,7 +2,10 @@
 
 import re
 
+from pyspark.sql import functions as F
+
 import corpus_pipeline as cp
+from tessella.llm import mixing
 from tests.llm.test_operators import brute_components, low, shingle_sets
 
 WIDE = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
@@ -45,3 +48,19 @@ def test_stages(spark):
     assert max(ids(after).count(i) for i in set(ids(after))) <= 3
     before, after = kept["token-files"]
     assert ids(before) == ids(after)
+
+
+def test_source_mix_keeps_each_sources_words(spark):
+    size = F.size(F.expr("filter(split(text, '[ \\t-\\r]+'), w -> w <> '')"))
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    # a hot source below its size, some documents without source, and an id of two sources
+    docs = docs.withColumn("source", F.when(F.col("doc_id") % 3 == 0, "hot").when(F.col("doc_id") % 50 == 1, None).otherwise(F.col("source")))
+    docs = cp.saved(docs.union(docs.where("doc_id = 3").withColumn("source", F.lit("src1"))), "test-mix")
+    key = F.coalesce("source", F.lit("~"))
+    plan = mixing.mix_sources(docs.select(F.struct("doc_id", "source").alias("doc_id"), "source", "text"))
+    want = {r["k"]: r["t"] for r in plan.groupBy(F.coalesce("doc_id.source", F.lit("~")).alias("k")).agg(F.first("target").alias("t")).collect()}
+    got = {r["k"]: r for r in cp.mix(spark, docs, "").groupBy(key.alias("k")).agg(F.sum(size).alias("n")).collect()}
+    longest = {r["k"]: r["n"] for r in docs.groupBy(key.alias("k")).agg(F.max(size).alias("n")).collect()}
+    assert set(got) == set(want)
+    for k, t in want.items():
+        assert abs(got[k]["n"] - t) <= longest[k] + 128, k
