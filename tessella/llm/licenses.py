@@ -1,8 +1,9 @@
 """Licence scans by sentence rules, in DataFrame functions only.
 
-Texts are cut into sentences; each sentence is normalised (lower case, every run of other signs than letters and digits
-one blank) and mapped to the identifiers of the known licence sentences that it is or that it ends with or begins with;
-the sequence of identifiers of a text, in order, is then matched against ordered licence rules: a rule matches when its
+Texts are cut into sentences, at full stops, exclamation and question marks before space and at blank lines; a single
+line break is a blank, as notices are wrapped, and colons and semicolons cut nothing. Each sentence is normalised (lower
+case, every run of other signs than letters and digits one blank) and mapped to the identifiers of all known licence
+sentences in it, in order of position; the sequence of identifiers of a text, in order, is then matched against ordered licence rules: a rule matches when its
 identifiers occur in that order, each after the one before. The rule table is fixed and small, so it is part of the
 plan (no join); sentences without any trigger word are dropped before they are normalised, which loses nothing because
 each known sentence holds a trigger word (checked when the rules are built).
@@ -75,7 +76,8 @@ RULES: tuple[Rule, ...] = (
 )
 #: Every known sentence holds one of these.
 TRIGGERS = ("licens", "permi", "software", "redistribut", "warrant", "reserved")
-SPLIT = r"[.!?;:]+[ \t\r]+|[.!?;:]*\n+|[.!?;:]+$"
+#: "v. 2.0" is no end of a sentence.
+SPLIT = r"(?<!\b[vV])[.!?]+[ \t\r\n]+|\n[ \t\r]*\n\s*|[.!?]+$"
 
 
 def _normal(sentence: Column) -> Column:
@@ -93,10 +95,14 @@ def scan_licenses(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     maybe = text.rlike("(?i)" + "|".join(map(re.escape, TRIGGERS)))
     hot = F.filter(F.split(text, SPLIT), lambda s: s.rlike("(?i)" + "|".join(map(re.escape, TRIGGERS))))
     normal = F.transform(hot, _normal)
-    # one code per sentence; a sentence may be followed or led by other words of its line
-    code = lambda s: F.coalesce(*[F.when(F.concat(F.lit(" "), s, F.lit(" ")).contains(f" {v} "), F.lit(k)) for k, v in sorted(known.items(), key=lambda x: -len(x[1]))])
+    # at each place the longest known sentence, and with it those that it begins with
+    texts = sorted(known.values(), key=lambda v: (-len(v), v))
+    begun = {v: [k for k, x in sorted(known.items(), key=lambda x: -len(x[1])) if f"{v} ".startswith(f"{x} ")] for v in texts}
+    at = F.lit("(?<![a-z0-9])(?=(" + "|".join(map(re.escape, texts)) + ")(?![a-z0-9]))")
+    ids = F.create_map(*[x for v, ks in begun.items() for x in (F.lit(v), F.array(*map(F.lit, ks)))])
+    found_in = F.flatten(F.transform(F.flatten(F.transform(normal, lambda s: F.regexp_extract_all(s, at, 1))), lambda v: ids[v]))
     none = F.array().cast("array<string>")
-    out = docs.select(F.col(id_col), F.when(maybe, F.filter(F.transform(normal, code), lambda x: x.isNotNull())).otherwise(none).alias("sentence_ids"))
+    out = docs.select(F.col(id_col), F.when(maybe, found_in).otherwise(none).alias("sentence_ids"))
     line = F.concat(F.lit("\n"), F.array_join("sentence_ids", "\n"), F.lit("\n"))
     found = [F.when(line.rlike("(?s)" + ".*".join(f"\n{re.escape(s)}(?=\n)" for s in r.sequence)), F.lit(r.licence)) for r in rules]
     got = F.array_sort(F.array_distinct(F.array_compact(F.array(*found))))

@@ -307,6 +307,72 @@ def test_license_order_matters(spark):
     assert licenses.scan_licenses(df).first()["licenses"] == []
 
 
+MIT = """MIT License
+
+Copyright (c) 2020 A
+
+Permission is hereby granted, free of charge, to any person obtaining a copy
+of this software and associated documentation files (the "Software"), to deal
+in the Software without restriction, subject to the following conditions:
+
+The above copyright notice and this permission notice shall be included in all
+copies or substantial portions of the Software.
+
+THE SOFTWARE IS PROVIDED "AS IS", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR
+IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY.
+"""
+BSD = """Redistribution and use in source and binary forms, with or without
+modification, are permitted provided that the following conditions are met:
+
+1. Redistributions of source code must retain the above copyright notice, this
+   list of conditions and the following disclaimer.
+
+3. Neither the name of the copyright holder nor the names of its
+   contributors may be used to endorse or promote products derived from
+   this software without specific prior written permission.
+"""
+APACHE = """# Licensed under the Apache License, Version 2.0 (the "License");
+# you may not use this file except in compliance with the License.
+# You may obtain a copy of the License at
+#
+#     http://www.apache.org/licenses/LICENSE-2.0
+#
+# Unless required by applicable law or agreed to in writing, software
+# distributed under the License is distributed on an "AS IS" BASIS,
+"""
+GPL = """    This program is free software: you can redistribute it and/or modify
+    it under the terms of the GNU General Public License as published by
+    the Free Software Foundation, either version 3 of the License, or
+    (at your option) any later version.
+
+    This program is distributed in the hope that it will be useful,
+    but WITHOUT ANY WARRANTY; without even the implied warranty of
+    MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE.  See the
+    GNU General Public License for more details.
+"""
+MPL = """/* This Source Code Form is subject to the terms of the Mozilla Public
+ * License, v. 2.0. If a copy of the MPL was not distributed with this file */"""
+
+
+def test_licenses_of_whole_wrapped_texts(spark):
+    halves = GPL.split("\n\n")
+    ts = [MIT, BSD, APACHE, GPL, MPL, halves[1] + "\n" + halves[0], MIT.replace("\n", "\r\n"), "Released under the MIT.\n\nLicense"]
+    got = rows(licenses.scan_licenses(spark.createDataFrame(list(enumerate(ts)), "doc_id long, text string")))
+    assert got[0]["sentence_ids"] == ["mit-grant", "mit-notice", "as-is"]
+    assert got[1]["sentence_ids"] == ["bsd-redistribute", "bsd-source", "bsd-endorse"]
+    assert got[2]["sentence_ids"] == ["apache2-ref", "apache2-comply", "apache2-copy", "apache2-asis"]
+    assert got[3]["sentence_ids"] == ["gpl-free", "gpl-warranty"]
+    assert got[5]["sentence_ids"] == ["gpl-warranty", "gpl-free"]
+    assert [got[k]["licenses"] for k in (0, 2, 3, 4, 5, 6, 7)] == [["MIT"], ["Apache-2.0"], ["GPL"], ["MPL-2.0"], [], ["MIT"], []]
+    assert "BSD-3-Clause" in got[1]["licenses"]
+
+
+def test_all_sentences_of_one_place(spark):
+    known = {"short": "some license text", "long": "some license text here", "tail": "text here and software"}
+    df = spark.createDataFrame([(1, "Some license text here and software, some license text")], "doc_id long, text string")
+    assert licenses.scan_licenses(df, sentences=known, rules=()).first()["sentence_ids"] == ["long", "short", "tail", "short"]
+
+
 # ---------------------------------------------------------------- 7
 
 
