@@ -3,20 +3,23 @@
 Reading: an archive is cut into segments; the tasks look for the record magic in their segments only and emit, for each
 place that could begin a record, the offset and that of its successor. Places inside payloads look the same. A record
 is real if and only if the chain from offset 0 reaches it, so per archive pointers are doubled (jump 1, 2, 4, ... records)
-and only what is reached stays. Archives have a bounded size (``archive_records``), so a chain fits in a task; the
+and only what is reached stays. A chain that does not begin at offset 0 or does not end at the archive's end raises, so no
+record is lost unseen. A place needs no more than a version line, header and Content-Length, so archives of other writers
+are read too: any version, record type and id (record_id is text; page_id is null where it is not one of ours). Archives have a bounded size (``archive_records``), so a chain fits in a task; the
 payloads stay where they are and are digested in the task that has found the record.
 
 Archives are plain (``gzip_members=False``) or one gzip member per record; in the latter the magic is a member's head.
 Files are written and read by ranges in the shared folder.
 
 Null payloads are empty. Empty tables make no archive. Repeated rows make a record each; of equal payloads, all rows
-with the largest id are responses. Ids are integers. Other columns than those named are ignored.
+with the largest id are responses. Ids are integers or null; pages without id are responses. Other columns than those named are ignored.
 """
 
 from __future__ import annotations
 
 import base64
 import hashlib
+import re
 import zlib
 from collections.abc import Iterator
 
@@ -30,6 +33,9 @@ from tessella.llm._store import open_map, parts_for, put, saved, shared_dir
 from tessella.llm._words import pieces
 
 MAGIC = b"WARC/1.0\r\n"
+VERSION = re.compile(rb"WARC/\d+\.\d+\r\n")
+#: Digests that are checked.
+DIGESTS = ("sha1", "sha256", "sha512", "md5")
 #: Fixed value: head of the gzip members written here and by most writers (no name, no flags).
 GZIP_MAGIC = b"\x1f\x8b\x08"
 END = b"\r\n\r\n"
@@ -39,12 +45,12 @@ def base32_sha1(data: bytes) -> str:
     return base64.b32encode(hashlib.sha1(data).digest()).decode()
 
 
-def warc_record(page_id: int, url: str, payload: bytes, refers_to: int | None) -> bytes:
+def warc_record(page_id: int | None, url: str, payload: bytes, refers_to: int | None) -> bytes:
     """One record: a response with the payload, or a revisit that names its digest, length and response."""
     revisit = refers_to is not None
     http = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: %d\r\n\r\n" % len(payload)
     block = http if revisit else http + payload
-    head = [f"WARC-Type: {'revisit' if revisit else 'response'}", f"WARC-Record-ID: <urn:page:{page_id}>", f"WARC-Target-URI: {' '.join(url.split())}", "WARC-Date: 2024-01-01T00:00:00Z", "Content-Type: application/http; msgtype=response", f"WARC-Payload-Digest: sha1:{base32_sha1(payload)}"]
+    head = [f"WARC-Type: {'revisit' if revisit else 'response'}", f"WARC-Record-ID: <urn:page:{'null' if page_id is None else page_id}>", f"WARC-Target-URI: {' '.join(url.split())}", "WARC-Date: 2024-01-01T00:00:00Z", "Content-Type: application/http; msgtype=response", f"WARC-Payload-Digest: sha1:{base32_sha1(payload)}"]
     if revisit:
         head += ["WARC-Profile: http://netpreserve.org/warc/1.0/revisit/identical-payload-digest", f"WARC-Refers-To: <urn:page:{refers_to}>"]
     return MAGIC + "\r\n".join(head).encode() + f"\r\nContent-Length: {len(block)}\r\n\r\n".encode() + block + END
@@ -91,35 +97,64 @@ def write_archives(pages: DataFrame, id_col: str = "page_id", url_col: str = "ur
     return saved(todo.mapInArrow(run, "uri string, n_bytes long"), "warc-manifest")
 
 
-def _parse(raw: bytes) -> tuple | None:
-    """(record end, type, id, refers_to, digest, payload length, digest of the payload held) of a record at the start of ``raw``; None if there is none."""
-    cut = raw.find(END)
-    if not raw.startswith(MAGIC) or cut < 0:
-        return None
-    head = dict(x.split(b": ", 1) for x in raw[len(MAGIC) : cut].split(b"\r\n") if b": " in x)
-    try:
-        n = int(head[b"Content-Length"])
-        urn = lambda k: int(head[k].rsplit(b":", 1)[1].rstrip(b">")) if k in head else None
-        page, to = urn(b"WARC-Record-ID"), urn(b"WARC-Refers-To")
-    except (KeyError, ValueError, IndexError):
-        return None
-    block = raw[cut + 4 : cut + 4 + n]
-    mid = block.find(END)
-    if len(block) < n or mid < 0:
+def _fields(lines: bytes) -> dict[bytes, bytes]:
+    """Header fields by lower-case name; folded lines are joined."""
+    cut = (x.partition(b":") for x in re.sub(rb"\r\n[ \t]+", b" ", lines).split(b"\r\n"))
+    return {k.strip().lower(): v.strip() for k, colon, v in cut if colon}
+
+
+def _head(raw: bytes) -> tuple[int, int, dict[bytes, bytes]] | None:
+    """(begin of the block, its length, header fields) of a record at the start of ``raw``; None if there is none."""
+    m, cut = VERSION.match(raw), raw.find(END)
+    if not m or cut < 0:
         return None
-    http = dict(x.split(b": ", 1) for x in block[:mid].split(b"\r\n") if b": " in x)
-    payload = block[mid + 4 :]
-    kind = head.get(b"WARC-Type", b"").decode()
-    stated = head.get(b"WARC-Payload-Digest", b"").decode().removeprefix("sha1:")
-    size = int(http.get(b"Content-Length", b"-1")) if kind == "revisit" else len(payload)
-    return cut + 4 + n + 4, kind, page, to, stated, size, None if kind == "revisit" else base32_sha1(payload)
+    head = _fields(raw[m.end() : cut])
+    n = head.get(b"content-length", b"")
+    return (cut + 4, int(n), head) if n.isdigit() else None
 
 
-_FOUND = "uri string, offset long, successor long, page_id long, record_type string, refers_to long, payload_digest string, payload_bytes long, intact boolean"
+def _page(urn: str | None) -> int | None:
+    m = re.fullmatch(r"urn:page:(-?\d+)", urn or "", re.ASCII)
+    return int(m[1]) if m and -(1 << 63) <= int(m[1]) < 1 << 63 else None
+
+
+def _intact(stated: str, payload: bytes) -> bool | None:
+    """Does the payload have the digest, in base 32 or hex; None if none or one of another kind is stated."""
+    kind, _, value = stated.partition(":")
+    if kind.lower() not in DIGESTS:
+        return None
+    d = hashlib.new(kind.lower(), payload, usedforsecurity=False).digest()
+    return value.rstrip("=").upper() == base64.b32encode(d).decode().rstrip("=") or value.lower() == d.hex()
+
+
+def _says(head: dict[bytes, bytes], block: bytes) -> tuple:
+    """What a record says, in the order of ``_FOUND``; intact is null where the payload held cannot be checked."""
+    text = lambda k: head[k].decode("utf-8", "replace") if k in head else None
+    urn = lambda k: (text(k) or "").strip("<>") or None
+    kind, stated, http = text(b"warc-type"), text(b"warc-payload-digest"), {}
+    payload = block
+    if head.get(b"content-type", b"").lower().startswith(b"application/http"):
+        lines, _, payload = block.partition(END)
+        http = _fields(lines)
+    if kind == "revisit":
+        n = http.get(b"content-length", b"")
+        size, intact = int(n) if n.isdigit() else None, None
+    else:
+        size, intact = len(payload), _intact(stated or "", payload)
+        # such a digest may be that of another form of the payload, or of more than is held
+        if not intact and (b"transfer-encoding" in http or b"warc-truncated" in head or b"warc-segment-number" in head):
+            intact = None
+    mine, to = urn(b"warc-record-id"), urn(b"warc-refers-to")
+    return mine, _page(mine), kind, to, _page(to), stated and stated.removeprefix("sha1:"), size, intact
+
+
+_FOUND = "uri string, n_bytes long, offset long, successor long, record_id string, page_id long, record_type string, refers_to_id string, refers_to long, payload_digest string, payload_bytes long, intact boolean"
+_ARROW = {"string": pa.string(), "long": pa.int64(), "boolean": pa.bool_()}
+_SCHEMA = pa.schema([(x.split()[0], _ARROW[x.split()[1]]) for x in _FOUND.split(", ")])
 
 
 def candidate_records(archives: DataFrame, segment: int = 4 << 20) -> DataFrame:
-    """Every place in the archives that could begin a record, with its successor: (uri, offset, successor, and what the record says)."""
+    """Every place in the archives (uri, n_bytes) that could begin a record, with its successor: (uri, n_bytes, offset, successor, and what the record says)."""
     cuts = archives.select("uri", "n_bytes", F.explode(F.sequence(F.lit(0).cast("long"), F.greatest(F.lit(0), F.col("n_bytes") - 1), F.lit(segment).cast("long"))).alias("begin"))
     cuts = cuts.repartition(max(8, parts_for(archives, 1 << 12)), "uri", "begin")
 
@@ -127,7 +162,7 @@ def candidate_records(archives: DataFrame, segment: int = 4 << 20) -> DataFrame:
         for b in batches:
             for r in b.to_pylist():
                 rows, gz = [], r["uri"].endswith(".gz")
-                magic = GZIP_MAGIC if gz else MAGIC
+                magic = GZIP_MAGIC if gz else b"WARC/"
                 with open_map(r["uri"]) as f:
 
                     def read(at: int, n: int) -> bytes:
@@ -139,29 +174,40 @@ def candidate_records(archives: DataFrame, segment: int = 4 << 20) -> DataFrame:
                     at = data.find(magic)
                     while at >= 0:
                         off = r["begin"] + at
+                        got = None
                         if gz:
                             z, out, pos = zlib.decompressobj(31), [], off
                             try:
                                 while not z.eof and pos < r["n_bytes"]:
                                     chunk = data[at : at + (1 << 16)] if pos == off else read(pos, 1 << 18)
+                                    if not chunk:
+                                        break
                                     out.append(z.decompress(chunk))
                                     pos += len(chunk)
-                                got = _parse(b"".join(out)) if z.eof else None
-                                end = pos - len(z.unused_data)
                             except zlib.error:
-                                got = None
+                                pass
+                            raw, end = b"".join(out), pos - len(z.unused_data)
+                            # a member is one record, no less and no more
+                            if z.eof and (h := _head(raw)) and h[0] + h[1] + 4 == len(raw) and raw.endswith(END):
+                                got = _says(h[2], raw[h[0] : h[0] + h[1]])
                         else:
                             # the head first, then as much as it announces
                             n = 1 << 16
-                            while (got := _parse(read(off, n))) is None and off + n < r["n_bytes"] and n < 1 << 31:
+                            raw = read(off, n)
+                            while VERSION.match(raw) and END not in raw and off + n < r["n_bytes"]:
                                 n <<= 2
-                            end = off + got[0] if got else 0
-                        if got and (gz or read(end - 4, 4) == END):
-                            _, kind, page, to, stated, size, digest = got
-                            rows.append((r["uri"], off, end, page, kind, to, stated, size, digest in (None, stated)))
+                                raw = read(off, n)
+                            if h := _head(raw):
+                                end = off + h[0] + h[1] + 4
+                                if end <= r["n_bytes"] and read(end - 4, 4) == END:
+                                    got = _says(h[2], read(off + h[0], h[1]))
+                        if got:
+                            rows.append((r["uri"], r["n_bytes"], off, end, *got))
                         at = data.find(magic, at + 1)
+                if r["begin"] == 0 < r["n_bytes"] and not (rows and rows[0][2] == 0):
+                    raise ValueError(f"{r['uri']}: no record at its begin")
                 if rows:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), [pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.string(), pa.int64(), pa.bool_()], strict=True)], [x.split()[0] for x in _FOUND.split(", ")])
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), _SCHEMA.types, strict=True)], schema=_SCHEMA)
 
     return cuts.mapInArrow(run, _FOUND)
 
@@ -180,13 +226,16 @@ def reached(offsets: np.ndarray, successors: np.ndarray) -> np.ndarray:
 
 
 def verified_records(candidates: DataFrame) -> DataFrame:
-    """The candidates that are records; raises if a record's payload does not have the digest that it states."""
+    """The candidates that are records; raises if they are not the whole archive or a payload does not have the digest that its record states."""
 
     def run(table: pa.Table) -> pa.Table:
         table = table.sort_by("offset")
         got = table.filter(pa.array(reached(table["offset"].to_numpy(), table["successor"].to_numpy())))
-        if not all(got["intact"].to_pylist()):
-            raise ValueError(f"{got['uri'][0]}: a payload differs from its digest")
+        uri, n = table["uri"][0], table["n_bytes"][0].as_py()
+        if (at := got["successor"][-1].as_py() if len(got) else 0) != n:
+            raise ValueError(f"{uri}: the records end at byte {at} of {n}")
+        if False in got["intact"].to_pylist():
+            raise ValueError(f"{uri}: a payload differs from its digest")
         return got
 
     return candidates.groupBy("uri").applyInArrow(run, _FOUND)

@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 
 from tessella.llm import decontaminate, jaccard, licenses, media, mixing, ngram_trie, quality, token_files, toxicity, warc
 from tessella.llm._graph import components
+from tessella.llm._store import saved
 from tessella.llm.elias_fano import EliasFano
 
 SPACE = re.compile(r"[^\x20\x09-\x0D]+")
@@ -90,6 +91,53 @@ def test_warc_empty(spark):
     assert warc.verified_records(warc.candidate_records(warc.write_archives(df))).count() == 0
 
 
+@pytest.mark.parametrize("gz", [True, False])
+def test_warc_null_ids(spark, gz):
+    pages = [(1, "a"), (None, "b"), (2, "c"), (None, "a"), (None, None)]
+    df = spark.createDataFrame([(k, "u", v) for k, v in pages], "page_id long, url string, html string").coalesce(1)
+    got = warc.verified_records(warc.candidate_records(warc.write_archives(df, gzip_members=gz))).collect()
+    want = [(k, "response", len(v or "")) for k, v in pages]
+    assert sorted([(r["page_id"], r["record_type"], r["payload_bytes"]) for r in got], key=repr) == sorted(want, key=repr)
+
+
+def foreign(kind, i, block, version=b"1.1", more=b"", content=b"application/http"):
+    return b"WARC/%s\r\nwarc-type:%s\r\nWARC-Record-ID: <urn:uuid:%s>\r\nContent-Type: %s\r\n%sContent-Length: %d\r\n\r\n" % (version, kind, i, content, more, len(block)) + block + b"\r\n\r\n"
+
+
+FOREIGN = [
+    foreign(b"warcinfo", b"a-1", b"software: x\r\n", content=b"application/warc-fields"),
+    foreign(b"request", b"a-2", b"GET / HTTP/1.1"),
+    foreign(b"response", b"a-3", b"HTTP/1.1 200 OK\r\n\r\nbody WARC/1.0\r\n", more=b"WARC-Payload-Digest: sha256:%s\r\n" % hashlib.sha256(b"body WARC/1.0\r\n").hexdigest().encode()),
+    foreign(b"revisit", b"a-4", b"", more=b"WARC-Refers-To:\r\n <urn:uuid:a-3>\r\n", version=b"1.0"),
+    foreign(b"resource", b"a-5", bytes(300_000), content=b"image/x"),
+]
+
+
+def archive(spark, folder, records, gz, tail=b""):
+    data = b"".join(warc._member(r) if gz else r for r in records) + tail
+    path = folder / ("x.warc.gz" if gz else "x.warc")
+    path.write_bytes(data)
+    return warc.candidate_records(saved(spark.createDataFrame([(str(path), len(data))], "uri string, n_bytes long"), "test-warc"), segment=1_000)
+
+
+@pytest.mark.parametrize("gz", [True, False])
+def test_warc_of_another_writer(spark, gz, tmp_path):
+    got = warc.verified_records(archive(spark, tmp_path, FOREIGN, gz)).orderBy("offset").collect()
+    assert [(r["record_id"], r["page_id"], r["record_type"], r["payload_bytes"], r["intact"]) for r in got] == [
+        ("urn:uuid:a-1", None, "warcinfo", 13, None), ("urn:uuid:a-2", None, "request", 0, None), ("urn:uuid:a-3", None, "response", 15, True), ("urn:uuid:a-4", None, "revisit", None, None), ("urn:uuid:a-5", None, "resource", 300_000, None)]
+    assert got[3]["refers_to_id"] == "urn:uuid:a-3"
+
+
+@pytest.mark.parametrize("gz", [True, False])
+def test_warc_broken_chains_raise(spark, gz, tmp_path):
+    bad = FOREIGN[1].replace(b"Content-Length", b"Content-Size")
+    wrong = FOREIGN[2].replace(b"body", b"BODY")
+    two = [FOREIGN[0] + FOREIGN[1]] if gz else [FOREIGN[0], FOREIGN[1][:-1]]
+    for records, tail, says in [([FOREIGN[0], bad, FOREIGN[2]], b"", "records end"), ([bad, FOREIGN[0]], b"", "no record"), (FOREIGN, b"tail", "records end"), ([wrong], b"", "digest"), (two, b"", "no record" if gz else "records end")]:
+        with pytest.raises(Exception, match=says):
+            warc.verified_records(archive(spark, tmp_path, records, gz, tail)).collect()
+
+
 def test_pointer_jumping():
     off, suc = np.array([0, 10, 15, 20, 30]), np.array([10, 20, 30, 30, 40])
     assert warc.reached(off, suc).tolist() == [True, True, False, True, True]
@@ -343,7 +391,7 @@ APACHE = """# Licensed under the Apache License, Version 2.0 (the "License");
 GPL = """    This program is free software: you can redistribute it and/or modify
     it under the terms of the GNU General Public License as published by
     the Free Software Foundation, either version 3 of the License, or
-    (at your option) any later version.
+    (at your option) any later version.
 
     This program is distributed in the hope that it will be useful,
     but WITHOUT ANY WARRANTY; without even the implied warranty of
