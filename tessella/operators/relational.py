@@ -70,6 +70,13 @@ def op_join_full(spark: SparkSession, d: str) -> DataFrame:
     return s.join(c, s.s_suppkey == c.c_custkey, "full").select(F.coalesce("s_suppkey", "c_custkey").alias("k"), "s_name", "c_name")
 
 
+@query("SELECT coalesce(s_suppkey, c_custkey) AS k, s_name, c_name FROM supplier FULL JOIN customer ON s_suppkey = c_custkey")
+def op_join_full_all(spark: SparkSession, d: str) -> DataFrame:
+    """op_join_full with all customers."""
+    s, c = table(spark, d, "supplier"), table(spark, d, "customer")
+    return s.join(c, s.s_suppkey == c.c_custkey, "full").select(F.coalesce("s_suppkey", "c_custkey").alias("k"), "s_name", "c_name")
+
+
 @query("SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_orderstatus = 'P')")
 def op_join_semi(spark: SparkSession, d: str) -> DataFrame:
     c, o = table(spark, d, "customer"), table(spark, d, "orders").where("o_orderstatus = 'P'")

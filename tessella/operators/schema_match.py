@@ -266,6 +266,13 @@ def level1_sequential(spark: SparkSession, d: str) -> DataFrame:
     return bottom_up(fx.run(spark, d, _L1), ["customer1", "customer2", "supplier1"], 0.5)
 
 
+@query()
+def level1_all_sites(spark: SparkSession, d: str) -> DataFrame:
+    """level1_sequential over all sites; one round a site, which SQL would spell out one by one."""
+    order = [f"{t}{i}" for t, n, *_ in fx.SITES for i in range(n)]
+    return bottom_up(fx.run(spark, d, _ALL_NAMES), order, 0.5)
+
+
 @query(f"""WITH {mt.NAME_SQL}, {mt.V}, {mt.TOPK_SQL}, {mt.jaccard_sql('topk', 'tk')}, {mt.jaccard_sql('overlap', 'v')},
 ch AS (SELECT "left", "right", max(score) AS s FROM (SELECT * FROM name_scores UNION ALL SELECT * FROM topk_scores) GROUP BY ALL HAVING max(score) >= 0.2)
 SELECT (SELECT count(*) FROM n WHERE side = 'l') * (SELECT count(*) FROM n WHERE side = 'r') AS all_pairs, (SELECT count(*) FROM ch) AS survivors, (SELECT count(*) FROM ch JOIN overlap_scores o ON o."left" = ch."left" AND o."right" = ch."right" WHERE score >= 0.5) AS strong,

@@ -469,6 +469,18 @@ def bruteforce_pairs_part(spark: SparkSession, d: str) -> DataFrame:
     return a.join(b, F.col("a.p_partkey") < F.col("b.p_partkey")).where(same >= 3).select(F.col("a.p_partkey").alias("l"), F.col("b.p_partkey").alias("r"))
 
 
+@query("SELECT a.p_partkey AS l, b.p_partkey AS r FROM part a JOIN part b ON a.p_partkey < b.p_partkey WHERE (CAST(a.p_name = b.p_name AS INTEGER) + CAST(a.p_brand = b.p_brand AS INTEGER) + CAST(a.p_type = b.p_type AS INTEGER) + CAST(a.p_size = b.p_size AS INTEGER)) >= 3")
+def similar_parts(spark: SparkSession, d: str) -> DataFrame:
+    """The pairs of bruteforce_pairs_part over all parts: equal in three of four columns is equal in one of the four triples."""
+    cols = ("p_name", "p_brand", "p_type", "p_size")
+    p = table(spark, d, "part").select("p_partkey", *cols)
+    # null equals nothing, and a triple with a null is no key
+    triples = [F.when(F.greatest(*[F.col(c).isNull() for c in cols if c != out]), None).otherwise(F.to_json(F.struct(F.lit(out).alias("out"), *[c for c in cols if c != out]))) for out in cols]
+    keys = p.select("p_partkey", F.explode(F.array_compact(F.array(*triples))).alias("k"))
+    l, r = keys.withColumnRenamed("p_partkey", "l"), keys.withColumnRenamed("p_partkey", "r")
+    return l.join(r, "k").where("l < r").select("l", "r").distinct()
+
+
 _BANDS = f"""{_POST}, bd AS (SELECT l, r, CAST(least(floor(round(posterior, 6) * 10), 9) AS INTEGER) AS band FROM pr), jd AS (SELECT bd.*, ln.l IS NOT NULL AS t FROM bd LEFT JOIN ln ON ln.l = bd.l AND ln.r = bd.r QUALIFY row_number() OVER (PARTITION BY band ORDER BY md5(bd.l || '|' || bd.r), bd.l, bd.r) <= 15),
 es AS (SELECT band, any_value(n) AS n, any_value(n) * count(*) FILTER (WHERE t) / count(*) AS est FROM jd JOIN (SELECT band, count(*) AS n FROM bd GROUP BY band) USING (band) GROUP BY band),
 sw AS (SELECT band / 10 AS threshold, sum(est) OVER w AS tp, sum(n) OVER w AS found, sum(est) OVER () AS al FROM es WINDOW w AS (ORDER BY band DESC))"""
