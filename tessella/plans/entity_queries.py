@@ -392,7 +392,7 @@ def learned_cutoffs(spark: SparkSession, d: str) -> DataFrame:
 
 
 def candidates(spark: SparkSession, d: str) -> DataFrame:
-    """At least one attribute above its cutoff: names or addresses by trigrams, or equal phones."""
+    """Names or addresses with trigrams above a fixed 0.6, or equal phones; learned cutoffs are not used (README)."""
 
     def make() -> DataFrame:
         r = records(spark, d)
