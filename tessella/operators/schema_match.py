@@ -43,17 +43,26 @@ def decide(scores: DataFrame, accept: float = ACCEPT, review: float = REVIEW, ma
     return best_of(scores).withColumn("status", F.when((s >= accept) & (gap >= margin), "adopt").when(s >= review, "review").otherwise("reject"))
 
 
-def one_to_one(scores: DataFrame, rounds: int = 20) -> DataFrame:
-    """Greedy one-to-one mappings: mutually best pairs of a (site, target) leave, until none is left. ``scores`` has site."""
-    left, out = scores, None
-    for _ in range(rounds):
+def one_to_one(scores: DataFrame) -> DataFrame:
+    """Greedy one-to-one mappings: mutually best pairs of a (site, target) leave, until none is left. ``scores`` has site.
+
+    Each round settles at least the best pair left of each site, so there are no more rounds than attributes of a site.
+    """
+    # repeated rows would tie with themselves
+    left, out = scores.dropDuplicates(["site", "left", "right", "score"]), None
+    while True:
         a = F.row_number().over(Window.partitionBy("left").orderBy(F.desc("score"), "right"))
         b = F.row_number().over(Window.partitionBy("site", "right").orderBy(F.desc("score"), "left"))
         won = saved(left.withColumn("_a", a).withColumn("_b", b).where("_a = 1 and _b = 1").drop("_a", "_b"), "won")
         if won.isEmpty():
             break
         out = won if out is None else out.unionByName(won)
-        left = left.join(won.select("left"), "left", "left_anti").join(won.select("site", "right"), ["site", "right"], "left_anti")
+        l, r = won.select(F.col("left").alias("_l")), won.select(F.col("site").alias("_s"), F.col("right").alias("_r"))
+        left = left.join(l, F.col("left").eqNullSafe(F.col("_l")), "left_anti")
+        # cut, or the plan grows with the rounds
+        left = saved(left.join(r, F.col("site").eqNullSafe(F.col("_s")) & F.col("right").eqNullSafe(F.col("_r")), "left_anti"), "left")
+    if not left.isEmpty():
+        raise ValueError("one_to_one does not settle")
     return out if out is not None else scores.limit(0)
 
 

@@ -103,6 +103,13 @@ def test_one_to_one(spark):
     assert {(r["left"], r["right"]) for r in sc.one_to_one(s).collect()} == {("a", "x"), ("b", "y")}
 
 
+def test_one_to_one_settles_every_attribute(spark):
+    s = spark.createDataFrame([("s", f"a{i:02d}", f"x{j:02d}", 0.5) for i in range(24) for j in range(24)], "site string, left string, right string, score double")
+    assert {(r["left"], r["right"]) for r in sc.one_to_one(s).collect()} == {(f"a{i:02d}", f"x{i:02d}") for i in range(24)}
+    odd = s.sparkSession.createDataFrame([("s", None, "x", 0.5), ("s", "b", "y", None), ("s", "b", "y", None)], s.schema)
+    assert {(r["left"], r["right"]) for r in sc.one_to_one(odd).collect()} == {(None, "x"), ("b", "y")}
+
+
 def test_history_snaps_back(spark, tmp_path):
     c = Catalog(spark, str(tmp_path))
     df = lambda *x: spark.createDataFrame(list(x), "k int, v string")
