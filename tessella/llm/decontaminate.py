@@ -7,7 +7,8 @@ query sets can be run against it.
 
 A phrase is looked up from its rarest term in the block: that term's list, less the term's offset, gives the places
 where the phrase could begin; each further list, less its own offset, is intersected with what is left. All phrases of
-a query set are run together as arrays. ``near_matches`` does the same for proximity: all terms within a span.
+a query set are run together as arrays. Proximity (all terms within a span) is there for one opened block and one set of
+terms only, ``Block.near``; no operator returns proximity matches of a corpus.
 
 The query set is sent to the tasks in chunks of at most ``chunk_items`` items, and the item texts of a chunk have at most
 ``chunk_bytes`` bytes, whatever the size of the benchmark. Hot passages cost their postings only: no pair of documents
