@@ -1,6 +1,7 @@
 """Files in the folder that the driver and all executors share, and sizing helpers.
 
-The folder is the session's ``spark.checkpoint.dir``; only where that is unset (tests) one is set here.
+The folder is the session's ``spark.checkpoint.dir``, or the context's checkpoint folder; a local master (tests) gets one
+where neither is set, a cluster must have one.
 Python tasks reach it through pyarrow's filesystems, so it may be a mount, HDFS or an object store.
 Writes go to a name of the attempt and are then moved, so a lost or repeated attempt leaves whole files.
 """
@@ -9,14 +10,14 @@ from __future__ import annotations
 
 import math
 import os
-import tempfile
 import uuid
 from collections.abc import Iterator
 from contextlib import contextmanager
 
 import pyarrow as pa
 import pyarrow.fs as pafs
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession, label: str) -> str:
@@ -25,6 +26,10 @@ def shared_dir(spark: SparkSession, label: str) -> str:
     if not base:
         sc = spark.sparkContext
         if sc._jsc.sc().getCheckpointDir().isEmpty():
+            if not sc.master.startswith("local[") and sc.master != "local":
+                raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+            import tempfile
+
             sc.setCheckpointDir(tempfile.mkdtemp(prefix="tessella-"))
         base = sc._jsc.sc().getCheckpointDir().get()
     return f"{base.rstrip('/')}/{label}-{uuid.uuid4().hex}"
@@ -42,9 +47,22 @@ def input_bytes(df: DataFrame) -> int:
     return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
 
 
-def parts_for(df: DataFrame, each: int, least: int = 8, most: int = 200_000) -> int:
-    """How many parts of about ``each`` scanned bytes ``df`` makes."""
-    return max(least, min(most, math.ceil(input_bytes(df) / each)))
+def parts_for(df: DataFrame, each: int, least: int = 8) -> int:
+    """How many parts of about ``each`` scanned bytes ``df`` makes; as many as its partitions where no size is known."""
+    size = input_bytes(df)
+    return max(least, df.rdd.getNumPartitions() if size >= 1 << 60 else math.ceil(size / each))
+
+
+def running_total(df: DataFrame, number: str, value: str, name: str, run: int = 1_000) -> DataFrame:
+    """``df`` with the sum of ``value`` over the rows of lower ``number`` (from 0 on), added up in runs of numbers, so that
+    the one task that adds up all runs sees a row per run."""
+    of = F.floor(F.col(number) / run)
+    runs = df.groupBy(of.alias("_run")).agg(F.sum(value).alias("_sum"))
+    before = Window.orderBy("_run").rowsBetween(Window.unboundedPreceding, -1)
+    runs = runs.select("_run", F.coalesce(F.sum("_sum").over(before), F.lit(0)).cast("long").alias("_base"))
+    inner = Window.partitionBy("_run").orderBy(number).rowsBetween(Window.unboundedPreceding, -1)
+    out = df.withColumn("_run", of).withColumn("_inner", F.coalesce(F.sum(value).over(inner), F.lit(0))).join(runs, "_run")
+    return out.withColumn(name, F.col("_base") + F.col("_inner")).drop("_run", "_inner", "_base")
 
 
 def _fs(uri: str) -> tuple[pafs.FileSystem, str]:

@@ -1,8 +1,9 @@
 """Token ids in Arrow files with fixed-size-list batches: equal-length sequences and masks, random access without copies.
 
-Rows are dealt by ranges of the id, so shard k holds ids below those of shard k+1 and each shard is sorted. A shard's
-ids are one run, each document ended by an end id; the run is cut into sequences of ``length`` ids, the last one filled
-with zeros that its mask marks. A shard file is an Arrow file of the columns ids (fixed-size list of uint16, or of uint32 for vocabularies of
+Rows are dealt by ranges of the id, so shard k holds ids below those of shard k+1, and Spark sorts each shard (spilling
+where it must), so a worker encodes and writes one batch after another and holds no shard. A shard's ids are one run,
+each document ended by an end id; the run is cut into sequences of ``length`` ids, the last one filled with zeros that
+its mask marks. A shard file is an Arrow file of the columns ids (fixed-size list of uint16, or of uint32 for vocabularies of
 more than 65,536) and mask (fixed-size list of bits, 1 for a real id), with batches of ``rows`` sequences; a second file holds the documents'
 ids, and the places where they begin in the run. Memory-mapped, a sequence is a view of the file's pages.
 
@@ -10,25 +11,27 @@ Encoding is by chunks: a byte-level BPE never merges across its pre-tokens, so a
 each worker encodes a distinct chunk once and then takes its ids from a cache of bounded size. That is checked against
 the plain call in the tests.
 
-Null and empty texts are one end id. Equal ids (repeated rows) stay next to each other in any order. An empty table
-gives no files and no rows. Special tokens' strings in a text are ordinary text.
+Null and empty texts are one end id. A null id comes first. Equal ids (repeated rows) stay next to each other in any
+order. An empty table gives no files and no rows; further columns stay out. Special tokens' strings in a text are special
+ids, as in the library's plain call, or ordinary text with ``special_as_text``.
 """
 
 from __future__ import annotations
 
+import os
 import zlib
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
+from functools import lru_cache
 from itertools import chain
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tessella.llm._store import parts_for, put, putting, saved, shared_dir, whole
-from tessella.llm._words import mix, pieces, span_hashes, text_buffers
+from tessella.llm._store import parts_for, put, putting, running_total, saved, shared_dir, whole
+from tessella.llm._words import mix, pieces, span_hashes, text_buffers, trim
 
 _MARKS = np.zeros(256, bool)
 _MARKS[np.frombuffer(b".,;:!?", np.uint8)] = True
@@ -95,24 +98,33 @@ class _Runs:
 class PieceEncoder:
     """Texts to ids with the tokenizers library, each distinct chunk once; ``most`` bounds the number of chunks kept.
 
-    Chunks are told apart by 64-bit hashes of their bytes.
+    Chunks are told apart by 64-bit hashes of their bytes. Where a special token could itself be cut, texts stay whole.
     """
 
-    def __init__(self, path: str, most: int = 700_000):
+    def __init__(self, path: str, most: int = 300_000, special_as_text: bool = False):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core; threads would each keep an arena
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
-        self.tok.encode_special_tokens = True
+        self.tok.encode_special_tokens = special_as_text
+        added = pa.array([t.content for t in self.tok.get_added_tokens_decoder().values()], pa.string())
+        self.whole = not special_as_text and len(chunk_spans(*text_buffers(added))[0]) > len(added)
         self.kind = np.dtype(np.uint16 if self.tok.get_vocab_size() <= 1 << 16 else np.uint32)
         self.most = most
         self.known = _Runs(self.kind)
 
+    def spans(self, raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        if not self.whole:
+            return chunk_spans(raw, off)
+        some = np.flatnonzero(np.diff(off))
+        return off[some], off[some + 1]
+
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts in a run, number of ids of each text)."""
         raw, off = text_buffers(texts)
         if not len(raw):
             return np.zeros(0, self.kind), np.zeros(len(off) - 1, np.int64)
-        starts, ends = chunk_spans(raw, off)
+        starts, ends = self.spans(raw, off)
         h = mix(span_hashes(raw, starts, ends) + (ends - starts).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
         order = np.argsort(h)
         h = h[order]
@@ -139,84 +151,86 @@ class PieceEncoder:
         return ids, np.bincount(doc, length, len(off) - 1).astype(np.int64)
 
 
+@lru_cache(maxsize=1)
+def worker_encoder(path: str, special_as_text: bool) -> PieceEncoder:
+    """The encoder of this worker process, kept from task to task."""
+    return PieceEncoder(path, special_as_text=special_as_text)
+
+
 def _lists(flat: np.ndarray, length: int, kind: pa.DataType) -> pa.Array:
     return pa.FixedSizeListArray.from_arrays(pa.array(flat, kind), length)
 
 
-def write_shard(uri: str, parts: list[np.ndarray], length: int, rows: int) -> str:
-    """The Arrow file of one run of ids, given in parts; a batch at a time, so nothing is copied whole."""
-    total, kind = sum(map(len, parts)), parts[0].dtype
-    schema = pa.schema([("ids", pa.list_(pa.from_numpy_dtype(kind), length)), ("mask", pa.list_(pa.bool_(), length))], metadata={"n_ids": str(total)})
-    size, held, have, left = rows * length, [], 0, total
+def write_shard(uri: str, parts: Iterable[np.ndarray], kind: np.dtype, length: int, rows: int) -> str:
+    """The Arrow file of one run of ids, given in parts; a batch is written as soon as it is full."""
+    schema = pa.schema([("ids", pa.list_(pa.from_numpy_dtype(kind), length)), ("mask", pa.list_(pa.bool_(), length))])
+    size, held, have = rows * length, [], 0
     with putting(uri) as out, pa.ipc.new_file(out, schema) as w:
-        for part in [*parts, np.zeros(-total % length, kind)]:
+
+        def write(real: int) -> None:
+            ids = np.concatenate([*held, np.zeros(-real % length, kind)])
+            w.write_batch(pa.record_batch([_lists(ids, length, pa.from_numpy_dtype(kind)), _lists(np.arange(len(ids)) < real, length, pa.bool_())], schema=schema))
+
+        for part in parts:
             while len(part):
                 held.append(part[: size - have])
                 have += len(held[-1])
                 part = part[len(held[-1]) :]
                 if have == size:
-                    left -= _write(w, schema, held, length, left)
+                    write(have)
                     held, have = [], 0
         if have:
-            _write(w, schema, held, length, left)
+            write(have)
     return uri
 
 
-def _write(w: pa.RecordBatchWriter, schema: pa.Schema, held: list[np.ndarray], length: int, left: int) -> int:
-    ids = np.concatenate(held)
-    w.write_batch(pa.record_batch([_lists(ids, length, schema.field("ids").type.value_type), _lists(np.arange(len(ids)) < left, length, pa.bool_())], schema=schema))
-    return len(ids)
-
-
-def write_token_files(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", length: int = 1024, rows: int = 256, end_id: int = 0, shard_input: int = 12 << 20) -> DataFrame:
+def write_token_files(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", length: int = 1024, rows: int = 256, end_id: int = 0, shard_input: int = 8 << 20, special_as_text: bool = False) -> DataFrame:
     """Writes the shards; returns the manifest (shard, uri, index_uri, n_docs, n_ids), itself a table in the shared folder."""
     base = shared_dir(docs.sparkSession, "tokens")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shard = TaskContext.get().partitionId()
-        enc, ids, parts = PieceEncoder(tokenizer), [], []
-        for b in pieces(batches, text_col, 2 << 20):
-            got, n = enc.encode(b.column(text_col))
-            ids.append(b.column(id_col))
-            cut = np.cumsum(n + 1)
-            got = np.insert(got, np.cumsum(n), end_id)
-            parts += [got[z - k : z] for z, k in zip(cut.tolist(), (n + 1).tolist(), strict=True)]
-        if not ids:
+        shard, enc = TaskContext.get().partitionId(), worker_encoder(tokenizer, special_as_text)
+        ids, sizes = [], []
+
+        def parts() -> Iterator[np.ndarray]:
+            for b in pieces(batches, text_col, 1 << 20):
+                got, n = enc.encode(b.column(text_col))
+                ids.append(b.column(id_col))
+                sizes.append(n + 1)
+                yield np.insert(got, np.cumsum(n), end_id)
+
+        run = parts()
+        first = next(run, None)
+        if first is None:
             return
-        # in order of the ids within the shard: views change places, not the ids
-        names = pa.chunked_array(ids)
-        order = pc.sort_indices(names, sort_keys=[("", "ascending")], null_placement="at_start")
-        parts = [parts[i] for i in order.to_pylist()]
-        n = np.fromiter(map(len, parts), np.int64, len(parts))
-        index = pa.table({"id": names.take(order), "begin": pa.array(np.cumsum(n) - n, pa.int64()), "n": pa.array(n, pa.int64())})
+        uri = write_shard(f"{base}/shard-{shard:06d}.arrow", chain([first], run), enc.kind, length, rows)
+        n = np.concatenate(sizes)
+        index = pa.table({"id": pa.chunked_array(ids), "begin": pa.array(np.cumsum(n) - n, pa.int64()), "n": pa.array(n, pa.int64())})
         out = pa.BufferOutputStream()
         with pa.ipc.new_file(out, index.schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as w:
             w.write_table(index)
-        uri = write_shard(f"{base}/shard-{shard:06d}.arrow", parts, length, rows)
         index_uri = put(f"{base}/shard-{shard:06d}.index.arrow", out.getvalue().to_pybytes())
         yield pa.RecordBatch.from_pydict({"shard": [shard], "uri": [uri], "index_uri": [index_uri], "n_docs": [len(n)], "n_ids": [int(n.sum())]})
 
-    n = parts_for(docs, shard_input)
-    dealt = docs.select(id_col, text_col).repartitionByRange(n, id_col)
+    dealt = docs.select(id_col, text_col).repartitionByRange(parts_for(docs, shard_input, 1), id_col).sortWithinPartitions(id_col)
     return saved(dealt.mapInArrow(run, "shard long, uri string, index_uri string, n_docs long, n_ids long"), "manifest")
 
 
 class TokenShard:
-    """Random access to one shard file: ``sequence(i)`` and ``mask(i)`` are views, ``ids(a, b)`` a run's slice."""
+    """Random access to one shard file: ``sequence(i)`` is a view, ``ids(a, b)`` a slice of the run."""
 
     def __init__(self, uri: str):
         self.reader = pa.ipc.open_file(whole(uri))
-        self.n_ids = int(self.reader.schema.metadata[b"n_ids"])
-        first = self.reader.get_batch(0) if self.reader.num_record_batches else None
-        self.rows = first.num_rows if first is not None else 1
         self.length = self.reader.schema.field("ids").type.list_size
-
-    def _row(self, column: int, i: int) -> np.ndarray:
-        b = self.reader.get_batch(i // self.rows).column(column)
-        return b.flatten().to_numpy(zero_copy_only=True)[i % self.rows * self.length :][: self.length]
+        self.batches = self.reader.num_record_batches
+        self.rows = self.reader.get_batch(0).num_rows if self.batches else 1
+        last = self.reader.get_batch(self.batches - 1) if self.batches else None
+        #: Real ids: all but what the last mask leaves out.
+        self.n_ids = ((self.batches - 1) * self.rows + last.num_rows - 1) * self.length + sum(last.column(1)[-1].as_py()) if self.batches else 0
 
     def sequence(self, i: int) -> np.ndarray:
-        return self._row(0, i)
+        b = self.reader.get_batch(i // self.rows).column(0)
+        return b.flatten().to_numpy(zero_copy_only=True)[i % self.rows * self.length :][: self.length]
 
     def mask(self, i: int) -> np.ndarray:
         return np.arange(self.length) + i * self.length < self.n_ids
@@ -225,27 +239,32 @@ class TokenShard:
         """The mask as it lies in the file: a view of its bits."""
         return self.reader.get_batch(i // self.rows).column(1)[i % self.rows].values
 
-    def all_ids(self) -> np.ndarray:
-        parts = [self.reader.get_batch(k) for k in range(self.reader.num_record_batches)]
-        return np.concatenate([b.column(0).flatten().to_numpy()[b.column(1).flatten().to_numpy(zero_copy_only=False)] for b in parts]) if parts else np.zeros(0, np.uint32)
+    def ids(self, a: int, b: int) -> np.ndarray:
+        """Ids a .. b-1 of the run: a view where they lie in one batch."""
+        size, out = self.rows * self.length, []
+        for k in range(a // size, -(-b // size)):
+            flat = self.reader.get_batch(k).column(0).flatten().to_numpy(zero_copy_only=True)
+            out.append(flat[max(a - k * size, 0) : b - k * size])
+        return out[0] if len(out) == 1 else np.concatenate(out)
 
 
 def read_token_files(manifest: DataFrame, id_type: str = "bigint", id_col: str = "doc_id") -> DataFrame:
     """Per document, from the files: id, start (of all ids before it), n_tokens, ids_crc32, shard."""
-    # one row per shard: the running sum is over the manifest only
-    total = F.coalesce(F.sum("n_ids").over(Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0).cast("long"))
-    todo = manifest.withColumn("base", total).repartition(max(8, manifest.rdd.getNumPartitions()), "shard")
+    todo = running_total(manifest, "shard", "n_ids", "base").repartition("shard")
+    name = id_col.replace("`", "``")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for r in b.to_pylist():
-                ids, index = TokenShard(r["uri"]).all_ids().astype("<u4"), pa.ipc.open_file(whole(r["index_uri"])).read_all()
-                begin, n = index["begin"].to_numpy(), index["n"].to_numpy()
-                crc = [zlib.crc32(ids[a : a + k].tobytes()) for a, k in zip(begin, n, strict=True)]
-                cols = [index["id"].combine_chunks(), pa.array(begin + r["base"], pa.int64()), pa.array(n, pa.int64()), pa.array(crc, pa.int64()), pa.array([r["shard"]] * len(crc), pa.int64())]
-                yield pa.RecordBatch.from_arrays(cols, [id_col, "start", "n_tokens", "ids_crc32", "shard"])
-
-    return todo.mapInArrow(run, f"`{id_col}` {id_type}, start long, n_tokens long, ids_crc32 long, shard long")
+                shard = TokenShard(r["uri"])
+                for part in pa.ipc.open_file(whole(r["index_uri"])).read_all().to_batches(max_chunksize=10_000):
+                    begin, n = part.column("begin").to_numpy(), part.column("n").to_numpy()
+                    crc = [zlib.crc32(shard.ids(a, a + k).astype("<u4").tobytes()) for a, k in zip(begin.tolist(), n.tolist(), strict=True)]
+                    cols = [part.column("id"), pa.array(begin + r["base"], pa.int64()), pa.array(n, pa.int64()), pa.array(crc, pa.int64()), pa.array([r["shard"]] * len(crc), pa.int64())]
+                    yield pa.RecordBatch.from_arrays(cols, [id_col, "start", "n_tokens", "ids_crc32", "shard"])
+        trim()
+
+    return todo.mapInArrow(run, f"`{name}` {id_type}, start long, n_tokens long, ids_crc32 long, shard long")
 
 
 def token_file_rows(docs: DataFrame, tokenizer: str | None = None) -> DataFrame:

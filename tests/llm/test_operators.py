@@ -247,7 +247,6 @@ def test_token_files(spark, docs, vocabulary):
     from tokenizers import Tokenizer
 
     tok = Tokenizer.from_file(vocabulary)
-    tok.encode_special_tokens = True
     man = token_files.write_token_files(docs, vocabulary, length=64, rows=4)
     got, start = rows(token_files.read_token_files(man)), 0
     for i, t in sorted(plain().items()):
@@ -256,7 +255,7 @@ def test_token_files(spark, docs, vocabulary):
         assert (r["start"], r["n_tokens"], r["ids_crc32"]) == (start, len(ids), zlib.crc32(ids.tobytes()))
         start += len(ids)
     s = token_files.TokenShard(man.orderBy(F.desc("n_ids")).first()["uri"])
-    flat = s.all_ids()
+    flat = s.ids(0, s.n_ids)
     assert (s.sequence(1) == flat[64:128]).all()
     assert s.stored_mask(0).to_pylist() == s.mask(0).tolist()
 
@@ -265,8 +264,24 @@ def test_token_files_empty(empty, vocabulary):
     assert token_files.token_file_rows(empty, vocabulary).count() == 0
 
 
-def test_chunks_encode_as_whole_texts(vocabulary):
-    enc = token_files.PieceEncoder(vocabulary, most=500)
+def test_token_files_odd_rows(spark, vocabulary):
+    from tokenizers import Tokenizer
+
+    tok = Tokenizer.from_file(vocabulary)
+    odd = [(None, "no id"), (3, "a <|endoftext|> b"), (3, None), (1, "x, <|endoftext|>.y"), (2, "word " * 3_000), (1, "")]
+    df = spark.createDataFrame([(k, t, "z", 0) for k, t in odd], "`my id` long, text string, shard string, begin int")
+    df = saved(df, "test-tokens")  # its size is known: many shards
+    got = token_files.read_token_files(token_files.write_token_files(df, vocabulary, "my id", length=32, rows=2, shard_input=100), id_col="my id").collect()
+    want = [(k, len(ids := [*tok.encode(t or "", add_special_tokens=False).ids, 0]), zlib.crc32(np.array(ids, "<u4").tobytes())) for k, t in odd]
+    assert sorted(((r["my id"], r["n_tokens"], r["ids_crc32"]) for r in got), key=repr) == sorted(want, key=repr)
+    in_order = sorted(got, key=lambda r: r["start"])
+    assert [r["my id"] for r in in_order] == [None, 1, 1, 2, 3, 3]
+    assert [r["start"] for r in in_order] == np.cumsum([0, *(r["n_tokens"] for r in in_order[:-1])]).tolist()
+
+
+@pytest.mark.parametrize("as_text", [False, True])
+def test_chunks_encode_as_whole_texts(vocabulary, as_text):
+    enc = token_files.PieceEncoder(vocabulary, most=500, special_as_text=as_text)
     rng = random.Random(5)
     signs = [*"ab  \n\t.,'sé 　 \u0085<|9 Ł\x1c\x00", "<|endoftext|>", "'ll ", " don't"]
     many = ["".join(rng.choice(signs) for _ in range(rng.randint(0, 30))) for _ in range(3000)]
