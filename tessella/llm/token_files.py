@@ -101,7 +101,7 @@ class PieceEncoder:
     Chunks are told apart by 64-bit hashes of their bytes. Where a special token could itself be cut, texts stay whole.
     """
 
-    def __init__(self, path: str, most: int = 300_000, special_as_text: bool = False):
+    def __init__(self, path: str, most: int = 1_000_000, special_as_text: bool = False):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core; threads would each keep an arena
         from tokenizers import Tokenizer
 
@@ -250,7 +250,8 @@ class TokenShard:
 
 def read_token_files(manifest: DataFrame, id_type: str = "bigint", id_col: str = "doc_id") -> DataFrame:
     """Per document, from the files: id, start (of all ids before it), n_tokens, ids_crc32, shard."""
-    todo = running_total(manifest, "shard", "n_ids", "base").repartition("shard")
+    todo = running_total(manifest, "shard", "n_ids", "base")
+    todo = todo.repartition(max(8, manifest.rdd.getNumPartitions()), "shard")
     name = id_col.replace("`", "``")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
