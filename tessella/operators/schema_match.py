@@ -82,10 +82,13 @@ def identify_class(scores: DataFrame, attrs: DataFrame, low: float = 0.3, margin
     cls = F.substring_index("right", ".", 1)
     best = scores.groupBy("left", cls.alias("class_id")).agg(F.max("score").alias("s")).join(attrs.select(F.col("attr_id").alias("left"), "site"), "left")
     n = attrs.groupBy("site").agg(F.count(F.lit(1)).alias("n"))
-    mean = best.groupBy("site", "class_id").agg(F.sum("s").alias("t")).join(n, "site").withColumn("score", F.col("t") / F.col("n"))
+    # whole hundred-thousandths, summed exactly and divided once: the order of summing decides no digit
+    total = F.sum(F.round(F.col("s") * 100_000).cast("long"))
+    mean = best.groupBy("site", "class_id").agg(total.alias("t")).join(n, "site").withColumn("score", F.floor(F.col("t") / F.col("n") + 0.5) / 100_000)
     w = Window.partitionBy("site").orderBy(F.desc("score"), "class_id")
     top = mean.withColumn("second", F.coalesce(F.lead("score").over(w), F.lit(0.0))).withColumn("_r", F.row_number().over(w)).where("_r = 1")
-    unsure = (F.col("score") < low) | (F.col("score") - F.col("second") < margin)
+    gap = F.round((F.col("score") - F.col("second")) * 100_000)
+    unsure = (F.col("score") < low) | (gap < round(margin * 100_000))
     return top.select("site", "class_id", "score", F.when(unsure, "review").otherwise("adopt").alias("status"))
 
 
@@ -218,12 +221,12 @@ def match_level3_known(spark: SparkSession, d: str) -> DataFrame:
 
 
 @query(f"""WITH {COMPOSITE}, tr AS ({fx.duck(fx.TRUTH)}), bc AS (SELECT "left", split_part("right", '.', 1) AS class_id, max(score) AS s FROM co GROUP BY ALL),
-me AS (SELECT site, bc.class_id, sum(s) / any_value(n) AS score FROM bc JOIN tr ON attr_id = "left" JOIN (SELECT site, count(*) AS n FROM tr GROUP BY site) USING (site) GROUP BY ALL),
+me AS (SELECT site, bc.class_id, floor(sum(CAST(round(s * 100000) AS BIGINT))::DOUBLE / any_value(n) + 0.5) / 100000 AS score FROM bc JOIN tr ON attr_id = "left" JOIN (SELECT site, count(*) AS n FROM tr GROUP BY site) USING (site) GROUP BY ALL),
 tp AS (SELECT *, coalesce(lead(score) OVER w, 0) AS second, row_number() OVER w AS r FROM me WINDOW w AS (PARTITION BY site ORDER BY score DESC, class_id))
-SELECT site, class_id, round(score, 5) AS score, CASE WHEN score < 0.3 OR score - second < 0.05 THEN 'review' ELSE 'adopt' END AS status FROM tp WHERE r = 1""")
+SELECT site, class_id, score, CASE WHEN score < 0.3 OR round((score - second) * 100000) < 5000 THEN 'review' ELSE 'adopt' END AS status FROM tp WHERE r = 1""")
 def identify_site_class(spark: SparkSession, d: str) -> DataFrame:
     """The class is unknown: that of the best mean score."""
-    return identify_class(composite(spark, d), truth(spark, d)).withColumn("score", F.round("score", 5))
+    return identify_class(composite(spark, d), truth(spark, d))
 
 
 @query(f"""WITH {BEST} SELECT class_id, attr_id FROM tr LEFT JOIN de ON attr_id = "left" AND status <> 'reject' WHERE "left" IS NULL""")
