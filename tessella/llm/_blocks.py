@@ -41,7 +41,7 @@ def counted(keys: np.ndarray, weight: np.ndarray | None = None) -> tuple[np.ndar
         keys = np.sort(keys)
         new = np.flatnonzero(np.append(True, keys[1:] != keys[:-1]))
         return keys[new], np.diff(np.append(new, len(keys)))  # by sorting: faster than np.unique's hashing here
-    order = np.argsort(keys, kind="stable")
+    order = np.argsort(keys)
     keys = keys[order]
     new = np.flatnonzero(np.append(True, keys[1:] != keys[:-1]))
     return keys[new], np.add.reduceat(weight[order], new)

@@ -35,10 +35,31 @@ def shared_dir(spark: SparkSession, label: str) -> str:
     return f"{base.rstrip('/')}/{label}-{uuid.uuid4().hex}"
 
 
-def saved(df: DataFrame, label: str) -> DataFrame:
-    """``df`` written as a table in the shared folder and read again: lineage is cut, a lost executor costs no recompute."""
+#: Rows that Spark sends a Python task at once where rows are whole texts: some megabytes in both processes.
+SMALL_BATCHES = 1_000
+_BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+@contextmanager
+def _batches(spark: SparkSession, rows: int | None) -> Iterator[None]:
+    before = spark.conf.get(_BATCH)
+    try:
+        if rows:
+            spark.conf.set(_BATCH, str(rows))
+        yield
+    finally:
+        if rows:
+            spark.conf.set(_BATCH, before)
+
+
+def saved(df: DataFrame, label: str, batch_rows: int | None = None) -> DataFrame:
+    """``df`` written as a table in the shared folder and read again: lineage is cut, a lost executor costs no recompute.
+
+    ``batch_rows``, if given, is the session's number of rows in an Arrow batch while this table is written.
+    """
     path = shared_dir(df.sparkSession, label)
-    df.write.option("compression", "zstd").parquet(path)
+    with _batches(df.sparkSession, batch_rows):
+        df.write.option("compression", "zstd").parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 

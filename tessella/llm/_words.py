@@ -7,6 +7,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 _U = np.uint64
 _MASK = (1 << 64) - 1
@@ -124,7 +125,7 @@ def pieces(batches: Iterator[pa.RecordBatch], column: str = "text", most: int =
     for batch in batches:
         if not batch.num_rows:
             continue
-        size = np.cumsum(np.diff(text_buffers(batch.column(column))[1]))
+        size = np.cumsum(pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False), dtype=np.int64)
         at = 0
         while at < batch.num_rows:
             base = size[at - 1] if at else 0
@@ -138,7 +139,7 @@ def gathered(batches: Iterator[pa.RecordBatch], column: str = "text", most: int
     """Rows of a task in tables of about ``most`` text bytes each."""
     held, size = [], 0
     for b in pieces(batches, column, most):
-        n = int(text_buffers(b.column(column))[1][-1])
+        n = pc.sum(pc.binary_length(b.column(column))).as_py() or 0
         if held and size + n > most:
             yield pa.Table.from_batches(held).combine_chunks()
             held, size = [], 0

@@ -5,7 +5,6 @@ from __future__ import annotations
 import numpy as np
 
 _U = np.uint64
-_POP = np.array([bin(i).count("1") for i in range(256)], np.uint8)
 
 
 class EliasFano:
@@ -19,6 +18,7 @@ class EliasFano:
         # ones before each 64-bit word of the upper part
         self.size = 32 + n_low + n_high
         self._rank: np.ndarray | None = None
+        self.top = int(self.access(np.array([self.n - 1]))[0]) if self.n else 0
 
     @staticmethod
     def encode(x: np.ndarray) -> np.ndarray:
@@ -57,33 +57,64 @@ class EliasFano:
         i = np.arange(self.n)
         return ((places - i).astype(_U) << _U(self.bits)) | self._lows(i)
 
+    def _place(self, j: np.ndarray, ones: bool) -> np.ndarray:
+        """Bit places of the j-th ones, or zeros, of the upper part: by a directory of its words, then by halves of the word."""
+        if self._rank is None:
+            self._words = self.high.view(_U)
+            self._rank = np.append(0, np.cumsum(np.bitwise_count(self._words), dtype=np.int64))
+            self._rank0 = np.arange(len(self._rank)) * 64 - self._rank
+        before = self._rank if ones else self._rank0
+        word = np.searchsorted(before, j, "right") - 1
+        left = (j - before[word]).astype(np.int8)
+        bits = self._words[word] if ones else ~self._words[word]
+        place = word * 64
+        for half in (32, 16, 8, 4, 2, 1):
+            have = np.bitwise_count(bits & _U((1 << half) - 1)).view(np.int8)
+            go = left >= have
+            left -= have * go
+            step = go * np.uint8(half)
+            bits >>= step
+            place += step
+        return place
+
     def access(self, i: np.ndarray) -> np.ndarray:
         """Values at the places ``i``, by select on the upper part."""
         i = np.asarray(i, np.int64)
-        if self._rank is None:
-            self._rank = np.append(0, np.cumsum(_POP[self.high].reshape(-1, 8).sum(1), dtype=np.int64))
-        word = np.searchsorted(self._rank, i, "right") - 1
-        left = i - self._rank[word]
-        byte = word * 8
-        for _ in range(7):
-            ones = _POP[self.high[byte]]
-            go = left >= ones
-            left, byte = np.where(go, left - ones, left), byte + go
-        v, bit = self.high[byte].astype(np.int64), np.zeros(len(i), np.int64)
-        for b in range(8):
-            hit = (v >> b) & 1
-            bit = np.where((hit == 1) & (left == 0), b, bit)
-            left = left - hit
-        return ((byte * 8 + bit - i).astype(_U) << _U(self.bits)) | self._lows(i)
+        return ((self._place(i, True) - i).astype(_U) << _U(self.bits)) | self._lows(i)
 
-    def successor(self, lo: np.ndarray, hi: np.ndarray, value: np.ndarray) -> np.ndarray:
-        """First place in lo .. hi-1 whose value is not below ``value`` (hi if there is none): binary search by access."""
-        lo, hi, value = lo.astype(np.int64), hi.astype(np.int64), value.astype(_U)
-        live = np.flatnonzero(lo < hi)
+    def _among(self, lo: np.ndarray, hi: np.ndarray, value: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(successor places, whether one holds ``value``): the zeros of the upper part say where the values with the same
+        high bits are; among them (few, by the choice of bits) it is a binary search by the low bits."""
+        lo, hi, value = np.asarray(lo, np.int64), np.asarray(hi, np.int64), np.asarray(value).astype(_U)
+        if not self.n:
+            return hi.copy(), np.zeros(len(hi), bool)
+        top = self.top >> self.bits
+        high = (value >> _U(self.bits)).astype(np.int64)
+        over = (value >> _U(self.bits)) > _U(top)
+        high[over] = top
+        end = self._place(high, False) - high
+        begin = np.zeros(len(high), np.int64)
+        some = np.flatnonzero(high)
+        begin[some] = self._place(high[some] - 1, False) - (high[some] - 1)
+        begin[over] = end[over]
+        at, last = np.minimum(np.maximum(begin, lo), hi), np.minimum(np.maximum(end, lo), hi)
+        low, stop = value & _U((1 << self.bits) - 1), last.copy()
+        live = np.flatnonzero(at < stop)
         while len(live):
-            mid = (lo[live] + hi[live]) >> 1
-            below = self.access(mid) < value[live]
-            lo[live] = np.where(below, mid + 1, lo[live])
-            hi[live] = np.where(below, hi[live], mid)
-            live = live[lo[live] < hi[live]]
-        return lo
+            mid = (at[live] + stop[live]) >> 1
+            below = self._lows(mid) < low[live]
+            at[live] = np.where(below, mid + 1, at[live])
+            stop[live] = np.where(below, stop[live], mid)
+            live = live[at[live] < stop[live]]
+        same, there = np.zeros(len(at), bool), np.flatnonzero(at < last)
+        same[there] = self._lows(at[there]) == low[there]
+        return at, same
+
+    def successor(self, lo: np.ndarray, hi: np.ndarray, value: np.ndarray) -> np.ndarray:
+        """First place in lo .. hi-1 whose value is not below ``value`` (hi if there is none)."""
+        return self._among(lo, hi, value)[0]
+
+    def find(self, lo: np.ndarray, hi: np.ndarray, value: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(places, whether they hold ``value``) by successor search in lo .. hi-1; a place that holds it not is any."""
+        at, same = self._among(lo, hi, value)
+        return np.minimum(at, max(self.n - 1, 0)), same

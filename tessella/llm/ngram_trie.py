@@ -1,30 +1,38 @@
-"""Language-model scores from Elias-Fano n-gram tries.
-
-Counting and scoring are one exchange. Blocks of documents ask the shards of their distinct n-grams (orders 1 to 3),
-with the training counts that they bring; a shard adds up what all blocks bring, builds its trie and answers every
-question from it with one quantised code per n-gram (exact counts for words). A block then scores its documents. What is
-shuffled is pre-aggregated per block, so a hot n-gram is one row per block, and it grows with the corpus.
-
-A shard's trie has Elias-Fano levels. Level 1: words that are contexts v. Level 2: successors w of each v, the range of
-v given by monotone pointers. Level 3: for each (v, w), again by monotone pointers, the words u before v, each kept as
-its rank among the predecessors of v (context-relative, so a few bits instead of a word's number). Values of a level are
-made monotone by adding the context's number or the sizes of the contexts before it. Levels are one file in the shared
-folder, memory-mapped for lookups; a lookup finds v, then the successor w within v's range, then u's rank within that
-of (v, w). Each entry has a one-byte code: its relative frequency in units of 1/N on a logarithmic scale (exact up
-to 64 occurrences).
-
-Smoothing, on lookup: p1 = (c+1)/(N+V+1), p2 = (c(vw) + m2 p1)/(c(v) + m2), p3 = (c(uvw) + m3 p2)/(c(uv) + m3), a
-Dirichlet prior from the order below. A text's score is the sum of log10 p3 over its words and its end.
-
-n-grams are told apart by hashes: words by 64 bits, within a shard contexts and successors by 32 bits, and what stands
-before a pair by 24. Words are
-``[^\\x20\\x09-\\x0D]+`` with A-Z lower-cased; null and empty texts are one end token; repeated rows count each; an empty
-table gives no rows. Ids may be of any type; the split is by crc32 of the id as text (a null id is no training row).
+"""Language-model scores from Elias-Fano n-gram tries that hold quantised smoothed probabilities.
+
+The model is an interpolated trigram model with Dirichlet priors from the order below, kept in back-off form. With counts
+c over the training tokens (N of them, V distinct), BEGIN twice before each text and one end token after it:
+
+    p1(w)     = (c(w) + 1) / (N + V + 1)                              one place is left for all unknown words
+    p2(w|v)   = a2(w|v) + g2(v) p1(w),      a2 = c(vw) / (c(v) + m2),     g2 = m2 / (c(v) + m2)
+    p3(w|uv)  = a3(w|uv) + g3(uv) p2(w|v),  a3 = c(uvw) / (c(uv) + m3),   g3 = m3 / (c(uv) + m3)
+
+so every distribution adds up to 1. What a trie stores are a2, a3 (discounted probabilities of the n-grams that occur) and
+g2, g3 (back-off weights of the contexts), each as a 16-bit code on a logarithmic scale: 1/4000 of a decade, an
+error of at most 0.03 per cent each, so that the sums of p2 and p3 over all words stay within 0.06 per cent of 1.
+
+A trie is forward: level 1 contexts u, level 2 the words v after u, level 3 the words w after (u, v). Levels are
+Elias-Fano sequences in one file in the shared folder, mapped for lookups and never decoded: u is found in level 1; the
+monotone pointers give its range of level 2, in which v is searched relative to u by successor search; that entry's
+pointers give the range of level 3 for w. The codes lie beside the levels.
+
+Blocks of documents go through two exchanges (``_exchange``). The first adds up words: it returns each word's count and a
+number of its own, dealt by the shards, and gives N and V. The second asks for n-grams of numbered words: a shard owns all
+successors of a context (u, v), adds up the blocks' counts, builds its trie and answers from it with codes. So n-grams are
+exact given the words, which are told apart by 64-bit hashes. What is shuffled is pre-aggregated per block. The
+successors of a context of two frequent words are dealt to several parts, as many as the rarer word has 256ths of the
+tokens; each part gets the context's whole count.
+
+Words are ``[^\\x20\\x09-\\x0D]+`` with A-Z lower-cased; null and empty texts are one end token; repeated rows count each; an
+empty table gives no rows; further columns stay out. Ids may be of any type; the split is by crc32 of the id as text (a
+null id is no training row). A word without training occurrence is unknown: it has p1 and backs off as a context. More than 2^32 distinct
+training words are an error.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -32,272 +40,389 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tessella.llm._blocks import counted, get_block, pack, pack_sorted, put_block, unpack, unpack_sorted
-from tessella.llm._store import _fs, parts_for, put, saved, shared_dir, whole
+from tessella.llm._blocks import get_block, pack_sorted, put_block, unpack_sorted
+from tessella.llm._exchange import ASKED_DDL, FAN, KeyCounts, Radix, ask_rows, exchange, framed, pack_small, unframed, unpack_small
+from tessella.llm._store import SMALL_BATCHES, _fs, parts_for, put, saved, shared_dir, whole
 from tessella.llm._words import NON_SPACE, Words, gathered, mix, trim
 from tessella.llm.elias_fano import EliasFano
 
 _U = np.uint64
 _LOW = _U(0xFFFFFFFF)
-#: Hashes of the end and begin tokens: no word's, but by chance.
-END, BEGIN = _U(0x452821E638D01377), _U(0xBE5466CF34E90C6C)
-#: Steps of the code above 64 occurrences; 255 stands for 2^40.
-_GROWTH = np.log(2.0**34) / 191
+#: Hash of the end token: no word's, but by chance.
+END = _U(0x452821E638D01377)
+#: Number of what stands before a text; unknown words have the number 0.
+BEGIN = 0xFFFFFFFF
+#: Codes per decade.
+STEPS = 4000
+#: Into how many parts the successors of a context are dealt at most, as a power of two.
+PART_BITS = 6
+CODEBOOK = np.append(0.0, 10.0 ** (-np.arange(65535) / STEPS))
 
 
-def quantise(count: np.ndarray) -> np.ndarray:
-    c = np.maximum(count, 1)
-    return np.where(count <= 0, 0, np.where(c <= 64, c, np.minimum(255, 64 + np.rint(np.log(c / 64) / _GROWTH)))).astype(np.uint8)
+def quantise(p: np.ndarray) -> np.ndarray:
+    """16-bit codes of probabilities: 0 for 0, else 1 for 1 and one more for each 1/4000 of a decade below."""
+    some = p > 0
+    code = np.rint(-np.log10(np.where(some, p, 1)) * STEPS)
+    return np.where(some, 1 + np.clip(code, 0, 65534), 0).astype(np.uint16)
 
 
-CODEBOOK = np.concatenate([np.arange(65), 64 * np.exp(_GROWTH * np.arange(1, 192))])
+class WordNumbers(KeyCounts):
+    """Answers a word with its training count and its number (0: unknown): rank in its shard, times shards, plus shard.
 
+    Ranks are by falling count, so that common words have small numbers, which take less to send.
+    """
 
-class Grams:
-    """The tokens of a block with their distinct n-grams, dealt to shards."""
-
-    def __init__(self, texts: pa.Array, shards: int):
-        w = Words(texts, NON_SPACE)
-        n = len(w.hash) + w.n_docs
-        at = np.arange(len(w.hash)) + w.doc
-        self.word = np.full(n, END)
-        self.word[at] = w.hash
-        self.end = w.first[1:] + np.arange(w.n_docs)
-        self.begin = np.append(0, self.end[:-1] + 1) if w.n_docs else np.zeros(0, np.int64)
-        self.doc = np.repeat(np.arange(w.n_docs), np.diff(w.first) + 1)
-        self.v = np.append(BEGIN, self.word[:-1])[:n]
-        self.v[self.begin] = BEGIN
-        self.u = np.append(BEGIN, self.v[:-1])[:n]
-        self.u[self.begin] = BEGIN
+    kinds = (np.int64, np.int64)
+
+    def __init__(self, shards: int):
         self.shards = shards
-        self.pair = ((self.v >> _U(32)) << _U(32)) | (self.word >> _U(32))
-        small = np.uint16 if shards < 1 << 16 else np.int32  # 16 bits are sorted by radix
-        self.owner1 = (self.word % _U(shards)).astype(small)
-        self.owner2 = (mix((self.v & _LOW) * _U(0x9E3779B97F4A7C15) + (self.word & _LOW)) % _U(shards)).astype(small)
-        self.order1, self.order2 = np.argsort(self.owner1, kind="stable"), np.argsort(self.owner2, kind="stable")
-        self.cut1, self.cut2 = (np.searchsorted(o[p], np.arange(shards + 1)) for o, p in ((self.owner1, self.order1), (self.owner2, self.order2)))
-
-    def words(self, s: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(tokens, distinct words, number of each token's word) of shard ``s``."""
-        at = self.order1[self.cut1[s] : self.cut1[s + 1]]
-        return (at, *np.unique(self.word[at], return_inverse=True))
-
-    def pairs(self, s: int) -> tuple[np.ndarray, ...]:
-        """(tokens, distinct pairs, numbers, distinct (pair number, u), numbers) of shard ``s``."""
-        at = self.order2[self.cut2[s] : self.cut2[s + 1]]
-        pair, i = np.unique(self.pair[at], return_inverse=True)
-        triple, j = np.unique((i.astype(_U) << _U(32)) | (self.u[at] >> _U(40)), return_inverse=True)
-        return at, pair, i, triple, j
-
-
-def _ask(g: Grams, train: np.ndarray, s: int) -> bytes | None:
-    """The question to shard ``s``: six arrays in one blob."""
-    at, word, i = g.words(s)
-    bt, pair, j, triple, k = g.pairs(s)
-    if not len(at) and not len(bt):
-        return None
-    tally = lambda x, of, n: np.bincount(x, train[of], n).astype(np.uint32)
-    high = (pair >> _U(32)).astype(np.uint32)
-    new = np.flatnonzero(np.append(True, high[1:] != high[:-1])) if len(high) else np.zeros(0, np.int64)
-    per = np.bincount((triple >> _U(32)).astype(np.int64), minlength=len(pair))
-    u = (triple & _LOW).astype(np.uint32).view(np.uint8).reshape(-1, 4)[:, :3].tobytes()
-    parts = [pack_sorted(word), pack(tally(i, at, len(word))), pack_sorted(high[new]), pack(np.diff(np.append(new, len(high))).astype(np.uint32)), (pair & _LOW).astype(np.uint32).tobytes(), pack(tally(j, bt, len(pair))), pack(per.astype(np.uint32)), u, pack(tally(k, bt, len(triple)))]
-    return np.array([len(p) for p in parts], np.int64).tobytes() + b"".join(parts)
-
-
-class _Question:
-    def __init__(self, blob: bytes):
-        cut = np.append(0, np.cumsum(np.frombuffer(blob[:72], np.int64))) + 72
-        part = [blob[a:z] for a, z in zip(cut[:-1], cut[1:], strict=True)]
-        self.word, self.c1 = unpack_sorted(part[0], _U), unpack(part[1], np.uint32)
-        high = np.repeat(unpack_sorted(part[2], np.uint32), unpack(part[3], np.uint32))
-        self.pair, self.c2 = (high.astype(_U) << _U(32)) | np.frombuffer(part[4], np.uint32), unpack(part[5], np.uint32)
-        self.of = np.repeat(np.arange(len(self.pair)), unpack(part[6], np.uint32))
-        u = np.zeros((len(part[7]) // 3, 4), np.uint8)
-        u[:, :3] = np.frombuffer(part[7], np.uint8).reshape(-1, 3)
-        self.u, self.c3 = u.view(np.uint32).ravel(), unpack(part[8], np.uint32)
+
+    def values(self, keys: np.ndarray, total: np.ndarray, dest: int) -> tuple[list[np.ndarray], tuple[int, int, int]]:
+        known = total > 0
+        rank = np.empty(len(keys), np.int64)
+        rank[np.lexsort((keys, -total))] = np.arange(len(keys))
+        number = np.where(known, rank * self.shards + dest + 1, 0)
+        if int(number.max(initial=0)) >= BEGIN:
+            raise ValueError("more than 2^32 distinct words")
+        return [total, number], (int(total.sum()), int(known.sum()), int(total[keys == END].sum()))
+
+
+@dataclass
+class Grams:
+    """A question: places (u, v, part) in order with the count of u, their own count and their successors with counts.
+
+    ``place`` is u << 32 | v; ``of`` is each successor's place; ``u`` lists the distinct u, ``ctx`` each place's.
+    """
+
+    place: np.ndarray
+    part: np.ndarray
+    cu: np.ndarray
+    count: np.ndarray
+    of: np.ndarray
+    w: np.ndarray
+    cw: np.ndarray
+
+    def __post_init__(self):
+        high = self.place >> _U(32)
+        new = np.append(True, high[1:] != high[:-1]) if len(high) else np.zeros(0, bool)
+        self.u, self.ctx, self.first_u = high[new], np.cumsum(new) - 1, np.flatnonzero(new)
+
+    def owner(self) -> np.ndarray:
+        return mix(self.place * _U(0x9E3779B97F4A7C15) + self.part.astype(_U) * _U(0xC2B2AE3D27D4EB4F))
+
+    def taken(self, at: np.ndarray, kids: np.ndarray, where: np.ndarray) -> Grams:
+        """The places ``at`` (in order) with their successors ``kids``; ``where`` is an array of scratch numbers."""
+        where[at] = np.arange(len(at))
+        return Grams(self.place[at], self.part[at], self.cu[at], self.count[at], where[self.of[kids]], self.w[kids], self.cw[kids])
+
+    def blob(self) -> bytes:
+        per = lambda x, n: pack_small(np.bincount(x, minlength=n))
+        return framed([pack_sorted(self.u), pack_small(self.cu[self.first_u]), per(self.ctx, len(self.u)), pack_small(self.place & _LOW), pack_small(self.part), pack_small(self.count), per(self.of, len(self.place)), pack_small(self.w), pack_small(self.cw)])
+
+    @staticmethod
+    def of_blob(blob: bytes) -> Grams:
+        u, cu, n_u, v, part, count, n_w, w, cw = unframed(blob)
+        n_u = unpack_small(n_u)
+        place = (np.repeat(unpack_sorted(u, _U), n_u) << _U(32)) | unpack_small(v, _U)
+        return Grams(place, unpack_small(part, np.uint8), np.repeat(unpack_small(cu), n_u), unpack_small(count), np.repeat(np.arange(len(place)), unpack_small(n_w)), unpack_small(w, _U), unpack_small(cw))
+
+    @staticmethod
+    def merged(blobs: Iterable[bytes]) -> tuple[Grams, list[np.ndarray], list[np.ndarray]]:
+        """All questions as one, counts added up, and for each of them where its places and its successors are in it."""
+        qs = [Grams.of_blob(b) for b in blobs]
+        place, part = np.concatenate([q.place for q in qs]), np.concatenate([q.part for q in qs])
+        order = np.lexsort((part, place)) if part.any() else np.argsort(place)
+        p, r = place[order], part[order]
+        new = np.append(True, (p[1:] != p[:-1]) | (r[1:] != r[:-1])) if len(p) else np.zeros(0, bool)
+        number = np.empty(len(p), np.int32)
+        number[order] = np.cumsum(new, dtype=np.int32) - 1
+        begin = np.cumsum([len(q.place) for q in qs])
+        key = np.concatenate([(number[b - len(q.place) + q.of].astype(_U) << _U(32)) | q.w for b, q in zip(begin, qs, strict=True)])
+        cw = np.concatenate([q.cw for q in qs])
+        cu, count = np.concatenate([q.cu for q in qs])[order][new], np.bincount(number, np.concatenate([q.count for q in qs]), int(new.sum())).astype(np.int64)
+        ends = np.cumsum([len(q.w) for q in qs])
+        del qs, place, part, order
+        key, kid = _numbered(key)
+        cw = np.bincount(kid, cw, len(key)).astype(np.int64)
+        return Grams(p[new], r[new], cu, count, (key >> _U(32)).astype(np.int64), key & _LOW, cw), np.split(number, begin[:-1]), np.split(kid, ends[:-1])
+
+    def located(self, q: Grams) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Where the distinct u, places and successors of ``q``, a part of this question, are in it."""
+        at = np.searchsorted(self.place, q.place)
+        while len(bad := np.flatnonzero(self.part[at] != q.part)):
+            at[bad] += 1
+        key = (self.of.astype(_U) << _U(32)) | self.w
+        return np.searchsorted(self.u, q.u), at, np.searchsorted(key, (at[q.of].astype(_U) << _U(32)) | q.w)
 
 
 class NgramTrie:
-    """The trie of one shard over a memory-mapped file."""
+    """The trie of one shard over a mapped buffer."""
 
     def __init__(self, buffer: np.ndarray):
-        self.parts, at = [], 0
-        sizes = buffer[: 8 * 8].view(np.int64)
-        at = 64
-        for n in sizes:
-            self.parts.append(buffer[at : at + n])
-            at += int(n)
-        self.level1, self.ptr2, self.level2, self.ptr3, self.level3, self.before = (EliasFano(x) for x in self.parts[:6])
-        self.code2, self.code3 = self.parts[6:]
+        parts, at = [], 72
+        for n in buffer[:72].view(np.int64).tolist():
+            parts.append(buffer[at : at + n])
+            at += n
+        self.level1, self.ptr2, self.level2, self.ptr3, self.level3 = map(EliasFano, parts[:5])
+        self.g2, self.a2, self.g3, self.a3 = (x.view(np.uint16) for x in parts[5:])
 
     @staticmethod
-    def build(pair: np.ndarray, c2: np.ndarray, triple: np.ndarray, u: np.ndarray, c3: np.ndarray) -> bytes:
-        """From the sorted distinct pairs (v << 32 | w), and triples as (pair number, u) in order, with their counts."""
-        v = pair >> _U(32)
-        new = np.flatnonzero(np.append(True, v[1:] != v[:-1])) if len(v) else np.zeros(0, np.int64)
-        ctx = np.cumsum(np.append(False, v[1:] != v[:-1])) if len(v) else np.zeros(0, np.int64)
-        # predecessors of each context, in order; a triple keeps the rank of its u among those of its context
-        key = (ctx[triple].astype(_U) << _U(32)) | u.astype(_U)
-        before, _ = counted(key)
-        start = np.searchsorted(before, np.arange(len(new) + 1).astype(_U) << _U(32))
-        rank = np.searchsorted(before, key) - start[ctx[triple]]
-        width = np.diff(start)[ctx] if len(ctx) else np.zeros(0, np.int64)
-        base = np.cumsum(width) - width
+    def build(q: Grams, m2: float, m3: float) -> bytes:
+        """From the added-up question of a shard. Level 1 has every context asked about (all occur in training), the
+        other levels only what occurs in training."""
+        on, kid = q.count > 0, q.cw > 0
+        node = np.cumsum(on) - 1
+        ctx, count, cu = q.ctx[on], q.count[on], q.cu[on]
+        of, w, cw = node[q.of[kid]], q.w[kid], q.cw[kid]
+        v = ((q.place[on] & _LOW) << _U(PART_BITS)) | q.part[on].astype(_U)
         levels = [
-            EliasFano.encode(v[new]),
-            EliasFano.encode(np.append(new, len(v)).astype(_U)),
-            EliasFano.encode((ctx.astype(_U) << _U(32)) | (pair & _LOW)),
-            EliasFano.encode(np.searchsorted(triple, np.arange(len(pair) + 1)).astype(_U)),
-            EliasFano.encode((base[triple] + rank).astype(_U)),
-            EliasFano.encode(before),
+            EliasFano.encode(q.u),
+            EliasFano.encode(np.searchsorted(ctx, np.arange(len(q.u) + 1))),
+            EliasFano.encode((ctx.astype(_U) << _U(32 + PART_BITS)) | v),
+            EliasFano.encode(np.searchsorted(of, np.arange(len(v) + 1))),
+            EliasFano.encode((of.astype(_U) << _U(32)) | w),
         ]
-        pad = [np.append(x, np.zeros(-len(x) % 8, np.uint8)) for x in (*levels, quantise(c2), quantise(c3))]
+        first = q.cu[q.first_u]
+        codes = [quantise(x).view(np.uint8) for x in (m2 / (first + m2), count / (cu + m2), m3 / (count + m3), cw / (count[of] + m3))]
+        pad = [np.append(x, np.zeros(-len(x) % 8, np.uint8)) for x in (*levels, *codes)]
         return np.array([len(x) for x in pad], np.int64).tobytes() + b"".join(x.tobytes() for x in pad)
 
-    def lookup(self, pair: np.ndarray, of: np.ndarray, u: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Codes of the pairs (sorted), and of the triples (number in ``pair``, u; sorted); 0 where there is none.
-
-        A whole question at once: each level is decoded in one sweep and searched in the order of the keys.
-        """
-        if not self.level2.n or not len(pair):
-            return np.zeros(len(pair), np.uint8), np.zeros(len(u), np.uint8)
-        level1, level2, before, starts, level3, base = self._open()
-        v = pair >> _U(32)
-        new = np.flatnonzero(np.append(True, v[1:] != v[:-1]))
-        at = np.minimum(np.searchsorted(level1, v[new]), len(level1) - 1)
-        each = np.diff(np.append(new, len(v)))
-        ctx, has = np.repeat(at, each), np.repeat(level1[at] == v[new], each)
-        want = (ctx.astype(_U) << _U(32)) | (pair & _LOW)
-        node = np.minimum(np.searchsorted(level2, want), len(level2) - 1)
-        has &= level2[node] == want
-        code2 = np.where(has, self.code2[node], 0).astype(np.uint8)
-        code3 = np.zeros(len(u), np.uint8)
-        ask = np.flatnonzero(has[of])
-        if len(ask) and len(level3):
-            # u's rank among the predecessors of v, then its place among those of (v, w)
-            c, k = ctx[of[ask]], node[of[ask]]
-            key = (c.astype(_U) << _U(32)) | u[ask].astype(_U)
-            rank = np.minimum(np.searchsorted(before, key), len(before) - 1)
-            ok = before[rank] == key
-            ask, c, k, rank = ask[ok], c[ok], k[ok], rank[ok]
-            value = (base[k] + rank - starts[c]).astype(_U)
-            place = np.minimum(np.searchsorted(level3, value), len(level3) - 1)
-            code3[ask] = np.where(level3[place] == value, self.code3[place], 0)
-        return code2, code3
-
-    def _open(self) -> tuple[np.ndarray, ...]:
-        if not hasattr(self, "_arrays"):
-            level2, before = self.level2.decode(), self.before.decode()
-            starts = np.searchsorted(before, np.arange(self.level1.n + 1, dtype=_U) << _U(32))
-            width = np.diff(starts)[(level2 >> _U(32)).astype(np.int64)]
-            self._arrays = self.level1.decode(), level2, before, starts, self.level3.decode(), np.cumsum(width) - width
-        return self._arrays
-
-    def frequency(self, v: int, w: int, u: int | None = None) -> float:
-        """One n-gram's decoded count, in place: successor searches on the mapped levels, nothing decoded."""
-        one = lambda x: np.array([x])
-        if not self.level1.n:
-            return 0.0
-        c = self.level1.successor(one(0), one(self.level1.n), one(v))
-        if c[0] == self.level1.n or self.level1.access(c)[0] != v:
-            return 0.0
-        want = one((int(c[0]) << 32) | w)
-        k = self.level2.successor(self.ptr2.access(c).astype(np.int64), hi := self.ptr2.access(c + 1).astype(np.int64), want)
-        if k[0] >= hi[0] or self.level2.access(k)[0] != want[0]:
-            return 0.0
-        if u is None:
-            return float(CODEBOOK[self.code2[k[0]]])
-        *_, starts, _, base = self._open()
-        r = self.before.successor(one(int(starts[c[0]])), end := one(int(starts[c[0] + 1])), one((int(c[0]) << 32) | u))
-        if r[0] >= end[0] or self.before.access(r)[0] != (int(c[0]) << 32) | u:
-            return 0.0
-        value = one(int(base[k[0]] + r[0] - starts[c[0]]))
-        t = self.level3.successor(self.ptr3.access(k).astype(np.int64), hi := self.ptr3.access(k + 1).astype(np.int64), value)
-        return float(CODEBOOK[self.code3[t[0]]]) if t[0] < hi[0] and self.level3.access(t)[0] == value[0] else 0.0
-
-
-def _merged(qs: list[_Question]) -> tuple[np.ndarray, ...]:
-    """What all questions bring, added up; only n-grams that occur in training."""
-    word, c1 = counted(np.concatenate([q.word for q in qs]), np.concatenate([q.c1 for q in qs]).astype(np.int64))
-    pair, c2 = counted(np.concatenate([q.pair for q in qs]), np.concatenate([q.c2 for q in qs]).astype(np.int64))
-    triple, c3 = counted(np.concatenate([(np.searchsorted(pair, q.pair)[q.of].astype(_U) << _U(32)) | q.u for q in qs]), np.concatenate([q.c3 for q in qs]).astype(np.int64))
-    on2, on3 = c2 > 0, c3 > 0
-    number = np.cumsum(on2) - 1
-    triple, c3 = triple[on3], c3[on3]
-    return word[c1 > 0], c1[c1 > 0], pair[on2], c2[on2], number[(triple >> _U(32)).astype(np.int64)], (triple & _LOW).astype(np.uint32), c3
-
-
-def lm_scores(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: str = "text", m2: float = 8.0, m3: float = 4.0, keep_tries: bool = True, block_bytes: int = 8 << 20, shard_input: int = 8 << 20) -> DataFrame:
+    def range2(self, c: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        return self.ptr2.access(c).astype(np.int64), self.ptr2.access(c + 1).astype(np.int64)
+
+    def range3(self, k: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        return self.ptr3.access(k).astype(np.int64), self.ptr3.access(k + 1).astype(np.int64)
+
+    def lookup(self, q: Grams) -> list[np.ndarray]:
+        """Codes g2 of the distinct u, a2 and g3 of the places, a3 of the successors; 0 where there is none."""
+        zero = np.zeros(len(q.u), np.int64)
+        c, has = self.level1.find(zero, zero + self.level1.n, q.u)
+        g2 = _codes(self.g2, c, has)
+        lo, hi = zero, zero.copy()
+        lo[has], hi[has] = self.range2(c[has])
+        value = (c[q.ctx].astype(_U) << _U(32 + PART_BITS)) | ((q.place & _LOW) << _U(PART_BITS)) | q.part.astype(_U)
+        k, has = self.level2.find(lo[q.ctx], hi[q.ctx], value)
+        lo, hi = np.zeros(len(k), np.int64), np.zeros(len(k), np.int64)
+        lo[has], hi[has] = self.range3(k[has])
+        t, hit = self.level3.find(lo[q.of], hi[q.of], (k[q.of].astype(_U) << _U(32)) | q.w)
+        return [g2, _codes(self.a2, k, has), _codes(self.g3, k, has), _codes(self.a3, t, hit)]
+
+
+def _codes(codes: np.ndarray, at: np.ndarray, has: np.ndarray) -> np.ndarray:
+    out = np.zeros(len(at), np.uint16)
+    out[has] = codes[at[has]]
+    return out
+
+
+def _residual(code: np.ndarray, guess: np.ndarray) -> np.ndarray:
+    """0 for code 0, else 1 and on: the signed difference to a guess, near 0 first."""
+    d = code.astype(np.int64) - guess
+    return np.where(code > 0, 1 + np.where(d >= 0, 2 * d, -2 * d - 1), 0)
+
+
+def _restored(residual: np.ndarray, guess: np.ndarray) -> np.ndarray:
+    r = residual - 1
+    return np.where(residual > 0, guess + np.where(r % 2 == 0, r // 2, -(r + 1) // 2), 0).astype(np.uint16)
+
+
+class GramShards:
+    """The exchange's kind for n-grams.
+
+    Answers travel as differences: of g2 to what the asker's count of u gives, of a2 to g2 and of a3 to g3, as an n-gram
+    that occurs once is always as far from its context's weight.
+    """
+
+    def __init__(self, base: str, m2: float, m3: float, keep: bool):
+        self.base, self.m2, self.m3, self.keep = base, m2, m3, keep
+
+    def merge(self, blobs: list[bytes]) -> Grams:
+        return Grams.merged(blobs)[0]
+
+    @staticmethod
+    def _dealt(q: Grams, radix: Radix, level: int) -> tuple[np.ndarray, ...]:
+        """(places by digit, where each digit begins; successors in the order of these places, where each digit begins)."""
+        order, cut = radix.dealt(q.owner(), level)
+        place = np.empty(len(q.place), _U)
+        place[order] = np.arange(len(order))
+        key = np.sort((place[q.of] << _U(32)) | np.arange(len(q.of), dtype=_U))
+        return order, cut, (key & _LOW).astype(np.int64), np.searchsorted(key, cut.astype(_U) << _U(32))
+
+    def split(self, q: Grams, radix: Radix, level: int) -> Iterator[tuple[int, bytes]]:
+        order, cut, kids, ends = self._dealt(q, radix, level)
+        where = np.empty(len(q.place), np.int64)
+        for s in range(radix.fans[level]):
+            at = order[cut[s] : cut[s + 1]]
+            if len(at):
+                yield s, q.taken(at, kids[ends[s] : ends[s + 1]], where).blob()
+
+    def serve(self, dest: int, blobs: list[bytes]) -> tuple[list[bytes], tuple[int, int, int]]:
+        every, places, kids = Grams.merged(blobs)
+        uri = put(f"{self.base}/tries/shard-{dest:08d}.trie", NgramTrie.build(every, self.m2, self.m3))
+        g2, a2, g3, a3 = NgramTrie(np.frombuffer(whole(uri), np.uint8)).lookup(every)
+        out = []
+        for b, place, kid in zip(blobs, places, kids, strict=True):
+            q = Grams.of_blob(b)
+            out.append(self._told(q, [g2[every.ctx[place[q.first_u]]], a2[place], g3[place], a3[kid]]))
+        if not self.keep:
+            fs, path = _fs(uri)
+            fs.delete_file(path)
+        return out, (0, 0, 0)
+
+    def reply(self, merged: Grams, values: list[np.ndarray], blob: bytes) -> bytes:
+        u, place, kid = merged.located(q := Grams.of_blob(blob))
+        return self._told(q, [v[at] for v, at in zip(values, (u, place, place, kid), strict=True)])
+
+    def _told(self, q: Grams, codes: list[np.ndarray]) -> bytes:
+        g2, a2, g3, a3 = codes
+        return framed(map(pack_small, (_residual(g2, self._guess(q)), _residual(a2, g2[q.ctx]), g3, _residual(a3, g3[q.of]))))
+
+    def _heard(self, q: Grams, blob: bytes) -> list[np.ndarray]:
+        g2, a2, g3, a3 = (unpack_small(b) for b in unframed(blob))
+        g2 = _restored(g2, self._guess(q))
+        return [g2, _restored(a2, g2[q.ctx]), g3.astype(np.uint16), _restored(a3, g3[q.of])]
+
+    def _guess(self, q: Grams) -> np.ndarray:
+        return quantise(self.m2 / (q.cu[q.first_u] + self.m2))
+
+    def collect(self, q: Grams, radix: Radix, level: int, parts: Iterable[tuple[int, bytes]]) -> list[np.ndarray]:
+        order, cut, kids, ends = self._dealt(q, radix, level)
+        g2, a2, g3, a3 = (np.zeros(n, np.uint16) for n in (len(q.u), len(q.place), len(q.place), len(q.w)))
+        where = np.empty(len(q.place), np.int64)
+        for s, blob in parts:
+            at, kid = order[cut[s] : cut[s + 1]], kids[ends[s] : ends[s + 1]]
+            sub = q.taken(at, kid, where)
+            g2[q.ctx[at[sub.first_u]]], a2[at], g3[at], a3[kid] = self._heard(sub, blob)
+        return [g2, a2, g3, a3]
+
+
+def _numbered(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct values, sorted, and the number of each value's; as np.unique, with half of its memory."""
+    order = np.argsort(x).astype(np.int32)
+    x = x[order]
+    new = np.append(True, x[1:] != x[:-1]) if len(x) else np.zeros(0, bool)
+    number = np.empty(len(x), np.int32)
+    number[order] = np.cumsum(new, dtype=np.int32) - 1
+    return x[new], number
+
+
+class Tokens:
+    """The tokens of a block with their numbers, and the n-grams that they make."""
+
+    def __init__(self, word: np.ndarray, n_words: np.ndarray, count: np.ndarray, number: np.ndarray, train: np.ndarray, n: int, texts: int):
+        """``word``: each token's place in the block's vocabulary; ``count`` and ``number`` by vocabulary; ``train`` by document."""
+        self.word, self.count, self.n_words = word, count, n_words
+        begin = np.cumsum(n_words) - n_words
+        num = number.astype(np.uint32)[word]
+        before = np.append(np.uint32(BEGIN), num[:-1])[: len(num)]
+        before[begin] = BEGIN
+        before_is_word = before != BEGIN
+        trained = np.repeat(train, n_words)
+        # places: (word before, word) of each token, and (BEGIN, BEGIN)
+        asked = np.flatnonzero(before).astype(np.int32)
+        root = (_U(BEGIN) << _U(32)) | _U(BEGIN)
+        key, inverse = _numbered(np.append((before[asked].astype(_U) << _U(32)) | num[asked], root))
+        del before
+        pair = np.bincount(inverse[:-1][trained[asked]], minlength=len(key))
+        pair[-1] = train.sum()
+        self.at = np.full(len(num), -1, np.int32)
+        self.at[asked] = inverse[:-1]
+        del inverse
+        cu, cv = np.full(len(key), texts), np.full(len(key), texts)
+        cv[self.at[asked]] = count[word[asked]]
+        inner = asked[before_is_word[asked]]
+        cu[self.at[inner]] = count[word[inner - 1]]
+        del asked, inner, before_is_word
+        self.parts = 1 + np.minimum((1 << PART_BITS) - 1, np.minimum(cu, cv) * 256 // max(n, 1))
+        self.parts[(key & _LOW) == 0] = 1
+        self.first = np.cumsum(self.parts) - self.parts
+        # contexts: the place of the token before, if both its words are known
+        self.context = np.append(np.int32(-1), np.where(num[:-1] > 0, self.at[:-1], np.int32(-1)))[: len(num)]
+        self.context[begin] = len(key) - 1
+        self.kids = np.flatnonzero((self.context >= 0) & (num > 0)).astype(np.int32)
+        part = num[self.kids] % self.parts[self.context[self.kids]]
+        kid, self.kid_of = _numbered(((self.first[self.context[self.kids]] + part).astype(_U) << _U(32)) | num[self.kids])
+        del part, num
+        cw = np.bincount(self.kid_of[trained[self.kids]], minlength=len(kid))
+        many = np.repeat(np.arange(len(key)), self.parts)
+        self.grams = Grams(key[many], (np.arange(len(many)) - self.first[many]).astype(np.uint8), cu[many], pair[many], (kid >> _U(32)).astype(np.int64), kid & _LOW, cw)
+
+    def scores(self, codes: list[np.ndarray], n: int, types: int) -> tuple[np.ndarray, np.ndarray]:
+        """log10 of p1 and of p3 of each token."""
+        g2, a2, g3, a3 = (CODEBOOK[x] for x in codes)
+        p1 = ((self.count + 1) / (n + types + 1))[self.word]
+        asked = self.at >= 0
+        place = self.first[self.at[asked]]
+        p = p1.copy()
+        p[asked] = a2[place] + g2[self.grams.ctx[place]] * p1[asked]
+        inside = self.context >= 0
+        weight = g3[self.first[self.context[inside]]]
+        p[inside] *= np.where(weight > 0, weight, 1)  # a context that does not occur backs off whole
+        p[self.kids] += a3[self.kid_of]
+        return np.log10(p1), np.log10(p)
+
+
+def lm_scores(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: str = "text", m2: float = 8.0, m3: float = 4.0, keep_tries: bool = True, block_bytes: int = 6 << 20, shard_input: int = 4 << 20, fan: int = FAN) -> DataFrame:
     """One row per row of ``docs``: id, held_out, n_tokens, n_known, train_tokens, base_score, score.
 
     ``keep_tries`` leaves the shards' files in the shared folder; else each goes once its shard has answered.
     """
-    spark = docs.sparkSession
-    base, shards = shared_dir(spark, "lm"), parts_for(docs, shard_input)
-    kind = docs.schema[id_col].dataType.simpleString()
-    asked = pa.schema([("shard", pa.int64()), ("block", pa.string()), ("blob", pa.binary())])
+    base, radix = shared_dir(docs.sparkSession, "lm"), Radix(parts_for(docs, shard_input), fan)
+    kind, name = docs.schema[id_col].dataType.simpleString(), id_col.replace("`", "``")
+    numbers, grams = WordNumbers(radix.shards), GramShards(base, m2, m3, keep_tries)
 
-    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for seq, t in enumerate(gathered(batches, "text", block_bytes)):
-            uri = put_block(f"{base}/blocks", t, f"{TaskContext.get().partitionId()}-{seq}-")
-            g = Grams(t["text"], shards)
-            train = (~np.array(t["held_out"].to_pylist(), bool)).astype(np.float64)[g.doc]
-            for s in range(shards):
-                if blob := _ask(g, train, s):
-                    yield pa.RecordBatch.from_pydict({"shard": [s], "block": [uri], "blob": [blob]}, schema=asked)
+            w = Words(t["text"], NON_SPACE)
+            n_words = np.diff(w.first) + 1
+            word = np.full(int(n_words.sum()), END)
+            word[np.arange(len(w.hash)) + w.doc] = w.hash
+            del w
+            keys, word = _numbered(word)
+            often = np.argsort(-np.bincount(word), kind="stable")  # tokens as ranks by local count: smaller files
+            rank = np.empty(len(keys), np.int32)
+            rank[often] = np.arange(len(keys), dtype=np.int32)
+            held = np.array(t["held_out"].to_pylist(), bool)
+            count = np.bincount(word, np.repeat(~held, n_words), len(keys)).astype(np.int64)
+            uri = put_block(f"{base}/blocks", pa.table({"id": t["id"], "held_out": t["held_out"], "n_words": pa.array(n_words)}), f"{TaskContext.get().partitionId()}-{seq}-")
+            put(f"{uri}.words", framed([pack_sorted(keys), pack_small(often), pack_small(rank[word])]))
+            del word
+            yield from ask_rows(uri, 0, numbers.split((keys, count), radix, 0))
+        trim()
+
+    plain = docs.select(F.col(f"`{name}`").alias("id"), F.coalesce(held_out, F.lit(True)).alias("held_out"), F.col(text_col).alias("text"))
+    counts = saved(exchange(plain.mapInArrow(words, ASKED_DDL), numbers, radix, base), "lm-words", SMALL_BATCHES)
+    n, types, texts = (int(x or 0) for x in counts.agg(F.sum("n1"), F.sum("n2"), F.sum("n3")).first())
 
-    plain = docs.select(F.col(id_col).alias("id"), F.coalesce(held_out, F.lit(True)).alias("held_out"), F.col(text_col).alias("text"))
-    asks = plain.mapInArrow(ask, "shard long, block string, blob binary")
+    def opened(uri: str, known: bytes) -> tuple[pa.Table, Tokens]:
+        t, (_, often, word) = get_block(uri), unframed(whole(f"{uri}.words"))
+        count, number = (unpack_small(b) for b in unframed(known))
+        train = ~np.array(t["held_out"].to_pylist(), bool)
+        return t, Tokens(unpack_small(often, np.int32)[unpack_small(word, np.int32)], t["n_words"].to_numpy(), count, number, train, n, texts)
 
-    def answer(group: pa.Table) -> pa.Table:
+    def ask(group: pa.Table) -> pa.Table:
         trim()
-        qs = [_Question(x) for x in group["blob"].to_pylist()]
-        word, c1, pair, c2, triple, u, c3 = _merged(qs)
-        uri = put(f"{base}/tries/shard-{group['shard'][0].as_py():06d}.trie", NgramTrie.build(pair, c2, triple, u, c3))
-        trie = NgramTrie(np.frombuffer(whole(uri), np.uint8))
-        out = []
-        for q in qs:
-            at = np.minimum(np.searchsorted(word, q.word), max(len(word) - 1, 0))
-            known = np.where(word[at] == q.word, c1[at], 0) if len(word) else np.zeros(len(q.word), np.int64)
-            code2, code3 = trie.lookup(q.pair, q.of, q.u)
-            parts = [pack(known.astype(np.uint32) if known.max(initial=0) < 1 << 32 else known), pack(code2), pack(code3)]
-            out.append(np.array([len(p) for p in parts], np.int64).tobytes() + b"".join(parts))
-        if not keep_tries:
-            fs, path = _fs(uri)
-            fs.delete_file(path)
-        k = group.num_rows
-        first = [1] + [0] * (k - 1)
-        return pa.table({"block": group["block"], "shard": group["shard"], "blob": pa.array(out, pa.binary()), "tokens": pa.array([int(c1.sum()) * f for f in first], pa.int64()), "types": pa.array([len(word) * f for f in first], pa.int64()), "texts": pa.array([int(c1[word == END].sum()) * f for f in first], pa.int64())})
+        uri = group["block"][0].as_py()
+        keys = unpack_sorted(unframed(whole(f"{uri}.words"))[0], _U)
+        got = numbers.collect((keys,), radix, 0, zip(group["dest"].to_pylist(), group["blob"].to_pylist(), strict=True))
+        known = framed(map(pack_small, got))
+        put(f"{uri}.known", known)
+        return pa.Table.from_batches(list(ask_rows(uri, 0, grams.split(opened(uri, known)[1].grams, radix, 0))))
 
-    answers = saved(asks.groupBy("shard").applyInArrow(answer, "block string, shard long, blob binary, tokens long, types long, texts long"), "lm-answers")
-    n, v, texts = (int(x or 0) for x in answers.agg(F.sum("tokens"), F.sum("types"), F.sum("texts")).first())
+    asks = counts.select("block", "dest", "blob").repartition(2 * radix.shards, "block").groupBy("block").applyInArrow(ask, ASKED_DDL)
+    answers = exchange(asks, grams, radix, base).select("block", "dest", "blob")
 
     def score(group: pa.Table) -> pa.Table:
         trim()
-        t = get_block(group["block"][0].as_py())
-        g = Grams(t["text"], shards)
-        c1, c2, c3 = (np.zeros(len(g.word)) for _ in range(3))
-        for s, blob in zip(group["shard"].to_pylist(), group["blob"].to_pylist(), strict=True):
-            cut = np.append(0, np.cumsum(np.frombuffer(blob[:24], np.int64))) + 24
-            part = [blob[a:z] for a, z in zip(cut[:-1], cut[1:], strict=True)]
-            at, word, i = g.words(s)
-            wide = int.from_bytes(part[0][:8], "little") // max(len(word), 1)
-            c1[at] = unpack(part[0], np.uint64 if wide == 8 else np.uint32)[i]
-            at, _, j, _, k = g.pairs(s)
-            c2[at], c3[at] = CODEBOOK[unpack(part[1], np.uint8)][j], CODEBOOK[unpack(part[2], np.uint8)][k]
-        # counts of the contexts: of the word before, and of the pair before
-        cv, cuv = np.append(0, c1[:-1])[: len(c1)], np.append(0, c2[:-1])[: len(c1)]
-        cv[g.begin], cuv[g.begin] = texts, texts
-        p1 = (c1 + 1) / (n + v + 1)
-        p2 = (np.minimum(c2, cv) + m2 * p1) / (cv + m2)
-        p3 = (np.minimum(c3, cuv) + m3 * p2) / (cuv + m3)
-        total = lambda x: np.bincount(g.doc, x, t.num_rows)
-        counts = np.bincount(g.doc, minlength=t.num_rows)
-        cols = [t["id"], t["held_out"], pa.array(counts, pa.int64()), pa.array(total((c1 > 0).astype(float)).astype(np.int64)), pa.array(np.full(t.num_rows, n), pa.int64()), pa.array(total(np.log10(p1))), pa.array(total(np.log10(p3)))]
+        uri = group["block"][0].as_py()
+        t, tokens = opened(uri, whole(f"{uri}.known").to_pybytes())
+        codes = grams.collect(tokens.grams, radix, 0, zip(group["dest"].to_pylist(), group["blob"].to_pylist(), strict=True))
+        low, high = tokens.scores(codes, n, types)
+        doc = np.repeat(np.arange(t.num_rows), tokens.n_words)
+        total = lambda x: np.bincount(doc, x, t.num_rows)
+        cols = [t["id"], t["held_out"], t["n_words"].cast(pa.int64()), pa.array(total((tokens.count > 0)[tokens.word]).astype(np.int64)), pa.array(np.full(t.num_rows, n), pa.int64()), pa.array(total(low)), pa.array(total(high))]
         return pa.table(cols, names=[id_col, "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
 
-    return answers.select("block", "shard", "blob").groupBy("block").applyInArrow(score, f"`{id_col}` {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    return answers.repartition(2 * radix.shards, "block").groupBy("block").applyInArrow(score, f"`{name}` {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
 
 
 def op2_ngram_trie(spark, sf_dir: str) -> DataFrame:
