@@ -1,13 +1,16 @@
 """Media columns: Netpbm and BMP images to numpy arrays, area resizing by integral images, NPY tiles, difference hashes.
 
-``decode_image`` reads PBM, PGM, PPM (plain and raw, 8 and 16 bit) and uncompressed BMP (8 bit palette, 24 and 32 bit);
-``encode_pgm`` writes raw PGM. ``area_resize`` averages each target cell over the source area that it covers, with
-fractional borders, from one integral image. ``npy_tile`` is a tile in NPY form; ``difference_hash`` compares
-horizontal neighbours of a 9 by 8 resize.
-
-Image columns hold the encoded bytes; null or undecodable bytes give null results in ``image_features``. For texts,
-``text_media`` stores each row's bytes losslessly as the samples of a PGM of width 64. Null text counts as empty; equal
-texts give equal values; other columns stay out of the result.
+``decode_image`` reads PBM, PGM, PPM (plain and raw, 8 and 16 bit) and uncompressed BMP (8 bit palette, 24 and 32 bit, with
+colour masks; a palette of greys gives a grey image); ``encode_pgm`` and ``encode_bmp`` write 8-bit grey. A largest sample of 0 or above 65535 is no image.
+``area_resize`` averages each target cell over the source area that it covers, with fractional borders, from one integral
+image. ``npy_tile`` is a tile in NPY form; ``difference_hash`` compares horizontal neighbours of a 9 by 8 resize.
+
+Image columns hold the encoded bytes. ``store_tiles`` writes the tiles of a table's images as NPY files in the shared
+folder, a stack of tiles for each piece of rows, and gives each row its file, its place in it and its hash; ``load_tiles``
+reads them back. Null or undecodable bytes give null results. For texts, ``text_media`` stores each row's bytes losslessly
+as the samples of a PGM (or BMP) of width 64, with its tile and hash. Null text counts as empty; equal texts give equal
+values, repeated rows are rows of their own; an empty table gives no rows. ``text_media`` leaves other columns out; elsewhere
+columns of the results' names, in any case, give way.
 """
 
 from __future__ import annotations
@@ -21,12 +24,17 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
+from pyspark.sql.types import BinaryType, IntegerType, LongType, StringType, StructField, StructType
 
-from tessella.llm._store import saved
+from tessella.llm._rows import with_columns
+from tessella.llm._store import SMALL_BATCHES, put, saved, shared_dir, whole
 from tessella.llm._words import pieces
 
+#: Bytes of images or texts that a task holds as Python objects.
+PIECE = 2 << 20
+
 _TOKEN = re.compile(rb"(?:\s|#[^\n\r]*[\n\r])*([^\s#]+)")
 
 
@@ -36,6 +44,18 @@ def encode_pgm(samples: np.ndarray) -> bytes:
     return b"P5\n%d %d\n255\n" % (w, h) + samples.tobytes()
 
 
+def encode_bmp(samples: np.ndarray) -> bytes:
+    """8-bit BMP, with a palette of greys, of a two-dimensional uint8 array."""
+    h, w = samples.shape
+    stride = (w + 3) // 4 * 4
+    body = np.zeros((h, stride), np.uint8)
+    body[:, :w] = samples[::-1]
+    grey = np.repeat(np.arange(256, dtype=np.uint8), 4).reshape(-1, 4)
+    grey[:, 3] = 0
+    at = 54 + 1024
+    return b"BM" + struct.pack("<IIIIiiHHIIiiII", at + body.nbytes, 0, at, 40, w, h, 1, 8, 0, body.nbytes, 0, 0, 256, 0) + grey.tobytes() + body.tobytes()
+
+
 def _netpbm(data: bytes) -> np.ndarray:
     kind, at, head = data[:2], 2, []
     for _ in range(2 if kind in (b"P1", b"P4") else 3):
@@ -43,6 +63,8 @@ def _netpbm(data: bytes) -> np.ndarray:
         head.append(int(m[1]))
         at = m.end()
     (w, h), most = head[:2], head[2] if len(head) > 2 else 1
+    if not 0 < most < 1 << 16:
+        raise ValueError("largest sample out of range")
     bands = 3 if kind in (b"P3", b"P6") else 1
     if kind in (b"P1", b"P2", b"P3"):
         body = re.sub(rb"#[^\n\r]*", b"", data[at:])
@@ -69,7 +91,20 @@ def _bmp(data: bytes) -> np.ndarray:
     x = x[::-1] if h > 0 else x
     if bits == 8:
         colours = struct.unpack_from("<I", data, 46)[0] or 256
-        return np.frombuffer(data, np.uint8, colours * 4, 14 + head).reshape(-1, 4)[:, 2::-1][x[:, :, 0]]
+        palette = np.frombuffer(data, np.uint8, colours * 4, 14 + head).reshape(-1, 4)[:, 2::-1]
+        return (palette[:, 0] if (palette == palette[:, :1]).all() else palette)[x[:, :, 0]]
+    if packing == 3:
+        if bits != 32:
+            raise ValueError("colour masks of another depth")
+        pixel = np.ascontiguousarray(x).view("<u4")[:, :, 0]
+        bands = []
+        for mask in struct.unpack_from("<III", data, 54):
+            low = (mask & -mask).bit_length() - 1
+            most = mask >> low if mask else 0
+            if not mask or most & (most + 1):
+                raise ValueError("broken colour mask")
+            bands.append(((pixel & mask) >> low).astype(np.int64) * 255 // most)
+        return np.stack(bands, 2).astype(np.uint8)
     return x[:, :, 2::-1]
 
 
@@ -104,75 +139,144 @@ def area_resize(img: np.ndarray, h: int, w: int) -> np.ndarray:
     return sums / (grey.shape[0] / h * grey.shape[1] / w)
 
 
-def npy_tile(img: np.ndarray, side: int = 16) -> bytes:
-    """The image area-resized to side by side, as uint8 in NPY form."""
+def tile_of(img: np.ndarray, side: int) -> np.ndarray:
+    """The image area-resized to side by side, as uint8."""
+    return np.clip(np.rint(area_resize(img, side, side)), 0, 255).astype(np.uint8)
+
+
+def npy(x: np.ndarray) -> bytes:
     out = io.BytesIO()
-    np.save(out, np.clip(np.rint(area_resize(img, side, side)), 0, 255).astype(np.uint8))
+    np.save(out, x)
     return out.getvalue()
 
 
+def npy_tile(img: np.ndarray, side: int = 16) -> bytes:
+    """The image's tile in NPY form."""
+    return npy(tile_of(img, side))
+
+
 def difference_hash(img: np.ndarray) -> str:
     """64 bits, as 16 hex digits: whether each cell of a 9 by 8 resize is darker than its right neighbour."""
     x = np.round(area_resize(img, 8, 9), 6)
     return np.packbits(x[:, :-1] < x[:, 1:]).tobytes().hex()
 
 
+def _features(images: pa.Array, side: int) -> list[tuple]:
+    """(height, width, tile, difference hash) of each image; nulls where the bytes are null or no image."""
+    out = []
+    for x in images.to_pylist():
+        try:
+            img = decode_image(x)
+            out.append((*img.shape[:2], tile_of(img, side), difference_hash(img)))
+        except (TypeError, ValueError):
+            out.append((None,) * 4)
+    return out
+
+
 def image_features(images: DataFrame, column: str = "media", side: int = 16) -> DataFrame:
     """``images`` with height, width, tile (NPY bytes) and dhash; all null where the bytes are null or no image."""
-    names = images.columns
-    schema = f"{images.schema.simpleString()[7:-1]}, height int, width int, tile binary, dhash string" if names else ""
+
+    def make(x: pa.Array) -> list[pa.Array]:
+        h, w, tile, dh = zip(*_features(x, side), strict=True)
+        return [pa.array(h, pa.int32()), pa.array(w, pa.int32()), pa.array([None if t is None else npy(t) for t in tile], pa.binary()), pa.array(dh, pa.string())]
+
+    added = [StructField("height", IntegerType()), StructField("width", IntegerType()), StructField("tile", BinaryType()), StructField("dhash", StringType())]
+    return with_columns(images, column, added, PIECE, make)
+
+
+def _put_tiles(base: str, tiles: list[np.ndarray]) -> str:
+    """The stack of tiles as an NPY file, named by its digest: repeated attempts write the same."""
+    data = npy(np.stack(tiles))
+    return put(f"{base}/{TaskContext.get().partitionId()}-{hashlib.sha1(data).hexdigest()}.npy", data)
+
+
+def store_tiles(images: DataFrame, column: str = "media", side: int = 16) -> DataFrame:
+    """``images`` with height, width, dhash, tile_uri (an NPY file of tiles) and tile_row; all null where there is no image.
+
+    Files are written as rows are read: save the result before it is used twice.
+    """
+    base = shared_dir(images.sparkSession, "tiles")
+
+    def make(x: pa.Array) -> list[pa.Array]:
+        h, w, tile, dh = zip(*_features(x, side), strict=True)
+        some = [t is not None for t in tile]
+        uri = _put_tiles(base, [t for t in tile if t is not None]) if any(some) else None
+        place = np.cumsum(some) - 1
+        return [pa.array(h, pa.int32()), pa.array(w, pa.int32()), pa.array(dh, pa.string()), pa.array([uri if s else None for s in some], pa.string()), pa.array([int(p) if s else None for p, s in zip(place, some, strict=True)], pa.int32())]
+
+    added = [StructField("height", IntegerType()), StructField("width", IntegerType()), StructField("dhash", StringType()), StructField("tile_uri", StringType()), StructField("tile_row", IntegerType())]
+    return with_columns(images, column, added, PIECE, make)
+
+
+class TileReader:
+    """Tiles by file and row; the last file stays open, as neighbours share it."""
+
+    def __init__(self):
+        self.uri, self.tiles = None, None
+
+    def __call__(self, uri: str | None, row: int | None) -> np.ndarray | None:
+        if uri is None:
+            return None
+        if uri != self.uri:
+            self.uri, self.tiles = uri, np.load(io.BytesIO(whole(uri)))
+        return self.tiles[row]
+
+
+def load_tiles(stored: DataFrame) -> DataFrame:
+    """``stored`` (from ``store_tiles``) with tile, the tile in NPY form as read back; null where there is none."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        read = TileReader()
         for b in batches:
-            rows = []
-            for x in b.column(column).to_pylist():
-                try:
-                    img = decode_image(x)
-                    rows.append((*img.shape[:2], npy_tile(img, side), difference_hash(img)))
-                except (TypeError, ValueError):
-                    rows.append((None,) * 4)
-            h, w, tile, dh = zip(*rows, strict=True) if rows else ((),) * 4
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(h, pa.int32()), pa.array(w, pa.int32()), pa.array(tile, pa.binary()), pa.array(dh, pa.string())], [*names, "height", "width", "tile", "dhash"])
+            got = [read(u, r) for u, r in zip(b.column("tile_uri").to_pylist(), b.column("tile_row").to_pylist(), strict=True)]
+            yield b.append_column("tile", pa.array([None if t is None else npy(t) for t in got], pa.binary()))
 
-    return images.mapInArrow(run, schema)
+    kept = stored.drop("tile")
+    return kept.mapInArrow(run, StructType([*kept.schema.fields, StructField("tile", BinaryType())]))
 
 
-def text_media(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 64) -> DataFrame:
-    """(id, n_bytes, media): each text's bytes, with zeros up to a positive multiple of ``width``, as PGM samples."""
-    kind = docs.schema[id_col].dataType
+def text_media(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 64, side: int = 16, form: str = "pgm") -> DataFrame:
+    """(id, n_bytes, media, dhash, tile_uri, tile_row), a table: each text's bytes, with zeros up to a positive multiple of
+    ``width``, as the samples of a PGM or BMP, its difference hash and its tile in a file."""
+    base, encode = shared_dir(docs.sparkSession, "tiles"), {"pgm": encode_pgm, "bmp": encode_bmp}[form]
+    id_field = docs.schema[id_col]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in pieces(batches, text_col, 2 << 20):
-            sizes, media = [], []
+        for b in pieces(batches, text_col, PIECE):
+            sizes, media, hashes, tiles = [], [], [], []
             for x in b.column(text_col).to_pylist():
                 raw = (x or "").encode()
                 pad = raw + bytes(max(width, -(-len(raw) // width) * width) - len(raw))
+                img = np.frombuffer(pad, np.uint8).reshape(-1, width)
                 sizes.append(len(raw))
-                media.append(encode_pgm(np.frombuffer(pad, np.uint8).reshape(-1, width)))
-            yield pa.RecordBatch.from_arrays([b.column(id_col), pa.array(sizes, pa.int64()), pa.array(media, pa.binary())], [id_col, "n_bytes", "media"])
+                media.append(encode(img))
+                hashes.append(difference_hash(img))
+                tiles.append(tile_of(img, side))
+            uri = _put_tiles(base, tiles)
+            cols = [b.column(id_col), pa.array(sizes, pa.int64()), pa.array(media, pa.binary()), pa.array(hashes, pa.string()), pa.array([uri] * len(tiles), pa.string()), pa.array(range(len(tiles)), pa.int32())]
+            yield pa.RecordBatch.from_arrays(cols, [f.name for f in fields])
 
-    return docs.select(id_col, text_col).mapInArrow(run, f"`{id_col}` {kind.simpleString()}, n_bytes long, media binary")
+    fields = [StructField(id_field.name, id_field.dataType), StructField("n_bytes", LongType()), StructField("media", BinaryType()), StructField("dhash", StringType()), StructField("tile_uri", StringType()), StructField("tile_row", IntegerType())]
+    return saved(docs.select(*(f"`{c.replace('`', '``')}`" for c in (id_col, text_col))).mapInArrow(run, StructType(fields)), "media", SMALL_BATCHES)
 
 
-def media_digests(media: DataFrame, id_col: str = "doc_id", side: int = 16) -> DataFrame:
-    """The digest columns of stored media, from the bytes that are read back and decoded."""
-    kind = media.schema[id_col].dataType.simpleString()
+def media_digests(media: DataFrame, id_col: str = "doc_id") -> DataFrame:
+    """The digest columns of stored media, from the bytes and tiles that are read back and decoded."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        read = TileReader()
+        for b in pieces(batches, "media", PIECE):
             out = []
-            for x in b.column("media").to_pylist():
-                img = decode_image(x)
-                payload = img.tobytes()
-                tile = npy_tile(img, side)
-                out.append((len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-64:]), len(x), hashlib.sha256(x).hexdigest(), f"{difference_hash(img)}-{zlib.crc32(tile):08x}"))
-            cols = list(zip(*out, strict=True)) or [()] * 6
+            for x, dh, uri, row in zip(*(b.column(c).to_pylist() for c in ("media", "dhash", "tile_uri", "tile_row")), strict=True):
+                payload = decode_image(x).tobytes()
+                out.append((len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-64:]), len(x), hashlib.sha256(x).hexdigest(), f"{dh}-{zlib.crc32(read(uri, row).tobytes()):08x}"))
+            cols = list(zip(*out, strict=True))
             types = [pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()]
-            yield pa.RecordBatch.from_arrays([b.column(id_col), b.column("n_bytes"), *(pa.array(c, t) for c, t in zip(cols, types, strict=True))], [id_col, "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"])
+            yield pa.RecordBatch.from_arrays([b.column(id_col), b.column("n_bytes"), *(pa.array(c, t) for c, t in zip(cols, types, strict=True))], [f.name for f in fields])
 
-    return media.select(id_col, "n_bytes", "media").mapInArrow(run, f"`{id_col}` {kind}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
+    fields = [StructField(id_col, media.schema[id_col].dataType), StructField("n_bytes", LongType()), StructField("payload_bytes", LongType()), StructField("payload_sha256", StringType()), StructField("tail_crc32", LongType()), StructField("media_bytes", LongType()), StructField("media_sha256", StringType()), StructField("feature", StringType())]
+    return media.mapInArrow(run, StructType(fields))
 
 
 def op10_media_tiles(spark, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    return media_digests(saved(text_media(docs), "media"))
+    return media_digests(text_media(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")))
