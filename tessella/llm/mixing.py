@@ -6,13 +6,16 @@ the level L with sum(min(epochs*size, L*weight)) = total, found with running sum
 their cap per weight.
 
 Blocks: documents are dealt by a hash to shards of about ``shard_words`` words; in a shard they form one line of words
-in seeded order, cut into equal blocks of about ``block_words`` words. Highest quotients t/(2k+1) give the integer number
+in seeded order, cut into equal blocks of about ``block_words`` words. A source of fewer than ``16 * block_words`` words is cut
+into 16 blocks (of a word each where it has fewer), of which it plays as many as come nearest to its target, so that small
+sources reach it too. For all others highest quotients t/(2k+1) give the integer number
 of blocks, first to sources by target, then within a source to its shards by size. Only the last few seats are ranked:
 round(t/x) seats with x just above the mean quotient never exceed the total and fall short of it by no more than the
 number of parties, so that many quotients are enough. A shard plays all its blocks quota // n times and a seeded
 choice of quota % n once more, so that no document is taken more often than ``max_epochs``.
 
-A hot source has many shards, so no window holds more than a shard's documents or the list of shards of a source.
+A hot source has many shards, so no window holds more than a shard's documents or the list of shards of a source; the
+windows over all sources see a row per source.
 Nulls in text have size 0, null sources are a source; sizes of 0 take nothing. Repeated rows count each. An empty table
 gives no rows. Equal rows of one id share the line in any order, with the same result for the pair.
 """
@@ -24,8 +27,12 @@ from pyspark.sql import functions as F
 
 from tessella.llm._store import saved
 
-#: The plan is sent to all tasks up to so many sources, and joined by shuffle beyond.
+#: The plan is sent to all tasks up to so many sources; beyond, it is joined by source and salt.
 MOST_SENT = 200_000
+#: Into how many parts the join by shuffle deals each source.
+SALTS = 64
+#: A source of fewer blocks than this is cut into so many of its own.
+OWN_BLOCKS = 16
 #: Fixed value: a prime, so that strides through blocks are coprime with any smaller number of blocks.
 PRIME = 2_147_483_647
 
@@ -90,11 +97,20 @@ def _shares(docs: DataFrame, max_epochs: int, block_words: int, shard_words: int
     plan = plan.withColumn("_cap", F.greatest(F.lit(1), F.ceil(F.col("source_size") * max_epochs / block_words)).cast("long")).withColumn("_key", source_key(F.col("source")))
     plan = sainte_lague(plan, "target", "blocks", ["_all"], "_key", "_cap").withColumnRenamed("quota", "source_blocks").select("_key", "source_size", "target", "n_shards", "source_blocks")
     line = sized.select("_id", source_key(F.col("source")).alias("_key"), F.col("size"), F.md5(F.concat(F.coalesce(F.col("_id").cast("string"), F.lit("")), F.lit(seed))).alias("_o"))
-    # a hot source stays where it is and is dealt to its shards next; without the hint its key would take it to one task
-    line = line.join(F.broadcast(plan) if few else plan, "_key").withColumn("shard", _h(F.concat(F.lit(seed), F.coalesce(F.col("_id").cast("string"), F.lit("")))) % F.col("n_shards"))
+    # a hot source stays where it is, or is dealt by salt, and goes to its shards next
+    if few:
+        line = line.join(F.broadcast(plan), "_key")
+    else:
+        salted = plan.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        line = line.withColumn("_salt", F.conv(F.substring("_o", 1, 4), 16, 10).cast("int") % SALTS).join(salted, ["_key", "_salt"]).drop("_salt")
+    line = line.withColumn("shard", _h(F.concat(F.lit(seed), F.coalesce(F.col("_id").cast("string"), F.lit("")))) % F.col("n_shards"))
     shard = line.groupBy("_key", "shard").agg(F.sum("size").alias("s"), F.first("source_blocks").alias("source_blocks"), F.first("target").alias("target"), F.first("source_size").alias("source_size"))
-    shard = shard.withColumn("n", F.greatest(F.lit(1), F.round(F.col("s") / block_words)).cast("long")).withColumn("w", F.col("s").cast("double")).withColumn("_cap", F.col("n") * max_epochs)
-    quota = sainte_lague(shard, "w", "source_blocks", ["_key"], "shard", "_cap").select("_key", "shard", F.col("s").alias("shard_words"), "n", "quota")
+    small = F.col("source_size") < OWN_BLOCKS * block_words
+    blocks = F.when(small, F.least(F.col("s"), F.lit(OWN_BLOCKS))).otherwise(F.round(F.col("s") / block_words))
+    shard = shard.withColumn("n", F.greatest(F.lit(1), blocks).cast("long")).withColumn("w", F.col("s").cast("double")).withColumn("_cap", F.col("n") * max_epochs)
+    quota = sainte_lague(shard, "w", "source_blocks", ["_key"], "shard", "_cap")
+    own = F.least(F.floor(F.col("target") * F.col("n") / F.greatest(F.col("s"), F.lit(1)) + 0.5).cast("long"), F.col("_cap"))
+    quota = quota.select("_key", "shard", F.col("s").alias("shard_words"), "n", F.when(small, own).otherwise(F.col("quota")).alias("quota"))
     at = line.withColumn("o", F.sum("size").over(Window.partitionBy("_key", "shard").orderBy("_o", "size").rowsBetween(Window.unboundedPreceding, 0)) - F.col("size"))
     j = at.join(quota, ["_key", "shard"])
     o, e, s, n = F.col("o"), F.col("o") + F.col("size"), F.col("shard_words"), F.col("n")
@@ -151,13 +167,13 @@ cand AS (SELECT k, lft, target / (2 * (a + unnest(range(0, greatest(0, least(cap
 won AS (SELECT k, count(*) AS more FROM (SELECT *, row_number() OVER (ORDER BY quo DESC, k) AS r FROM cand) WHERE r <= lft GROUP BY k),
 plan AS (SELECT p.*, a + coalesce(more, 0) AS source_blocks FROM plan2 p LEFT JOIN won USING (k)),
 line AS (SELECT doc_id, k, size, md5(doc_id::VARCHAR || 'mix') AS o, ('0x' || substr(md5('mix' || doc_id::VARCHAR), 1, 15))::BIGINT % n_shards AS shard, source_blocks, source_size, target FROM sized JOIN plan USING (k)),
-sh0 AS (SELECT k, shard, CAST(sum(size) AS BIGINT) AS s, first(source_blocks) AS sb FROM line GROUP BY ALL),
-sh1 AS (SELECT *, greatest(1, CAST(round(s / 64) AS BIGINT)) AS n, CAST(count(*) OVER (PARTITION BY k) AS BIGINT) AS np, CAST(sum(s) OVER (PARTITION BY k) AS DOUBLE) AS tt FROM sh0),
+sh0 AS (SELECT k, shard, CAST(sum(size) AS BIGINT) AS s, first(source_blocks) AS sb, first(source_size) AS ss, first(target) AS tg FROM line GROUP BY ALL),
+sh1 AS (SELECT *, greatest(1, CASE WHEN ss < 1024 THEN least(s, 16) ELSE CAST(round(s / 64) AS BIGINT) END) AS n, CAST(count(*) OVER (PARTITION BY k) AS BIGINT) AS np, CAST(sum(s) OVER (PARTITION BY k) AS DOUBLE) AS tt FROM sh0),
 sh2 AS (SELECT *, least(CAST(floor(s::DOUBLE * greatest(sb - np / 2, 0) / (CASE WHEN tt > 0 THEN tt ELSE 1 END) + 0.5) AS BIGINT), 3 * n) AS a FROM sh1),
 sh3 AS (SELECT *, sb - CAST(sum(a) OVER (PARTITION BY k) AS BIGINT) AS lft FROM sh2),
 shc AS (SELECT k, shard, lft, s::DOUBLE / (2 * (a + unnest(range(0, greatest(0, least(3 * n - a, CAST(ceil(s / (CASE WHEN tt > 0 THEN tt ELSE 1 END) * np) AS BIGINT) + 2, lft))))) + 1) AS quo FROM sh3),
 shw AS (SELECT k, shard, count(*) AS more FROM (SELECT *, row_number() OVER (PARTITION BY k ORDER BY quo DESC, shard) AS r FROM shc) WHERE r <= lft GROUP BY ALL),
-quota AS (SELECT h.k, h.shard, s, n, a + coalesce(more, 0) AS quota, ('0x' || substr(md5('mix' || h.k || h.shard::VARCHAR), 1, 15))::BIGINT % n AS st FROM sh3 h LEFT JOIN shw w ON h.k = w.k AND h.shard = w.shard),
+quota AS (SELECT h.k, h.shard, s, n, CASE WHEN ss < 1024 THEN least(CAST(floor(tg * n / greatest(s, 1) + 0.5) AS BIGINT), 3 * n) ELSE a + coalesce(more, 0) END AS quota, ('0x' || substr(md5('mix' || h.k || h.shard::VARCHAR), 1, 15))::BIGINT % n AS st FROM sh3 h LEFT JOIN shw w ON h.k = w.k AND h.shard = w.shard),
 pos AS (SELECT *, CAST(sum(size) OVER (PARTITION BY k, shard ORDER BY o, size ROWS UNBOUNDED PRECEDING) AS BIGINT) - size AS b0 FROM line),
 j AS (SELECT doc_id, size, source_size, target, b0, b0 + size AS e, s, n, quota, st, quota % n AS extra FROM pos JOIN quota USING (k, shard))
 SELECT doc_id, size, source_size, target, CASE WHEN size > 0 THEN (quota // n) * size + CAST(coalesce(list_sum(list_transform(range(greatest(0, CAST(floor(b0 * n / s) AS BIGINT) - 1), least(n - 1, CAST(floor(e * n / s) AS BIGINT) + 1) + 1),
