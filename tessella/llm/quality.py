@@ -10,8 +10,9 @@ sample that grows no further with the input. Rows whose crc32(id) mod 5 is 0 are
 id never are inputs of a score. Everything else covers all rows and whole texts.
 
 Null and empty texts get the statistics of an empty text and so a score; rows without a label only get a score; null
-labels teach nothing; of repeated labels of an id the highest counts; with no labels at all every score is 0.5. An empty
-table gives no rows.
+labels teach nothing; of repeated labels of an id the highest counts; with no labels at all every score is 0.5. Rows without
+id are scored and never learned from (held out). Repeated rows get equal scores. An empty table gives no rows. Columns of
+the result's names, in any case, give way to it; all others are kept.
 """
 
 from __future__ import annotations
@@ -23,7 +24,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StructField
 
+from tessella.llm._rows import with_columns
 from tessella.llm._words import NON_SPACE, Words, mix, pieces, shingles, text_buffers
 
 
@@ -168,7 +171,8 @@ def fit_trees(x: np.ndarray, y: np.ndarray, trees: int = 80, depth: int = 4, rat
 
 
 def held_out(id_col: str = "doc_id"):
-    return F.crc32(F.col(id_col).cast("string")) % 5 == 0
+    """Whether a row is held out of learning; a row without id is."""
+    return F.coalesce(F.crc32(F.col(id_col).cast("string")) % 5 == 0, F.lit(True))
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, label: str, max_train_rows: int, id_col: str = "doc_id") -> DataFrame:
@@ -193,22 +197,16 @@ def fit_quality(docs: DataFrame, labels: DataFrame, max_train_rows: int = 20_000
     return fit_trees(x[order], y[order], **options)
 
 
-def score_quality(docs: DataFrame, model: FlatTrees, text_col: str = "text") -> DataFrame:
-    """``docs`` with ``score``; all other columns are kept."""
+def score_quality(docs: DataFrame, model: FlatTrees, text_col: str = "text", score: str = "score") -> DataFrame:
+    """``docs`` with the column ``score``; all other columns are kept."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
-    schema = f"{docs.schema.simpleString()[7:-1]},score:double"
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in pieces(batches, text_col, PIECE):
-            yield b.append_column("score", pa.array(sent.value.probability(statistics(b.column(text_col))), pa.float64()))
-
-    return docs.mapInArrow(run, schema)
+    return with_columns(docs, text_col, [StructField(score, DoubleType())], PIECE, lambda x: [pa.array(sent.value.probability(statistics(x)), pa.float64())])
 
 
-def classified(docs: DataFrame, labels: DataFrame, threshold: float = 0.3, **options) -> DataFrame:
-    """``docs`` with score and predicted (1 at ``threshold`` or more)."""
-    scored = score_quality(docs, fit_quality(docs, labels, **options))
-    return scored.withColumn("predicted", (F.col("score") >= threshold).cast("int"))
+def classified(docs: DataFrame, labels: DataFrame, threshold: float = 0.3, score: str = "score", predicted: str = "predicted", **options) -> DataFrame:
+    """``docs`` with the columns ``score`` and ``predicted`` (1 at ``threshold`` or more)."""
+    scored = score_quality(docs, fit_quality(docs, labels, **options), score=score)
+    return scored.withColumn(predicted, (F.col(score) >= threshold).cast("int"))
 
 
 def op3_quality_trees(spark, sf_dir: str) -> DataFrame:

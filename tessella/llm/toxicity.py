@@ -7,9 +7,12 @@ to 7 bytes, hashed to 2^20 places. The result is the expected severity, sum of P
 Labels say toxic or not. Severity grades for learning are made from them: 0 where the label is 0; toxic rows are graded
 1 to 3 by terciles of how many toxic-leaning features they hold (log-odds of the label within the sample).
 
-Learning uses at most ``max_train_rows`` labelled rows (lowest md5 of the id; crc32(id) mod 5 = 0 is held out) and of
-their features the ``max_features`` with the strongest log-odds; scoring covers all rows and whole texts. Null and empty
-texts have no features; null labels teach nothing; without both labels all scores are those of the prior.
+Learning uses at most ``max_train_rows`` labelled rows (lowest md5 of the id; crc32(id) mod 5 = 0 is held out). The size
+of the model is ``max_features``: the features of the sample with the strongest log-odds have weights, all of them with
+None; scoring covers all rows, whole texts and every feature that has a weight. Null and empty texts have no features;
+null labels teach nothing; without both labels all scores are those of the prior. Rows without id are scored and never
+learned from (held out). Repeated rows get equal scores. An empty table gives no rows. Columns of the result's names, in
+any case, give way to it; all others are kept.
 """
 
 from __future__ import annotations
@@ -21,8 +24,10 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, IntegerType, StructField
 
 from tessella.llm._blocks import counted
+from tessella.llm._rows import with_columns
 from tessella.llm._words import _LOWER, Words, byte_class, mix, pieces, span_hashes, text_buffers
 from tessella.llm.quality import PIECE, held_out, training_rows
 
@@ -93,7 +98,7 @@ def fit_ordinal(row: np.ndarray, col: np.ndarray, grade: np.ndarray, dims: int,
     return theta[:dims], np.cumsum(np.append(theta[dims], np.exp(theta[dims + 1 :])))
 
 
-def fit_toxicity(docs: DataFrame, labels: DataFrame, max_train_rows: int = 8_000, max_features: int = 4_096, id_col: str = "doc_id") -> Ordinal:
+def fit_toxicity(docs: DataFrame, labels: DataFrame, max_train_rows: int = 8_000, max_features: int | None = 4_096, id_col: str = "doc_id") -> Ordinal:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in pieces(batches, most=PIECE):
             row, place = features(b.column("text"))
@@ -130,13 +135,12 @@ def score_toxicity(docs: DataFrame, model: Ordinal, text_col: str = "text") -> D
     """``docs`` with severity (expected grade, 0 to 3), p_toxic (P(grade >= 1)) and grade (the likeliest)."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in pieces(batches, text_col, PIECE):
-            p = sent.value.at_least(b.column(text_col))
-            each = -np.diff(np.concatenate([np.ones((len(p), 1)), p, np.zeros((len(p), 1))], 1), axis=1)
-            yield b.append_column("severity", pa.array(p.sum(1))).append_column("p_toxic", pa.array(p[:, 0])).append_column("grade", pa.array(each.argmax(1), pa.int32()))
+    def score(x: pa.Array) -> list[pa.Array]:
+        p = sent.value.at_least(x)
+        each = -np.diff(np.concatenate([np.ones((len(p), 1)), p, np.zeros((len(p), 1))], 1), axis=1)
+        return [pa.array(p.sum(1)), pa.array(p[:, 0]), pa.array(each.argmax(1), pa.int32())]
 
-    return docs.mapInArrow(run, f"{docs.schema.simpleString()[7:-1]},severity:double,p_toxic:double,grade:int")
+    return with_columns(docs, text_col, [StructField("severity", DoubleType()), StructField("p_toxic", DoubleType()), StructField("grade", IntegerType())], PIECE, score)
 
 
 def op9_toxicity_ordinal(spark, sf_dir: str) -> DataFrame:
