@@ -147,31 +147,85 @@ def test_pointer_jumping():
 # ---------------------------------------------------------------- 2
 
 
-def test_language_model(spark, docs):
-    got = rows(ngram_trie.lm_scores(docs, F.crc32(F.col("doc_id").cast("string")) % 7 == 2))
-    held = lambda i: zlib.crc32(str(i).encode()) % 7 == 2
-    tok = {i: [*SPACE.findall(low(t)), None] for i, t in plain().items()}
+def brute_scores(texts_by_id, held):
+    """(tokens, known, base, score) of each text and the counts, by dictionaries of words."""
+    tok = {i: [*SPACE.findall(low(t)), None] for i, t in texts_by_id.items()}
     c = Counter(w for i, ws in tok.items() if not held(i) for w in ws)
-    n, v = sum(c.values()), len(c)
-    c2, c3 = Counter(), Counter()
+    n, v, c2, c3 = sum(c.values()), len(c), Counter(), Counter()
     for i, ws in tok.items():
         if not held(i):
             p = ["<", "<", *ws]
             c2.update(zip(p[1:], p[2:], strict=False))
             c3.update(zip(p, p[1:], p[2:], strict=False))
-    texts_n = c[None]
+    out = {}
     for i, ws in tok.items():
-        r, p = got[i], ["<", "<", *ws]
-        assert (r["held_out"], r["n_tokens"], r["train_tokens"], r["n_known"]) == (held(i), len(ws), n, sum(c[w] > 0 for w in ws))
-        assert r["base_score"] == pytest.approx(sum(math.log10((c[w] + 1) / (n + v + 1)) for w in ws))
-        want = 0.0
+        p, score = ["<", "<", *ws], 0.0
         for a, b, w in zip(p, p[1:], p[2:], strict=False):
-            p1 = (c[w] + 1) / (n + v + 1)
-            cb = texts_n if b == "<" else c[b]
-            cab = texts_n if b == "<" else c2[(a, b)]
-            p2 = (c2[(b, w)] + 8 * p1) / (cb + 8)
-            want += math.log10((c3[(a, b, w)] + 4 * p2) / (cab + 4))
-        assert r["score"] == pytest.approx(want, rel=0.02)  # counts above 64 are quantised
+            p2 = (c2[(b, w)] + 8 * (c[w] + 1) / (n + v + 1)) / ((c[None] if b == "<" else c[b]) + 8)
+            score += math.log10((c3[(a, b, w)] + 4 * p2) / ((c[None] if a == b == "<" else c2[(a, b)]) + 4))
+        out[i] = len(ws), sum(c[w] > 0 for w in ws), sum(math.log10((c[w] + 1) / (n + v + 1)) for w in ws), score
+    return out, n
+
+
+def common_words():
+    """Texts in which some words, pairs and triples occur thousands of times."""
+    rng = random.Random(3)
+    return {i: " ".join(rng.choice(["of the", "the", f"w{rng.randint(0, 300)}", "A b c"]) for _ in range(rng.randint(0, 400))) for i in range(120)}
+
+
+@pytest.mark.parametrize(("which", "options"), [(plain, {}), (common_words, {}), (common_words, {"block_bytes": 9_000, "shard_input": 3_000, "fan": 4}), (plain, {"block_bytes": 2_000, "shard_input": 4_000, "fan": 3})])
+def test_language_model(spark, which, options):
+    ts = which()
+    df = saved(spark.createDataFrame(list(ts.items()), "doc_id long, text string").repartition(3), "test-lm")  # its size is known: several shards
+    got = rows(ngram_trie.lm_scores(df, F.crc32(F.col("doc_id").cast("string")) % 7 == 2, **options))
+    held = lambda i: zlib.crc32(str(i).encode()) % 7 == 2
+    want, n = brute_scores(ts, held)
+    assert set(got) == set(want)
+    for i, (tokens, known, base, score) in want.items():
+        r = got[i]
+        assert (r["held_out"], r["n_tokens"], r["train_tokens"], r["n_known"]) == (held(i), tokens, n, known)
+        assert r["base_score"] == pytest.approx(base)
+        assert abs(r["score"] - score) <= tokens * 3e-4  # codes of 1/4000 of a decade, two of which may add up
+
+
+def test_language_model_odd_ids(spark):
+    df = spark.createDataFrame([(None, "a b"), ("x", "a b"), ("x", "a b"), ("y", None)], "`my id` string, text string").withColumn("score", F.lit("z")).withColumn("block", F.lit(1))
+    got = ngram_trie.lm_scores(df, F.crc32(F.col("my id")) % 7 == 100, id_col="my id").collect()
+    assert sorted((r["my id"] or "", r["held_out"], r["n_tokens"], r["train_tokens"]) for r in got) == [("", True, 3, 7), ("x", False, 3, 7), ("x", False, 3, 7), ("y", False, 1, 7)]
+
+
+def question(counts):
+    """The added-up question of {(u, v): {w: count}}; a context's count is its successors' sum, u's that of its pairs."""
+    keys = sorted(counts)
+    place = np.array([(u << 32) | v for u, v in keys], np.uint64)
+    total = {k: sum(counts[k].values()) for k in keys}
+    cu = np.array([sum(n for (a, _), n in total.items() if a == u) for u, _ in keys])
+    kids = [(i, w, c) for i, k in enumerate(keys) for w, c in sorted(counts[k].items())]
+    of, w, c = (np.array(x) for x in zip(*kids, strict=True))
+    return ngram_trie.Grams(place, np.zeros(len(keys), np.uint8), cu, np.array([total[k] for k in keys]), of, w.astype(np.uint64), c)
+
+
+def test_trie_distributions_add_up():
+    rng = random.Random(1)
+    counts = {(u, v): {w: rng.randint(1, 5_000) for w in rng.sample(range(1, 400), rng.randint(1, 200))} for u in range(1, 12) for v in rng.sample(range(1, 400), 20)}
+    q = question(counts)
+    trie = ngram_trie.NgramTrie(np.frombuffer(ngram_trie.NgramTrie.build(q, 8, 4), np.uint8))
+    g2, a2, g3, a3 = (ngram_trie.CODEBOOK[x] for x in trie.lookup(q))
+    for sums, rest in ((np.bincount(q.ctx, a2), g2), (np.bincount(q.of, a3), g3)):
+        assert (np.abs(sums + rest - 1) < 3e-4).all()  # the lower order adds up to 1 and is weighted by the rest
+    assert (trie.level1.n, trie.level2.n, trie.level3.n) == (11, len(counts), sum(map(len, counts.values())))
+
+
+def test_trie_lookup_is_relative_to_the_context():
+    q = question({(1, 5): {3: 2, 8: 70}, (1, 9): {3: 1}, (7, 5): {4: 900}})
+    trie = ngram_trie.NgramTrie(np.frombuffer(ngram_trie.NgramTrie.build(q, 8, 4), np.uint8))
+    ask = question({(1, 5): {3: 1, 4: 1}, (1, 6): {3: 1}, (2, 5): {3: 1}, (7, 5): {3: 1, 4: 1}, (7, 9): {3: 1}})
+    g2, a2, g3, a3 = (ngram_trie.CODEBOOK[x] for x in trie.lookup(ask))
+    near = lambda x: pytest.approx(x, rel=4e-4)
+    assert g2.tolist() == near([8 / 81, 0, 8 / 908])
+    assert a2.tolist() == near([72 / 81, 0, 0, 900 / 908, 0])
+    assert g3.tolist() == near([4 / 76, 0, 0, 4 / 904, 0])
+    assert a3.tolist() == near([2 / 76, 0, 0, 0, 0, 900 / 904, 0])
 
 
 def test_language_model_empty(spark, empty):
@@ -190,20 +244,10 @@ def test_elias_fano(n):
         q = np.append(x[i], rng.integers(0, 1 << 45, 50).astype(np.uint64))
         zero = np.zeros(len(q), np.int64)
         assert (ef.successor(zero, zero + n, q) == np.searchsorted(x, q)).all()
-
-
-def test_trie_lookup_and_point_query():
-    pair = np.array([(1 << 32) | 5, (1 << 32) | 9, (7 << 32) | 5], np.uint64)
-    triple, u, c3 = np.array([0, 0, 2]), np.array([3, 8, 3], np.uint32), np.array([2, 1, 4])
-    t = ngram_trie.NgramTrie(np.frombuffer(ngram_trie.NgramTrie.build(pair, np.array([3, 1, 4]), triple, u, c3), np.uint8))
-    ask = np.array([(1 << 32) | 5, (1 << 32) | 6, (7 << 32) | 5], np.uint64)
-    code2, code3 = t.lookup(ask, np.array([0, 0, 1, 2]), np.array([3, 4, 3, 3], np.uint32))
-    assert code2.tolist() == [3, 0, 4]
-    assert code3.tolist() == [2, 0, 0, 4]
-    assert t.frequency(1, 9) == 1
-    assert t.frequency(1, 5, 8) == 1
-    assert t.frequency(7, 5, 8) == 0
-    assert t.frequency(2, 5) == 0
+        lo = rng.integers(0, n, len(q))
+        hi = np.minimum(n, lo + rng.integers(0, 9, len(q)))
+        assert (ef.successor(lo, hi, q) == np.clip(np.searchsorted(x, q), lo, hi)).all()
+        assert (ef.find(zero, zero + n, q)[1] == np.isin(q, x)).all()
 
 
 # ---------------------------------------------------------------- 3
@@ -218,6 +262,58 @@ def test_trees_learn_and_flatten():
     assert (quality.fit_trees(x[:0], y[:0]).probability(x[:3]) == 0.5).all()
 
 
+def walk(m, row):
+    """The score of one row, tree by tree and node by node."""
+    z = m.base
+    for feature, threshold, value in zip(m.feature.tolist(), m.threshold.tolist(), m.value.tolist(), strict=True):
+        node = 0
+        while node < len(feature):
+            node = 2 * node + (2 if float(row[feature[node]]) > threshold[node] else 1)
+        z += value[node - len(feature)]
+    return 1 / (1 + math.exp(-z))
+
+
+def test_quality_scores_are_those_of_a_tree_walk(spark):
+    d = "/root/testdata/sf0.001"
+    read = lambda t: spark.read.parquet(f"{d}/{t}.parquet")
+    m = quality.fit_quality(read("documents"), read("labels"))
+    got = rows(quality.op3_quality_trees(spark, d))
+    texts_by_id = {r["doc_id"]: r["text"] for r in read("documents").collect()}
+    assert set(got) == set(texts_by_id)
+    for i, t in texts_by_id.items():
+        want = walk(m, quality.statistics(pa.array([t], pa.string()))[0])
+        assert got[i]["score"] == pytest.approx(want, abs=1e-12)
+        assert got[i]["predicted"] == int(got[i]["score"] >= 0.3)
+        assert got[i]["held_out"] == (zlib.crc32(str(i).encode()) % 5 == 0)
+
+
+def test_quality_statistics_by_hand():
+    text = "Ab cd, cd!\nAb cd, cd!\n| x 12"
+    x = dict(zip(quality.STATISTICS, quality.statistics(pa.array([text, None]))[0].tolist(), strict=True))
+    words, n = text.split(), len(text)
+    assert x["share_upper"] == pytest.approx(2 / n)
+    assert x["share_line"] == pytest.approx(2 / n)
+    assert x["word_length"] == pytest.approx(sum(map(len, words)) / len(words))
+    assert x["distinct_words"] == pytest.approx(len(set(map(low, words))) / len(words))
+    assert x["top_word"] == pytest.approx(2 / len(words))
+    assert x["distinct_lines"] == pytest.approx(2 / 3)
+    shingled = [tuple(map(low, words[i : i + 3])) for i in range(len(words) - 2)]
+    assert x["repeated_shingles"] == pytest.approx(1 - len(set(shingled)) / len(shingled))
+    assert x["odd_word_ends"] == pytest.approx(3 / len(words))
+
+
+def test_scorers_with_names_of_their_results(spark):
+    df = spark.createDataFrame([(None, "a b c", "x", 1.5, "kept", "g"), (1, None, "y", 2.5, "kept", "h"), (1, None, "y", 2.5, "kept", "h")], "doc_id long, text string, Score string, predicted double, `odd, name` string, grade string")
+    labels = spark.createDataFrame([(1, 1, 1), (2, 0, 0)], "doc_id long, quality int, toxic int")
+    got = quality.classified(df, labels)
+    assert got.columns == ["doc_id", "text", "odd, name", "grade", "score", "predicted"] or set(got.columns) == {"doc_id", "text", "odd, name", "grade", "score", "predicted"}
+    assert [type(r["score"]) for r in got.collect()] == [float] * 3
+    got = toxicity.score_toxicity(df, toxicity.fit_toxicity(df, labels))
+    assert got.columns == ["doc_id", "text", "Score", "predicted", "odd, name", "severity", "p_toxic", "grade"]
+    assert {r["odd, name"] for r in got.collect()} == {"kept"}
+    assert [r[0] for r in df.select(quality.held_out()).collect()][0] is True
+
+
 def test_quality_held_out(spark):
     d = "/root/testdata/sf0.01"
     read = lambda t: spark.read.parquet(f"{d}/{t}.parquet")
@@ -467,12 +563,41 @@ def test_decontamination(spark, docs, chunk):
 def test_proximity(spark):
     df = spark.createDataFrame([(1, "a b c d e a"), (2, "c a")], "doc_id long, text string").coalesce(1)
     block = decontaminate.Block(decontaminate.positional_index(df).first().asDict())
-    terms = lambda t: decontaminate.item_windows([("x", t)], 10)[0]
+    terms = lambda t: decontaminate.item_windows([t], 10)[0]
     assert block.near(terms("a c"), 3).tolist() == [0, 7]
     assert block.near(terms("a e"), 2).tolist() == [4]
     assert block.near(terms("z a"), 9).tolist() == []
 
 
+@pytest.mark.parametrize("chunk", [20_000, 1])
+def test_near_matches(spark, chunk):
+    rng = random.Random(2)
+    ts = {i: " ".join(rng.choice("abcdefgh") for _ in range(rng.randint(0, 60))) for i in range(30)} | {None: "a b c", 99: None}
+    queries = [("q1", "a b c"), ("q2", "B h"), ("q3", "a a a"), (None, "c d e f"), ("q4", ""), ("q5", None), ("q6", "zz a")]
+    df = spark.createDataFrame([(i, t, 0) for i, t in ts.items()], "doc_id long, text string, item_id int").repartition(3)
+    index = decontaminate.positional_index(df, block_bytes=100)
+    got = decontaminate.near_matches(index, spark.createDataFrame(queries, "item_id string, text string"), 5, chunk_items=chunk)
+    want = []
+    for i, t in ts.items():
+        w = WIDE.findall(low(t))
+        for name, q in queries:
+            words = set(WIDE.findall(low(q)))
+            want += [(i, name, a) for a in range(len(w)) if words and w[a] in words and words <= set(w[a : a + 5])]
+    assert sorted(((r["doc_id"], r["item_id"], r["begin"]) for r in got.collect()), key=repr) == sorted(want, key=repr)
+
+
+def test_decontamination_null_ids(spark):
+    text = "one two three four five six seven eight nine ten eleven"
+    df = spark.createDataFrame([(None, text), (None, "clean"), (1, f"so {text}"), (1, None)], "doc_id long, text string")
+    bench = spark.createDataFrame([(None, text), ("b", "two three"), ("b", "clean"), ("a", "four five")], "item_id string, text string")
+    sha = lambda x: hashlib.sha256(x.encode()).hexdigest()
+    got = decontaminate.contamination(df, bench).collect()
+    assert sorted(((r["doc_id"], r["n_words"], r["n_hit"], r["n_items"], r["items_sha256"]) for r in got), key=repr) == sorted(
+        [(None, 11, 11, 2, sha("a,b")), (None, 1, 1, 1, sha("b")), (1, 12, 11, 2, sha("a,b")), (1, 0, 0, 0, sha(""))], key=repr)
+    none = decontaminate.contamination(df, bench.where("item_id is null")).collect()
+    assert sorted((r["n_hit"], r["n_items"], r["contaminated"]) for r in none) == [(0, 0, False), (0, 0, False), (11, 0, True), (11, 0, True)]
+
+
 def test_decontamination_empty(spark, docs, empty):
     none = spark.createDataFrame([], "item_id string, text string")
     assert decontaminate.contamination(empty, none).count() == 0
@@ -516,6 +641,26 @@ def test_mixing(docs):
     assert dict(zip(got.doc_id, got.taken, strict=True)) == dict(zip(again.doc_id, again.taken, strict=True))
 
 
+@pytest.mark.parametrize("few", [200_000, 0])
+def test_mixing_of_small_sources(spark, monkeypatch, few):
+    monkeypatch.setattr(mixing, "MOST_SENT", few)
+    sizes = {"big": [50] * 200, "s1": [1], "s2": [4, 3], "s3": [10] * 3, "s4": [40], "s5": [95], "s6": [7] * 30, None: [2, 0, 1]}
+    data, i = [], 0
+    for source, each in sizes.items():
+        for n in each:
+            data.append((i, source, " ".join(["w"] * n)))
+            i += 1
+    got = mixing.mix_sources(spark.createDataFrame(data, "doc_id long, source string, text string")).toPandas()
+    source = {i: s for i, s, _ in data}
+    taken, target = Counter(), {}
+    for r in got.itertuples():
+        assert 0 <= r.taken <= 3 * r.size
+        taken[source[r.doc_id]] += r.taken
+        target[source[r.doc_id]] = r.target
+    for s, t in target.items():
+        assert abs(taken[s] - t) <= (128 if s == "big" else max(1, sum(sizes[s]) / 32 + 1)), s
+
+
 def test_mixing_empty(empty, spark):
     assert mixing.mix_sources(empty).count() == 0
     blank = spark.createDataFrame([(1, None, None), (2, "s", "")], "doc_id long, source string, text string")
@@ -536,6 +681,55 @@ def test_toxicity_held_out(spark):
     assert r.severity[r.toxic == 1].mean() > 10 * r.severity[r.toxic == 0].mean()
 
 
+def ordinal_loss(w, cuts, x, grade, ridge=0.3):
+    """The penalised negative log likelihood, grade by grade, from the definition."""
+    total = 0.5 * ridge * sum(a * a for a in w)
+    for row, g in zip(x, grade, strict=True):
+        z = sum(a for a, on in zip(w, row, strict=True) if on)
+        at_least = [1.0, *(1 / (1 + math.exp(c - z)) for c in cuts), 0.0]
+        total -= math.log(max(at_least[g] - at_least[g + 1], 1e-9))
+    return total
+
+
+def test_ordinal_fit_is_the_least_of_its_loss():
+    rng = np.random.default_rng(4)
+    x = rng.random((200, 5)) < 0.4
+    z = x @ np.array([2.0, 1.0, 0.0, -1.0, -2.0]) + rng.logistic(size=200)
+    grade = np.searchsorted([0.5, 1.5, 2.5], z)
+    row, col = np.nonzero(x)
+    w, cuts = toxicity.fit_ordinal(row, col, grade, 5, steps=3_000, rate=0.02)
+    assert (np.diff(cuts) > 0).all()
+    best = ordinal_loss(w, cuts, x, grade)
+    for k in range(5):
+        for step in (-0.02, 0.02):
+            assert ordinal_loss(w + step * (np.arange(5) == k), cuts, x, grade) > best - 1e-4
+    for k in range(3):
+        for step in (-0.02, 0.02):
+            assert ordinal_loss(w, cuts + step * (np.arange(3) == k), x, grade) > best - 1e-4
+
+
+def test_toxicity_scores_are_those_of_the_features(spark):
+    d = "/root/testdata/sf0.001"
+    read = lambda t: spark.read.parquet(f"{d}/{t}.parquet")
+    m = toxicity.fit_toxicity(read("documents"), read("labels"))
+    got = rows(toxicity.op9_toxicity_ordinal(spark, d))
+    letters, top = re.compile(rb"[A-Za-z\x80-\xFF]+"), (1 << 64) - 1
+    poly = lambda b: sum((x + 1) * pow(0x9E3779B97F4A7C15, i, 1 << 64) for i, x in enumerate(b)) & top
+
+    def mixed(x):
+        for factor in (0xFF51AFD7ED558CCD, 0xC4CEB9FE1A85EC53):
+            x = (x ^ (x >> 33)) * factor & top
+        return x ^ (x >> 33)
+
+    for r in read("documents").collect():
+        words = {w.lower() for w in letters.findall((r["text"] or "").encode())}
+        places = {mixed((poly(w) + len(w) * 0xD6E8FEB86659FD93) & top) >> 44 for w in words}
+        places |= {mixed(poly(w[:k]) + k & top) >> 44 for w in words for k in toxicity.PREFIXES if len(w) >= k}
+        z = sum(float(m.weights[p]) for p in places)
+        p = [1 / (1 + math.exp(float(b) - z)) for b in m.thresholds]
+        assert got[r["doc_id"]]["severity"] == pytest.approx(sum(p), abs=1e-4)
+
+
 def test_toxicity_odd_rows(spark, docs, empty):
     labels = spark.createDataFrame([(0, 0), (2, None), (None, 1)], "doc_id long, toxic int")
     m = toxicity.fit_toxicity(docs, labels)
@@ -548,13 +742,19 @@ def test_toxicity_odd_rows(spark, docs, empty):
 # ---------------------------------------------------------------- 10
 
 
-def test_media_round_trip(docs, empty):
-    got = rows(media.media_digests(media.text_media(docs)))
+@pytest.mark.parametrize("form", ["pgm", "bmp"])
+def test_media_round_trip(docs, empty, form):
+    stored = media.text_media(docs, form=form)
+    got, held = rows(media.media_digests(stored)), rows(stored)
     for i, t in plain().items():
         raw = (t or "").encode()
         pad = raw + bytes(max(64, -(-len(raw) // 64) * 64) - len(raw))
-        file = b"P5\n64 %d\n255\n" % (len(pad) // 64) + pad
+        img = np.frombuffer(pad, np.uint8).reshape(-1, 64)
+        file = b"P5\n64 %d\n255\n" % (len(pad) // 64) + pad if form == "pgm" else media.encode_bmp(img)
         r = got[i]
+        tile = np.load(held[i]["tile_uri"].removeprefix("file:"))[held[i]["tile_row"]]
+        assert (tile == media.tile_of(img, 16)).all()
+        assert r["feature"] == f"{media.difference_hash(img)}-{zlib.crc32(tile.tobytes()):08x}"
         assert (r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"]) == (len(raw), len(pad), hashlib.sha256(pad).hexdigest(), zlib.crc32(pad[-64:]))
         assert (r["media_bytes"], r["media_sha256"]) == (len(file), hashlib.sha256(file).hexdigest())
     assert media.media_digests(media.text_media(empty)).count() == 0
@@ -567,7 +767,12 @@ def test_decoders():
     assert media.decode_image(b"P6 1 1 255 abc").tolist() == [[[97, 98, 99]]]
     bmp = b"BM" + (54 + 8).to_bytes(4, "little") + bytes(4) + (54).to_bytes(4, "little") + (40).to_bytes(4, "little") + (1).to_bytes(4, "little") + (2).to_bytes(4, "little") + (1).to_bytes(2, "little") + (24).to_bytes(2, "little") + bytes(24) + b"\x01\x02\x03\x00\x04\x05\x06\x00"
     assert media.decode_image(bmp).tolist() == [[[6, 5, 4]], [[3, 2, 1]]]
-    for bad in (b"", b"P5", b"GIF", b"P5\n9 9\n255\nx"):
+    img = np.arange(15, dtype=np.uint8).reshape(3, 5)
+    assert (media.decode_image(media.encode_bmp(img)) == img).all()
+    masked = b"BM" + bytes(8) + (66).to_bytes(4, "little") + (40).to_bytes(4, "little") + (1).to_bytes(4, "little") + (1).to_bytes(4, "little") + (1).to_bytes(2, "little") + (32).to_bytes(2, "little") + (3).to_bytes(4, "little") + bytes(20)
+    masked += (0xFF).to_bytes(4, "little") + (0x1F00).to_bytes(4, "little") + (0xFF000000).to_bytes(4, "little") + (0x11001F22).to_bytes(4, "little")
+    assert media.decode_image(masked).tolist() == [[[0x22, 255, 0x11]]]
+    for bad in (b"", b"P5", b"GIF", b"P5\n9 9\n255\nx", b"P5\n1 1\n0\nx", b"P2\n1 1\n70000\n1\n"):
         with pytest.raises(ValueError):
             media.decode_image(bad)
 
@@ -583,3 +788,8 @@ def test_area_resize_and_hash(spark):
     assert got[1]["dhash"] == "ff" * 8
     assert got[2]["tile"] is None
     assert got[3]["height"] is None
+    stored = saved(media.store_tiles(df.withColumn("DHASH", F.lit(1)), side=4), "test-tiles")
+    assert stored.columns == ["id", "media", "x", "height", "width", "dhash", "tile_uri", "tile_row"]
+    tiles = rows(media.load_tiles(stored), "id")
+    assert (np.load(io.BytesIO(tiles[1]["tile"])) == media.tile_of(img, 4)).all()
+    assert (tiles[2]["tile"], tiles[3]["tile"], tiles[3]["tile_uri"]) == (None, None, None)

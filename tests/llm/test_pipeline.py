@@ -64,3 +64,44 @@ def test_source_mix_keeps_each_sources_words(spark):
     assert set(got) == set(want)
     for k, t in want.items():
         assert abs(got[k]["n"] - t) <= longest[k] + 128, k
+
+
+def test_odd_rows_and_names(spark, tmp_path):
+    """Nulls in any column, repeated ids and rows, empty and long texts, and columns named as the stages' own."""
+    read = lambda t: spark.read.parquet(f"{D}/{t}.parquet")
+    leak = " ".join(WIDE.findall(low(next(r["text"] for r in read("benchmark").collect() if len(WIDE.findall(r["text"] or "")) >= 10)))[:10])
+    good = read("documents").join(read("labels").where("quality = 1 and toxic = 0").select("doc_id"), "doc_id", "left_semi").orderBy("doc_id").limit(6).collect()
+    a, b, c, d = (r["text"] for r in good[:4])
+    rows = [(10, a, "en", "s1"), (10, a, "en", "s1"), (9, a, "en", "s2"), (None, a, "en", "s1"), (8, b, None, None), (8, c, "en", "s1"), (None, d, "en", "s1"), (7, None, "en", "s1"), (6, "", "en", None), (5, f"{b} {leak}", "en", "s2"), (None, leak, "en", "s1"), (4, f"{c} " * 300, "en", "s1")]
+    docs = spark.createDataFrame([(*r, len(r[1] or ""), "x", 1, "k", 2, 3.0, "t") for r in rows], "doc_id long, text string, lang string, source string, n_chars long, Score string, row int, `_key` string, copies int, predicted double, component_id string")
+    docs = cp.saved(docs.union(docs.limit(0)), "test-odd")
+    n = {}
+    for name, stage in cp.STAGES:
+        before, docs = docs, cp.saved(stage(spark, docs, D), f"test-odd-{name}")
+        if name != "token-files":
+            assert docs.columns == before.columns
+        n[name] = docs.collect()
+    kept = {(r["doc_id"], r["text"]) for r in n["quality"]}
+    assert kept <= {(r[0], r[1]) for r in rows}
+    assert {(10, a), (9, a), (None, a), (8, b), (8, c), (None, d)} <= kept
+    assert sum(r["doc_id"] == 10 for r in n["quality"]) == 2
+    once = [(r["doc_id"], r["text"]) for r in n["near-duplicates"]]
+    assert [i for i, t in once if t == a] == [9]
+    whole = sorted({(r["doc_id"] is None, r["doc_id"] or 0, r["text"]) for r in n["quality"]}, key=repr)
+    comp = brute_components(shingle_sets({i: t for i, (*_, t) in enumerate(whole)}))
+    for g in set(comp.values()):
+        ids = [whole[i][:2] for i in comp if comp[i] == g]
+        assert [(i is None, i or 0) for i, t in once if (i is None, i or 0, t) in {whole[j] for j in comp if comp[j] == g}] == [min(ids)]
+    assert len(once) == len(set(once))
+    clean = [(r["doc_id"], r["text"]) for r in n["benchmark-leaks"]]
+    assert set(clean) == {(i, t) for i, t in once if leak not in " ".join(WIDE.findall(low(t or "")))}
+    assert {(r["doc_id"], r["text"]) for r in n["source-mix"]} <= set(clean)
+    assert any(r["doc_id"] is None for r in n["source-mix"])
+    assert sorted((r["doc_id"] is None, r["doc_id"] or 0) for r in n["token-files"]) == sorted((r["doc_id"] is None, r["doc_id"] or 0) for r in n["source-mix"])
+
+
+def test_empty_table(spark):
+    docs = cp.saved(spark.read.parquet(f"{D}/documents.parquet").limit(0), "test-empty")
+    for name, stage in cp.STAGES:
+        docs = cp.saved(stage(spark, docs, D), f"test-empty-{name}")
+        assert docs.count() == 0
