@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.ml.clustering import KMeans
 from pyspark.ml.functions import array_to_vector, vector_to_array
 from pyspark.sql import Column, DataFrame, Window
@@ -14,43 +16,96 @@ from tessella.sources.state import saved
 # ---------------------------------------------------------------- candidates
 
 
-def set_join(tokens: DataFrame, threshold: float, new: str | None = None) -> DataFrame:
-    """(l, r, common, nl, nr) of all ids whose token sets have Jaccard >= ``threshold``, l < r.
+def set_classes(tokens: DataFrame, by: list[str]) -> DataFrame:
+    """(id, class, .., toks, dfs, n, first): every id's set, rare tokens first; equal sets (and equal ``by``) are one class, named by
+    its smallest id, which alone is ``first``."""
+    df = tokens.groupBy(*[c for c in by if c == "cat"], "tok").agg(F.count(F.lit(1)).alias("df"))
+    sets = tokens.join(df, [c for c in df.columns if c != "df"]).groupBy("id", *by).agg(F.sort_array(F.collect_list(F.struct("df", "tok"))).alias("s"))
+    sets = sets.select("id", *by, F.transform("s", lambda x: x["tok"]).alias("toks"), F.transform("s", lambda x: x["df"]).alias("dfs"), F.size("s").alias("n"))
+    key = F.to_json(F.struct(F.transform("toks", lambda x: x.cast("string")).alias("t"), *by))
+    sets = saved(sets.withColumn("key", F.sha2(key, 256)), "sets")
+    low = sets.groupBy("key").agg(F.min("id").alias("class"))
+    return sets.join(low, "key").select("id", "class", *by, "toks", "dfs", "n", (F.col("id") == F.col("class")).alias("first"))
+
+
+def _chosen(size: Column, k: int) -> Column:
+    """All ascending choices of ``k`` of the places 0 .. size-1, as arrays of places."""
+    places = F.sequence(F.lit(0), size - 1)
+    out = F.transform(places, lambda i: F.array(i))
+    for _ in range(k - 1):
+        more = lambda xs: F.transform(F.filter(places, lambda j: j > F.element_at(xs, -1)), lambda j: F.concat(xs, F.array(j)))
+        out = F.flatten(F.transform(out, more))
+    return out
+
+
+def set_join(tokens: DataFrame, threshold: float, new: str | None = None, measure: str = "jaccard", share: int = 1) -> DataFrame:
+    """(l, r, common, nl, nr) of all ids whose token sets have Jaccard, or cosine, of at least ``threshold``, l < r.
 
     ``tokens``: (id, tok), distinct, optionally with a group column ``cat`` that both must share and a boolean column
-    named by ``new``: then at least one side is new. Rare tokens come first in every set and only the prefix that a
-    similar set must share is joined; sizes are compared before sets are. Frequent tokens sit at the ends of sets, so
-    they make candidates only of sets that have little else.
+    named by ``new``: then at least one side is new. Equal sets are compared once, as classes. Rare tokens come first in
+    every set and only the prefix that a similar set must share is joined, on ``share`` tokens at once: sets of few and
+    common tokens (as letters of names) share one token with very many others, but three with few. Sets that must
+    share fewer than ``share`` tokens, and those that may be similar to such, are joined on single tokens too. Sizes are compared
+    before sets are, and of each pair the places of its first common tokens bound what it can still share.
     """
     if not 0 < threshold <= 1:
         raise ValueError("a threshold of 0 would pair everything")
-    cat = [c for c in ("cat",) if c in tokens.columns]
-    flags = [new] if new else []
-    df = tokens.groupBy(*cat, "tok").agg(F.count(F.lit(1)).alias("df"))
-    sets = tokens.join(df, [*cat, "tok"]).groupBy("id", *cat, *flags).agg(F.sort_array(F.collect_list(F.struct("df", "tok"))).alias("s"))
-    sets = saved(sets.select("id", *cat, *flags, F.transform("s", lambda x: x["tok"]).alias("toks"), F.transform("s", lambda x: x["df"]).alias("dfs"), F.size("s").alias("n")), "sets")
-    head = F.slice("toks", 1, F.col("n") - F.ceil(F.col("n") * threshold - 1e-9).cast("int") + 1)
-    pre = sets.select("id", *cat, *flags, "n", F.posexplode(head).alias("i", "tok"), "dfs").where(F.element_at("dfs", F.col("i") + 1) > 1).drop("dfs", "i")
-    a = pre.select(*cat, "tok", F.col("id").alias("l"), F.col("n").alias("nl"), *[F.col(f).alias("fl") for f in flags])
-    b = pre.select(*cat, "tok", F.col("id").alias("r"), F.col("n").alias("nr"), *[F.col(f).alias("fr") for f in flags])
-    j = a.join(b, [*cat, "tok"]).where((F.col("l") < F.col("r")) & (F.col("nl") >= F.col("nr") * threshold - 1e-9) & (F.col("nr") >= F.col("nl") * threshold - 1e-9))
-    pairs = (j.where("fl or fr") if flags else j).select("l", "r").distinct()
-    got = pairs.join(sets.select(F.col("id").alias("l"), F.col("toks").alias("tl"), F.col("n").alias("nl")), "l").join(sets.select(F.col("id").alias("r"), F.col("toks").alias("tr"), F.col("n").alias("nr")), "r")
-    got = got.withColumn("common", F.size(F.array_intersect("tl", "tr"))).drop("tl", "tr")
-    return got.where(F.col("common") >= (F.col("nl") + F.col("nr") - F.col("common")) * threshold - 1e-9).select("l", "r", "common", "nl", "nr")
-
-
-def key_join(records: DataFrame, key: Column) -> DataFrame:
-    """(l, r) of records with the same non-null key."""
-    k = records.where(key.isNotNull()).select("record_id", key.alias("k"))
-    return k.withColumnRenamed("record_id", "l").join(k.withColumnRenamed("record_id", "r"), "k").where("l < r").select("l", "r")
-
-
-def band_join(records: DataFrame, value: Column, closeness: float) -> DataFrame:
-    """(l, r) whose positive numbers differ by at most the factor ``closeness``: logarithmic buckets and their neighbours."""
-    v = records.where(value > 0).select("record_id", value.alias("v")).withColumn("b", F.floor(F.ln("v") / F.lit(-1.0) / F.ln(F.lit(closeness))))
-    a = v.select(F.col("record_id").alias("l"), F.col("v").alias("vl"), F.explode(F.array(*[F.col("b") + i for i in (-1, 0, 1)])).alias("b"))
-    return a.join(v.select(F.col("record_id").alias("r"), F.col("v").alias("vr"), "b"), "b").where((F.col("l") < F.col("r")) & (F.least("vl", "vr") >= F.greatest("vl", "vr") * closeness)).select("l", "r")
+    by = [c for c in ("cat",) if c in tokens.columns] + ([new] if new else [])
+    cat, t = by[: "cat" in tokens.columns], threshold
+    sets = saved(set_classes(tokens, by), "classes")
+    # least size of a similar set and least overlap with any, by a set's size n
+    ratio = t if measure == "jaccard" else t * t
+    least = lambda n: F.greatest(F.lit(1), F.ceil(n * ratio - 1e-9)).cast("int")
+    need = lambda x, y: (x + y) * (t / (1 + t)) if measure == "jaccard" else t * F.sqrt(x * y)
+    n = F.col("n")
+    one = F.struct(F.lit(1).alias("k"), (n - least(n) + 1).alias("size"))
+    levels = F.array(one)
+    if share > 1:
+        many = F.struct(F.lit(share).alias("k"), (n - least(n) + share).alias("size"))
+        levels = F.array_compact(F.array(F.when(least(n) >= share, many), F.when(least(least(n)) < share, one)))
+    named = sets.where("first").select("class", *by, "toks", "dfs", "n", F.explode(levels).alias("level"))
+    choices = F.coalesce(*[F.when(F.col("level.k") == k, _chosen(F.col("level.size"), k)) for k in {1, share}])
+    tok = lambda p: F.transform(p, lambda i: F.element_at("toks", i + 1))
+    pre = named.select("class", *by, "n", "dfs", "toks", F.explode(choices).alias("p")).where(F.forall("p", lambda i: F.element_at("dfs", i + 1) > 1))
+    pre = pre.select("class", *by, "n", F.xxhash64(tok(F.col("p"))).alias("key"), F.element_at("p", 1).alias("at"))
+    side = lambda c: pre.select(*cat, "key", F.col("class").alias(c), F.col("n").alias(f"n{c}"), F.col("at").alias(f"a{c}"), *[F.col(f).alias(f"f{c}") for f in by[len(cat) :]])
+    j = side("l").join(side("r"), [*cat, "key"]).where((F.col("l") < F.col("r")) & (F.col("nl") >= F.col("nr") * ratio - 1e-9) & (F.col("nr") >= F.col("nl") * ratio - 1e-9))
+    pairs = (j.where("fl or fr") if new else j).groupBy("l", "r", "nl", "nr").agg(F.min("al").alias("al"), F.min("ar").alias("ar"))
+    # what is left of both sets from the first common token on
+    pairs = pairs.where(F.least(F.col("nl") - F.col("al"), F.col("nr") - F.col("ar")) >= need(F.col("nl"), F.col("nr")) - 1e-9).select("l", "r")
+    whole = lambda c: sets.where("first").select(F.col("class").alias(c), F.col("toks").alias(f"t{c}"), F.col("n").alias(f"n{c}"))
+    got = pairs.join(whole("l"), "l").join(whole("r"), "r").withColumn("common", F.size(F.array_intersect("tl", "tr")).cast("double"))
+    alike = F.col("common") / (F.col("nl") + F.col("nr") - F.col("common")) if measure == "jaccard" else F.col("common") / F.sqrt(F.col("nl") * F.col("nr"))
+    got = got.where(F.round(alike, 9) >= t).select("l", "r", F.col("common").cast("int").alias("common"), "nl", "nr")
+    # classes back to ids: pairs of classes, then pairs within one
+    member = sets.select("id", "class", "n", *by)
+    across = got.join(member.select(F.col("id").alias("i"), F.col("class").alias("l")), "l").join(member.select(F.col("id").alias("j"), F.col("class").alias("r")), "r")
+    across = across.select(F.least("i", "j").alias("l"), F.greatest("i", "j").alias("r"), "common", F.when(F.col("i") < F.col("j"), F.col("nl")).otherwise(F.col("nr")).alias("nl"), F.when(F.col("i") < F.col("j"), F.col("nr")).otherwise(F.col("nl")).alias("nr"))
+    copies = member.where(F.col(new)) if new else member
+    other = copies.select(F.col("id").alias("r"), "class")
+    inside = copies.select(F.col("id").alias("l"), "class", "n").join(other, "class").where("l < r").select("l", "r", F.col("n").alias("common"), F.col("n").alias("nl"), F.col("n").alias("nr"))
+    return across.unionByName(inside)
+
+
+def key_join(records: DataFrame, key: Column, new: str | None = None) -> DataFrame:
+    """(l, r) of records with the same non-null key; with at least one side that the column ``new`` marks, where given."""
+    k = records.where(key.isNotNull()).select("record_id", *([F.col(new).alias("n")] if new else []), key.alias("k"))
+    l, r = k.withColumnRenamed("record_id", "l"), k.withColumnRenamed("record_id", "r")
+    if not new:
+        return l.join(r, "k").where("l < r").select("l", "r")
+    j = l.where("n").drop("n").join(r.withColumnRenamed("n", "rn"), "k").where("l < r or (l > r and not rn)")
+    return j.select(F.least("l", "r").alias("l"), F.greatest("l", "r").alias("r"))
+
+
+def band_join(records: DataFrame, value: Column, closeness: float, cat: str | None = None, new: str | None = None) -> DataFrame:
+    """(l, r) whose positive numbers differ by at most the factor ``closeness``: logarithmic buckets and their neighbours;
+    within a column ``cat``, and with at least one side that the column ``new`` marks, where given."""
+    by = [cat] if cat else []
+    v = records.where(value > 0).select("record_id", *by, F.col(new).alias("n") if new else F.lit(True).alias("n"), value.alias("v")).withColumn("b", F.floor(F.ln("v") / F.lit(-1.0) / F.ln(F.lit(closeness))))
+    a = v.where("n").select(F.col("record_id").alias("l"), *by, F.col("v").alias("vl"), F.explode(F.array(*[F.col("b") + i for i in (-1, 0, 1)])).alias("b"))
+    j = a.join(v.select(F.col("record_id").alias("r"), *by, F.col("v").alias("vr"), F.col("n").alias("rn"), "b"), ["b", *by])
+    j = j.where((F.least("vl", "vr") >= F.greatest("vl", "vr") * closeness) & F.expr("l < r or (l > r and not rn)"))
+    return j.select(F.least("l", "r").alias("l"), F.greatest("l", "r").alias("r"))
 
 
 def pair_similarities(pairs: DataFrame, records: DataFrame, sims: dict[str, tuple], bins: int = 10) -> DataFrame:
@@ -88,13 +143,25 @@ def label_until(sample: DataFrame, truth: Column, stop_after: int) -> DataFrame:
     return sample.withColumn("asked", misses < stop_after).withColumn("label", F.col("asked") & truth)
 
 
-def random_negatives(records: DataFrame, seed: str) -> DataFrame:
-    """Pairs of neighbours in md5 order: random, one per record. Ranks come from ranges, not from one task."""
+def random_negatives(records: DataFrame, seed: str, digits: int = 1) -> DataFrame:
+    """Pairs of neighbours in md5 order, one per record but the last of each of 16^``digits`` ranges of digests: random pairs, made in as many
+    tasks. Too similar ones are to be taken out (``unlike``)."""
     h = records.select("record_id", F.md5(F.concat("record_id", F.lit(seed))).alias("h"))
-    w = Window.partitionBy(F.substring("h", 1, 1)).orderBy("h", "record_id")
+    w = Window.partitionBy(F.substring("h", 1, digits)).orderBy("h", "record_id")
     return h.withColumn("other", F.lead("record_id").over(w)).where("other is not null").select(F.least("record_id", "other").alias("l"), F.greatest("record_id", "other").alias("r"))
 
 
+def digest_digits(records: int, a_range: int = 5_000) -> int:
+    """Hex digits that make ranges of about ``a_range`` records."""
+    return max(1, math.ceil(math.log(max(records, 1) / a_range, 16)))
+
+
+def unlike(sims: DataFrame, attrs: tuple[str, ...], max_sim: float) -> DataFrame:
+    """(l, r) of pairs that are at most ``max_sim`` alike in each of the attributes: what reviewers need not filter out."""
+    high = F.max(F.when(F.col("attr").isin(*attrs), F.col("sim")))
+    return sims.groupBy("l", "r").agg(high.alias("m")).where(F.coalesce(F.col("m") <= max_sim, F.lit(True))).select("l", "r")
+
+
 # ---------------------------------------------------------------- categories
 
 
@@ -132,6 +199,52 @@ def merge_candidates(centroids: DataFrame, bound: float) -> DataFrame:
     return centroids.join(F.broadcast(b), F.col("category") < F.col("other")).where(cosine_distance(F.col("centroid"), F.col("c2")) < bound).select("category", "other")
 
 
+def cohesion(pairs: DataFrame, assigned: DataFrame) -> DataFrame:
+    """(pairs, together): known duplicates (l, r), and how many of them are of one category."""
+    c = lambda n, k: assigned.select(F.col("id").alias(n), F.col("category").alias(k))
+    j = pairs.join(c("l", "cl"), "l").join(c("r", "cr"), "r")
+    return j.agg(F.count(F.lit(1)).alias("pairs"), F.count_if(F.col("cl") == F.col("cr")).alias("together"))
+
+
+def choose_k(vectors: DataFrame, pairs: DataFrame, ks: tuple[int, ...], least: float = 0.99, seed: int = 7, max_sample: int = 100_000) -> DataFrame:
+    """(k, pairs, together, chosen): the largest number of categories with a share of at least ``least`` of the known duplicates in one
+    category, else the smallest. One fit on the sample and one look at the duplicates' records for each k."""
+    ends = pairs.select(F.col("l").alias("id")).unionAll(pairs.select(F.col("r").alias("id"))).distinct()
+    known = saved(vectors.join(ends, "id"), "known")
+    rows = []
+    for k in ks:
+        got = cohesion(pairs, assign_categories(known, learn_categories(vectors, k, seed, max_sample))).first()
+        rows.append((k, got["pairs"], got["together"]))
+    good = [k for k, n, t in rows if t >= least * n]
+    best = max(good) if good else min(ks)
+    return vectors.sparkSession.createDataFrame([(*r, r[0] == best) for r in rows], "k int, pairs long, together long, chosen boolean")
+
+
+def maintain_categories(vectors: DataFrame, centroids: DataFrame, split_factor: float = 2.0, merge_below: float = 0.05, far: float = 0.5, seed: int = 7, max_sample: int = 10_000) -> DataFrame:
+    """(category, centroid) after upkeep: categories wider than ``split_factor`` times the median radius are split in two, centroids
+    nearer than ``merge_below`` become one, and vectors farther than ``far`` from all found a category of their own.
+
+    Categories are few; their centroids are kept on the driver, each split is learned from at most ``max_sample`` vectors."""
+    spark = vectors.sparkSession
+    at = assign_categories(vectors, centroids)
+    wide = {r["category"] for r in split_candidates(radii(at), split_factor).collect()}
+    out = [r["centroid"] for r in centroids.orderBy("category").collect() if r["category"] not in wide]
+    for c in sorted(wide):
+        part = vectors.join(at.where(F.col("category") == c).select("id"), "id")
+        out += [r["centroid"] for r in learn_categories(part, 2, seed, max_sample).orderBy("category").collect()]
+    off = vectors.join(at.where(F.col("dist") > far).select("id"), "id")
+    if not off.isEmpty():
+        out += [r["centroid"] for r in learn_categories(off, 1, seed, max_sample).collect()]
+    schema = "category int, centroid array<double>"
+    near = [(r["category"], r["other"]) for r in merge_candidates(spark.createDataFrame(list(enumerate(out)), schema), merge_below).collect()]
+    group = list(range(len(out)))
+    for a, b in near:  # those linked by near pairs are one
+        low, high = sorted((group[a], group[b]))
+        group = [low if g == high else g for g in group]
+    mean = lambda g: [sum(x) / len(x) for x in zip(*[v for v, h in zip(out, group, strict=True) if h == g], strict=True)]
+    return spark.createDataFrame([(i, mean(g)) for i, g in enumerate(sorted(set(group)))], schema)
+
+
 # ---------------------------------------------------------------- rules
 
 
@@ -153,29 +266,57 @@ def attribute_information(dist: DataFrame) -> DataFrame:
     return dist.groupBy("attr").agg(((F.sum(kl("p_dup")) + F.sum(kl("p_non"))) / 2).alias("js"))
 
 
-def learn_cutoffs(train: DataFrame, max_fp: float, bins: int = 10) -> DataFrame:
-    """(attr, threshold, recall): the lowest bin edge at which no more than ``max_fp`` of the non-duplicates pass."""
-    w = Window.partitionBy("attr").orderBy(F.desc("bin"))
-    c = train.groupBy("attr", "bin").agg(F.count_if("is_dup").alias("d"), F.count_if(~F.col("is_dup")).alias("o"))
-    t = train.groupBy("attr").agg(F.count_if("is_dup").alias("nd"), F.count_if(~F.col("is_dup")).alias("no"))
-    run = c.where("bin >= 0").join(t, "attr").withColumn("recall", F.sum("d").over(w) / F.greatest("nd", F.lit(1))).withColumn("leak", F.sum("o").over(w) / F.greatest("no", F.lit(1)))
-    ok = run.where(F.col("leak") <= max_fp)
-    return ok.groupBy("attr").agg(F.min("bin").alias("bin"), F.max("recall").alias("recall")).where("recall > 0").select("attr", (F.col("bin") / bins).alias("threshold"), "recall")
+def learn_cutoffs(train: DataFrame, target_recall: float = 0.98, max_fp: float = 0.1, bins: int = 10) -> DataFrame:
+    """(attr, threshold, recall, leak): the highest bin edge that keeps ``target_recall`` of the duplicates that have the attribute
+    on both sides; attributes where more than ``max_fp`` of the others pass too have none: they would pair strangers."""
+    w = Window.partitionBy("attr").orderBy(F.desc("bin"))  # at most ``bins`` rows
+    here = train.where("bin >= 0")
+    c = here.groupBy("attr", "bin").agg(F.count_if("is_dup").alias("d"), F.count_if(~F.col("is_dup")).alias("o"))
+    t = here.groupBy("attr").agg(F.count_if("is_dup").alias("nd"), F.count_if(~F.col("is_dup")).alias("no"))
+    run = c.join(t, "attr").withColumn("recall", F.sum("d").over(w) / F.greatest("nd", F.lit(1))).withColumn("leak", F.sum("o").over(w) / F.greatest("no", F.lit(1)))
+    best = run.where(F.col("recall") >= target_recall).groupBy("attr").agg(F.max(F.struct("bin", "recall", "leak")).alias("m"))
+    return best.select("attr", (F.col("m.bin") / bins).alias("threshold"), "m.recall", "m.leak").where((F.col("leak") <= max_fp) & (F.col("threshold") > 0))
+
+
+def select_attributes(dist: DataFrame, min_info: float = 0.02) -> DataFrame:
+    """The distributions of attributes that tell duplicates from others; the rest are neglected."""
+    return dist.join(F.broadcast(attribute_information(dist).where(F.col("js") >= min_info).select("attr")), "attr")  # a row an attribute
+
+
+def back_off(train: DataFrame, dist: DataFrame, categories: DataFrame, least: int = 20, bins: int = 10) -> DataFrame:
+    """(category, attr, bin, p_dup, p_non): a category's own distribution where it has ``least`` duplicates and as many others
+    for the attribute, else the common one. ``train`` has category; ``categories`` lists all."""
+    own = learn_distributions(train, bins, by=("category",)).withColumnsRenamed({"p_dup": "own_dup", "p_non": "own_non"})
+    n = train.groupBy("category", "attr").agg(F.count_if("is_dup").alias("nd"), F.count_if(~F.col("is_dup")).alias("no"))
+    enough = own.join(n, ["category", "attr"]).where((F.col("nd") >= least) & (F.col("no") >= least)).drop("nd", "no")
+    every = dist.join(F.broadcast(categories.select("category").distinct()), F.lit(True))  # bins of a few attributes by categories
+    j = every.join(enough, ["category", "attr", "bin"], "left")
+    return j.select("category", "attr", "bin", F.coalesce("own_dup", "p_dup").alias("p_dup"), F.coalesce("own_non", "p_non").alias("p_non"))
 
 
 def classify(sims: DataFrame, dist: DataFrame, prior: float) -> DataFrame:
-    """(l, r, score, posterior) by Naive Bayes with independent attributes; the rules are a small table."""
+    """(l, r, score, posterior) by Naive Bayes with independent attributes; the rules are a small table, by category
+    where ``dist`` has one (then so has ``sims``)."""
     llr = F.ln(F.col("p_dup") / F.col("p_non"))
-    s = sims.join(F.broadcast(dist), ["attr", "bin"]).groupBy("l", "r").agg(F.sum(F.round(llr, 9)).alias("s"))
+    keys = [c for c in ("category",) if c in dist.columns] + ["attr", "bin"]
+    s = sims.join(F.broadcast(dist), keys).groupBy("l", "r").agg(F.sum(F.round(llr, 9)).alias("s"))
     score = F.col("s") + F.ln(F.lit(prior / (1 - prior)))
     return s.select("l", "r", score.alias("score"), (1 / (1 + F.exp(-score))).alias("posterior"))
 
 
 def affected_pairs(sims: DataFrame, old: DataFrame, new: DataFrame, eps: float = 1e-9) -> DataFrame:
     """Pairs with a bin whose log ratio has changed: the only ones to classify again."""
-    d = lambda t, n: t.select("attr", "bin", F.ln(F.col("p_dup") / F.col("p_non")).alias(n))
-    changed = d(old, "a").join(d(new, "b"), ["attr", "bin"]).where(F.abs(F.col("a") - F.col("b")) > eps).select("attr", "bin")
-    return sims.join(F.broadcast(changed), ["attr", "bin"], "left_semi").select("l", "r").distinct()
+    keys = [c for c in ("category",) if c in old.columns] + ["attr", "bin"]
+    d = lambda t, n: t.select(*keys, F.ln(F.col("p_dup") / F.col("p_non")).alias(n))
+    changed = d(old, "a").join(d(new, "b"), keys, "full").where(F.coalesce(F.abs(F.col("a") - F.col("b")) > eps, F.lit(True))).select(*keys)
+    return sims.join(F.broadcast(changed), keys, "left_semi").select("l", "r").distinct()
+
+
+def reclassify(posteriors: DataFrame, sims: DataFrame, old: DataFrame, new: DataFrame, prior: float) -> DataFrame:
+    """(l, r, posterior) after a change of rules: affected pairs are classified again, all others keep what they have."""
+    hit = affected_pairs(sims, old, new)
+    again = classify(sims.join(hit, ["l", "r"], "left_semi"), new, prior).select("l", "r", "posterior")
+    return posteriors.join(hit, ["l", "r"], "left_anti").select("l", "r", "posterior").unionByName(again)
 
 
 # ---------------------------------------------------------------- clusters

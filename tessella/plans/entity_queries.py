@@ -206,11 +206,61 @@ def records(spark: SparkSession, d: str) -> DataFrame:
 
 REC = f"rec AS MATERIALIZED ({fx.duck(fx.PARTY_NULLS)})"
 _LINE = "ln AS (SELECT a.record_id AS l, b.record_id AS r FROM rec a JOIN rec b ON a.orig_id = b.orig_id AND a.record_id < b.record_id)"
-#: Known duplicates: six of ten lineage pairs. Known others: neighbours in md5 order.
+#: Known duplicates: six of ten lineage pairs. Known others: neighbours in md5 order that are not much alike.
 _POS = f"po AS (SELECT l, r FROM ln WHERE {fx.choice('l', 10)} < 6)"
 _NEG = "nh AS (SELECT record_id, orig_id, md5(record_id || 'neg') AS h FROM rec), nw AS (SELECT record_id, lead(record_id) OVER (PARTITION BY substr(h, 1, 1) ORDER BY h, record_id) AS o FROM nh), ng AS (SELECT least(record_id, o) AS l, greatest(record_id, o) AS r FROM nw WHERE o IS NOT NULL)"
-_NEG2 = "n2 AS (SELECT l, r FROM ng JOIN rec a ON a.record_id = l JOIN rec b ON b.record_id = r WHERE a.orig_id <> b.orig_id)"
-TRAIN = f"{REC}, {_LINE}, {_POS}, {_NEG}, {_NEG2}, tp AS (SELECT l, r, true AS is_dup FROM po UNION ALL SELECT l, r, false FROM n2), {sims_sql('tp')}, tn AS MATERIALIZED (SELECT si.*, is_dup FROM si JOIN tp USING (l, r))"
+_COS = lambda c: f"len(list_intersect({_TRI('a.' + c)}, {_TRI('b.' + c)})) / sqrt(len({_TRI('a.' + c)}) * len({_TRI('b.' + c)}))"
+#: At most so much alike in name and in address: reviewers would filter out the others.
+UNLIKE = 0.55
+_NEG2 = f"n2 AS (SELECT l, r FROM ng JOIN rec a ON a.record_id = l JOIN rec b ON b.record_id = r WHERE coalesce(round({_COS('name')}, 9), 0) <= {UNLIKE} AND coalesce(round({_COS('address')}, 9), 0) <= {UNLIKE})"
+_NORM = lambda x: f"trim(regexp_replace(lower({x}), '[^\\p{{L}}\\p{{N}}]+', ' ', 'g'))"
+#: Pairs to show before anything is learned: similar names or addresses, equal phones, and random ones for the low bins.
+LOOSE = 0.5
+#: Pairs shown for each bin of an attribute, and after how many that are none reviewers stop.
+PER_BIN, STOP = 40, 15
+
+
+def _loose(spark: SparkSession, d: str) -> DataFrame:
+    def make() -> DataFrame:
+        r = records(spark, d)
+        pairs = en.set_join(_grams_of(r, "name"), LOOSE, measure="cosine", share=3).select("l", "r").unionByName(en.set_join(_grams_of(r, "address"), LOOSE, measure="cosine", share=3).select("l", "r"))
+        pairs = pairs.unionByName(en.key_join(r, normal_name(F.col("phone")))).unionByName(en.random_negatives(r, "neg", en.digest_digits(r.count())))
+        return en.pair_similarities(pairs.distinct(), r, SIMS)
+
+    return once(spark, d, "loose-sims", make)
+
+
+def _grams_of(r: DataFrame, c: str) -> DataFrame:
+    keep = [x for x in ("cat", "is_new") if x in r.columns]
+    return r.where(F.col(c).isNotNull()).select(F.col("record_id").alias("id"), *keep, F.explode(F.array_distinct(char_grams(normal_name(F.col(c))))).alias("tok"))
+
+
+def _tri_pairs(c: str, at_least: str, records: str = "rec", same: str = "") -> str:
+    """CTEs: q_c(l, r), pairs whose grams of ``c`` have a cosine of ``at_least``, within ``same`` where given."""
+    both = f" AND a.{same} = b.{same}" if same else ""
+    return f"""t_{c} AS MATERIALIZED (SELECT record_id AS id{', ' + same if same else ''}, unnest({_TRI(c)}) AS tok FROM {records} WHERE {c} IS NOT NULL), m_{c} AS (SELECT id, count(*) AS n FROM t_{c} GROUP BY id),
+q_{c} AS MATERIALIZED (SELECT a.id AS l, b.id AS r FROM t_{c} a JOIN t_{c} b ON a.tok = b.tok AND a.id < b.id{both} JOIN m_{c} x ON x.id = a.id JOIN m_{c} y ON y.id = b.id GROUP BY 1, 2 HAVING round(count(*)::DOUBLE / sqrt(any_value(x.n) * any_value(y.n)), 9) >= {at_least})"""
+
+
+_SHOWN = f"""{_tri_pairs('name', str(LOOSE))}, {_tri_pairs('address', str(LOOSE))}, lo AS MATERIALIZED (SELECT * FROM q_name UNION SELECT * FROM q_address UNION SELECT a.record_id, b.record_id FROM rec a JOIN rec b ON {_NORM('a.phone')} = {_NORM('b.phone')} AND a.record_id < b.record_id UNION SELECT l, r FROM ng),
+{sims_sql('lo').replace('jn AS', 'jl AS').replace('FROM jn', 'FROM jl').replace('si AS', 'sl AS')}, bo AS MATERIALIZED (SELECT * FROM sl WHERE bin >= 0 QUALIFY row_number() OVER (PARTITION BY attr, bin ORDER BY md5(l || '|' || r || 'b'), l, r) <= {PER_BIN}),
+tl AS (SELECT bo.*, ln.l IS NOT NULL AS t FROM bo LEFT JOIN ln ON ln.l = bo.l AND ln.r = bo.r),
+mi AS MATERIALIZED (SELECT *, coalesce(sum(CASE WHEN t THEN 0 ELSE 1 END) OVER (PARTITION BY attr ORDER BY sim DESC, l, r ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS m FROM tl)"""
+
+
+
+#: What is learned from: known duplicates, unlike random pairs, and what reviewers said of the pairs shown to them.
+TRAIN = f"{REC}, {_LINE}, {_POS}, {_NEG}, {_NEG2}, {_SHOWN}, tp AS MATERIALIZED (SELECT l, r, bool_or(is_dup) AS is_dup FROM (SELECT l, r, true AS is_dup FROM po UNION ALL SELECT l, r, false FROM n2 UNION ALL SELECT l, r, m < {STOP} AND t FROM mi) GROUP BY l, r), {sims_sql('tp')}, tn AS MATERIALIZED (SELECT si.*, is_dup FROM si JOIN tp USING (l, r))"
+_BOOT = f"{REC}, {_LINE}, {_NEG}, {_SHOWN}"
+
+
+def shown(spark: SparkSession, d: str) -> DataFrame:
+    """The pairs that reviewers see, each with what they say: asked from the most similar down until some are none."""
+    t = lineage(spark, d).withColumn("t", F.lit(True))
+    s = en.bootstrap_bins(_loose(spark, d), PER_BIN, "b").join(t, ["l", "r"], "left").withColumn("t", F.coalesce("t", F.lit(False)))
+    return en.label_until(s, F.col("t"), STOP)
+
+
 
 
 def lineage(spark: SparkSession, d: str) -> DataFrame:
@@ -219,15 +269,16 @@ def lineage(spark: SparkSession, d: str) -> DataFrame:
 
 
 def negatives(spark: SparkSession, d: str) -> DataFrame:
-    r, o = records(spark, d), records(spark, d).select("record_id", "orig_id")
-    n = en.random_negatives(r, "neg")
-    return n.join(o.select(F.col("record_id").alias("l"), F.col("orig_id").alias("ol")), "l").join(o.select(F.col("record_id").alias("r"), F.col("orig_id").alias("orr")), "r").where("ol <> orr").select("l", "r")
+    r = records(spark, d)
+    pairs = en.random_negatives(r, "neg", en.digest_digits(r.count()))
+    return en.unlike(en.pair_similarities(pairs, r, {"name": sm.sim_trigram, "address": sm.sim_trigram}), ("name", "address"), UNLIKE)
 
 
 def train(spark: SparkSession, d: str) -> DataFrame:
     def make() -> DataFrame:
         pos = lineage(spark, d).where(F.expr(fx.choice("l", 10)) < 6).withColumn("is_dup", F.lit(True))
-        pairs = pos.unionByName(negatives(spark, d).withColumn("is_dup", F.lit(False)))
+        said = shown(spark, d).select("l", "r", F.col("label").alias("is_dup"))
+        pairs = pos.unionByName(negatives(spark, d).withColumn("is_dup", F.lit(False))).unionByName(said).groupBy("l", "r").agg(F.max("is_dup").alias("is_dup"))
         return en.pair_similarities(pairs, records(spark, d), SIMS).join(pairs, ["l", "r"])
 
     return once(spark, d, "train", make)
@@ -319,22 +370,16 @@ def distinctive_attributes(spark: SparkSession, d: str) -> DataFrame:
     return en.distinctive(one.select(F.inline(F.array(*[F.struct(F.lit(c).alias("attr"), F.col(f"{c}_n").alias("n"), F.col(f"{c}_ndv").alias("ndv")) for c in cols]))))
 
 
-_BOOT = f"{TRAIN}, bo AS (SELECT * FROM si WHERE bin >= 0 QUALIFY row_number() OVER (PARTITION BY attr, bin ORDER BY md5(l || '|' || r || 'b'), l, r) <= 15)"
-
-
 @query(f"WITH {_BOOT} SELECT l, r, attr, bin FROM bo")
 def bootstrap_bins(spark: SparkSession, d: str) -> DataFrame:
-    return en.bootstrap_bins(train(spark, d), 15, "b").select("l", "r", "attr", "bin")
+    """Of each attribute and each bin of its similarity some pairs, none of them labelled yet."""
+    return en.bootstrap_bins(_loose(spark, d), PER_BIN, "b").select("l", "r", "attr", "bin")
 
 
-@query(f"""WITH {_BOOT}, tl AS (SELECT bo.*, ln.l IS NOT NULL AS t FROM bo LEFT JOIN ln ON ln.l = bo.l AND ln.r = bo.r),
-mi AS (SELECT *, coalesce(sum(CASE WHEN t THEN 0 ELSE 1 END) OVER (PARTITION BY attr ORDER BY sim DESC, l, r ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS m FROM tl)
-SELECT attr, count(*) FILTER (WHERE m < 5) AS asked, count(*) FILTER (WHERE m < 5 AND t) AS duplicates, count(*) AS shown FROM mi GROUP BY attr""")
+@query(f"""WITH {_BOOT} SELECT attr, count(*) FILTER (WHERE m < {STOP}) AS asked, count(*) FILTER (WHERE m < {STOP} AND t) AS duplicates, count(*) AS shown FROM mi GROUP BY attr""")
 def label_prefix_stop(spark: SparkSession, d: str) -> DataFrame:
-    """Reviewers look at pairs from the most similar down and stop after five that are none."""
-    t = lineage(spark, d).withColumn("t", F.lit(True))
-    s = en.bootstrap_bins(train(spark, d), 15, "b").join(t, ["l", "r"], "left").withColumn("t", F.coalesce("t", F.lit(False)))
-    return en.label_until(s, F.col("t"), 5).groupBy("attr").agg(F.count_if("asked").alias("asked"), F.count_if("label").alias("duplicates"), F.count(F.lit(1)).alias("shown"))
+    """Reviewers look at pairs from the most similar down and stop after fifteen that are none."""
+    return shown(spark, d).groupBy("attr").agg(F.count_if("asked").alias("asked"), F.count_if("label").alias("duplicates"), F.count(F.lit(1)).alias("shown"))
 
 
 @query(f"WITH {TRAIN} SELECT l, r, is_dup FROM tp")
@@ -350,6 +395,16 @@ def rule_pairs_exact(spark: SparkSession, d: str) -> DataFrame:
     return en.key_join(r, F.col("phone")).unionByName(en.key_join(r, two)).distinct()
 
 
+@query(f"""WITH {TRAIN}, ru AS (SELECT DISTINCT a.record_id AS l, b.record_id AS r FROM rec a JOIN rec b ON a.record_id < b.record_id AND a.phone = b.phone), al AS (SELECT l, r, is_dup FROM tp UNION SELECT l, r, true FROM ru WHERE NOT EXISTS (SELECT 1 FROM tp WHERE tp.l = ru.l AND tp.r = ru.r))
+SELECT count(*) FILTER (WHERE is_dup) AS duplicates, count(*) FILTER (WHERE NOT is_dup) AS others, (SELECT count(*) FROM tp WHERE is_dup) AS known FROM al""")
+def train_with_rules(spark: SparkSession, d: str) -> DataFrame:
+    """Hand-made rules add duplicates to the known ones: the sizes of both training sets."""
+    known = train(spark, d).select("l", "r", "is_dup").distinct()
+    rules = en.key_join(records(spark, d), F.col("phone")).distinct().join(known, ["l", "r"], "left_anti").withColumn("is_dup", F.lit(True))
+    n = lambda x: F.count_if(x)
+    return known.unionByName(rules).agg(n("is_dup").alias("duplicates"), n(~F.col("is_dup")).alias("others")).crossJoin(known.agg(n("is_dup").alias("known")))  # single rows
+
+
 @query(f"WITH {REC}, {_NEG}, {_NEG2} SELECT l, r FROM n2")
 def random_negatives(spark: SparkSession, d: str) -> DataFrame:
     return negatives(spark, d)
@@ -372,43 +427,151 @@ def nb_attribute_information(spark: SparkSession, d: str) -> DataFrame:
     return en.attribute_information(dists(spark, d)).withColumn("js", F.round("js", 6))
 
 
-@query(f"""WITH {TRAIN}, ct AS (SELECT tn.*, a.nation % 3 AS category FROM tn JOIN rec a ON a.record_id = tn.l), cc AS (SELECT category, attr, bin, count(*) FILTER (WHERE is_dup) AS d, count(*) FILTER (WHERE NOT is_dup) AS o FROM ct GROUP BY ALL), ca AS (SELECT category, attr, count(*) FILTER (WHERE is_dup) AS nd, count(*) FILTER (WHERE NOT is_dup) AS no FROM ct GROUP BY ALL)
-SELECT ca.category, ca.attr, CAST(g.bin AS INTEGER) AS bin, round((coalesce(d, 0) + 1) / (nd + 12), 6) AS p_dup, round((coalesce(o, 0) + 1) / (no + 12), 6) AS p_non FROM ca CROSS JOIN range(-2, 10) g(bin) LEFT JOIN cc ON cc.category = ca.category AND cc.attr = ca.attr AND cc.bin = g.bin""")
+# ---------------------------------------------------------------- categories of records
+
+#: Buckets that nations are hashed to.
+_SLOTS = 8
+_VEC = [f"CASE WHEN nation % {_SLOTS} = {i} THEN 1.0 ELSE 0.0 END" for i in range(_SLOTS)] + ["CASE WHEN phone IS NULL THEN 0.0 ELSE 0.5 END", "CASE WHEN balance IS NULL THEN 0.0 ELSE 0.5 END"]
+
+
+def record_vectors(r: DataFrame) -> DataFrame:
+    """(id, v): hashed values of low variety and indicators of what is there: records of like values and like gaps are near."""
+    return r.select(F.col("record_id").alias("id"), F.array(*[F.expr(x).cast("double") for x in _VEC]).alias("v"))
+
+
+def known_centroids(spark: SparkSession, d: str) -> DataFrame:
+    """(category, centroid): mean features of known duplicates, by pairs of nation buckets: a clustering that SQL can follow.
+    ``learned_categories`` finds centroids by k means instead."""
+    pos = train(spark, d).where("is_dup")
+    ids = pos.select(F.col("l").alias("record_id")).unionAll(pos.select(F.col("r").alias("record_id"))).distinct()
+    r = records(spark, d).join(ids, "record_id")
+    v = record_vectors(r).join(r.select(F.col("record_id").alias("id"), F.floor(F.col("nation") % _SLOTS / 2).cast("int").alias("category")), "id")
+    m = v.select("category", F.posexplode("v").alias("i", "x")).groupBy("category", "i").agg(F.round(F.avg("x"), 9).alias("x"))
+    return m.groupBy("category").agg(F.transform(F.sort_array(F.collect_list(F.struct("i", "x"))), lambda x: x["x"]).alias("centroid"))
+
+
+def record_categories(spark: SparkSession, d: str) -> DataFrame:
+    return once(spark, d, "record-categories", lambda: en.assign_categories(record_vectors(records(spark, d)), known_centroids(spark, d)).select("id", "category"))
+
+
+_CATS = f"""rv AS MATERIALIZED (SELECT record_id AS id, [{', '.join(f'({x})::DOUBLE' for x in _VEC)}] AS v, CAST(floor(nation % {_SLOTS} / 2) AS INTEGER) AS g FROM rec), kn AS (SELECT l AS id FROM tp WHERE is_dup UNION SELECT r FROM tp WHERE is_dup),
+cm AS (SELECT g AS category, i, round(avg(v[i]), 9) AS x FROM rv JOIN kn USING (id), range(1, {_SLOTS + 3}) t(i) GROUP BY ALL), ce AS (SELECT category, list(x ORDER BY i) AS centroid FROM cm GROUP BY category),
+cat AS MATERIALIZED (SELECT id, category FROM rv, ce QUALIFY row_number() OVER (PARTITION BY id ORDER BY round(1 - list_cosine_similarity(v, centroid), 6), category) = 1)"""
+
+
+@query(f"WITH {TRAIN}, {_CATS} SELECT id, category FROM cat")
+def record_category_assign(spark: SparkSession, d: str) -> DataFrame:
+    """Every record's nearest category."""
+    return record_categories(spark, d)
+
+
+@query(f"WITH {TRAIN}, {_CATS} SELECT count(*) AS pairs, count(*) FILTER (WHERE a.category = b.category) AS together FROM tp JOIN cat a ON a.id = l JOIN cat b ON b.id = r WHERE is_dup")
+def record_category_cohesion(spark: SparkSession, d: str) -> DataFrame:
+    """How many known duplicates are of one category: what categories cost in recall."""
+    return en.cohesion(train(spark, d).where("is_dup").select("l", "r").distinct(), record_categories(spark, d))
+
+
+@query()
+def record_category_count(spark: SparkSession, d: str) -> DataFrame:
+    """(k, pairs, together, chosen): the largest number of categories, by k means on a sample, that keeps duplicates together."""
+    pos = train(spark, d).where("is_dup").select("l", "r").distinct()
+    return en.choose_k(record_vectors(records(spark, d)), pos, (2, 4, 8, 16, 32))
+
+
+@query()
+def record_categories_maintained(spark: SparkSession, d: str) -> DataFrame:
+    """(category, radius, n) after one pass of upkeep from eight learned categories: wide ones split, near ones merged, far records' own added."""
+    v = record_vectors(records(spark, d))
+    return en.radii(en.assign_categories(v, en.maintain_categories(v, en.learn_categories(v, 8))))
+
+
+# ---------------------------------------------------------------- rules by category
+
+_GLOBAL = f"{_CATS}, js AS (SELECT attr, (sum(p_dup * ln(p_dup / ((p_dup + p_non) / 2))) + sum(p_non * ln(p_non / ((p_dup + p_non) / 2)))) / 2 AS js FROM di GROUP BY attr)"
+_OWN = """cx AS (SELECT tn.*, category FROM tn JOIN cat ON cat.id = l), co AS (SELECT category, attr, bin, count(*) FILTER (WHERE is_dup) AS d, count(*) FILTER (WHERE NOT is_dup) AS o FROM cx GROUP BY ALL), cn AS (SELECT category, attr, count(*) FILTER (WHERE is_dup) AS nd, count(*) FILTER (WHERE NOT is_dup) AS no FROM cx GROUP BY ALL),
+rl AS MATERIALIZED (SELECT k.category, di.attr, di.bin, CASE WHEN nd >= 20 AND no >= 20 THEN (coalesce(d, 0) + 1) / (nd + 12) ELSE p_dup END AS p_dup, CASE WHEN nd >= 20 AND no >= 20 THEN (coalesce(o, 0) + 1) / (no + 12) ELSE p_non END AS p_non
+FROM di JOIN js ON js.attr = di.attr AND js >= 0.02 CROSS JOIN (SELECT DISTINCT category FROM cat) k LEFT JOIN cn ON cn.category = k.category AND cn.attr = di.attr LEFT JOIN co ON co.category = k.category AND co.attr = di.attr AND co.bin = di.bin)"""
+
+
+def train_by_category(spark: SparkSession, d: str) -> DataFrame:
+    return train(spark, d).join(record_categories(spark, d).withColumnRenamed("id", "l"), "l")
+
+
+def rules(spark: SparkSession, d: str) -> DataFrame:
+    """The rules in use: useful attributes only, of each category its own where there is enough to learn from."""
+    return once(spark, d, "rules", lambda: en.back_off(train_by_category(spark, d), en.select_attributes(dists(spark, d)), record_categories(spark, d)))
+
+
+@query(f"WITH {TRAIN}, {_DIST}, {_GLOBAL}, {_OWN} SELECT category, attr, bin, round(p_dup, 6) AS p_dup, round(p_non, 6) AS p_non FROM rl")
 def nb_distributions_by_category(spark: SparkSession, d: str) -> DataFrame:
-    """Rules of their own for each category of records."""
-    c = records(spark, d).select(F.col("record_id").alias("l"), (F.col("nation") % 3).alias("category"))
-    out = en.learn_distributions(train(spark, d).join(c, "l"), by=("category",))
-    return out.select("category", "attr", "bin", F.round("p_dup", 6).alias("p_dup"), F.round("p_non", 6).alias("p_non"))
+    """Rules of their own for each category of records, common ones where a category has taught too little."""
+    return rules(spark, d).select("category", "attr", "bin", F.round("p_dup", 6).alias("p_dup"), F.round("p_non", 6).alias("p_non"))
+
+
+_CUTS = """ch AS (SELECT attr, bin, count(*) FILTER (WHERE is_dup) AS d, count(*) FILTER (WHERE NOT is_dup) AS o FROM tn WHERE bin >= 0 GROUP BY ALL), ct AS (SELECT attr, sum(d) AS nd, sum(o) AS no FROM ch GROUP BY attr),
+cr AS (SELECT ch.attr, bin, CAST(sum(d) OVER w AS DOUBLE) / greatest(nd, 1) AS recall, CAST(sum(o) OVER w AS DOUBLE) / greatest(no, 1) AS leak FROM ch JOIN ct USING (attr) WINDOW w AS (PARTITION BY ch.attr ORDER BY bin DESC)),
+cu AS MATERIALIZED (SELECT attr, bin / 10 AS threshold, recall, leak FROM cr WHERE recall >= 0.98 QUALIFY row_number() OVER (PARTITION BY attr ORDER BY bin DESC) = 1)"""
 
 
-@query(f"""WITH {TRAIN}, c AS (SELECT attr, bin, count(*) FILTER (WHERE is_dup) AS d, count(*) FILTER (WHERE NOT is_dup) AS o FROM tn GROUP BY ALL), tt AS (SELECT attr, count(*) FILTER (WHERE is_dup) AS nd, count(*) FILTER (WHERE NOT is_dup) AS no FROM tn GROUP BY attr),
-rn AS (SELECT c.attr, bin, sum(d) OVER w / greatest(nd, 1) AS recall, sum(o) OVER w / greatest(no, 1) AS leak FROM c JOIN tt USING (attr) WHERE bin >= 0 WINDOW w AS (PARTITION BY c.attr ORDER BY bin DESC))
-SELECT attr, min(bin) / 10 AS threshold, round(CAST(max(recall) AS DOUBLE), 6) AS recall FROM rn WHERE leak <= 0.02 GROUP BY attr HAVING max(recall) > 0""")
+def cutoffs(spark: SparkSession, d: str) -> DataFrame:
+    return once(spark, d, "cutoffs", lambda: en.learn_cutoffs(train(spark, d)))
+
+
+@query(f"WITH {TRAIN}, {_CUTS} SELECT attr, threshold, round(recall, 6) AS recall, round(leak, 6) AS leak FROM cu WHERE leak <= 0.1 AND threshold > 0")
 def learned_cutoffs(spark: SparkSession, d: str) -> DataFrame:
-    return en.learn_cutoffs(train(spark, d), 0.02).withColumn("recall", F.round("recall", 6))
+    return cutoffs(spark, d).select("attr", "threshold", F.round("recall", 6).alias("recall"), F.round("leak", 6).alias("leak"))
 
 
 # ---------------------------------------------------------------- the similarity join of records
 
 
+def join_by_cutoffs(r: DataFrame, cuts: dict[str, float], new: str | None = None) -> DataFrame:
+    """(l, r) of records (with cat) of one category that reach the cutoff in at least one attribute; with at least one side
+    that the column ``new`` marks, where given."""
+    out = []
+    for c, t in cuts.items():
+        if c in ("name", "address"):
+            out.append(en.set_join(_grams_of(r, c), t, new, "cosine", 3).select("l", "r"))
+        elif c == "balance":
+            out.append(en.band_join(r, F.col(c), t, "cat", new))
+        else:
+            here = normal_name(F.col(c).cast("string"))
+            out.append(en.key_join(r, F.when(here.isNotNull(), F.concat_ws("|", F.col("cat").cast("string"), here)), new))
+    pairs = out[0]
+    for o in out[1:]:
+        pairs = pairs.unionByName(o)
+    return pairs.distinct()
+
+
+def categorised(spark: SparkSession, d: str) -> DataFrame:
+    return records(spark, d).join(record_categories(spark, d).select(F.col("id").alias("record_id"), F.col("category").alias("cat")), "record_id")
+
+
+def usable_cutoffs(spark: SparkSession, d: str) -> dict[str, float]:
+    """Cutoffs of distinctive attributes: a row an attribute, so they are read on the driver."""
+    keep = {x["attr"] for x in distinctive_attributes(spark, d).collect()}
+    return {x["attr"]: x["threshold"] for x in cutoffs(spark, d).orderBy("attr").collect() if x["attr"] in keep}
+
+
 def candidates(spark: SparkSession, d: str) -> DataFrame:
-    """Names or addresses with trigrams above a fixed 0.6, or equal phones; learned cutoffs are not used (README)."""
+    """Pairs of one category with at least one distinctive attribute at or above its learned cutoff."""
+    return once(spark, d, "candidates", lambda: join_by_cutoffs(categorised(spark, d), usable_cutoffs(spark, d)))
 
-    def make() -> DataFrame:
-        r = records(spark, d)
-        tok = lambda c: r.where(F.col(c).isNotNull()).select(F.col("record_id").alias("id"), F.explode(F.array_distinct(char_grams(normal_name(F.col(c))))).alias("tok"))
-        both = en.set_join(tok("name"), 0.6).select("l", "r").unionByName(en.set_join(tok("address"), 0.6).select("l", "r"))
-        return both.unionByName(en.key_join(r, F.col("phone"))).distinct()
 
-    return once(spark, d, "candidates", make)
+_AT = lambda c, down=0: f"(SELECT round(threshold - {down}, 9) FROM cx1 WHERE attr = '{c}')"
 
 
-def _tri_pairs(c: str) -> str:
-    return f"""t_{c} AS (SELECT record_id AS id, unnest({_TRI(c)}) AS tok FROM rec WHERE {c} IS NOT NULL), m_{c} AS (SELECT id, count(*) AS n FROM t_{c} GROUP BY id),
-q_{c} AS (SELECT a.id AS l, b.id AS r FROM t_{c} a JOIN t_{c} b ON a.tok = b.tok AND a.id < b.id JOIN m_{c} x ON x.id = a.id JOIN m_{c} y ON y.id = b.id GROUP BY 1, 2 HAVING count(*) >= 0.6 * (any_value(x.n) + any_value(y.n) - count(*)) - 1e-9)"""
+def _cand(name: str, down: float = 0) -> str:
+    """CTEs of the candidates ``name``(l, r), with all cutoffs lower by ``down``."""
+    tri = ", ".join(_tri_pairs(c, _AT(c, down), "rc", "cat").replace(f"t_{c} ", f"t_{c}_{name} ").replace(f"m_{c} ", f"m_{c}_{name} ").replace(f"q_{c} ", f"q_{c}_{name} ") for c in ("name", "address"))
+    key = f"SELECT a.record_id, b.record_id FROM rc a JOIN rc b ON a.cat = b.cat AND {_NORM('a.phone')} = {_NORM('b.phone')} AND a.record_id < b.record_id WHERE EXISTS (SELECT 1 FROM cx1 WHERE attr = 'phone')"
+    band = f"SELECT a.record_id, b.record_id FROM rc a JOIN rc b ON a.cat = b.cat AND a.record_id < b.record_id AND a.balance > 0 AND b.balance > 0 AND least(a.balance, b.balance) >= greatest(a.balance, b.balance) * {_AT('balance', down)}"
+    return f"{tri}, {name} AS MATERIALIZED (SELECT * FROM q_name_{name} UNION SELECT * FROM q_address_{name} UNION {key} UNION {band})"
 
 
-CAND = f"{REC}, {_tri_pairs('name')}, {_tri_pairs('address')}, cd AS MATERIALIZED (SELECT * FROM q_name UNION SELECT * FROM q_address UNION SELECT a.record_id, b.record_id FROM rec a JOIN rec b ON a.phone = b.phone AND a.record_id < b.record_id)"
+_ST0 = f"({_ST})"
+_CX = f"st AS (SELECT * FROM {_ST0} WHERE n > 0 AND ndv / n >= 0.5), cx1 AS MATERIALIZED (SELECT cu.* FROM cu JOIN st USING (attr) WHERE leak <= 0.1 AND threshold > 0), rc AS MATERIALIZED (SELECT rec.*, category AS cat FROM rec JOIN cat ON id = record_id)"
+CAND = f"{TRAIN}, {_CATS}, {_CUTS}, {_CX}, {_cand('cd')}"
 
 
 @query(f"WITH {CAND} SELECT l, r FROM cd")
@@ -416,12 +579,41 @@ def candidate_pairs(spark: SparkSession, d: str) -> DataFrame:
     return candidates(spark, d)
 
 
+@query(f"WITH {CAND} SELECT l, r FROM cd JOIN rec a ON a.record_id = l JOIN rec b ON b.record_id = r WHERE a.site = 's0' OR b.site = 's0'")
+def candidate_pairs_incremental(spark: SparkSession, d: str) -> DataFrame:
+    """A new site's records among themselves and against all that are there: no pair of old records is made."""
+    return join_by_cutoffs(categorised(spark, d).withColumn("is_new", F.col("site") == "s0"), usable_cutoffs(spark, d), "is_new")
+
+
+@query(f"WITH {CAND} SELECT (SELECT count(*) FROM cd) AS candidates, (SELECT count(*) FROM cd JOIN ln ON cd.l = ln.l AND cd.r = ln.r) AS duplicates, (SELECT count(*) FROM ln) AS all_duplicates, (SELECT count(*) * (count(*) - 1) // 2 FROM rec) AS all_pairs")
+def candidate_quality(spark: SparkSession, d: str) -> DataFrame:
+    """Pair completeness and reduction of the candidates: how many duplicates are among how few of all pairs."""
+    c, t = candidates(spark, d), lineage(spark, d)
+    one = lambda df, name: df.agg(F.count(F.lit(1)).alias(name))
+    n = records(spark, d).agg(F.expr("count(*) * (count(*) - 1) div 2").alias("all_pairs"))
+    return one(c, "candidates").crossJoin(one(c.join(t, ["l", "r"], "left_semi"), "duplicates")).crossJoin(one(t, "all_duplicates")).crossJoin(n)  # single rows
+
+
+@query(f"WITH {CAND}, {_cand('lower', 0.1)} SELECT l, r FROM lower EXCEPT SELECT l, r FROM cd")
+def candidate_band(spark: SparkSession, d: str) -> DataFrame:
+    """Cutoffs fall by a bin: the pairs that come in, the only ones to be scored."""
+    low = {a: round(t - 0.1, 9) for a, t in usable_cutoffs(spark, d).items()}
+    return join_by_cutoffs(categorised(spark, d), low).join(candidates(spark, d), ["l", "r"], "left_anti")
+
+
+def candidate_sims(spark: SparkSession, d: str) -> DataFrame:
+    """Similarities of the candidates, with their category."""
+    cat = record_categories(spark, d).withColumnRenamed("id", "l")
+    return once(spark, d, "candidate-sims", lambda: en.pair_similarities(candidates(spark, d), records(spark, d), SIMS).join(cat, "l"))
+
+
 def posteriors(spark: SparkSession, d: str) -> DataFrame:
-    return once(spark, d, "posteriors", lambda: en.classify(en.pair_similarities(candidates(spark, d), records(spark, d), SIMS), dists(spark, d), 0.5))
+    return once(spark, d, "posteriors", lambda: en.classify(candidate_sims(spark, d), rules(spark, d), 0.5))
 
 
-_POST = f"""{TRAIN}, {_DIST}, {_tri_pairs('name')}, {_tri_pairs('address')}, cd AS MATERIALIZED (SELECT * FROM q_name UNION SELECT * FROM q_address UNION SELECT a.record_id, b.record_id FROM rec a JOIN rec b ON a.phone = b.phone AND a.record_id < b.record_id),
-{sims_sql('cd').replace('jn AS', 'jc AS').replace('FROM jn', 'FROM jc').replace('si AS', 'sc AS')}, ps AS MATERIALIZED (SELECT l, r, sum(round(ln(p_dup / p_non), 9)) AS score FROM sc JOIN di USING (attr, bin) GROUP BY ALL), pr AS (SELECT l, r, 1 / (1 + exp(-score)) AS posterior FROM ps)"""
+_SC = sims_sql('cd').replace('jn AS', 'jc AS').replace('FROM jn', 'FROM jc').replace('si AS', 'sc AS')
+_SCORED = f"{CAND}, {_DIST}, {_GLOBAL.replace(_CATS + ', ', '')}, {_OWN}, {_SC}"
+_POST = f"{_SCORED}, ps AS MATERIALIZED (SELECT l, r, sum(round(ln(p_dup / p_non), 9)) AS score FROM sc JOIN cat ON cat.id = l JOIN rl ON rl.category = cat.category AND rl.attr = sc.attr AND rl.bin = sc.bin GROUP BY ALL), pr AS MATERIALIZED (SELECT l, r, 1 / (1 + exp(-score)) AS posterior FROM ps)"
 
 
 @query(f"WITH {_POST} SELECT l, r, round(posterior, 5) AS posterior FROM pr")
@@ -442,13 +634,41 @@ def calibration_bins(spark: SparkSession, d: str) -> DataFrame:
     return p.groupBy(F.least(F.floor(F.col("posterior") * 10), F.lit(9)).cast("int").alias("bucket")).agg(F.count(F.lit(1)).alias("n"), F.count_if(F.col("t").isNotNull()).alias("duplicates"))
 
 
-@query(f"""WITH {TRAIN}, {_DIST}, t2 AS (SELECT tn.* FROM tn WHERE attr <> 'phone' OR NOT is_dup OR {fx.choice('l', 2)} = 0), c2 AS (SELECT attr, bin, count(*) FILTER (WHERE is_dup) AS d, count(*) FILTER (WHERE NOT is_dup) AS o FROM t2 GROUP BY ALL), s2 AS (SELECT attr, count(*) FILTER (WHERE is_dup) AS nd, count(*) FILTER (WHERE NOT is_dup) AS no FROM t2 GROUP BY attr),
-e2 AS (SELECT s2.attr, CAST(g.bin AS INTEGER) AS bin, (coalesce(d, 0) + 1) / (nd + 12) AS p_dup, (coalesce(o, 0) + 1) / (no + 12) AS p_non FROM s2 CROSS JOIN range(-2, 10) g(bin) LEFT JOIN c2 ON c2.attr = s2.attr AND c2.bin = g.bin),
-ch AS (SELECT di.attr, di.bin FROM di JOIN e2 USING (attr, bin) WHERE abs(ln(di.p_dup / di.p_non) - ln(e2.p_dup / e2.p_non)) > 1e-9) SELECT DISTINCT l, r FROM tn JOIN ch USING (attr, bin)""")
+#: Half of the known duplicates lose their phone labels: the rules after that.
+_LATER = f"""t2 AS (SELECT tn.* FROM tn WHERE attr <> 'phone' OR NOT is_dup OR {fx.choice('l', 2)} = 0), c2 AS (SELECT attr, bin, count(*) FILTER (WHERE is_dup) AS d, count(*) FILTER (WHERE NOT is_dup) AS o FROM t2 GROUP BY ALL), s2 AS (SELECT attr, count(*) FILTER (WHERE is_dup) AS nd, count(*) FILTER (WHERE NOT is_dup) AS no FROM t2 GROUP BY attr),
+e2 AS MATERIALIZED (SELECT s2.attr, CAST(g.bin AS INTEGER) AS bin, (coalesce(d, 0) + 1) / (nd + 12) AS p_dup, (coalesce(o, 0) + 1) / (no + 12) AS p_non FROM s2 CROSS JOIN range(-2, 10) g(bin) LEFT JOIN c2 ON c2.attr = s2.attr AND c2.bin = g.bin)"""
+
+
+def later_dists(spark: SparkSession, d: str) -> DataFrame:
+    t2 = train(spark, d).where((F.col("attr") != "phone") | ~F.col("is_dup") | (F.expr(fx.choice("l", 2)) == 0))
+    return once(spark, d, "later-dists", lambda: en.learn_distributions(t2))
+
+
+@query(f"""WITH {TRAIN}, {_DIST}, {_LATER}, ch AS (SELECT di.attr, di.bin FROM di JOIN e2 USING (attr, bin) WHERE abs(ln(di.p_dup / di.p_non) - ln(e2.p_dup / e2.p_non)) > 1e-9) SELECT DISTINCT l, r FROM tn JOIN ch USING (attr, bin)""")
 def affected_pairs(spark: SparkSession, d: str) -> DataFrame:
     """Half of the known duplicates lose their phone labels: which cached pairs change."""
-    t2 = train(spark, d).where((F.col("attr") != "phone") | ~F.col("is_dup") | (F.expr(fx.choice("l", 2)) == 0))
-    return en.affected_pairs(train(spark, d), dists(spark, d), en.learn_distributions(t2))
+    return en.affected_pairs(train(spark, d), dists(spark, d), later_dists(spark, d))
+
+
+@query(f"WITH {CAND}, {_DIST}, {_LATER}, {_SC} SELECT l, r, round(1 / (1 + exp(-sum(round(ln(p_dup / p_non), 9)))), 5) AS posterior FROM sc JOIN e2 USING (attr, bin) GROUP BY ALL")
+def reclassified_pairs(spark: SparkSession, d: str) -> DataFrame:
+    """All posteriors after that change, though only affected pairs are classified again: as if all were (the twin)."""
+    old = en.classify(candidate_sims(spark, d), dists(spark, d), 0.5)
+    got = en.reclassify(old, candidate_sims(spark, d), dists(spark, d), later_dists(spark, d), 0.5)
+    return got.select("l", "r", F.round("posterior", 5).alias("posterior"))
+
+
+_COUNTED = lambda pairs, name: f"{name} AS (SELECT '{name}' AS rules, count(*) FILTER (WHERE fo.l IS NOT NULL AND ln.l IS NOT NULL) AS tp, count(*) FILTER (WHERE ln.l IS NULL) AS fp, count(*) FILTER (WHERE fo.l IS NULL) AS fn FROM ({pairs}) fo FULL JOIN ln ON fo.l = ln.l AND fo.r = ln.r)"
+
+
+@query(f"""WITH {_POST}, pg AS (SELECT l, r, sum(round(ln(p_dup / p_non), 9)) AS score FROM sc JOIN di USING (attr, bin) GROUP BY ALL), {_COUNTED('SELECT l, r FROM ps WHERE score >= 0', 'by_category')}, {_COUNTED('SELECT l, r FROM pg WHERE score >= 0', 'global')},
+qc AS (SELECT * FROM by_category UNION ALL SELECT * FROM "global") SELECT rules, {_F1} FROM qc""")
+def rules_ablation(spark: SparkSession, d: str) -> DataFrame:
+    """Rules by category with neglected attributes against one set of rules for all."""
+    by = posteriors(spark, d).where("score >= 0")
+    one = en.classify(candidate_sims(spark, d), dists(spark, d), 0.5).where("score >= 0")
+    q = lambda df, name: en.pair_quality(df, lineage(spark, d)).withColumn("rules", F.lit(name))
+    return q(by, "by_category").unionByName(q(one, "global"))
 
 
 @query(f"WITH {REC} SELECT a.record_id AS l, b.record_id AS r FROM rec a JOIN rec b ON a.nation = b.nation AND CAST(floor(a.balance / 100) AS BIGINT) = CAST(floor(b.balance / 100) AS BIGINT) AND a.record_id < b.record_id")
@@ -601,17 +821,44 @@ def golden_longest(spark: SparkSession, d: str) -> DataFrame:
     return _gold(spark, d, {"name": "longest", "address": "longest"})
 
 
-_CLAIMS = f"cm AS ({fx.duck(fx.CLAIMS)}), pv AS ({fx.duck(fx.PROVIDERS)}), cw AS (SELECT cm.*, p.orig_id FROM cm LEFT JOIN pv p ON p.record_id = wanted)"
+_CLAIMS = f"""cm AS MATERIALIZED ({fx.duck(fx.CLAIMS)}), pv AS MATERIALIZED ({fx.duck(fx.PROVIDERS)}), {_tri_pairs('address', '0.7', 'pv', 'nation')},
+pe AS (SELECT * FROM q_address UNION SELECT a.record_id, b.record_id FROM pv a JOIN pv b ON {_NORM('a.phone')} = {_NORM('b.phone')} AND a.record_id < b.record_id), ln AS MATERIALIZED (SELECT l AS a, r AS b FROM pe UNION SELECT r, l FROM pe),
+up(x, y) AS (SELECT a, b FROM ln UNION SELECT up.x, ln.b FROM up JOIN ln ON up.y = ln.a), cl AS MATERIALIZED (SELECT record_id, coalesce(least(min(y), record_id), record_id) AS cluster FROM pv LEFT JOIN up ON x = record_id GROUP BY record_id),
+bp AS (SELECT {_NORM('phone')} AS k, min(cluster) AS c FROM pv JOIN cl USING (record_id) WHERE phone IS NOT NULL GROUP BY 1), bn AS (SELECT {_NORM('name')} AS k, nation, min(cluster) AS c FROM pv JOIN cl USING (record_id) WHERE name IS NOT NULL GROUP BY ALL),
+cw AS (SELECT cm.*, coalesce(bp.c, bn.c) AS provider FROM cm LEFT JOIN bp ON bp.k = {_NORM('cm.phone')} LEFT JOIN bn ON bn.k = {_NORM('cm.name')} AND bn.nation = cm.nation)"""
+
 
+def provider_clusters(spark: SparkSession, d: str) -> DataFrame:
+    """(record_id, cluster) of providers: equal phones, or similar addresses in one nation."""
+    p = fx.run(spark, d, fx.PROVIDERS).withColumn("cat", F.col("nation"))
+    pairs = en.key_join(p, normal_name(F.col("phone"))).unionByName(en.set_join(_grams_of(p, "address"), 0.7, measure="cosine", share=3).select("l", "r")).distinct()
+    return en.transitive_closure(p.select("record_id"), pairs)
 
-@query(f"WITH {_CLAIMS} SELECT prov_truth AS provider, count(*) AS claims, CAST(sum(amount) AS DOUBLE) AS amount FROM cw GROUP BY 1")
+
+def matched_claims(spark: SparkSession, d: str) -> DataFrame:
+    """Claims with ``provider``, the cluster that the phone on them leads to, else the name and nation; null if none does."""
+
+    def make() -> DataFrame:
+        p = fx.run(spark, d, fx.PROVIDERS).join(provider_clusters(spark, d), "record_id")
+        phone, name = normal_name(F.col("phone")), normal_name(F.col("name"))
+        by_phone = p.where("phone is not null").groupBy(phone.alias("_p")).agg(F.min("cluster").alias("_cp"))
+        by_name = p.where("name is not null").groupBy(name.alias("_n"), F.col("nation").alias("_nation")).agg(F.min("cluster").alias("_cn"))
+        c = fx.run(spark, d, fx.CLAIMS)
+        j = c.join(by_phone, phone == F.col("_p"), "left").join(by_name, (name == F.col("_n")) & (F.col("nation") == F.col("_nation")), "left")
+        return j.select(*c.columns, F.coalesce("_cp", "_cn").alias("provider"))
+
+    return once(spark, d, "matched-claims", make)
+
+
+@query(f"WITH RECURSIVE {_CLAIMS} SELECT provider, count(*) AS claims, CAST(sum(amount) AS DOUBLE) AS amount FROM cw GROUP BY 1")
 def claims_by_provider(spark: SparkSession, d: str) -> DataFrame:
-    """Claims grouped by consolidated provider: records of providers are clustered on a subset of fields first."""
-    p = fx.run(spark, d, fx.PROVIDERS)
-    tok = p.select(F.col("record_id").alias("id"), F.explode(F.array_distinct(char_grams(normal_name(F.col("address"))))).alias("tok"))
-    pairs = en.key_join(p, F.col("phone")).unionByName(en.set_join(tok, 0.7).select("l", "r")).distinct()
-    cl = en.transitive_closure(p.select("record_id"), pairs)
-    who = cl.join(p.select("record_id", "orig_id"), "record_id").groupBy("cluster").agg(F.min("orig_id").alias("provider"))
-    entity = cl.join(who, "cluster").select("record_id", "provider")
-    c = fx.run(spark, d, fx.CLAIMS).join(entity, F.col("wanted") == F.col("record_id"), "left")
-    return c.groupBy(F.coalesce("provider", "prov_truth").alias("provider")).agg(F.count(F.lit(1)).alias("claims"), F.sum("amount").cast("double").alias("amount"))
+    """Claims grouped by consolidated provider, from the fields on them; those that lead to none are a group of their own."""
+    return matched_claims(spark, d).groupBy("provider").agg(F.count(F.lit(1)).alias("claims"), F.sum("amount").cast("double").alias("amount"))
+
+
+@query(f"WITH RECURSIVE {_CLAIMS} SELECT count(*) AS claims, count(provider) AS matched, count(*) FILTER (WHERE provider = cluster) AS correct FROM cw JOIN cl ON record_id = concat('a', CAST(prov_truth AS VARCHAR))")
+def claims_quality(spark: SparkSession, d: str) -> DataFrame:
+    """How many claims lead to a provider, and to the right one: here the truth is looked at."""
+    right = provider_clusters(spark, d).withColumnRenamed("record_id", "_r")
+    j = matched_claims(spark, d).join(right, F.concat(F.lit("a"), F.col("prov_truth").cast("string")) == F.col("_r"))
+    return j.agg(F.count(F.lit(1)).alias("claims"), F.count("provider").alias("matched"), F.count_if(F.col("provider") == F.col("cluster")).alias("correct"))

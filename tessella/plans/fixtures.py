@@ -57,16 +57,22 @@ class _Names(dict):
 # ---------------------------------------------------------------- perturbed records of a class (party)
 
 _ID = "CAST(k AS STRING)"
+#: What the key of a namesake, another entity of the same name and street, has more.
+NAMESAKE = 1_000_000_000
 RECORDS = f"""
 SELECT record_id, orig_id, concat('s', CAST({choice("record_id", 8)} AS STRING)) AS site, name, address, phone, nation, balance FROM (
   SELECT concat('a', {_ID}) AS record_id, k AS orig_id, name, address, phone, nation, balance FROM base
   UNION ALL
   SELECT concat('b', {_ID}), k,
-    CASE WHEN kind = 0 THEN concat(substr(name, 1, 1), substr(name, 3, 1), substr(name, 2, 1), substr(name, 4)) WHEN kind = 2 THEN concat(upper(name), ' inc') ELSE name END,
-    CASE WHEN kind = 1 THEN concat(substr(address, 1, 3), substr(address, 5)) ELSE address END,
-    CASE WHEN kind = 3 THEN NULL WHEN kind = 5 THEN concat(substr(phone, 1, 9), 'x') ELSE phone END,
-    nation, CASE WHEN kind = 4 THEN round(balance * 1.005, 2) ELSE balance END
-  FROM (SELECT *, {choice(f"concat('kind', {_ID})", 6)} AS kind FROM base WHERE {choice(f"concat('copy', {_ID})", 5)} = 0) c
+    CASE {choice(f"concat('nm', {_ID})", 6)} WHEN 0 THEN concat(substr(name, 1, 1), substr(name, 3, 1), substr(name, 2, 1), substr(name, 4)) WHEN 1 THEN concat(upper(name), ' inc') WHEN 2 THEN concat(substr(name, 1, 3), substr(name, 5)) ELSE name END,
+    CASE {choice(f"concat('ad', {_ID})", 4)} WHEN 0 THEN concat(substr(address, 1, 3), substr(address, 5)) WHEN 1 THEN concat(substr(address, 1, 14), ' st') ELSE address END,
+    CASE {choice(f"concat('ph', {_ID})", 5)} WHEN 0 THEN NULL WHEN 1 THEN concat(substr(phone, 1, 9), 'x') ELSE phone END,
+    nation, CASE {choice(f"concat('ba', {_ID})", 4)} WHEN 0 THEN round(balance * 1.005, 2) WHEN 1 THEN floor(balance * 1.25) ELSE balance END
+  FROM base WHERE {choice(f"concat('copy', {_ID})", 5)} = 0
+  UNION ALL
+  SELECT concat('c', {_ID}), k + {NAMESAKE}, name, concat(substr(address, 1, 9), ' ', {_word(f"concat('z', {_ID})", 1, 3).replace(' || ', ', ')}, ' ', CAST({choice(f"concat('zn', {_ID})", 200)} AS STRING)),
+    substr(md5(concat('q', {_ID})), 1, 10), nation, floor(balance * {choice(f"concat('zb', {_ID})", 100)} / 64)
+  FROM base WHERE {choice(f"concat('same', {_ID})", 8)} = 0
 ) r"""
 
 
@@ -77,7 +83,8 @@ def _base(table: str, key: str, nation: str, balance: str) -> str:
   substr(md5(concat('p', {k})), 1, 10) AS phone, {nation} AS nation, {balance} AS balance FROM {{{table}}}"""
 
 
-#: record_id, orig_id, site, name, address, phone, nation, balance: all customers, and a changed copy of one in five.
+#: record_id, orig_id, site, name, address, phone, nation, balance: all customers, a copy of one in five with up to four
+#: fields changed at once, and a namesake of one in eight.
 PARTY = RECORDS.replace("FROM base", f"FROM ({_base('customer', 'c_custkey', 'c_nationkey', 'c_acctbal')}) base")
 #: The same for suppliers: the providers of claims.
 PROVIDERS = RECORDS.replace("FROM base", f"FROM ({_base('supplier', 's_suppkey', 's_nationkey', 's_acctbal')}) base")
@@ -85,10 +92,12 @@ PROVIDERS = RECORDS.replace("FROM base", f"FROM ({_base('supplier', 's_suppkey',
 PARTY_NULLS = f"""SELECT record_id, orig_id, site, CASE WHEN {choice("concat('n0', record_id)", 8)} = 0 THEN NULL ELSE name END AS name, address,
   CASE WHEN {choice("concat('p0', record_id)", 8)} = 0 THEN NULL ELSE phone END AS phone, nation,
   CASE WHEN {choice("concat('b0', record_id)", 8)} = 0 THEN NULL WHEN {choice("concat('b9', record_id)", 40)} = 0 THEN -9999.0 ELSE balance END AS balance FROM ({PARTY}) p"""
-#: claim_id, record_id of the provider as written on the claim, truth, amount.
-CLAIMS = f"""SELECT concat(CAST(l_orderkey AS STRING), '-', CAST(l_linenumber AS STRING), '-', CAST(l_partkey AS STRING)) AS claim_id, l_suppkey AS prov_truth,
-  CASE WHEN {choice("concat(CAST(l_orderkey AS STRING), 'c')", 2)} = 0 THEN concat('a', CAST(l_suppkey AS STRING)) ELSE concat('b', CAST(l_suppkey AS STRING)) END AS wanted,
-  CAST(l_extendedprice AS DECIMAL(18, 2)) AS amount FROM {{lineitem}}"""
+_CL = "concat(CAST(l_orderkey AS STRING), '-', CAST(l_linenumber AS STRING), '-', CAST(l_partkey AS STRING))"
+#: claim_id, the provider's name, phone and nation as written on the claim (some changed or missing), truth, amount.
+CLAIMS = f"""SELECT claim_id, prov_truth, amount, nation, CASE kind WHEN 1 THEN concat(substr(name, 1, 1), substr(name, 3, 1), substr(name, 2, 1), substr(name, 4)) WHEN 2 THEN upper(name) WHEN 3 THEN NULL ELSE name END AS name,
+  CASE kind WHEN 0 THEN NULL WHEN 2 THEN concat(substr(phone, 1, 9), 'x') WHEN 4 THEN NULL ELSE phone END AS phone
+  FROM (SELECT {_CL} AS claim_id, l_suppkey AS prov_truth, CAST(l_extendedprice AS DECIMAL(18, 2)) AS amount, name, phone, nation, {choice(f"concat({_CL}, 'c')", 8)} AS kind
+    FROM {{lineitem}} JOIN ({_base('supplier', 's_suppkey', 's_nationkey', 's_acctbal')}) base ON l_suppkey = k) x"""
 #: customer, and its next snapshot: some rows gone, some balances changed, some rows new.
 SNAPSHOT_1 = "SELECT c_custkey, c_name, c_acctbal FROM {customer}"
 SNAPSHOT_2 = f"""SELECT c_custkey, c_name, CASE WHEN {choice("concat('u', CAST(c_custkey AS STRING))", 20)} = 0 THEN c_acctbal + 1 ELSE c_acctbal END AS c_acctbal FROM {{customer}} WHERE {choice("concat('d', CAST(c_custkey AS STRING))", 33)} <> 0

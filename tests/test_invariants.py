@@ -16,16 +16,23 @@ from tessella.plans import fixtures as fx
 from tessella.sources.history import Catalog
 
 
-@pytest.mark.parametrize("threshold", [0.5, 0.8])
-def test_set_join_is_brute_force(spark, threshold):
+def alike(a, b, measure):
+    return len(a & b) / (len(a | b) if measure == "jaccard" else (len(a) * len(b)) ** 0.5)
+
+
+@pytest.mark.parametrize(("threshold", "measure", "share"), [(0.5, "jaccard", 1), (0.8, "jaccard", 2), (0.6, "jaccard", 3), (0.5, "cosine", 1), (0.7, "cosine", 3), (0.9, "cosine", 2)])
+def test_set_join_is_brute_force(spark, threshold, measure, share):
     rng = random.Random(3)
     sets = {i: set(rng.sample(range(40), rng.randint(1, 12))) for i in range(60)}
-    for i in range(60, 75):
-        sets[i] = set(list(sets[i - 60])[1:]) or {0}
+    for i in range(60, 90):
+        sets[i] = set(list(sets[i - 60])[i % 2 :]) or {0}
+    want = {(a, b): (len(sets[a] & sets[b]), len(sets[a]), len(sets[b])) for a, b in itertools.combinations(sets, 2) if round(alike(sets[a], sets[b], measure), 9) >= threshold}
     t = spark.createDataFrame([(i, x) for i, s in sets.items() for x in s], "id long, tok long")
-    got = {(r["l"], r["r"]) for r in en.set_join(t, threshold).collect()}
-    want = {(a, b) for a, b in itertools.combinations(sets, 2) if len(sets[a] & sets[b]) >= threshold * len(sets[a] | sets[b])}
-    assert got == want
+    got = [tuple(r) for r in en.set_join(t, threshold, measure=measure, share=share).collect()]
+    assert sorted(got) == sorted((*k, *v) for k, v in want.items())
+    cats = t.withColumn("cat", F.col("id") % 3).withColumn("is_new", F.col("id") >= 50)
+    got = [(r["l"], r["r"]) for r in en.set_join(cats, threshold, "is_new", measure, share).collect()]
+    assert sorted(got) == sorted((a, b) for a, b in want if a % 3 == b % 3 and b >= 50)
 
 
 def test_set_join_refuses_zero(spark):
