@@ -1,8 +1,8 @@
 """N-gram Jaccard join by blocked sparse matrix products of the document by n-gram incidence.
 
 1. Rows with the same set of shingles are one class (128-bit fingerprint of the set); all that follows is on classes.
-2. In how many classes a shingle occurs is counted by exchange: each block of documents asks the shard of each of its
-   distinct shingles and gets one byte back. A class of n shingles of which fewer than ``threshold`` * n occur elsewhere
+2. In how many classes a shingle occurs is counted by exchange (``_exchange``): each block of documents asks the shards of
+   its distinct shingles and gets one byte for each back. A class of n shingles of which fewer than ``threshold`` * n occur elsewhere
    cannot link with anything (size-derived bound) and is done.
 3. Of the rest, the rarest n - ceil(threshold * n) + 1 shingles are the prefix: linked classes share one of them.
    Connected candidates are cut into blocks of about ``block_docs`` classes of like size; two blocks meet when
@@ -14,7 +14,8 @@
 
 No candidate is capped or dropped. A hot group of copies is one class; a hot group of near copies is many blocks.
 Null, empty and blank texts have no shingles and link with nothing; a text of fewer than k words has its whole sequence
-as one; repeated ids are rows of their own; an empty table gives no rows. Ids are integers.
+as one; repeated ids are rows of their own; an empty table gives no rows; further columns stay out. Ids are integers; a row
+without id takes part, but names no component (null, where no other row of its component has an id).
 """
 
 from __future__ import annotations
@@ -27,9 +28,10 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tessella.llm._blocks import counted, get_block, pack, pack_sorted, put_block, unpack, unpack_sorted
+from tessella.llm._blocks import counted, get_block, put_block
+from tessella.llm._exchange import ASKED_DDL, FAN, KeyCounts, Radix, ask_rows, exchange
 from tessella.llm._graph import components
-from tessella.llm._store import parts_for, saved, shared_dir
+from tessella.llm._store import SMALL_BATCHES, parts_for, saved, shared_dir
 from tessella.llm._words import NON_SPACE, Words, gathered, mix, shingles, trim
 
 _U = np.uint64
@@ -41,7 +43,8 @@ class ShingleSets:
     def __init__(self, texts: pa.Array, k: int):
         w = Words(texts, NON_SPACE)
         row, h = shingles(w, k)
-        order = np.lexsort((h, row)) if len(h) else np.zeros(0, np.int64)
+        order = np.argsort(h).astype(np.int32)  # by hash, then by row: a stable sort of 16 bits is by radix
+        order = order[np.argsort(row[order].astype(np.uint16 if w.n_docs <= 1 << 16 else np.int64), kind="stable")]
         row, h = row[order], h[order]
         new = np.append(True, (row[1:] != row[:-1]) | (h[1:] != h[:-1])) if len(h) else np.zeros(0, bool)
         self.row, self.hash = row[new], h[new]
@@ -68,6 +71,15 @@ def _code(df: np.ndarray) -> np.ndarray:
     return np.where(d <= 17, d - 1, np.minimum(255, 17 + np.log(np.maximum(d, 17) / 17) * 12)).astype(np.uint8)
 
 
+class ShingleCounts(KeyCounts):
+    """Answers a shingle with the code of its count."""
+
+    kinds = (np.uint8,)
+
+    def values(self, keys: np.ndarray, total: np.ndarray, dest: int) -> tuple[list[np.ndarray], tuple[int, int, int]]:
+        return [_code(total)], (0, 0, 0)
+
+
 def link_forest(n: np.ndarray, first: np.ndarray, hashes: np.ndarray, left: np.ndarray, percent: int, chunk: int = 2048) -> tuple[np.ndarray, np.ndarray]:
     """(parent, links) of rows by the blocked product; ``left`` marks the rows of the first block; pairs are first by
     second, or all where there is one block only."""
@@ -112,42 +124,24 @@ def link_forest(n: np.ndarray, first: np.ndarray, hashes: np.ndarray, left: np.n
     return parent, link.sum(1)
 
 
-def jaccard_join(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text", block_docs: int = 512, block_grams: int = 1 << 20, block_bytes: int = 4 << 20, shard_input: int = 8 << 20) -> DataFrame:
+def jaccard_join(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text", block_docs: int = 512, block_grams: int = 1 << 20, block_bytes: int = 4 << 20, shard_input: int = 2 << 20, fan: int = FAN) -> DataFrame:
     """One row per row of ``docs``: id, n_shingles, class_id (hex), component_id, n_links (other sets that it links with)."""
     if not 50 <= percent <= 100:
         raise ValueError("percent must be 50 to 100")
     spark, base = docs.sparkSession, shared_dir(docs.sparkSession, "shingle-blocks")
-    shards = parts_for(docs, shard_input)
+    radix, counts = Radix(parts_for(docs, shard_input), fan), ShingleCounts()
     plain = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
 
-    asked = pa.schema([("shard", pa.int64()), ("block", pa.string()), ("keys", pa.binary()), ("counts", pa.binary())])
-
     def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for seq, t in enumerate(gathered(batches, "text", block_bytes)):
             sets = ShingleSets(t["text"], k)
             uri = put_block(base, t, f"{TaskContext.get().partitionId()}-{seq}-")
-            _, once = np.unique(sets.key, axis=0, return_index=True)  # one copy of a set in a block counts
-            keys, count = counted(sets.hash[np.isin(sets.row, once)])
-            owner = (keys % _U(shards)).astype(np.int64)
-            order = np.argsort(owner, kind="stable")
-            cut = np.searchsorted(owner[order], np.arange(shards + 1))
-            for s in range(shards):
-                at = order[cut[s] : cut[s + 1]]
-                if len(at) or not len(keys) and not s:  # a block without shingles asks once, for nothing, and so stays
-                    yield pa.RecordBatch.from_pydict({"shard": [s], "block": [uri], "keys": [pack_sorted(keys[at])], "counts": [pack(np.minimum(count[at], 65535).astype(np.uint16))]}, schema=asked)
-
-    asks = plain.mapInArrow(ask, "shard long, block string, keys binary, counts binary")
-
-    def answer(group: pa.Table) -> pa.Table:
+            once = np.zeros(len(sets.n), bool)
+            once[np.unique(sets.key, axis=0, return_index=True)[1]] = True  # one copy of a set in a block counts
+            yield from ask_rows(uri, 0, counts.split(counted(sets.hash[once[sets.row]]), radix, 0))
         trim()
-        keys = [unpack_sorted(x, _U) for x in group["keys"].to_pylist()]
-        count = [unpack(x, np.uint16).astype(np.int64) for x in group["counts"].to_pylist()]
-        all_keys, total = counted(np.concatenate(keys), np.concatenate(count))
-        code = _code(total)
-        out = [pack(code[np.searchsorted(all_keys, q)]) for q in keys]
-        return pa.table({"block": group["block"], "shard": group["shard"], "codes": pa.array(out, pa.binary())})
-
-    answers = asks.groupBy("shard").applyInArrow(answer, "block string, shard long, codes binary")
+
+    answers = exchange(plain.mapInArrow(ask, ASKED_DDL), counts, radix, base).select("block", "dest", "blob")
     held = pa.schema([("id", pa.int64()), ("class", pa.string()), ("n", pa.int64()), ("prefix", pa.list_(pa.int64())), ("grams", pa.binary())])
 
     def candidates(group: pa.Table) -> pa.Table:
@@ -156,11 +150,7 @@ def jaccard_join(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "
         sets = ShingleSets(block["text"], k)
         _, once = np.unique(sets.key, axis=0, return_index=True)
         keys, _ = counted(sets.hash)
-        owner = (keys % _U(shards)).astype(np.int64)
-        code = np.zeros(len(keys), np.uint8)
-        for s, x in zip(group["shard"].to_pylist(), group["codes"].to_pylist(), strict=True):
-            at = np.flatnonzero(owner == s)
-            code[at] = unpack(x, np.uint8)
+        (code,) = counts.collect((keys,), radix, 0, zip(group["dest"].to_pylist(), group["blob"].to_pylist(), strict=True))
         df = code[np.searchsorted(keys, sets.hash)]
         shared = np.bincount(sets.row, df > 0, len(sets.n))
         keep = [i for i in once.tolist() if sets.n[i] and 100 * shared[i] >= percent * sets.n[i]]
@@ -176,12 +166,13 @@ def jaccard_join(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "
         return pa.concat_tables([every, some])
 
     # a row per document without grams, and a row per block and candidate class with them
-    found = saved(answers.groupBy("block").applyInArrow(candidates, "id long, class string, n long, prefix array<long>, grams binary"), "shingle-classes")
+    found = saved(answers.repartition(2 * radix.shards, "block").groupBy("block").applyInArrow(candidates, "id long, class string, n long, prefix array<long>, grams binary"), "shingle-classes", SMALL_BATCHES)
     rows = found.where("grams is null").select("id", "n", "class")
     kept = saved(found.where("grams is not null").groupBy("class").agg(F.first("n").alias("n"), F.first("prefix").alias("prefix"), F.first("grams").alias("grams")), "candidates")
 
     grams = kept.select("class", F.explode("prefix").alias("g"))
-    lead = grams.groupBy("g").agg(F.min("class").alias("b"), F.count(F.lit(1)).alias("c")).where("c > 1").select("g", "b")
+    # grouped by another form of the key, so that the join deals both sides itself and may split a hot shingle
+    lead = grams.groupBy(F.struct("g").alias("k")).agg(F.min("class").alias("b"), F.count(F.lit(1)).alias("c")).where("c > 1").select("k.g", "b")
     group = components(grams.join(lead, "g").where("class <> b").select(F.col("class").alias("a"), "b"))
     group = group.withColumnRenamed("node", "class").withColumnRenamed("label", "group")
     sizes = group.groupBy("group").agg(F.count(F.lit(1)).alias("m"))
