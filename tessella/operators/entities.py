@@ -167,7 +167,11 @@ def unlike(sims: DataFrame, attrs: tuple[str, ...], max_sim: float) -> DataFrame
 
 def learn_categories(vectors: DataFrame, k: int, seed: int = 7, max_sample: int = 100_000) -> DataFrame:
     """(category, centroid) of k means over at most ``max_sample`` vectors (lowest md5 of the id), by cosine."""
-    s = vectors.orderBy(F.md5(F.col("id").cast("string")), "id").limit(max_sample).select(array_to_vector(F.col("v").cast("array<double>")).alias("features"))
+    sample = vectors.orderBy(F.md5(F.col("id").cast("string")), "id").limit(max_sample).select(F.col("v").cast("array<double>").alias("v"))
+    if k == 1:
+        mean = sample.select(F.posexplode("v").alias("i", "x")).groupBy("i").agg(F.avg("x").alias("x"))
+        return mean.agg(F.transform(F.sort_array(F.collect_list(F.struct("i", "x"))), lambda e: e["x"]).alias("centroid")).select(F.lit(0).alias("category"), "centroid")
+    s = sample.select(array_to_vector("v").alias("features"))
     model = KMeans(k=k, seed=seed, distanceMeasure="cosine").fit(s)
     rows = [(i, [float(x) for x in c]) for i, c in enumerate(model.clusterCenters())]
     return vectors.sparkSession.createDataFrame(rows, "category int, centroid array<double>")
