@@ -67,9 +67,15 @@ def value_tfidf(left: DataFrame, right: DataFrame) -> DataFrame:
 
 
 @register_matcher("overlap", "values")
-def value_jaccard(left: DataFrame, right: DataFrame) -> DataFrame:
-    """Common distinct values over all distinct values."""
+def value_jaccard(left: DataFrame, right: DataFrame, pairs: DataFrame | None = None) -> DataFrame:
+    """Common distinct values over all distinct values; of ``pairs`` (left, right) only, where given: attributes in none
+    of them are not read further, and an attribute meets only those it is paired with."""
     a, b = left.select(F.col("id").alias("left"), "value").distinct(), right.select(F.col("id").alias("right"), "value").distinct()
+    if pairs is not None:
+        a, b = a.join(pairs.select("left").distinct(), "left", "left_semi"), b.join(pairs.select("right").distinct(), "right", "left_semi")
+        common = a.join(pairs.select("left", "right"), "left").join(b, ["right", "value"]).groupBy("left", "right").agg(F.count(F.lit(1)).alias("c"))
+        na, nb = a.groupBy("left").agg(F.count(F.lit(1)).alias("na")), b.groupBy("right").agg(F.count(F.lit(1)).alias("nb"))
+        return common.join(na, "left").join(nb, "right").select("left", "right", (F.col("c") / (F.col("na") + F.col("nb") - F.col("c"))).alias("score"))
     common = a.join(b, "value").groupBy("left", "right").agg(F.count(F.lit(1)).alias("c"))
     na, nb = a.groupBy("left").agg(F.count(F.lit(1)).alias("na")), b.groupBy("right").agg(F.count(F.lit(1)).alias("nb"))
     return common.join(na, "left").join(nb, "right").select("left", "right", (F.col("c") / (F.col("na") + F.col("nb") - F.col("c"))).alias("score"))
@@ -162,6 +168,29 @@ def dictionary_match(left: DataFrame, dictionaries: DataFrame) -> DataFrame:
     return hit.join(n, "left").select("left", "right", (F.col("c") / F.col("n")).alias("score"))
 
 
+def sharded(matcher: Callable, left: DataFrame, right: DataFrame, shards: int) -> DataFrame:
+    """A scorer run shard by shard over the incoming attributes against the whole known side: what the scorer holds at once
+    is a shard's share, and the scores are those of one run."""
+    part = lambda i: left.where(F.pmod(F.xxhash64("id"), F.lit(shards)) == i)
+    out = matcher(part(0), right)
+    for i in range(1, shards):
+        out = out.unionByName(matcher(part(i), right))
+    return out
+
+
+def scale_free(values: DataFrame) -> DataFrame:
+    """(id, bin, p): histogram of numbers over their median, on half powers of two: the same in any unit."""
+    m = values.where("num > 0").groupBy("id").agg(F.median("num").alias("mid"))
+    b = values.where("num > 0").join(m, "id").groupBy("id", F.floor(F.round(F.log2(F.col("num") / F.col("mid")) * 2, 6)).alias("bin")).agg(F.count(F.lit(1)).alias("c"))
+    return b.withColumn("p", F.col("c") / F.sum("c").over(Window.partitionBy("id"))).drop("c")  # a few bins an attribute
+
+
+def scale_free_match(left: DataFrame, right: DataFrame) -> DataFrame:
+    """Intersection of histograms whatever the units."""
+    a, b = scale_free(left).withColumnsRenamed({"id": "left", "p": "pl"}), scale_free(right).withColumnsRenamed({"id": "right", "p": "pr"})
+    return a.join(b, "bin").groupBy("left", "right").agg(F.sum(F.least("pl", "pr")).alias("score"))
+
+
 def check_authority(records: DataFrame, authority: DataFrame, cols: list[str]) -> DataFrame:
     """Rows of ``records`` whose tuple the authoritative table does not hold."""
     return records.join(authority.select(*cols).distinct(), cols, "left_anti")
@@ -227,6 +256,12 @@ def match_name_trigram(spark: SparkSession, d: str) -> DataFrame:
     return _r(name_trigram(*sides(spark, d, "names")))
 
 
+@query(f"WITH {NAME_SQL} {_select('name_scores')}")
+def match_name_sharded(spark: SparkSession, d: str) -> DataFrame:
+    """Incoming names in four shards: the scores are those of one run (the twin)."""
+    return _r(sharded(name_trigram, *sides(spark, d, "names"), 4))
+
+
 @query(f"WITH {V}, {TFIDF_SQL} {_select('tfidf_scores', 5)}")
 def match_value_tfidf(spark: SparkSession, d: str) -> DataFrame:
     return _r(value_tfidf(*sides(spark, d, "values")), 5)

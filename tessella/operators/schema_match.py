@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 from functools import reduce
 
 from pyspark.ml.fpm import FPGrowth
@@ -119,16 +120,29 @@ def cascade(cheap: DataFrame, dear, gate: float) -> tuple[DataFrame, DataFrame]:
     return pairs, dear(pairs)
 
 
-def bottom_up(names: DataFrame, order: list[str], accept: float) -> DataFrame:
+def bottom_up(names: DataFrame, order: list[str], accept: float, synonyms: DataFrame | None = None) -> DataFrame:
     """Level 1, site by site in ``order``: an attribute joins the canonical one with the best name score among all
-    attributes seen so far, or starts its own. ``names``: (id, name, site). Returns (id, canonical)."""
+    attributes seen so far, or starts its own. ``names``: (id, name, site); names that are ``synonyms`` (narrow, broad) of each
+    other, or of one word, are as good as equal. Returns (id, canonical).
+
+    Names are scored once, all sites at a time; a round then looks at its site's scores only."""
+    n = saved(names, "level1-names")
+    scores = mt.name_trigram(n, n)
+    if synonyms is not None:
+        up = mt.synonym_pairs(synonyms).select(F.col("narrow").alias("name"), F.col("broad").alias("word"))
+        word = n.join(up, "name").select("id", "word").unionAll(n.select("id", F.col("name").alias("word"))).distinct()
+        same = word.select(F.col("id").alias("left"), "word").join(word.select(F.col("id").alias("right"), "word"), "word").select("left", "right", F.lit(1.0).alias("score"))
+        scores = scores.unionByName(same)
+    site = n.select("id", "site")
+    j = scores.join(site.select(F.col("id").alias("left"), F.col("site").alias("to")), "left").join(site.select(F.col("id").alias("right"), F.col("site").alias("frm")), "right")
+    scores = saved(j.where(F.col("to") != F.col("frm")).select("left", "right", "score", "to"), "level1-scores")
     known = None
-    for site in order:
-        new = names.where(F.col("site") == site)
+    for one in order:
+        new = n.where(F.col("site") == one)
         if known is None:
             got = new.select("id", "name", F.col("id").alias("canonical"))
         else:
-            s = mt.name_trigram(new, known).join(known.select(F.col("id").alias("right"), "canonical"), "right")
+            s = scores.where(F.col("to") == one).join(known.select(F.col("id").alias("right"), "canonical"), "right")
             g = s.groupBy("left", "canonical").agg(F.max("score").alias("score")).where(F.col("score") >= accept)
             top = g.withColumn("_r", F.row_number().over(Window.partitionBy("left").orderBy(F.desc(F.round("score", 9)), "canonical"))).where("_r = 1")
             got = new.join(top.select(F.col("left").alias("id"), "canonical"), "id", "left").select("id", "name", F.coalesce("canonical", "id").alias("canonical"))
@@ -166,16 +180,31 @@ def integrate(parts: list[tuple[DataFrame, dict[str, str]]]) -> DataFrame:
 # ---------------------------------------------------------------- the sites experiment
 
 
+def score_all(n: tuple[DataFrame, DataFrame], v: tuple[DataFrame, DataFrame]) -> DataFrame:
+    """(matcher, left, right, score) of the four scorers on two sides' names and values."""
+    got = {"name": mt.name_trigram(*n), "overlap": mt.value_jaccard(*v), "ttest": mt.welch_match(*v), "tfidf": mt.value_tfidf(*v)}
+    # the last digits depend on the order of summing: cut, so that ties stay ties
+    return reduce(DataFrame.unionByName, [s.select(F.lit(m).alias("matcher"), "left", "right", F.round("score", 6).alias("score")) for m, s in got.items()])
+
+
 def all_scores(spark: SparkSession, d: str) -> DataFrame:
-    """(matcher, left, right, score) of the four scorers on the sites fixture."""
+    """The four scorers on the sites fixture."""
+    return once(spark, d, "matcher-scores", lambda: score_all(mt.sides(spark, d, "names"), mt.sides(spark, d, "values")))
+
+
+def training_scores(spark: SparkSession, d: str) -> DataFrame:
+    """The four scorers on the labelled sites alone: half of them taken for new, with the other half known."""
 
     def make() -> DataFrame:
-        n, v = mt.sides(spark, d, "names"), mt.sides(spark, d, "values")
-        got = {"name": mt.name_trigram(*n), "overlap": mt.value_jaccard(*v), "ttest": mt.welch_match(*v), "tfidf": mt.value_tfidf(*v)}
-        # the last digits depend on the order of summing: cut, so that ties stay ties
-        return reduce(DataFrame.unionByName, [s.select(F.lit(m).alias("matcher"), "left", "right", F.round("score", 6).alias("score")) for m, s in got.items()])
+        two = lambda sql: tuple(fx.run(spark, d, sql).where(F.col("side") == x).drop("side") for x in "lr")
+        return score_all(two(fx.NAMES_TRAIN), two(fx.VALUES_TRAIN))
 
-    return once(spark, d, "matcher-scores", make)
+    return once(spark, d, "training-scores", make)
+
+
+def learned_weights(spark: SparkSession, d: str) -> DataFrame:
+    """Weights of the scorers from the labelled sites: the share each alone gets right."""
+    return fit_weights(training_scores(spark, d), fx.run(spark, d, fx.TRUTH_TRAIN)).withColumn("weight", F.round("weight", 6))
 
 
 def composite(spark: SparkSession, d: str) -> DataFrame:
@@ -206,6 +235,26 @@ def matcher_accuracy_weights(spark: SparkSession, d: str) -> DataFrame:
     return fit_weights(all_scores(spark, d), truth(spark, d)).withColumn("weight", F.round("weight", 6))
 
 
+#: The scores of the labelled sites, and the weights learned from them, as one SELECT.
+_SCORES_TRAIN = SCORES.replace(fx.duck(fx.NAMES), fx.duck(fx.NAMES_TRAIN)).replace(fx.duck(fx.VALUES), fx.duck(fx.VALUES_TRAIN))
+_LEARNED = f"""WITH {_SCORES_TRAIN}, tr AS ({fx.duck(fx.TRUTH_TRAIN)}), b AS (SELECT * FROM sc WHERE score IS NOT NULL QUALIFY row_number() OVER (PARTITION BY matcher, "left" ORDER BY score DESC, "right") = 1)
+SELECT matcher, count(*) AS n_scored, count(*) FILTER (WHERE "right" = canon_id) AS n_correct, round(count(*) FILTER (WHERE "right" = canon_id) / count(*), 6) AS weight FROM b JOIN tr ON attr_id = "left" GROUP BY matcher"""
+
+
+@query(_LEARNED)
+def weights_from_training(spark: SparkSession, d: str) -> DataFrame:
+    return learned_weights(spark, d)
+
+
+@query(f"""WITH {SCORES}, lw AS MATERIALIZED (SELECT matcher, weight FROM ({_LEARNED})), co AS (SELECT "left", "right", round(sum(weight * score) / ((SELECT sum(weight) FROM lw WHERE matcher <> 'ttest') + sum(CASE WHEN matcher = 'ttest' THEN weight ELSE 0 END)), 5) AS score FROM sc JOIN lw USING (matcher) WHERE score IS NOT NULL GROUP BY ALL),
+tr AS ({fx.duck(fx.TRUTH)}), be AS (SELECT * FROM co QUALIFY row_number() OVER (PARTITION BY "left" ORDER BY score DESC, "right") = 1)
+SELECT count(*) AS attributes, count(*) FILTER (WHERE "right" = canon_id) AS correct, count(*) FILTER (WHERE score >= {ACCEPT}) AS adopted, count(*) FILTER (WHERE score >= {ACCEPT} AND "right" = canon_id) AS adopted_correct FROM tr LEFT JOIN be ON attr_id = "left" """)
+def mapping_accuracy_trained(spark: SparkSession, d: str) -> DataFrame:
+    """Accuracy on the unlabelled sites with weights learned on the labelled ones only."""
+    w = {r["matcher"]: r["weight"] for r in learned_weights(spark, d).collect()}  # a row a scorer
+    return _accuracy(spark, d, combine(all_scores(spark, d), w).withColumn("score", F.round("score", 5)))
+
+
 @query(f'WITH {BEST} SELECT "left", "right", score, status FROM de')
 def mapping_decisions(spark: SparkSession, d: str) -> DataFrame:
     return decide(composite(spark, d)).drop("second")
@@ -236,6 +285,20 @@ def level2_new_attributes(spark: SparkSession, d: str) -> DataFrame:
     return truth(spark, d).join(kept, "attr_id", "left_anti").select("class_id", "attr_id")
 
 
+def extend_classes(known: DataFrame, new: DataFrame) -> DataFrame:
+    """(class_id, attribute) of the classes with the attributes that matched nothing added."""
+    return known.select("class_id", "attribute").unionByName(new.select("class_id", "attribute")).distinct()
+
+
+_KNOWN = f"SELECT DISTINCT class_id, concat(class_id, '.', canon) AS attribute FROM ({fx.ATTRIBUTES}) a WHERE training"
+
+
+@query(f"""WITH {BEST}, kn AS ({fx.duck(_KNOWN)}) SELECT class_id, attribute FROM kn UNION SELECT class_id, attr_id FROM tr LEFT JOIN de ON attr_id = "left" AND status <> 'reject' WHERE "left" IS NULL""")
+def level2_extended_classes(spark: SparkSession, d: str) -> DataFrame:
+    """The classes after all sites: their known attributes, and those that came in unmatched."""
+    return extend_classes(fx.run(spark, d, _KNOWN), level2_new_attributes(spark, d).withColumnRenamed("attr_id", "attribute"))
+
+
 _TEMPLATES = "SELECT * FROM (VALUES ('contact', 'party.name'), ('contact', 'party.nationkey'), ('contact', 'party.acctbal'), ('money', 'line.discount'), ('money', 'line.tax'), ('good', 'item.title'), ('good', 'item.brand'), ('good', 'item.kind')) AS t(template_id, member)"
 
 
@@ -248,6 +311,50 @@ def template_two_pass(spark: SparkSession, d: str) -> DataFrame:
     return match_templates(composite(spark, d), truth(spark, d), fx.run(spark, d, _TEMPLATES)).withColumn("boosted", F.round("boosted", 5))
 
 
+def widened(scores: DataFrame, *more: DataFrame) -> DataFrame:
+    """(left, right, score): the best of the scores and of what further sources (dictionaries, synonyms) say."""
+    return reduce(DataFrame.unionByName, [x.select("left", "right", "score") for x in (scores, *more)]).groupBy("left", "right").agg(F.max("score").alias("score"))
+
+
+#: Dictionaries and the canonical attributes that they are of.
+_NAMED = "SELECT * FROM (VALUES ('nation', 'place.nationname'), ('segment', 'party.segment'), ('priority', 'order.orderpriority'), ('event', 'event.event_type'), ('type', 'item.kind')) AS t(dictionary, member)"
+_FULL = f"""{COMPOSITE}, tr AS ({fx.duck(fx.TRUTH)}), dc AS ({fx.duck(mt._DICTS)}), nd AS ({_NAMED}), da AS (SELECT DISTINCT id, value FROM v WHERE side = 'l'), dn AS (SELECT id, count(*) AS n FROM da GROUP BY id),
+dh AS (SELECT da.id AS "left", member AS "right", round(count(*) / any_value(dn.n), 5) AS score FROM da JOIN dc ON da.value = dc.value JOIN nd ON dictionary = dc.id JOIN dn ON dn.id = da.id GROUP BY ALL),
+sy AS (SELECT x.id AS "left", y.id AS "right", 0.9::DOUBLE AS score FROM n x JOIN ({fx.SYNONYM_ROWS}) s ON s.narrow = x.name OR s.broad = x.name JOIN n y ON y.side = 'r' AND y.name IN (s.narrow, s.broad) AND y.name <> x.name WHERE x.side = 'l'),
+wd AS MATERIALIZED (SELECT "left", "right", max(score) AS score FROM (SELECT * FROM co UNION ALL SELECT * FROM dh UNION ALL SELECT * FROM sy) GROUP BY ALL)"""
+
+
+def widened_scores(spark: SparkSession, d: str) -> DataFrame:
+    """Composite scores, or the share of an attribute's values in a named dictionary, or 0.9 for another word of the name."""
+
+    def make() -> DataFrame:
+        left, _ = mt.sides(spark, d, "values")
+        words = mt.dictionary_match(left, fx.run(spark, d, mt._DICTS)).join(F.broadcast(fx.run(spark, d, _NAMED)), F.col("right") == F.col("dictionary"))  # a row a dictionary
+        named = words.select("left", F.col("member").alias("right"), F.round("score", 5).alias("score"))
+        x, y = mt.sides(spark, d, "names")
+        s = fx.run(spark, d, fx.SYNONYM_ROWS)
+        both = s.select(F.col("narrow").alias("a"), F.col("broad").alias("b")).unionAll(s.select(F.col("broad").alias("a"), F.col("narrow").alias("b")))
+        same = x.select(F.col("id").alias("left"), F.col("name").alias("a")).join(both, "a").join(y.select(F.col("id").alias("right"), F.col("name").alias("b")), "b")
+        return widened(composite(spark, d), named, same.select("left", "right", F.lit(0.9).alias("score")))
+
+    return once(spark, d, "widened-scores", make)
+
+
+def _two_pass_sql(scores: str, templates: str) -> str:
+    return f"""te AS ({templates}), sz AS (SELECT template_id, count(*) AS size FROM te GROUP BY 1),
+f1 AS (SELECT x.* FROM {scores} x WHERE "right" IN (SELECT member FROM te) QUALIFY row_number() OVER (PARTITION BY "left" ORDER BY score DESC, "right") = 1),
+t1 AS (SELECT te.template_id, site, f1.*, size FROM f1 JOIN te ON member = "right" JOIN sz ON sz.template_id = te.template_id JOIN tr ON attr_id = "left"),
+mb AS (SELECT site, template_id, "right", max(score) AS top FROM t1 GROUP BY ALL), wh AS (SELECT site, template_id, sum(top) AS al FROM mb GROUP BY ALL),
+bs AS (SELECT template_id, "left", "right", round(score + 0.5 * (1 - score) * CASE WHEN size > 1 THEN (al - top) / (size - 1) ELSE 0 END, 5) AS boosted FROM t1 JOIN mb USING (site, template_id, "right") JOIN wh USING (site, template_id))"""
+
+
+@query(f"""WITH {_FULL}, {_two_pass_sql('wd', _TEMPLATES)} SELECT "left", "right", max(boosted) AS score FROM bs GROUP BY ALL HAVING max(boosted) >= {ACCEPT}""")
+def template_mappings(spark: SparkSession, d: str) -> DataFrame:
+    """Two passes over template members, dictionaries and synonyms; what the boost lifts over the threshold is adopted."""
+    got = match_templates(widened_scores(spark, d), truth(spark, d), fx.run(spark, d, _TEMPLATES)).withColumn("boosted", F.round("boosted", 5))
+    return got.groupBy("left", "right").agg(F.max("boosted").alias("score")).where(F.col("score") >= ACCEPT)
+
+
 _SITE_ATTRS = f"SELECT DISTINCT site, concat(class_id, '.', canon) AS canon FROM ({fx.ATTRIBUTES}) a"
 
 
@@ -256,6 +363,23 @@ def template_pair_support(spark: SparkSession, d: str) -> DataFrame:
     return mine_templates(fx.run(spark, d, _SITE_ATTRS))
 
 
+def with_mined(templates: DataFrame, pairs: DataFrame) -> DataFrame:
+    """(template_id, member): the templates, and each mined pair (a, b) as one more."""
+    name = F.concat_ws("+", "a", "b")
+    return templates.unionByName(pairs.select(name.alias("template_id"), F.explode(F.array("a", "b")).alias("member")))
+
+
+_MINED = f"WITH s AS ({_SITE_ATTRS.replace(') a', ') a WHERE training')}) SELECT a.canon AS a, b.canon AS b FROM s a JOIN s b ON a.site = b.site AND a.canon < b.canon GROUP BY ALL HAVING count(*) >= 2"
+
+
+@query(f"""WITH {COMPOSITE}, tr AS ({fx.duck(fx.TRUTH)}), mi AS ({fx.duck(_MINED)}), {_two_pass_sql('co', _TEMPLATES + " UNION ALL SELECT a || '+' || b, unnest([a, b]) FROM mi")} SELECT template_id, "left", "right", boosted FROM bs""")
+def template_two_pass_mined(spark: SparkSession, d: str) -> DataFrame:
+    """Templates mined from the labelled sites join the given ones."""
+    pairs = mine_templates(fx.run(spark, d, _SITE_ATTRS.replace(") a", ") a WHERE training"))).select("a", "b")
+    got = match_templates(composite(spark, d), truth(spark, d), with_mined(fx.run(spark, d, _TEMPLATES), pairs))
+    return got.select("template_id", "left", "right", F.round("boosted", 5).alias("boosted"))
+
+
 @query()
 def template_fpgrowth(spark: SparkSession, d: str) -> DataFrame:
     """Frequent sets of canonical attributes over sites."""
@@ -281,8 +405,7 @@ def level1_sequential(spark: SparkSession, d: str) -> DataFrame:
 @query()
 def level1_all_sites(spark: SparkSession, d: str) -> DataFrame:
     """level1_sequential over all sites; one round a site, which SQL would spell out one by one."""
-    order = [f"{t}{i}" for t, n, *_ in fx.SITES for i in range(n)]
-    return bottom_up(fx.run(spark, d, _ALL_NAMES), order, 0.5)
+    return bottom_up(fx.run(spark, d, _ALL_NAMES), site_order(None), 0.5)
 
 
 @query(f"""WITH {mt.NAME_SQL}, {mt.V}, {mt.TOPK_SQL}, {mt.jaccard_sql('topk', 'tk')}, {mt.jaccard_sql('overlap', 'v')},
@@ -293,11 +416,12 @@ def cascade_survivors(spark: SparkSession, d: str) -> DataFrame:
     """Cheap passes first: how many pairs the dear one still sees, and what it finds compared with seeing all."""
     names, values = mt.sides(spark, d, "names"), mt.sides(spark, d, "values")
     cheap = mt.name_trigram(*names).unionByName(mt.topk_jaccard(*values))
-    dear = saved(mt.value_jaccard(*values), "dear")
-    pairs, kept = cascade(cheap, lambda p: dear.join(p, ["left", "right"], "left_semi"), 0.2)
+    # the dear scorer gets the survivors and reads no other attribute
+    pairs, kept = cascade(cheap, lambda p: mt.value_jaccard(*values, saved(p, "survivors")), 0.2)
     one = lambda df, name: df.agg(F.count(F.lit(1)).alias(name))
-    n = names[0].agg(F.count(F.lit(1)).alias("a")).crossJoin(names[1].agg(F.count(F.lit(1)).alias("b"))).select((F.col("a") * F.col("b")).alias("all_pairs"))
-    return n.crossJoin(one(pairs, "survivors")).crossJoin(one(kept.where("score >= 0.5"), "strong")).crossJoin(one(dear.where("score >= 0.5"), "strong_without"))
+    n = names[0].agg(F.count(F.lit(1)).alias("a")).crossJoin(names[1].agg(F.count(F.lit(1)).alias("b"))).select((F.col("a") * F.col("b")).alias("all_pairs"))  # single rows
+    without = all_scores(spark, d).where("matcher = 'overlap' and score >= 0.5")  # what it would have found with all: the loss in recall
+    return n.crossJoin(one(pairs, "survivors")).crossJoin(one(kept.where("score >= 0.5"), "strong")).crossJoin(one(without, "strong_without"))
 
 
 _ALL_NAMES = f"SELECT attr_id AS id, name, site FROM ({fx.ATTRIBUTES}) a"
@@ -319,13 +443,35 @@ def schema_redo_components(spark: SparkSession, d: str) -> DataFrame:
 
 @query(f"""WITH RECURSIVE {_LINKS}, {_COMP}, g1 AS (SELECT l1.id, coalesce(least(min(y), l1.id), l1.id) AS g FROM l1 LEFT JOIN up ON x = l1.id GROUP BY l1.id), g2 AS (SELECT id, name AS g FROM l1), j AS (SELECT g1.id, g1.g AS a, g2.g AS b FROM g1 JOIN g2 USING (id))
 SELECT (SELECT CAST(sum(n * (n - 1) // 2) AS BIGINT) FROM (SELECT count(*) AS n FROM j GROUP BY a, b)) AS "both", (SELECT CAST(sum(n * (n - 1) // 2) AS BIGINT) FROM (SELECT count(*) AS n FROM j GROUP BY a)) AS first, (SELECT CAST(sum(n * (n - 1) // 2) AS BIGINT) FROM (SELECT count(*) AS n FROM j GROUP BY b)) AS second""")
-def order_sensitivity(spark: SparkSession, d: str) -> DataFrame:
+def grouping_agreement(spark: SparkSession, d: str) -> DataFrame:
     """How far two groupings of all attributes agree: by linked names and by equal names."""
     n, g = fx.run(spark, d, _ALL_NAMES), order_free(_name_links(spark, d), 0.9)
     x = n.join(g.withColumnRenamed("node", "id"), "id", "left").select("id", F.coalesce("label", "id").alias("g"))
     return rand_agreement(x, n.select("id", F.col("name").alias("g")))
 
 
+def site_order(seed: str | None) -> list[str]:
+    """All sites as they arrive, or in the md5 order of a seed."""
+    order = [f"{t}{i}" for t, n, *_ in fx.SITES for i in range(n)]
+    return order if seed is None else sorted(order, key=lambda s: hashlib.md5(f"{s}{seed}".encode()).hexdigest())
+
+
+@query()
+def order_sensitivity(spark: SparkSession, d: str) -> DataFrame:
+    """(seed, both, first, second): level 1 over all sites as they arrive, against two other orders: attribute pairs that are
+    together in both groupings, in the first and in the second. SQL would spell out a round for each site."""
+    n = fx.run(spark, d, _ALL_NAMES)
+    first = bottom_up(n, site_order(None), 0.5).withColumnRenamed("canonical", "g")
+    each = [rand_agreement(first, bottom_up(n, site_order(s), 0.5).withColumnRenamed("canonical", "g")).withColumn("seed", F.lit(s)) for s in ("1", "2")]
+    return reduce(DataFrame.unionByName, each)
+
+
+@query()
+def level1_with_synonyms(spark: SparkSession, d: str) -> DataFrame:
+    """level1_all_sites with other words of a name taken for the name."""
+    return bottom_up(fx.run(spark, d, _ALL_NAMES), site_order(None), 0.5, fx.run(spark, d, fx.SYNONYM_ROWS))
+
+
 @query(f"""WITH RECURSIVE s AS ({fx.duck(_SITE_ATTRS)}), n AS (SELECT site, count(*) AS n FROM s GROUP BY site), ln AS (SELECT a.site AS a, b.site AS b FROM s a JOIN s b ON a.canon = b.canon AND a.site <> b.site JOIN n x ON x.site = a.site JOIN n y ON y.site = b.site GROUP BY 1, 2 HAVING count(*) / least(any_value(x.n), any_value(y.n)) >= 0.5),
 {_COMP} SELECT x AS node, least(min(y), x) AS label FROM up GROUP BY x""")
 def site_class_components(spark: SparkSession, d: str) -> DataFrame:
@@ -364,7 +510,11 @@ def questions_per_site(spark: SparkSession, d: str) -> DataFrame:
 
 @query(f"""WITH {BEST} SELECT count(*) AS attributes, count(*) FILTER (WHERE "right" = canon_id) AS correct, count(*) FILTER (WHERE status = 'adopt') AS adopted, count(*) FILTER (WHERE status = 'adopt' AND "right" = canon_id) AS adopted_correct FROM tr LEFT JOIN de ON attr_id = "left" """)
 def mapping_accuracy(spark: SparkSession, d: str) -> DataFrame:
-    j = truth(spark, d).join(decide(composite(spark, d)).withColumnRenamed("left", "attr_id"), "attr_id", "left")
+    return _accuracy(spark, d, composite(spark, d))
+
+
+def _accuracy(spark: SparkSession, d: str, scores: DataFrame) -> DataFrame:
+    j = truth(spark, d).join(decide(scores).withColumnRenamed("left", "attr_id"), "attr_id", "left")
     ok = F.col("right") == F.col("canon_id")
     return j.agg(F.count(F.lit(1)).alias("attributes"), F.count_if(ok).alias("correct"), F.count_if(F.col("status") == "adopt").alias("adopted"), F.count_if(ok & (F.col("status") == "adopt")).alias("adopted_correct"))
 

@@ -180,3 +180,15 @@ NAMES = f"SELECT DISTINCT CASE WHEN training THEN 'r' ELSE 'l' END AS side, CASE
 VALUES = f"SELECT CASE WHEN training THEN 'r' ELSE 'l' END AS side, CASE WHEN training THEN concat(class_id, '.', a.canon) ELSE attr_id END AS id, o.value, o.num FROM ({OBSERVATIONS}) o JOIN ({ATTRIBUTES}) a ON o.site = a.site AND o.canon = a.canon"
 TRUTH = f"SELECT attr_id, site, concat(class_id, '.', canon) AS canon_id, class_id FROM ({ATTRIBUTES}) a WHERE NOT training"
 SYNONYM_ROWS = "SELECT * FROM (VALUES " + ", ".join(f"('{b}', '{a}')" if i < 23 else f"('{a}', '{b}')" for i, (a, b) in enumerate(SYNONYMS)) + ") AS t(narrow, broad)"
+
+# ---------------------------------------------------------------- learning from the labelled sites alone
+
+#: Every second labelled site is held to be new, with the others known: what weights are learned from.
+_HALF = "dense_rank() OVER (ORDER BY site) % 2 = 0"
+_TRAINING = f"SELECT attr_id, site, name, class_id, canon, {_HALF} AS incoming FROM ({ATTRIBUTES}) a WHERE training"
+NAMES_TRAIN = f"SELECT DISTINCT CASE WHEN incoming THEN 'l' ELSE 'r' END AS side, CASE WHEN incoming THEN attr_id ELSE concat(class_id, '.', canon) END AS id, CASE WHEN incoming THEN name ELSE canon END AS name FROM ({_TRAINING}) t"
+VALUES_TRAIN = f"SELECT CASE WHEN incoming THEN 'l' ELSE 'r' END AS side, CASE WHEN incoming THEN attr_id ELSE concat(class_id, '.', a.canon) END AS id, o.value, o.num FROM ({OBSERVATIONS}) o JOIN ({_TRAINING}) a ON o.site = a.site AND o.canon = a.canon"
+TRUTH_TRAIN = f"SELECT attr_id, site, concat(class_id, '.', canon) AS canon_id, class_id FROM ({_TRAINING}) a WHERE incoming"
+#: Numbers of parts in inches, centimetres and hundredths, as notebooks of three laboratories write them.
+LAB_UNITS = """SELECT concat('lab', CAST(p_partkey % 3 AS STRING)) AS lab, attr, CASE WHEN p_partkey % 3 = 0 THEN num WHEN p_partkey % 3 = 1 THEN num * 2.5 ELSE num * 128 END AS num FROM (
+  SELECT p_partkey, 'size' AS attr, CAST(p_size AS DOUBLE) AS num FROM {part} UNION ALL SELECT p_partkey, 'price', CAST(p_retailprice AS DOUBLE) FROM {part} UNION ALL SELECT s_suppkey, 'balance', abs(s_acctbal) + 1 FROM {supplier} UNION ALL SELECT l_orderkey, 'quantity', CAST(l_quantity AS DOUBLE) FROM {lineitem} UNION ALL SELECT l_orderkey, 'charge', CAST(l_extendedprice AS DOUBLE) FROM {lineitem}) x"""
