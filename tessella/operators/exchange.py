@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from tessella.operators.components import components
 from tessella.operators.matchers import value_jaccard
 from tessella.plans import fixtures as fx
 from tessella.registry import query
+from tessella.sources.state import once
 
 EPS = 0.001
 #: Lower bounds of the ratings of expert classes 1, 2, 3, 4, and their prices.
@@ -101,6 +105,65 @@ def cheapest_panel(plans: DataFrame, min_quality: float) -> DataFrame:
     return plans.where(F.col("quality") >= min_quality).withColumn("_r", F.row_number().over(w)).where("_r = 1").drop("_r")
 
 
+def forecast_mixed(classes: DataFrame, most: int = 3) -> DataFrame:
+    """(domain, c1, k1, c2, k2, cost, quality): panels of k1 reviewers of one class and k2 of another, votes weighed by the log
+    odds of the classes' floors; the chance that the weighed vote is right, by all counts of right answers."""
+    side = lambda n: classes.select("domain", F.col("class_no").alias(f"c{n}"), F.col("n").alias(f"n{n}"), F.col("min_rating").alias(f"r{n}"), F.col("price").alias(f"p{n}"))
+    j = side(1).join(side(2), "domain").where("c1 < c2")  # a few classes a domain
+    r1, r2 = F.col("r1"), F.col("r2")
+    w1, w2 = logit(r1), logit(r2)
+
+    def chance(r: Column, k: int, i: int) -> Column:
+        return F.lit(float(math.comb(k, i))) * F.pow(r, F.lit(i)) * F.pow(1 - r, F.lit(k - i))
+
+    each = []
+    for k1 in range(1, most + 1):
+        for k2 in range(1, most + 1):
+            quality = F.lit(0.0)
+            for i in range(k1 + 1):
+                for m in range(k2 + 1):
+                    vote = F.round(w1 * (2 * i - k1) + w2 * (2 * m - k2), 9)
+                    quality = quality + chance(r1, k1, i) * chance(r2, k2, m) * F.when(vote > 0, 1.0).when(vote == 0, 0.5).otherwise(0.0)
+            each.append(F.struct(F.lit(k1).alias("k1"), F.lit(k2).alias("k2"), (F.col("p1") * k1 + F.col("p2") * k2).alias("cost"), quality.alias("quality")))
+    return j.select("domain", "c1", "c2", "n1", "n2", F.inline(F.array(*each))).where("k1 <= n1 and k2 <= n2").select("domain", "c1", "k1", "c2", "k2", "cost", "quality")
+
+
+def allocate(tasks: DataFrame, plans: DataFrame, budget: float) -> DataFrame:
+    """tasks(task_id, domain) with the cost of their domain's plan and whether the domain's budget still pays for it, in the
+    order of the tasks; a domain without a plan gets nothing."""
+    w = Window.partitionBy("domain").orderBy("task_id").rowsBetween(Window.unboundedPreceding, 0)
+    j = tasks.join(plans.select("domain", "cost"), "domain", "left")
+    return j.withColumn("spent", F.sum("cost").over(w)).select("task_id", "domain", "cost", F.coalesce(F.col("spent") <= budget, F.lit(False)).alias("funded"))
+
+
+def assign_limited(tasks: DataFrame, reviewers: DataFrame, redundancy: int, capacity: int) -> DataFrame:
+    """(task_id, domain, reviewer_id): so many different reviewers of the task's domain each, of those available, in turn, none
+    above ``capacity`` tasks; what exceeds the domain's capacity is left out (null reviewer), to be asked later."""
+    inside = Window.partitionBy("domain")
+    t = tasks.withColumn("_t", F.row_number().over(inside.orderBy("task_id")) - 1)
+    r = reviewers.where("available").select("domain", "reviewer_id").distinct()
+    r = r.withColumn("_i", F.row_number().over(inside.orderBy("reviewer_id")) - 1).withColumn("_n", F.count(F.lit(1)).over(inside))
+    size = r.select("domain", "_n").distinct()
+    slots = t.join(size, "domain", "left").select("task_id", "domain", "_n", F.explode(F.sequence(F.lit(0), F.lit(redundancy - 1))).alias("_k"), "_t")
+    turn = F.col("_t") * F.least(F.lit(redundancy), F.col("_n")) + F.col("_k")
+    slots = slots.where((F.col("_k") < F.col("_n")) | F.col("_n").isNull()).withColumn("_i", F.when(F.floor(turn / F.col("_n")) < capacity, turn % F.col("_n")))
+    return slots.join(r.drop("_n"), ["domain", "_i"], "left").select("task_id", "domain", "reviewer_id")
+
+
+def review_ledger(reviews: DataFrame) -> DataFrame:
+    """Double entries of reviews (task_id, judge_id, judge_rating, curator): the system pays a reviewer who reviews at the rate of
+    answers, and credits a curator's review to the budget."""
+    p = price_of(class_of(F.col("judge_rating"))).cast("decimal(18,4)")
+    to = F.when(F.col("curator"), F.lit("budget")).otherwise(F.concat(F.lit("reviewer-"), F.col("judge_id").cast("string")))
+    return reviews.select("task_id", F.inline(F.array(F.struct(F.lit("system").alias("account"), (-p).alias("amount")), F.struct(to.alias("account"), p.alias("amount")))))
+
+
+def source_domains(overlaps: DataFrame, sources: DataFrame, least: float) -> DataFrame:
+    """(source, domain): sources that overlap by ``least`` or more, directly or by way of others, are one domain, named by its first."""
+    c = components(overlaps.where(F.col("score") >= least).select(F.col("left").alias("a"), F.col("right").alias("b")))
+    return sources.join(c.withColumnRenamed("node", "source"), "source", "left").select("source", F.coalesce("label", "source").alias("domain"))
+
+
 def assign_round_robin(tasks: DataFrame, reviewers: int, redundancy: int) -> DataFrame:
     """tasks(task_id, r) with r = 0, 1, ...: so many different reviewers each, loads equal within one."""
     return tasks.select("task_id", F.explode(F.sequence(F.lit(0), F.lit(redundancy - 1))).alias("i"), "r").select("task_id", ((F.col("r") * redundancy + F.col("i")) % reviewers).alias("reviewer_id"))
@@ -243,10 +306,86 @@ def usability_mean(spark: SparkSession, d: str) -> DataFrame:
     return fx.run(spark, d, _USE.format(fx.REVIEWERS)).agg(F.count(F.lit(1)).alias("answers"), F.round(F.avg("score"), 4).alias("mean"))
 
 
-@query(f"""WITH v AS (SELECT DISTINCT source AS id, w AS value FROM documents, LATERAL (SELECT unnest(regexp_extract_all(lower(text), '[\\p{{L}}\\p{{N}}]+')) AS w) WHERE source IN ('src0', 'src1', 'src2', 'src3')), n AS (SELECT id, count(*) AS n FROM v GROUP BY id)
-SELECT a.id AS "left", b.id AS "right", round(count(*) / (any_value(x.n) + any_value(y.n) - count(*)), 6) AS score FROM v a JOIN v b ON a.value = b.value AND a.id < b.id JOIN n x ON x.id = a.id JOIN n y ON y.id = b.id GROUP BY 1, 2""")
+_VOCABULARY = r"""v AS MATERIALIZED (SELECT DISTINCT source AS id, w AS value FROM documents, LATERAL (SELECT unnest(regexp_extract_all(lower(text), '[\p{L}\p{N}]+')) AS w)), n AS (SELECT id, count(*) AS n FROM v GROUP BY id),
+so AS MATERIALIZED (SELECT a.id AS "left", b.id AS "right", round(count(*) / (any_value(x.n) + any_value(y.n) - count(*)), 6) AS score FROM v a JOIN v b ON a.value = b.value AND a.id < b.id JOIN n x ON x.id = a.id JOIN n y ON y.id = b.id GROUP BY 1, 2)"""
+#: Overlap from which sources are of one domain.
+ALIKE = 0.2
+
+
+def _overlaps(spark: SparkSession, d: str) -> DataFrame:
+    def make() -> DataFrame:
+        t = spark.read.parquet(f"{d}/documents.parquet")
+        v = t.select(F.col("source").alias("id"), F.explode(F.regexp_extract_all(F.lower("text"), F.lit(r"[\p{L}\p{N}]+"), 0)).alias("value")).distinct()
+        return value_jaccard(v, v).where("left < right").withColumn("score", F.round("score", 6))
+
+    return once(spark, d, "source-overlaps", make)
+
+
+@query(f'WITH {_VOCABULARY} SELECT "left", "right", score FROM so')
 def source_domain_overlap(spark: SparkSession, d: str) -> DataFrame:
     """How much the vocabularies of sources overlap: the ground for grouping sources into domains of expertise."""
-    t = spark.read.parquet(f"{d}/documents.parquet").where("source in ('src0', 'src1', 'src2', 'src3')")
-    v = t.select(F.col("source").alias("id"), F.explode(F.regexp_extract_all(F.lower("text"), F.lit(r"[\p{L}\p{N}]+"), 0)).alias("value"))
-    return value_jaccard(v, v).where("left < right").withColumn("score", F.round("score", 6))
+    return _overlaps(spark, d)
+
+
+@query(f"""WITH RECURSIVE {_VOCABULARY}, ln AS (SELECT "left" AS a, "right" AS b FROM so WHERE score >= {ALIKE} UNION SELECT "right", "left" FROM so WHERE score >= {ALIKE}), up(x, y) AS (SELECT a, b FROM ln UNION SELECT up.x, ln.b FROM up JOIN ln ON up.y = ln.a)
+SELECT source, coalesce(least(min(y), source), source) AS domain FROM (SELECT DISTINCT source FROM documents) LEFT JOIN up ON x = source GROUP BY source""")
+def source_domain_groups(spark: SparkSession, d: str) -> DataFrame:
+    """Sources grouped into domains."""
+    return source_domains(_overlaps(spark, d), spark.read.parquet(f"{d}/documents.parquet").select("source").distinct(), ALIKE)
+
+
+_ODDS = "ln(least(greatest({0}, 0.001), 0.999) / (1 - least(greatest({0}, 0.001), 0.999)))"
+_MIX = f"""mx AS (SELECT a.domain, a.class_no AS c1, CAST(k1 AS INTEGER) AS k1, b.class_no AS c2, CAST(k2 AS INTEGER) AS k2, CAST(a.price * k1 + b.price * k2 AS INTEGER) AS cost, a.min_rating AS r1, b.min_rating AS r2 FROM st a JOIN st b ON a.domain = b.domain AND a.class_no < b.class_no, range(1, 4) x(k1), range(1, 4) y(k2) WHERE k1 <= a.n AND k2 <= b.n),
+mq AS (SELECT domain, c1, k1, c2, k2, cost, sum(factorial(k1) / (factorial(CAST(i AS INTEGER)) * factorial(CAST(k1 - i AS INTEGER))) * pow(r1, i) * pow(1 - r1, k1 - i) * factorial(k2) / (factorial(CAST(m AS INTEGER)) * factorial(CAST(k2 - m AS INTEGER))) * pow(r2, m) * pow(1 - r2, k2 - m)
+ * CASE sign(round({_ODDS.format('r1')} * (2 * i - k1) + {_ODDS.format('r2')} * (2 * m - k2), 9)) WHEN 1 THEN 1.0 WHEN 0 THEN 0.5 ELSE 0 END) AS quality FROM mx, range(0, 4) p(i), range(0, 4) q(m) WHERE i <= k1 AND m <= k2 GROUP BY ALL)"""
+
+
+@query(f"WITH {_PLANS}, {_MIX} SELECT domain, c1, k1, c2, k2, cost, round(quality, 6) AS quality FROM mq")
+def cost_quality_mixed(spark: SparkSession, d: str) -> DataFrame:
+    """Panels of two classes."""
+    return forecast_mixed(class_statistics(fx.run(spark, d, fx.REVIEWERS))).withColumn("quality", F.round("quality", 6))
+
+
+_EVERY = f"{_PLANS}, {_MIX}, ev AS (SELECT domain, cost, round(quality, 9) AS quality FROM pl UNION ALL SELECT domain, cost, round(quality, 9) FROM mq), bp AS (SELECT * FROM ev WHERE quality >= 0.8 QUALIFY row_number() OVER (PARTITION BY domain ORDER BY cost, quality DESC) = 1)"
+
+
+def _best_plans(spark: SparkSession, d: str) -> DataFrame:
+    c = class_statistics(fx.run(spark, d, fx.REVIEWERS))
+    every = forecast(c).select("domain", "cost", "quality").unionByName(forecast_mixed(c).select("domain", "cost", "quality")).withColumn("quality", F.round("quality", 9))
+    w = Window.partitionBy("domain").orderBy("cost", F.desc("quality"))
+    return every.where("quality >= 0.8").withColumn("_r", F.row_number().over(w)).where("_r = 1").drop("_r")
+
+
+@query(f"WITH {_EVERY}, t AS (SELECT task_id, tk.domain, cost, sum(cost) OVER (PARTITION BY tk.domain ORDER BY task_id) AS spent FROM ({_TASKS}) tk LEFT JOIN bp ON bp.domain = tk.domain) SELECT task_id, domain, cost, coalesce(spent <= 200, false) AS funded FROM t")
+def allocation_under_budget(spark: SparkSession, d: str) -> DataFrame:
+    """The cheapest panel, of one class or two, that reaches the quality, for as many tasks of a domain as its budget pays."""
+    return allocate(fx.run(spark, d, fx.TASKS).select("task_id", "domain"), _best_plans(spark, d), 200)
+
+
+@query(f"""WITH t AS (SELECT task_id, domain, row_number() OVER (PARTITION BY domain ORDER BY task_id) - 1 AS t FROM ({_TASKS})), r AS (SELECT domain, reviewer_id, row_number() OVER (PARTITION BY domain ORDER BY reviewer_id) - 1 AS i, count(*) OVER (PARTITION BY domain) AS n FROM (SELECT DISTINCT domain, reviewer_id FROM ({_REV}) WHERE logs_in)),
+s AS (SELECT task_id, t.domain, n, t * least(2, n) + k AS turn FROM t LEFT JOIN (SELECT DISTINCT domain, n FROM r) z ON z.domain = t.domain, range(0, 2) q(k) WHERE k < n OR n IS NULL)
+SELECT task_id, s.domain, reviewer_id FROM s LEFT JOIN r ON r.domain = s.domain AND r.i = CASE WHEN turn // s.n < 6 THEN turn % s.n END""")
+def assign_tasks_limited(spark: SparkSession, d: str) -> DataFrame:
+    """Two reviewers of the domain who log in for each task, none more than six tasks of a domain."""
+    r = fx.run(spark, d, fx.REVIEWERS).select("domain", "reviewer_id", F.col("logs_in").alias("available"))
+    return assign_limited(fx.run(spark, d, fx.TASKS).select("task_id", "domain"), r, 2, 6)
+
+
+#: Who reviews an answer: others who answered the task, and the curator one answer in four.
+_JUDGED = f"SELECT a.task_id, a.reviewer_id, a.domain, b.reviewer_id AS judge_id, b.rating AS judge_rating, false AS curator, a.answer = a.truth AS correct FROM ({{0}}) a JOIN ({{0}}) b ON a.task_id = b.task_id AND a.reviewer_id <> b.reviewer_id UNION ALL SELECT task_id, reviewer_id, domain, CAST(-1 AS BIGINT), CAST(0.99 AS DOUBLE), true, answer = truth FROM ({{0}}) c WHERE {fx.choice("concat('cur', CAST(task_id AS STRING), CAST(reviewer_id AS STRING))", 4)} = 0"
+
+
+@query(f"""WITH x AS ({_JUDGED.format(_RESP)}), r AS (SELECT reviewer_id, domain, rating FROM ({_REV})), g AS (SELECT reviewer_id, domain, sum(judge_rating) AS w, sum(judge_rating * CAST(correct AS INTEGER)) AS c FROM x JOIN r USING (reviewer_id, domain) WHERE judge_rating > rating GROUP BY ALL)
+SELECT reviewer_id, domain, round((2 * rating + coalesce(c, 0)) / (2 + coalesce(w, 0)), 6) AS rating FROM r LEFT JOIN g USING (reviewer_id, domain)""")
+def expertise_update_curated(spark: SparkSession, d: str) -> DataFrame:
+    """Ratings after reviews by better-rated peers and by the curator."""
+    r = fx.run(spark, d, fx.REVIEWERS).select("reviewer_id", "domain", "rating")
+    return update_ratings(r, fx.run(spark, d, _JUDGED.format(fx.RESPONSES))).withColumn("rating", F.round("rating", 6))
+
+
+@query(f"""WITH x AS ({_JUDGED.format(_RESP)}), e AS (SELECT 'budget' AS account, -{_PRICE.format(_CLASS)} AS p FROM ({_RESP}) UNION ALL SELECT 'reviewer-' || CAST(reviewer_id AS VARCHAR), {_PRICE.format(_CLASS)} FROM ({_RESP})
+UNION ALL SELECT 'system', -{_PRICE.format(_CLASS.replace('rating', 'judge_rating'))} FROM x UNION ALL SELECT CASE WHEN curator THEN 'budget' ELSE 'reviewer-' || CAST(judge_id AS VARCHAR) END, {_PRICE.format(_CLASS.replace('rating', 'judge_rating'))} FROM x) SELECT account, CAST(sum(p) AS DOUBLE) AS balance FROM e GROUP BY account""")
+def ledger_with_reviews(spark: SparkSession, d: str) -> DataFrame:
+    """Balances of all accounts after answers and reviews: they add up to nothing."""
+    every = ledger(responses(spark, d)).unionByName(review_ledger(fx.run(spark, d, _JUDGED.format(fx.RESPONSES))))
+    return every.groupBy("account").agg(F.sum("amount").cast("double").alias("balance"))

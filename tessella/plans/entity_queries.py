@@ -627,6 +627,19 @@ def ambiguous_pairs(spark: SparkSession, d: str) -> DataFrame:
     return posteriors(spark, d).where("posterior between 0.2 and 0.8").select("l", "r")
 
 
+_AGAIN = f"""am AS (SELECT pr.l, pr.r, ln.l IS NOT NULL AS is_dup FROM pr LEFT JOIN ln ON ln.l = pr.l AND ln.r = pr.r WHERE posterior BETWEEN 0.2 AND 0.8 AND NOT EXISTS (SELECT 1 FROM tp WHERE tp.l = pr.l AND tp.r = pr.r)),
+t3 AS MATERIALIZED (SELECT attr, bin, is_dup FROM tn UNION ALL SELECT attr, bin, is_dup FROM sc JOIN am USING (l, r)), c3 AS (SELECT attr, bin, count(*) FILTER (WHERE is_dup) AS d, count(*) FILTER (WHERE NOT is_dup) AS o FROM t3 GROUP BY ALL), s3 AS (SELECT attr, count(*) FILTER (WHERE is_dup) AS nd, count(*) FILTER (WHERE NOT is_dup) AS no FROM t3 GROUP BY attr),
+e3 AS MATERIALIZED (SELECT s3.attr, CAST(g.bin AS INTEGER) AS bin, (coalesce(d, 0) + 1) / (nd + 12) AS p_dup, (coalesce(o, 0) + 1) / (no + 12) AS p_non FROM s3 CROSS JOIN range(-2, 10) g(bin) LEFT JOIN c3 ON c3.attr = s3.attr AND c3.bin = g.bin)"""
+
+
+@query(f"WITH {_POST}, {_AGAIN} SELECT l, r, round(1 / (1 + exp(-sum(round(ln(p_dup / p_non), 9)))), 5) AS posterior FROM sc JOIN e3 USING (attr, bin) GROUP BY ALL")
+def learned_from_answers(spark: SparkSession, d: str) -> DataFrame:
+    """Reviewers' answers on ambiguous pairs are learned from; posteriors after that, only affected pairs being classified again."""
+    old, sims = dists(spark, d), candidate_sims(spark, d)
+    got = en.reclassify(en.classify(sims, old, 0.5), sims, old, _learned_again(spark, d), 0.5)
+    return got.select("l", "r", F.round("posterior", 5).alias("posterior"))
+
+
 @query(f"WITH {_POST}, b AS (SELECT CAST(least(floor(posterior * 10), 9) AS INTEGER) AS bucket, ln.l IS NOT NULL AS t FROM pr LEFT JOIN ln ON ln.l = pr.l AND ln.r = pr.r) SELECT bucket, count(*) AS n, count(*) FILTER (WHERE t) AS duplicates FROM b GROUP BY bucket")
 def calibration_bins(spark: SparkSession, d: str) -> DataFrame:
     t = lineage(spark, d).withColumn("t", F.lit(True))
@@ -658,6 +671,14 @@ def reclassified_pairs(spark: SparkSession, d: str) -> DataFrame:
     return got.select("l", "r", F.round("posterior", 5).alias("posterior"))
 
 
+def _learned_again(spark: SparkSession, d: str) -> DataFrame:
+    """Common rules after the answers on ambiguous pairs have joined what is learned from."""
+    asked = ambiguous_pairs(spark, d).join(lineage(spark, d).withColumn("t", F.lit(True)), ["l", "r"], "left").select("l", "r", F.coalesce("t", F.lit(False)).alias("is_dup"))
+    new = asked.join(train(spark, d).select("l", "r").distinct(), ["l", "r"], "left_anti")
+    sims = candidate_sims(spark, d).drop("category").join(new, ["l", "r"])
+    return en.learn_distributions(train(spark, d).select("l", "r", "attr", "bin", "is_dup").unionByName(sims.select("l", "r", "attr", "bin", "is_dup")))
+
+
 _COUNTED = lambda pairs, name: f"{name} AS (SELECT '{name}' AS rules, count(*) FILTER (WHERE fo.l IS NOT NULL AND ln.l IS NOT NULL) AS tp, count(*) FILTER (WHERE ln.l IS NULL) AS fp, count(*) FILTER (WHERE fo.l IS NULL) AS fn FROM ({pairs}) fo FULL JOIN ln ON fo.l = ln.l AND fo.r = ln.r)"
 
 
