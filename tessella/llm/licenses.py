@@ -4,7 +4,8 @@ Texts are cut into sentences, at full stops, exclamation and question marks befo
 line break is a blank, as notices are wrapped, and colons and semicolons cut nothing. Each sentence is normalised (lower
 case, every run of other signs than letters and digits one blank) and mapped to the identifiers of all known licence
 sentences in it, in order of position; the sequence of identifiers of a text, in order, is then matched against ordered licence rules: a rule matches when its
-identifiers occur in that order, each after the one before. The rule table is fixed and small, so it is part of the
+identifiers occur in that order, each after the one before, and no earlier rule that matches holds its whole sequence (a
+three-clause text is no two-clause one). The rule table is fixed and small, so it is part of the
 plan (no join); sentences without any trigger word are dropped before they are normalised, which loses nothing because
 each known sentence holds a trigger word (checked when the rules are built).
 
@@ -15,6 +16,7 @@ from __future__ import annotations
 
 import re
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -43,19 +45,46 @@ SENTENCES: dict[str, str] = {
     "cc-by-nc-ref": "licensed under cc by nc 4 0",
     "cc-by-sa-ref": "licensed under cc by sa 4 0",
     "cc0-ref": "licensed under cc0 1 0",
+    "isc-grant": "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies",
+    "unlicense-free": "this is free and unencumbered software released into the public domain",
+    "epl2-terms": "made available under the terms of the eclipse public license 2 0",
+    "agpl3-ref": "gnu affero general public license",
+    "bsl1-ref": "boost software license version 1 0",
+    "zlib-grant": "permission is granted to anyone to use this software for any purpose including commercial applications and to alter it and redistribute it freely",
+    "zlib-origin": "the origin of this software must not be misrepresented",
+    "cc-by-nd-ref": "licensed under cc by nd 4 0",
+    "spdx-mit": "spdx license identifier mit",
+    "spdx-apache2": "spdx license identifier apache 2 0",
+    "spdx-bsd3": "spdx license identifier bsd 3 clause",
+    "spdx-bsd2": "spdx license identifier bsd 2 clause",
+    "spdx-gpl3": "spdx license identifier gpl 3 0",
+    "spdx-gpl2": "spdx license identifier gpl 2 0",
+    "spdx-mpl2": "spdx license identifier mpl 2 0",
     "reserved": "all rights reserved copyright",
 }
 
 
 @dataclass(frozen=True)
 class Rule:
-    """A licence and the sentences that show it, in order."""
+    """A licence and the sentences that show it, in order; a ``last`` rule counts only where no rule before it does."""
 
     licence: str
     sequence: tuple[str, ...]
+    last: bool = False
 
 
-#: Ordered rules; a longer rule stands before a shorter one of the same licence.
+def _within(short: tuple[str, ...], long: tuple[str, ...]) -> bool:
+    rest = iter(long)
+    return all(s in rest for s in short)
+
+
+def claimed(rules: tuple[Rule, ...]) -> list[list[int]]:
+    """For each rule the earlier rules that, where they match, claim its sentences: those whose sequence holds its own, and
+    for a last rule all."""
+    return [[j for j in range(i) if r.last or (rules[j].licence != r.licence and _within(r.sequence, rules[j].sequence))] for i, r in enumerate(rules)]
+
+
+#: Ordered rules; a longer rule stands before the shorter ones whose sentences it holds.
 RULES: tuple[Rule, ...] = (
     Rule("MIT", ("mit-grant", "mit-notice", "as-is")),
     Rule("MIT", ("mit-ref",)),
@@ -73,6 +102,21 @@ RULES: tuple[Rule, ...] = (
     Rule("CC-BY-NC-4.0", ("cc-by-nc-ref",)),
     Rule("CC-BY-SA-4.0", ("cc-by-sa-ref",)),
     Rule("CC0-1.0", ("cc0-ref",)),
+    Rule("ISC", ("isc-grant",)),
+    Rule("Unlicense", ("unlicense-free",)),
+    Rule("EPL-2.0", ("epl2-terms",)),
+    Rule("AGPL-3.0", ("agpl3-ref",)),
+    Rule("BSL-1.0", ("bsl1-ref",)),
+    Rule("Zlib", ("zlib-grant", "zlib-origin")),
+    Rule("CC-BY-ND-4.0", ("cc-by-nd-ref",)),
+    Rule("MIT", ("spdx-mit",)),
+    Rule("Apache-2.0", ("spdx-apache2",)),
+    Rule("BSD-3-Clause", ("spdx-bsd3",)),
+    Rule("BSD-2-Clause", ("spdx-bsd2",)),
+    Rule("GPL-3.0", ("spdx-gpl3",)),
+    Rule("GPL-2.0", ("spdx-gpl2",)),
+    Rule("MPL-2.0", ("spdx-mpl2",)),
+    Rule("all-rights-reserved", ("reserved",), last=True),
 )
 #: Every known sentence holds one of these.
 TRIGGERS = ("licens", "permi", "software", "redistribut", "warrant", "reserved")
@@ -104,7 +148,9 @@ def scan_licenses(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     none = F.array().cast("array<string>")
     out = docs.select(F.col(id_col), F.when(maybe, found_in).otherwise(none).alias("sentence_ids"))
     line = F.concat(F.lit("\n"), F.array_join("sentence_ids", "\n"), F.lit("\n"))
-    found = [F.when(line.rlike("(?s)" + ".*".join(f"\n{re.escape(s)}(?=\n)" for s in r.sequence)), F.lit(r.licence)) for r in rules]
+    match = [line.rlike("(?s)" + ".*".join(f"\n{re.escape(s)}(?=\n)" for s in r.sequence)) for r in rules]
+    free = [reduce(lambda a, j: a & ~match[j], by, match[i]) for i, by in enumerate(claimed(rules))]
+    found = [F.when(ok, F.lit(r.licence)) for ok, r in zip(free, rules, strict=True)]
     got = F.array_sort(F.array_distinct(F.array_compact(F.array(*found))))
     return out.select(id_col, "sentence_ids", F.when(F.size("sentence_ids") > 0, got).otherwise(none).alias("licenses")).withColumn("n_licenses", F.size("licenses").cast("long"))
 
@@ -117,8 +163,8 @@ def op6_license_rules(spark, sf_dir: str) -> DataFrame:
 def _sql() -> str:
     trigger = "|".join(map(re.escape, TRIGGERS))
     code = " ".join(f"WHEN contains(' ' || s || ' ', ' {v} ') THEN '{k}'" for k, v in sorted(SENTENCES.items(), key=lambda x: -len(x[1])))
-    patterns = [("|".join(["\n"]), r) for r in RULES]
-    found = ", ".join("CASE WHEN " + " AND ".join([f"regexp_matches(line, '" + "[\\s\\S]*".join(f"\\n{s}\\n" if len(r.sequence) == 1 else f"{s}\\n" for s in r.sequence) + "')"]) + f" THEN '{r.licence}' END" for _, r in patterns)
+    show = lambda r: "regexp_matches(line, '" + "[\\s\\S]*".join(f"\\n{s}\\n" if len(r.sequence) == 1 else f"{s}\\n" for s in r.sequence) + "')"
+    found = ", ".join("CASE WHEN " + " AND NOT ".join(show(x) for x in (r, *(RULES[k] for k in by))) + f" THEN '{r.licence}' END" for r, by in zip(RULES, claimed(RULES), strict=True))
     return f"""
 WITH cut AS (SELECT doc_id, list_filter(regexp_split_to_array(coalesce(text, ''), '[.!?;:]+[ \\t\\r]+|[.!?;:]*\\n+|[.!?;:]+$'), lambda x: regexp_matches(x, '(?i){trigger}')) AS hot FROM documents),
 normal AS (SELECT doc_id, list_transform(hot, lambda x: trim(regexp_replace(lower(x), '[^a-z0-9]+', ' ', 'g'))) AS hot FROM cut),
