@@ -523,7 +523,43 @@ def test_licenses_of_whole_wrapped_texts(spark):
     assert got[3]["sentence_ids"] == ["gpl-free", "gpl-warranty"]
     assert got[5]["sentence_ids"] == ["gpl-warranty", "gpl-free"]
     assert [got[k]["licenses"] for k in (0, 2, 3, 4, 5, 6, 7)] == [["MIT"], ["Apache-2.0"], ["GPL"], ["MPL-2.0"], [], ["MIT"], []]
-    assert "BSD-3-Clause" in got[1]["licenses"]
+    assert got[1]["licenses"] == ["BSD-3-Clause"]  # its rule claims the sentences of the two-clause one
+
+
+def test_license_rules_are_ordered(spark):
+    two = BSD.split("\n\n3.")[0]
+    ts = {
+        "This is under the MIT License and is also licensed under CC BY 4.0": ["CC-BY-4.0"], "Released under the MIT License and is also licensed under CC BY 4.0": ["CC-BY-4.0", "MIT"],
+        two: ["BSD-2-Clause"], BSD: ["BSD-3-Clause"], "All rights reserved. Copyright A": [], "All rights reserved copyright": ["all-rights-reserved"], f"All rights reserved copyright.\n\n{two}": ["BSD-2-Clause"],
+        "# SPDX-License-Identifier: Apache-2.0": ["Apache-2.0"], "// SPDX-License-Identifier: GPL-3.0-or-later": ["GPL-3.0"],
+        "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies.": ["ISC"],
+    }
+    got = rows(licenses.scan_licenses(spark.createDataFrame(list(enumerate(ts)), "doc_id long, text string")))
+    assert [got[i]["licenses"] for i in range(len(ts))] == list(ts.values())
+
+
+def brute_licenses(text):
+    """Sentence by sentence and rule by rule, by words."""
+    norm = lambda x: " ".join(re.findall("[a-z0-9]+", x.lower()))
+    ids = []
+    for sentence in re.split(licenses.SPLIT, text or ""):
+        words = f" {norm(sentence)} "
+        hits = sorted((i, -len(v), k) for k, v in licenses.SENTENCES.items() for i in range(len(words)) if words.startswith(f" {v} ", i))
+        ids += [k for _, _, k in hits]
+    def shows(r):
+        rest = iter(ids)
+        return all(x in rest for x in r.sequence)
+    on = [shows(r) for r in licenses.RULES]
+    return sorted({r.licence for r, ok, by in zip(licenses.RULES, on, licenses.claimed(licenses.RULES), strict=True) if ok and not any(on[j] for j in by)})
+
+
+def test_licenses_are_those_of_brute_force(spark):
+    rng = random.Random(8)
+    parts = [v.replace(" ", "  ").title() for v in licenses.SENTENCES.values()] + ["Nothing here", "1.", "\n\n", "Software", "see the license"]
+    ts = {i: ". ".join(rng.choice(parts) for _ in range(rng.randint(0, 9))) for i in range(300)} | {300: None, 301: ""}
+    got = rows(licenses.scan_licenses(spark.createDataFrame(list(ts.items()), "doc_id long, text string").withColumn("licenses", F.lit(1))))
+    for i, t in ts.items():
+        assert got[i]["licenses"] == brute_licenses(t), t
 
 
 def test_all_sentences_of_one_place(spark):
