@@ -137,8 +137,11 @@ def _answers(blocks, dests, blobs, sums: tuple[int, int, int]) -> pa.Table:
     return pa.Table.from_arrays([blocks, dests, pa.array(blobs, pa.binary()), *map(first, sums)], schema=_ANSWERED)
 
 
-def exchange(asks: DataFrame, kind, radix: Radix, base: str, level: int = 0) -> DataFrame:
-    """asks(dest, block, blob) to (block, dest, blob, n1, n2, n3): the answers to each question; n1 to n3 add up over all rows."""
+def exchange(asks: DataFrame, kind, radix: Radix, base: str, spread: float = 2, level: int = 0) -> DataFrame:
+    """asks(dest, block, blob) to (block, dest, blob, n1, n2, n3): the answers to each question; n1 to n3 add up over all rows.
+
+    ``spread`` partitions a shard: with two, few partitions get two shards; fewer where shards are light.
+    """
     if level == len(radix.fans) - 1:
 
         def serve(group: pa.Table) -> pa.Table:
@@ -146,8 +149,7 @@ def exchange(asks: DataFrame, kind, radix: Radix, base: str, level: int = 0) ->
             replies, sums = kind.serve(group["dest"][0].as_py(), group["blob"].to_pylist())
             return _answers(group["block"].combine_chunks(), group["dest"].combine_chunks(), replies, sums)
 
-        # twice as many partitions as shards: few of them get two
-        return asks.repartition(2 * radix.shards, "dest").groupBy("dest").applyInArrow(serve, _ANSWERED_DDL)
+        return asks.repartition(math.ceil(spread * radix.shards), "dest").groupBy("dest").applyInArrow(serve, _ANSWERED_DDL)
     below = math.prod(radix.fans[level + 1 :])
 
     def relay(group: pa.Table) -> pa.Table:
@@ -174,4 +176,4 @@ def exchange(asks: DataFrame, kind, radix: Radix, base: str, level: int = 0) ->
         sums = tuple(int(np.sum(group[c].to_numpy())) for c in ("n1", "n2", "n3"))
         return _answers(asked["block"].combine_chunks(), asked["dest"].combine_chunks(), [kind.reply(merged, values, b) for b in blobs], sums)
 
-    return exchange(relayed, kind, radix, base, level + 1).groupBy("block").applyInArrow(back, _ANSWERED_DDL)
+    return exchange(relayed, kind, radix, base, spread, level + 1).groupBy("block").applyInArrow(back, _ANSWERED_DDL)

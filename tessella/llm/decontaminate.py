@@ -22,7 +22,6 @@ rows of one id are one item; the words of an item without id hit, but it is name
 
 from __future__ import annotations
 
-import hashlib
 from collections.abc import Callable, Iterator
 from functools import reduce
 
@@ -227,22 +226,14 @@ def near_matches(index: DataFrame, queries: DataFrame, span: int, id_col: str =
 
 def contamination(docs: DataFrame, benchmark: DataFrame, window: int = 10, **options) -> DataFrame:
     """Per row of ``docs``: doc_id, n_words, n_hit (words inside an occurrence of a window), n_items, items_sha256, contaminated."""
-    hits = phrase_hits(positional_index(docs), benchmark, window, **options)
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            n_hit, sha = [], []
-            for h, names in zip(b.column("hits").to_pylist(), b.column("items").to_pylist(), strict=True):
-                reach = n = 0
-                for a, z in sorted(zip(h[::2], h[1::2], strict=True)):
-                    n += max(0, z - max(a, reach))
-                    reach = max(reach, z)
-                n_hit.append(n)
-                sha.append(hashlib.sha256(",".join(names).encode()).hexdigest())
-            k = [len(x) for x in b.column("items").to_pylist()]
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("n_words"), pa.array(n_hit, pa.int64()), pa.array(k, pa.int64()), pa.array(sha), pa.array([x > 0 for x in n_hit])], ["doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated"])
-
-    return hits.mapInArrow(run, "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean")
+    found = phrase_hits(positional_index(docs), benchmark, window, **options)
+    # begin and end words in pairs, in order; words between are counted once
+    at = F.transform(F.sequence(F.lit(0), (F.size("hits") / 2).cast("int") - 1), lambda i: F.struct(F.get("hits", (2 * i).cast("int")).alias("a"), F.get("hits", (2 * i + 1).cast("int")).alias("z")))
+    none = F.struct(F.lit(0).cast("long").alias("n"), F.lit(0).cast("long").alias("reach"))
+    more = lambda s, x: F.struct((s["n"] + F.greatest(F.lit(0), x["z"] - F.greatest(x["a"], s["reach"]))).alias("n"), F.greatest(s["reach"], x["z"]).alias("reach"))
+    n_hit = F.when(F.size("hits") > 0, F.aggregate(F.array_sort(at), none, more)["n"]).otherwise(F.lit(0)).cast("long")
+    sha = F.sha2(F.array_join("items", ","), 256)
+    return found.select("doc_id", "n_words", n_hit.alias("n_hit"), F.size("items").cast("long").alias("n_items"), sha.alias("items_sha256"), (F.size("hits") > 0).alias("contaminated"))
 
 
 def op7_benchmark_index(spark, sf_dir: str) -> DataFrame:

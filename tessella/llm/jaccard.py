@@ -166,7 +166,7 @@ def jaccard_join(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "
         return pa.concat_tables([every, some])
 
     # a row per document without grams, and a row per block and candidate class with them
-    found = saved(answers.repartition(2 * radix.shards, "block").groupBy("block").applyInArrow(candidates, "id long, class string, n long, prefix array<long>, grams binary"), "shingle-classes", SMALL_BATCHES)
+    found = saved(answers.repartition(max(8, radix.shards // 4), "block").groupBy("block").applyInArrow(candidates, "id long, class string, n long, prefix array<long>, grams binary"), "shingle-classes", SMALL_BATCHES)
     rows = found.where("grams is null").select("id", "n", "class")
     kept = saved(found.where("grams is not null").groupBy("class").agg(F.first("n").alias("n"), F.first("prefix").alias("prefix"), F.first("grams").alias("grams")), "candidates")
 

@@ -390,7 +390,7 @@ def lm_scores(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_co
         trim()
 
     plain = docs.select(F.col(f"`{name}`").alias("id"), F.coalesce(held_out, F.lit(True)).alias("held_out"), F.col(text_col).alias("text"))
-    counts = saved(exchange(plain.mapInArrow(words, ASKED_DDL), numbers, radix, base), "lm-words", SMALL_BATCHES)
+    counts = saved(exchange(plain.mapInArrow(words, ASKED_DDL), numbers, radix, base, 0.5), "lm-words", SMALL_BATCHES)
     n, types, texts = (int(x or 0) for x in counts.agg(F.sum("n1"), F.sum("n2"), F.sum("n3")).first())
 
     def opened(uri: str, known: bytes) -> tuple[pa.Table, Tokens]:

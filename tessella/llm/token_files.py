@@ -212,8 +212,10 @@ def write_token_files(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", t
         index_uri = put(f"{base}/shard-{shard:06d}.index.arrow", out.getvalue().to_pybytes())
         yield pa.RecordBatch.from_pydict({"shard": [shard], "uri": [uri], "index_uri": [index_uri], "n_docs": [len(n)], "n_ids": [int(n.sum())]})
 
-    dealt = docs.select(id_col, text_col).repartitionByRange(parts_for(docs, shard_input, 1), id_col).sortWithinPartitions(id_col)
-    return saved(dealt.mapInArrow(run, "shard long, uri string, index_uri string, n_docs long, n_ids long"), "manifest")
+    n = parts_for(docs, shard_input, 1)
+    dealt = docs.select(id_col, text_col).repartitionByRange(n, id_col).sortWithinPartitions(id_col)
+    made = dealt.mapInArrow(run, "shard long, uri string, index_uri string, n_docs long, n_ids long")
+    return saved(made.repartition(1 + n // 1_000), "manifest")  # a row a shard: no file for each
 
 
 class TokenShard:
@@ -251,7 +253,7 @@ class TokenShard:
 def read_token_files(manifest: DataFrame, id_type: str = "bigint", id_col: str = "doc_id") -> DataFrame:
     """Per document, from the files: id, start (of all ids before it), n_tokens, ids_crc32, shard."""
     todo = running_total(manifest, "shard", "n_ids", "base")
-    todo = todo.repartition(max(8, manifest.rdd.getNumPartitions()), "shard")
+    todo = todo.repartition(max(8, manifest.count() // 4), "shard")
     name = id_col.replace("`", "``")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
