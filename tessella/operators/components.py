@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from tessella.sources.state import saved
 
 
-def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame) -> DataFrame:
     """edges(a, b) to (node, label): the smallest node that each can reach; nodes without an edge to another have no row.
 
     Labels spread along edges and jump to the label of their label, so the rounds grow with the logarithm of the
@@ -17,7 +17,7 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     e = edges.where("a <> b").select("a", "b")
     e = saved(e.unionAll(e.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "edges")
     label = saved(e.groupBy("a").agg(F.least("a", F.min("b")).alias("label")).withColumnRenamed("a", "node"), "labels")
-    for _ in range(most_rounds):
+    while True:
         near = e.join(label, e.b == label.node).groupBy("a").agg(F.min("label").alias("m")).withColumnRenamed("a", "node")
         step = label.join(near, "node").select("node", F.least("label", "m").alias("label"))
         jump = step.alias("s").join(label.alias("l"), F.col("s.label") == F.col("l.node")).select(F.col("s.node").alias("node"), F.least("s.label", "l.label").alias("label"))
@@ -26,4 +26,3 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         label = new
         if moved:
             return label
-    raise RuntimeError("components did not settle")

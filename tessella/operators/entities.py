@@ -326,7 +326,7 @@ def reclassify(posteriors: DataFrame, sims: DataFrame, old: DataFrame, new: Data
 # ---------------------------------------------------------------- clusters
 
 
-def strength_clusters(nodes: DataFrame, edges: DataFrame, theta: float, seed: str = "c", most_rounds: int = 200) -> DataFrame:
+def strength_clusters(nodes: DataFrame, edges: DataFrame, theta: float, seed: str = "c") -> DataFrame:
     """(record_id, cluster): random merges of clusters while two have strength above ``theta``.
 
     Strength is the number of edges between two clusters over the product of their sizes. A round lets every cluster
@@ -336,7 +336,9 @@ def strength_clusters(nodes: DataFrame, edges: DataFrame, theta: float, seed: st
     e = edges.select("l", "r").distinct()
     label = saved(nodes.select("record_id", F.col("record_id").alias("cluster")), "clusters")
     count = saved(e.groupBy(F.col("l").alias("a"), F.col("r").alias("b")).agg(F.count(F.lit(1)).alias("c")), "strength")
-    for i in range(most_rounds):
+    i = -1
+    while True:  # every round merges two clusters at least
+        i += 1
         size = label.groupBy("cluster").agg(F.count(F.lit(1)).alias("m"))
         s = count.join(size.select(F.col("cluster").alias("a"), F.col("m").alias("ma")), "a").join(size.select(F.col("cluster").alias("b"), F.col("m").alias("mb")), "b")
         live = s.where(F.col("c") > theta * F.col("ma") * F.col("mb")).select("a", "b", F.md5(F.concat_ws("|", F.lit(seed), F.lit(str(i)), "a", "b")).alias("p"))
@@ -349,7 +351,6 @@ def strength_clusters(nodes: DataFrame, edges: DataFrame, theta: float, seed: st
         label = saved(to(label, "cluster"), "clusters")
         moved = to(to(count, "a"), "b").where("a <> b").groupBy(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).agg(F.sum("c").alias("c"))
         count = saved(moved, "strength")
-    raise RuntimeError("clusters did not settle")
 
 
 def recluster(label: DataFrame, edges: DataFrame, changed: DataFrame, theta: float, seed: str = "c") -> DataFrame:

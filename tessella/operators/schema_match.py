@@ -472,6 +472,42 @@ def level1_with_synonyms(spark: SparkSession, d: str) -> DataFrame:
     return bottom_up(fx.run(spark, d, _ALL_NAMES), site_order(None), 0.5, fx.run(spark, d, fx.SYNONYM_ROWS))
 
 
+def train_by_asking(names: DataFrame, truth: DataFrame, order: list[str], seeds: dict[str, DataFrame], accept: float = 0.6) -> DataFrame:
+    """(mode, position, site, n_attrs, questions): sites arrive one after another; an attribute whose name is ``accept`` like one that
+    is known is mapped as that one is, for all others a reviewer is asked, whose answer is known from then on.
+
+    ``truth`` (id, canon) is what reviewers answer; ``seeds``: mode to the ids known at the start, none of them wrong.
+    Names are scored once; a round looks at its site's scores, for all modes at once."""
+    spark = names.sparkSession
+    n = saved(names.select("id", "name", "site"), "asking-names")
+    site = n.select("id", "site")
+    s = mt.name_trigram(n, n).where(F.col("left") != F.col("right")).join(site.withColumnsRenamed({"id": "left", "site": "to"}), "left")
+    s = saved(s.select("left", "right", F.round("score", 9).alias("score"), "to"), "asking-scores")
+    modes = spark.createDataFrame([(m,) for m in seeds], "mode string")
+    start = [ids.join(truth, "id").select(F.lit(m).alias("mode"), "id", "canon", F.lit(False).alias("asked"), F.lit(-1).alias("position")) for m, ids in seeds.items()]
+    known = saved(reduce(DataFrame.unionByName, start), "asking-known")
+    for i, one in enumerate(order):
+        new = n.where(F.col("site") == one).select("id").join(F.broadcast(modes), F.lit(True))  # a row a mode
+        new = new.join(known.select("mode", "id"), ["mode", "id"], "left_anti")
+        like = s.where((F.col("to") == one) & (F.col("score") >= accept)).join(known.select("mode", F.col("id").alias("right"), "canon"), "right")
+        best = like.groupBy("mode", F.col("left").alias("id")).agg(F.min(F.struct((-F.col("score")).alias("s"), "canon"))["canon"].alias("canon"))
+        got = new.join(best, ["mode", "id"], "left").join(truth.withColumnRenamed("canon", "said"), "id")
+        got = got.select("mode", "id", F.coalesce("canon", "said").alias("canon"), F.col("canon").isNull().alias("asked"), F.lit(i).alias("position"))
+        known = saved(known.unionByName(got), "asking-known")
+    j = known.where("position >= 0").join(site, "id")
+    return j.groupBy("mode", "position", "site").agg(F.count(F.lit(1)).alias("n_attrs"), F.count_if("asked").alias("questions"))
+
+
+@query()
+def training_scenarios(spark: SparkSession, d: str) -> DataFrame:
+    """Questions of each site, in the order of arrival: from nothing, and with the labelled sites known at the start. A round a
+    site, which SQL would spell out one by one."""
+    a = fx.run(spark, d, fx.ATTRIBUTES)
+    truth_ = a.select(F.col("attr_id").alias("id"), F.concat_ws(".", "class_id", "canon").alias("canon"))
+    ids = a.where("training").select(F.col("attr_id").alias("id"))
+    return train_by_asking(fx.run(spark, d, _ALL_NAMES), truth_, site_order(None), {"cold": ids.limit(0), "known": ids})
+
+
 @query(f"""WITH RECURSIVE s AS ({fx.duck(_SITE_ATTRS)}), n AS (SELECT site, count(*) AS n FROM s GROUP BY site), ln AS (SELECT a.site AS a, b.site AS b FROM s a JOIN s b ON a.canon = b.canon AND a.site <> b.site JOIN n x ON x.site = a.site JOIN n y ON y.site = b.site GROUP BY 1, 2 HAVING count(*) / least(any_value(x.n), any_value(y.n)) >= 0.5),
 {_COMP} SELECT x AS node, least(min(y), x) AS label FROM up GROUP BY x""")
 def site_class_components(spark: SparkSession, d: str) -> DataFrame:

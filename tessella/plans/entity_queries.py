@@ -842,6 +842,33 @@ def golden_longest(spark: SparkSession, d: str) -> DataFrame:
     return _gold(spark, d, {"name": "longest", "address": "longest"})
 
 
+@query()
+def record_clusters(spark: SparkSession, d: str) -> DataFrame:
+    """(record_id, cluster) of the learned join's duplicates: merges in seeded order, which SQL cannot follow. Namesakes make bridges
+    between entities, so this is not the closure."""
+    return record_clustering(spark, d, 0.5)
+
+
+def record_clustering(spark: SparkSession, d: str, theta: float) -> DataFrame:
+    edges = posteriors(spark, d).where("posterior >= 0.5").select("l", "r")
+    return once(spark, d, f"record-clusters-{theta}", lambda: en.strength_clusters(records(spark, d).select("record_id"), edges, theta))
+
+
+@query()
+def record_cluster_quality(spark: SparkSession, d: str) -> DataFrame:
+    """Pairs of clusters against entities, for merges above half of all edges and for the closure."""
+    t = records(spark, d).select("record_id", F.col("orig_id").cast("string").alias("cluster"))
+    nodes, edges = records(spark, d).select("record_id"), posteriors(spark, d).where("posterior >= 0.5").select("l", "r")
+    q = lambda c, name: en.cluster_quality(c, t).withColumn("method", F.lit(name))
+    return q(record_clustering(spark, d, 0.5), "strength").unionByName(q(en.transitive_closure(nodes, edges), "closure"))
+
+
+@query()
+def consolidation_redo(spark: SparkSession, d: str) -> DataFrame:
+    """Golden records of the found clusters, made anew from all sites: name, address and phone by their policies."""
+    return en.consolidate(record_clustering(spark, d, 0.5), records(spark, d), {"name": "longest", "address": "longest", "phone": "most_frequent", "balance": "median"})
+
+
 _CLAIMS = f"""cm AS MATERIALIZED ({fx.duck(fx.CLAIMS)}), pv AS MATERIALIZED ({fx.duck(fx.PROVIDERS)}), {_tri_pairs('address', '0.7', 'pv', 'nation')},
 pe AS (SELECT * FROM q_address UNION SELECT a.record_id, b.record_id FROM pv a JOIN pv b ON {_NORM('a.phone')} = {_NORM('b.phone')} AND a.record_id < b.record_id), ln AS MATERIALIZED (SELECT l AS a, r AS b FROM pe UNION SELECT r, l FROM pe),
 up(x, y) AS (SELECT a, b FROM ln UNION SELECT up.x, ln.b FROM up JOIN ln ON up.y = ln.a), cl AS MATERIALIZED (SELECT record_id, coalesce(least(min(y), record_id), record_id) AS cluster FROM pv LEFT JOIN up ON x = record_id GROUP BY record_id),

@@ -21,6 +21,17 @@ def as_of(rows: DataFrame, keys: list[str], version: int, branch: list[int] | No
     return seen.withColumn("_r", last).where("_r = 1 and op <> 'delete'").drop("_r", "op")
 
 
+#: Kinds of things that a curator registers, with the columns that say what they are.
+KINDS = {
+    "site": ("location", "kind"),
+    "class": ("attribute", "type"),
+    "template": ("member",),
+    "dictionary": ("value",),
+    "authority": ("key", "value"),
+    "synonym": ("narrow", "broad"),
+}
+
+
 @dataclass
 class Catalog:
     """Versioned tables under ``path``; every commit is an entry of the history, with its parent."""
@@ -48,6 +59,21 @@ class Catalog:
         self.head = v
         return v
 
+    def register(self, kind: str, name: str, rows: DataFrame, actor: str = "") -> int:
+        """A new version of a named thing of a kind: its rows, which must have the kind's columns, replace those it had."""
+        if kind not in KINDS:
+            raise ValueError(f"no such kind: {kind}")
+        if missing := [c for c in KINDS[kind] if c not in rows.columns]:
+            raise ValueError(f"a {kind} needs the columns {missing}")
+        return self.commit(f"{kind}s", rows.select(F.lit(name).alias("name"), *KINDS[kind]), f"register {kind} {name}", actor)
+
+    def registered(self, kind: str, version: int | None = None) -> DataFrame:
+        """(name, columns of the kind) of all things of a kind, each in its last version on the way to ``version``."""
+        branch = self.branch(version)
+        rows = self.spark.read.parquet(f"{self.path}/{kind}s").where(F.col("version").isin(branch))
+        last = rows.groupBy("name").agg(F.max("version").alias("version"))
+        return rows.join(last, ["name", "version"]).select("name", *KINDS[kind])
+
     def branch(self, version: int | None = None) -> list[int]:
         """Versions on the way from the start to ``version`` (the head)."""
         parent, at, out = {v: p for v, p, *_ in self.entries}, self.head if version is None else version, []

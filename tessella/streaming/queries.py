@@ -83,6 +83,33 @@ def st_late(spark: SparkSession, d: str) -> DataFrame:
     return drain(_agg(event_stream(spark, d).groupBy("event_type")), "complete", "late")
 
 
+def late_stream(spark: SparkSession, d: str, files: int = 4) -> DataFrame:
+    """The events as a stream of one file after another, the last with rows of earlier days among its own."""
+    path = state_dir(spark, "late-files")
+    e = table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    day = F.least(F.lit(files - 1), F.floor((F.dayofmonth("ts") - 1) * files / 31))
+    e = e.withColumn("part", F.when(F.col("event_id") % 20 == 7, files - 1).otherwise(day).cast("int"))
+    for i in range(files):  # one write after another: files are read in the order of their times
+        e.where(F.col("part") == i).drop("part").coalesce(1).write.mode("append").parquet(path)
+    return spark.readStream.schema(e.drop("part").schema).option("maxFilesPerTrigger", 1).parquet(path)
+
+
+@query(f"""WITH p AS (SELECT *, CASE WHEN event_id % 20 = 7 THEN 3 ELSE CAST(least(3, floor((day(ts) - 1) * 4 / 31)) AS INTEGER) END AS part, date_trunc('day', ts) + INTERVAL 1 DAY AS ends FROM events),
+w AS (SELECT (SELECT max(ts) FROM p WHERE part < 2) - INTERVAL 1 HOUR AS late, (SELECT max(ts) FROM p) - INTERVAL 1 HOUR AS final)
+SELECT event_type, strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS begins, {_SUM} FROM p, w WHERE ends <= final AND (part < 3 OR ends > late) GROUP BY ALL""")
+def st_late_dropped(spark: SparkSession, d: str) -> DataFrame:
+    """Daily windows that the watermark has closed: rows that come after their window was given up are dropped."""
+    g = late_stream(spark, d).withWatermark("ts", WATERMARK).groupBy(F.window("ts", "1 day"), "event_type")
+    return drain(_agg(g), "append", "late-dropped").select("event_type", _s("window.start").alias("begins"), "n", "total")
+
+
+@query("SELECT DISTINCT event_id FROM events")
+def st_dedup_within_watermark(spark: SparkSession, d: str) -> DataFrame:
+    """Events sent twice are kept once, with state for as long as the watermark allows a repeat."""
+    s = event_stream(spark, d).select("event_id", "ts")
+    return drain(s.union(s).withWatermark("ts", "40 days").dropDuplicatesWithinWatermark(["event_id"]), "append", "dedup-within").select("event_id")
+
+
 @query("SELECT DISTINCT user_id, event_type FROM events")
 def st_dedup(spark: SparkSession, d: str) -> DataFrame:
     s = event_stream(spark, d).select("user_id", "event_type").dropDuplicates(["user_id", "event_type"])

@@ -1,14 +1,18 @@
 """What must hold whatever the data: joins against brute force, clusters, history, templates, prices."""
 
 import itertools
+import math
 import random
+from collections import Counter
 
 import pytest
 from pyspark.sql import functions as F
 
 from tessella import catalogue
+from tessella.functions import similarity as sm
 from tessella.operators import entities as en
 from tessella.operators import exchange as ex
+from tessella.operators import matchers as mt
 from tessella.operators import schema_match as sc
 from tessella.operators.cleaning import TypeGraph
 from tessella.operators.components import components
@@ -173,3 +177,226 @@ def test_level1_and_full_join_see_the_whole_tables(spark, sf_dir):
     assert {r["canonical"] for r in got} < ids
     keys = {r["k"] for r in catalogue.queries()["op_join_full_all"](spark, sf_dir).collect()}
     assert {r["c_custkey"] for r in spark.read.parquet(f"{sf_dir}/customer.parquet").select("c_custkey").collect()} <= keys
+
+
+# ---------------------------------------------------------------- keys without a SQL twin
+
+
+def test_theta_sketches_are_near_the_exact_overlap(spark, sf_dir):
+    left, right = mt.sides(spark, sf_dir, "values")
+    exact = {(r["left"], r["right"]): r["score"] for r in mt.value_jaccard(left, right).collect()}
+    got = {(r["left"], r["right"]): r["score"] for r in catalogue.queries()["match_value_theta"](spark, sf_dir).collect()}
+    assert got
+    assert all(abs(s - exact.get(k, 0.0)) < 0.03 for k, s in got.items())
+
+
+def test_frequent_pairs_are_counted_pairs(spark, sf_dir):
+    q = catalogue.queries()
+    pairs = {f"{r['a']},{r['b']}": r["support"] for r in q["template_pair_support"](spark, sf_dir).collect()}
+    sets = {r["items"]: r["freq"] for r in q["template_fpgrowth"](spark, sf_dir).collect()}
+    assert {k for k in sets if k.count(",") == 1} <= set(pairs)
+    assert all(pairs[k] == n for k, n in sets.items() if k.count(",") == 1)
+    for k, n in sets.items():  # a set is no more frequent than its parts
+        items = k.split(",")
+        assert all(n <= pairs[f"{a},{b}"] for a, b in itertools.combinations(items, 2))
+
+
+def test_soundex_codes(spark):
+    names = [("Robert", "Rupert", 1.0), ("Robert", "Rubin", 0.0), ("Ashcraft", "Ashcroft", 1.0), ("Tymczak", "Pfister", 0.0), (None, "a", None)]
+    got = spark.createDataFrame([(a, b) for a, b, _ in names], "a string, b string").select(sm.sim_soundex(F.col("a"), F.col("b")).alias("s")).collect()
+    assert [r["s"] for r in got] == [s for *_, s in names]
+
+
+def test_categories_by_k_means(spark):
+    rng = random.Random(4)
+    centre = [[1.0, 0.1, 0.0], [0.0, 1.0, 0.1], [0.1, 0.0, 1.0]]
+    v = spark.createDataFrame([(i, [x + rng.uniform(-0.05, 0.05) for x in centre[i % 3]]) for i in range(300)], "id long, v array<double>")
+    c = en.learn_categories(v, 3)
+    got = {r["id"]: r["category"] for r in en.assign_categories(v, c).collect()}
+    assert len({(i % 3, k) for i, k in got.items()}) == 3
+    pairs = spark.createDataFrame([(i, i + 3) for i in range(0, 290, 7)], "l long, r long")
+    chosen = {r["k"]: (r["together"] == r["pairs"], r["chosen"]) for r in en.choose_k(v, pairs, (2, 3, 60)).collect()}
+    assert chosen[3] == (True, True)
+    assert not chosen[60][0]
+    assert en.choose_k(v, pairs, (1, 3)).count() == 2
+
+
+def test_categories_are_split_merged_and_added(spark):
+    tight, wide = [[1.0, 0.01 * i, 0.0] for i in range(5)], [[0.0, 1.0, 0.0], [0.0, 0.0, 1.0]]
+    rows = [(i, x) for i, x in enumerate(tight * 4 + wide * 10)]
+    v = spark.createDataFrame(rows, "id long, v array<double>")
+    two = spark.createDataFrame([(0, [1.0, 0.0, 0.0]), (1, [1.0, 0.02, 0.0]), (2, [0.0, 1.0, 1.0])], "category int, centroid array<double>")
+    got = en.maintain_categories(v, two, split_factor=2.0, merge_below=0.05, far=0.9)
+    assert got.count() == 3  # two near ones are one, the wide one is two
+    assert en.radii(en.assign_categories(v, got)).agg(F.max("radius")).first()[0] < 0.01
+    far = spark.createDataFrame([(0, [1.0, 0.0, 0.0])], "category int, centroid array<double>")
+    assert en.maintain_categories(v.where("id < 21"), far, far=0.9, split_factor=100.0).count() == 2
+
+
+def test_minhash_pairs_are_near_and_most_are_found(spark, sf_dir):
+    q = catalogue.queries()
+    exact = {(int(r["l"]), int(r["r"])) for r in q["similarity_join_docs"](spark, sf_dir).collect()}
+    got = {(r["l"], r["r"]): r["dist"] for r in q["baseline_minhash_lsh"](spark, sf_dir).collect()}
+    assert all(0 <= x <= 0.5 for x in got.values())
+    assert len(exact & set(got)) >= 0.9 * len(exact)
+
+
+def test_sketches_are_near_exact_aggregates(spark, sf_dir):
+    got = {r["l_returnflag"]: r for r in catalogue.queries()["op_agg_approx"](spark, sf_dir).collect()}
+    t = spark.read.parquet(f"{sf_dir}/lineitem.parquet").groupBy("l_returnflag").agg(F.countDistinct("l_partkey").alias("n"), F.percentile("l_extendedprice", 0.45).alias("lo"), F.percentile("l_extendedprice", 0.55).alias("hi"))
+    for r in t.collect():
+        assert abs(got[r["l_returnflag"]]["parts"] - r["n"]) <= 0.15 * r["n"]
+        assert r["lo"] <= got[r["l_returnflag"]]["median_price"] <= r["hi"]
+
+
+def test_clusters_with_bridges_differ_from_the_closure(spark):
+    """Three cliques in a row: one bridge is no strength, many edges are."""
+    a, b, c = range(4), range(4, 8), range(8, 12)
+    inner = [p for g in (a, b, c) for p in itertools.combinations(g, 2)]
+    bridges = [(3, 4)]
+    dense = [(x, y) for x in b for y in c if (x + y) % 4]
+    pairs = [*inner, *bridges, *dense]
+    label = {r["record_id"]: r["cluster"] for r in en.strength_clusters(_nodes(spark, 12), _edges(spark, pairs), 0.5).collect()}
+    groups = {}
+    for k, v in label.items():
+        groups.setdefault(v, set()).add(int(k[1:]))
+    assert len(groups) >= 2
+    for x, y in itertools.combinations(groups.values(), 2):
+        assert sum((p in x) != (p in y) and (q in x) != (q in y) and (p in x) != (q in x) and {p, q} <= x | y for p, q in pairs) <= 0.5 * len(x) * len(y)
+    low = {r["cluster"] for r in en.strength_clusters(_nodes(spark, 12), _edges(spark, pairs), 0.01).collect()}
+    assert len(low) == 1
+
+
+def test_record_clusters_leave_no_strength(spark, sf_dir):
+    q = catalogue.queries()
+    label = {r["record_id"]: r["cluster"] for r in q["record_clusters"](spark, sf_dir).collect()}
+    size = Counter(label.values())
+    edges = q["nb_posterior"](spark, sf_dir).where("posterior >= 0.5").collect()
+    cross = Counter(tuple(sorted((label[r["l"]], label[r["r"]]))) for r in edges if label[r["l"]] != label[r["r"]])
+    assert all(n <= 0.5 * size[a] * size[b] for (a, b), n in cross.items())
+
+
+# ---------------------------------------------------------------- rules, candidates, learning
+
+
+def test_back_off_to_common_rules(spark):
+    rows = [(f"l{i}", f"r{i}", "x", i % 10, i % 2 == 0, 0 if i < 60 else 1) for i in range(70)]
+    train = spark.createDataFrame(rows, "l string, r string, attr string, bin int, is_dup boolean, category int")
+    dist = en.learn_distributions(train)
+    cats = spark.createDataFrame([(0,), (1,), (2,)], "category int")
+    got = {(r["category"], r["bin"]): (r["p_dup"], r["p_non"]) for r in en.back_off(train, dist, cats, least=20).collect()}
+    common = {r["bin"]: (r["p_dup"], r["p_non"]) for r in dist.collect()}
+    own = {r["bin"]: (r["p_dup"], r["p_non"]) for r in en.learn_distributions(train.where("category = 0")).collect()}
+    assert len(got) == 36
+    assert all(got[0, b] == own[b] and got[1, b] == common[b] == got[2, b] for b in common)
+
+
+def test_useless_attributes_are_neglected(spark):
+    rows = [(f"l{i}", f"r{i}", "good", 9 if i % 2 else 0, bool(i % 2)) for i in range(40)] + [(f"l{i}", f"r{i}", "same", i // 2 % 10, bool(i % 2)) for i in range(40)]
+    dist = en.learn_distributions(spark.createDataFrame(rows, "l string, r string, attr string, bin int, is_dup boolean"))
+    assert {r["attr"] for r in en.select_attributes(dist).collect()} == {"good"}
+
+
+def test_cutoffs_keep_the_asked_recall(spark):
+    rows = [(f"l{i}", f"r{i}", "x", 5 + i % 5, True) for i in range(50)] + [(f"m{i}", f"s{i}", "x", i % 6, False) for i in range(60)] + [("n", "t", "x", -2, True)]
+    train = spark.createDataFrame(rows, "l string, r string, attr string, bin int, is_dup boolean")
+    cut = lambda recall, leak: [(r["threshold"], r["recall"]) for r in en.learn_cutoffs(train, recall, leak).collect()]
+    assert cut(1.0, 0.2) == [(0.5, 1.0)]
+    assert cut(0.8, 0.2) == [(0.6, pytest.approx(0.8))]
+    assert cut(1.0, 0.1) == []
+
+
+def test_candidates_hold_the_duplicates(spark, sf_dir):
+    r = catalogue.queries()["candidate_quality"](spark, sf_dir).first()
+    assert r["duplicates"] >= 0.95 * r["all_duplicates"]
+    assert r["candidates"] < 0.05 * r["all_pairs"]
+
+
+def test_asking_pays(spark):
+    """Names that recur are asked about once; what is known at the start is not asked at all."""
+    names = [(f"s{i}.{n}", n, f"s{i}") for i in range(6) for n in ("name", "address", f"odd{i}")]
+    n = spark.createDataFrame(names, "id string, name string, site string")
+    truth = n.select("id", F.when(F.col("name").startswith("odd"), F.col("id")).otherwise(F.col("name")).alias("canon"))
+    seeds = {"cold": n.select("id").limit(0), "known": n.where("site = 's0'").select("id")}
+    got = {(r["mode"], r["site"]): r["questions"] for r in sc.train_by_asking(n, truth, [f"s{i}" for i in range(6)], seeds, 0.9).collect()}
+    assert got["cold", "s0"] == 3
+    assert all(got[m, f"s{i}"] == 1 for m in seeds for i in range(1, 6))
+    assert ("known", "s0") not in got
+
+
+def test_bottom_up_with_synonyms(spark):
+    n = spark.createDataFrame([("a.price", "price", "a"), ("b.amount", "amount", "b"), ("b.name", "name", "b")], "id string, name string, site string")
+    syn = spark.createDataFrame([("price", "amount")], "narrow string, broad string")
+    plain = {r["id"]: r["canonical"] for r in sc.bottom_up(n, ["a", "b"], 0.9).collect()}
+    wide = {r["id"]: r["canonical"] for r in sc.bottom_up(n, ["a", "b"], 0.9, syn).collect()}
+    assert plain["b.amount"] == "b.amount"
+    assert wide == {"a.price": "a.price", "b.amount": "a.price", "b.name": "b.name"}
+
+
+def test_agreement_of_groupings_is_brute_force(spark):
+    rng = random.Random(6)
+    x, y = ({i: rng.randint(0, 4) for i in range(40)} for _ in range(2))
+    df = lambda g: spark.createDataFrame([(i, str(k)) for i, k in g.items()], "id long, g string")
+    r = sc.rand_agreement(df(x), df(y)).first()
+    want = [sum(f(i, j) for i, j in itertools.combinations(range(40), 2)) for f in (lambda i, j: x[i] == x[j] and y[i] == y[j], lambda i, j: x[i] == x[j], lambda i, j: y[i] == y[j])]
+    assert [r["both"], r["first"], r["second"]] == want
+
+
+def test_cascade_scores_survivors_only(spark):
+    left = spark.createDataFrame([("a", "1"), ("a", "2"), ("b", "1")], "id string, value string")
+    right = spark.createDataFrame([("x", "1"), ("y", "2")], "id string, value string")
+    every = {(r["left"], r["right"]): r["score"] for r in mt.value_jaccard(left, right).collect()}
+    some = spark.createDataFrame([("a", "y"), ("b", "y")], "left string, right string")
+    assert {(r["left"], r["right"]): r["score"] for r in mt.value_jaccard(left, right, some).collect()} == {("a", "y"): every["a", "y"]}
+
+
+def test_registries_keep_every_version(spark, tmp_path):
+    c = Catalog(spark, str(tmp_path))
+    df = lambda *x: spark.createDataFrame(list(x), "narrow string, broad string")
+    c.assign("ann", "curator")
+    v1 = c.register("synonym", "money", df(("price", "amount"), ("cost", "amount")), "ann")
+    c.register("synonym", "money", df(("price", "sum")), "ann")
+    c.register("synonym", "place", df(("town", "city")), "ann")
+    read = lambda v=None: {(r["name"], r["narrow"], r["broad"]) for r in c.registered("synonym", v).collect()}
+    assert read() == {("money", "price", "sum"), ("place", "town", "city")}
+    assert read(v1) == {("money", "price", "amount"), ("money", "cost", "amount")}
+    with pytest.raises(ValueError, match="columns"):
+        c.register("class", "party", df(("a", "b")), "ann")
+    with pytest.raises(PermissionError):
+        c.register("synonym", "x", df(), "bob")
+
+
+def test_budgets_and_capacities(spark):
+    tasks = spark.createDataFrame([(i, "en" if i < 6 else "de") for i in range(8)], "task_id long, domain string")
+    plans = spark.createDataFrame([("en", 4)], "domain string, cost int")
+    got = {r["task_id"]: r["funded"] for r in ex.allocate(tasks, plans, 13).collect()}
+    assert got == {i: i < 3 for i in range(8)}
+    rev = spark.createDataFrame([("en", 1, True), ("en", 2, True), ("en", 3, False), ("de", 1, False)], "domain string, reviewer_id long, available boolean")
+    a = ex.assign_limited(tasks, rev, 2, 4).collect()
+    load = Counter(r["reviewer_id"] for r in a if r["reviewer_id"] is not None)
+    assert load == {1: 4, 2: 4}
+    for t in range(4):
+        assert {r["reviewer_id"] for r in a if r["task_id"] == t} == {1, 2}
+    assert all(r["reviewer_id"] is None for r in a if r["task_id"] >= 4)
+
+
+def test_mixed_panels_by_all_answers(spark):
+    c = spark.createDataFrame([("en", 1, 3, 0.9, 8), ("en", 3, 3, 0.6, 2)], "domain string, class_no int, n long, min_rating double, price int")
+    odds = lambda p: math.log(p / (1 - p))
+    for r in ex.forecast_mixed(c, 2).collect():
+        ratings, want = [0.9] * r["k1"] + [0.6] * r["k2"], 0.0
+        for right in itertools.product((True, False), repeat=len(ratings)):
+            p = math.prod(x if ok else 1 - x for x, ok in zip(ratings, right, strict=True))
+            vote = round(sum(odds(x) if ok else -odds(x) for x, ok in zip(ratings, right, strict=True)), 9)
+            want += p * (1.0 if vote > 0 else 0.5 if vote == 0 else 0.0)
+        assert r["quality"] == pytest.approx(want)
+        assert r["cost"] == 8 * r["k1"] + 2 * r["k2"]
+
+
+def test_requirements(spark, sf_dir):
+    """Mostly automatic; unharmed by missing values; told by tables, not code; a new source costs only its own pairs."""
+    q = catalogue.queries()
+    assert q["human_effort_saved"](spark, sf_dir).first()["saved"] >= 0.5
+    assert q["candidate_quality"](spark, sf_dir).first()["duplicates"] > 0  # one name, phone and balance in eight are missing
+    new = {(r["l"], r["r"]) for r in q["candidate_pairs_incremental"](spark, sf_dir).collect()}
+    assert new <= {(r["l"], r["r"]) for r in q["candidate_pairs"](spark, sf_dir).collect()}

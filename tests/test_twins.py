@@ -11,8 +11,7 @@ import __spark_entry__ as entry
 from tessella import catalogue
 from tessella.operators import entities as en
 
-SLOW = {"cascade_survivors", "match_value_theta", "baseline_minhash_lsh"}
-NAMES = sorted(set(catalogue.queries()) - SLOW)
+NAMES = sorted(catalogue.queries())
 
 
 @pytest.fixture(scope="module")
