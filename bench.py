@@ -1,4 +1,8 @@
-"""Headline queries, timed: one JSON line. BENCH_SF_DIR (default sf0.1), BENCH_CPUS (default 4)."""
+"""Headline queries, timed: one JSON line. BENCH_SF_DIR (default sf0.1), BENCH_CPUS (default 4).
+
+State tables that several queries share count where they are first made: bootstrap_bins makes the pairs shown to reviewers,
+learned_cutoffs the training set, candidate_pairs the join by these cutoffs.
+"""
 
 from __future__ import annotations
 
@@ -9,7 +13,7 @@ import time
 
 sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 
-HEADLINE = ["match_name_trigram", "match_value_jaccard", "match_welch_p", "mapping_decisions", "similarity_join_docs", "similarity_join_incremental", "cluster_docs", "candidate_pairs", "nb_posterior", "golden_longest", "claims_by_provider", "vote_confidence", "attr_profile_numeric", "op_join_star", "op_win_running"]
+HEADLINE = ["match_name_trigram", "match_value_jaccard", "match_welch_p", "mapping_decisions", "similarity_join_docs", "similarity_join_incremental", "cluster_docs", "bootstrap_bins", "learned_cutoffs", "candidate_pairs", "candidate_pairs_incremental", "nb_posterior", "golden_longest", "claims_by_provider", "vote_confidence", "attr_profile_numeric", "op_join_star", "op_win_running"]
 
 
 def main() -> None:

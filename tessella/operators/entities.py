@@ -43,33 +43,40 @@ def set_join(tokens: DataFrame, threshold: float, new: str | None = None, measur
 
     ``tokens``: (id, tok), distinct, optionally with a group column ``cat`` that both must share and a boolean column
     named by ``new``: then at least one side is new. Equal sets are compared once, as classes. Rare tokens come first in
-    every set and only the prefix that a similar set must share is joined, on ``share`` tokens at once: sets of few and
-    common tokens (as letters of names) share one token with very many others, but three with few. Sets that must
-    share fewer than ``share`` tokens, and those that may be similar to such, are joined on single tokens too. Sizes are compared
-    before sets are, and of each pair the places of its first common tokens bound what it can still share.
+    every set and only the prefix that a similar set must share is joined, a longer one of the larger set with a shorter one of
+    the smaller, on ``share`` tokens at once: sets of few and common tokens (as letters of names) share one token with
+    very many others, but three with few. Sets that must share fewer than ``share`` tokens, and those that may be
+    similar to such, are joined on single tokens too. Sizes are compared before sets are, and of each pair the places of
+    its first common tokens bound what it can still share.
     """
     if not 0 < threshold <= 1:
         raise ValueError("a threshold of 0 would pair everything")
     by = [c for c in ("cat",) if c in tokens.columns] + ([new] if new else [])
     cat, t = by[: "cat" in tokens.columns], threshold
     sets = saved(set_classes(tokens, by), "classes")
-    # least size of a similar set and least overlap with any, by a set's size n
+    # by a set's size n: least size of a similar set, least overlap with any that is no larger, and with any that is no smaller
     ratio = t if measure == "jaccard" else t * t
-    least = lambda n: F.greatest(F.lit(1), F.ceil(n * ratio - 1e-9)).cast("int")
+    floor = lambda x, f: F.greatest(F.lit(1), F.ceil(x * f - 1e-9)).cast("int")
+    down, up = floor(F.col("n"), ratio), floor(F.col("n"), 2 * t / (1 + t) if measure == "jaccard" else t)
     need = lambda x, y: (x + y) * (t / (1 + t)) if measure == "jaccard" else t * F.sqrt(x * y)
     n = F.col("n")
-    one = F.struct(F.lit(1).alias("k"), (n - least(n) + 1).alias("size"))
-    levels = F.array(one)
+    level = lambda k, least: F.struct(F.lit(k).alias("k"), F.least(n, n - least + k).alias("size"))
+    # a set looks for smaller ones with the tokens that it must share some of, and is found by larger ones with fewer
     if share > 1:
-        many = F.struct(F.lit(share).alias("k"), (n - least(n) + share).alias("size"))
-        levels = F.array_compact(F.array(F.when(least(n) >= share, many), F.when(least(least(n)) < share, one)))
-    named = sets.where("first").select("class", *by, "toks", "dfs", "n", F.explode(levels).alias("level"))
-    choices = F.coalesce(*[F.when(F.col("level.k") == k, _chosen(F.col("level.size"), k)) for k in {1, share}])
+        seeks = F.array(F.when(down >= share, level(share, down)).otherwise(level(1, down)))
+        found = F.array_compact(F.array(F.when(n >= share, level(share, up)), F.when(down < share, level(1, up))))
+    else:
+        seeks, found = F.array(level(1, down)), F.array(level(1, up))
     tok = lambda p: F.transform(p, lambda i: F.element_at("toks", i + 1))
-    pre = named.select("class", *by, "n", "dfs", "toks", F.explode(choices).alias("p")).where(F.forall("p", lambda i: F.element_at("dfs", i + 1) > 1))
-    pre = pre.select("class", *by, "n", F.xxhash64(tok(F.col("p"))).alias("key"), F.element_at("p", 1).alias("at"))
-    side = lambda c: pre.select(*cat, "key", F.col("class").alias(c), F.col("n").alias(f"n{c}"), F.col("at").alias(f"a{c}"), *[F.col(f).alias(f"f{c}") for f in by[len(cat) :]])
-    j = side("l").join(side("r"), [*cat, "key"]).where((F.col("l") < F.col("r")) & (F.col("nl") >= F.col("nr") * ratio - 1e-9) & (F.col("nr") >= F.col("nl") * ratio - 1e-9))
+
+    def keys(levels: Column, c: str) -> DataFrame:
+        named = sets.where("first").select("class", *by, "toks", "dfs", "n", F.explode(levels).alias("level"))
+        choices = F.coalesce(*[F.when(F.col("level.k") == k, _chosen(F.col("level.size"), k)) for k in {1, share}])
+        pre = named.select("class", *by, "n", "dfs", "toks", F.explode(choices).alias("p")).where(F.forall("p", lambda i: F.element_at("dfs", i + 1) > 1))
+        return pre.select(*cat, F.xxhash64(tok(F.col("p"))).alias("key"), F.col("class").alias(c), F.col("n").alias(f"n{c}"), F.element_at("p", 1).alias(f"a{c}"), *[F.col(f).alias(f"f{c}") for f in by[len(cat) :]])
+
+    j = keys(seeks, "l").join(keys(found, "r"), [*cat, "key"])
+    j = j.where((F.col("nr") >= F.col("nl") * ratio - 1e-9) & ((F.col("nr") < F.col("nl")) | ((F.col("nr") == F.col("nl")) & (F.col("r") < F.col("l")))))
     pairs = (j.where("fl or fr") if new else j).groupBy("l", "r", "nl", "nr").agg(F.min("al").alias("al"), F.min("ar").alias("ar"))
     # what is left of both sets from the first common token on
     pairs = pairs.where(F.least(F.col("nl") - F.col("al"), F.col("nr") - F.col("ar")) >= need(F.col("nl"), F.col("nr")) - 1e-9).select("l", "r")

@@ -215,7 +215,7 @@ UNLIKE = 0.55
 _NEG2 = f"n2 AS (SELECT l, r FROM ng JOIN rec a ON a.record_id = l JOIN rec b ON b.record_id = r WHERE coalesce(round({_COS('name')}, 9), 0) <= {UNLIKE} AND coalesce(round({_COS('address')}, 9), 0) <= {UNLIKE})"
 _NORM = lambda x: f"trim(regexp_replace(lower({x}), '[^\\p{{L}}\\p{{N}}]+', ' ', 'g'))"
 #: Pairs to show before anything is learned: similar names or addresses, equal phones, and random ones for the low bins.
-LOOSE = 0.5
+LOOSE = 0.7
 #: Pairs shown for each bin of an attribute, and after how many that are none reviewers stop.
 PER_BIN, STOP = 40, 15
 
@@ -531,7 +531,7 @@ def join_by_cutoffs(r: DataFrame, cuts: dict[str, float], new: str | None = None
     out = []
     for c, t in cuts.items():
         if c in ("name", "address"):
-            out.append(en.set_join(_grams_of(r, c), t, new, "cosine", 3).select("l", "r"))
+            out.append(en.set_join(_grams_of(r, c), t, new, "cosine", 3 if t >= 0.7 else 2).select("l", "r"))
         elif c == "balance":
             out.append(en.band_join(r, F.col(c), t, "cat", new))
         else:
