@@ -387,24 +387,30 @@ def template_fpgrowth(spark: SparkSession, d: str) -> DataFrame:
     return FPGrowth(itemsCol="items", minSupport=0.1).fit(baskets).freqItemsets.select(F.array_join(F.array_sort("items"), ",").alias("items"), "freq").where("instr(items, ',') > 0")
 
 
-_L1 = f"SELECT attr_id AS id, name, site FROM ({fx.ATTRIBUTES}) a WHERE site IN ('customer1', 'customer2', 'supplier1')"
+_ALL_NAMES = f"SELECT attr_id AS id, name, site FROM ({fx.ATTRIBUTES}) a"
 _L1_GRAMS = """gr AS (SELECT id, name, site, unnest(list_transform(range(1, length(p) - 1), lambda i: substr(p, CAST(i AS INTEGER), 3))) AS g FROM (SELECT id, name, site, '  ' || translate(lower(regexp_replace(name, '^[a-z]_', '')), '_-.', '   ') || ' ' AS p FROM l1)),
 bg AS (SELECT id, site, g, count(*)::DOUBLE AS w FROM gr GROUP BY ALL), nm AS (SELECT id, sqrt(sum(w * w)) AS z FROM bg GROUP BY id),
 sm AS (SELECT a.id AS a, b.id AS b, any_value(a.site) AS sa, any_value(b.site) AS sb, sum(a.w * b.w) / (any_value(x.z) * any_value(y.z)) AS s FROM bg a JOIN bg b ON a.g = b.g AND a.site <> b.site JOIN nm x ON x.id = a.id JOIN nm y ON y.id = b.id GROUP BY 1, 2)"""
 
 
-@query(f"""WITH l1 AS ({fx.duck(_L1)}), {_L1_GRAMS}, k1 AS (SELECT id, id AS c FROM l1 WHERE site = 'customer1'),
-m2 AS (SELECT a, c, max(s) AS s FROM sm JOIN k1 ON b = id WHERE sa = 'customer2' GROUP BY ALL HAVING max(s) >= 0.5), t2 AS (SELECT * FROM m2 QUALIFY row_number() OVER (PARTITION BY a ORDER BY round(s, 9) DESC, c) = 1),
-k2 AS (SELECT * FROM k1 UNION ALL SELECT id, coalesce(c, id) FROM l1 LEFT JOIN t2 ON a = id WHERE site = 'customer2'),
-m3 AS (SELECT a, c, max(s) AS s FROM sm JOIN k2 ON b = id WHERE sa = 'supplier1' GROUP BY ALL HAVING max(s) >= 0.5), t3 AS (SELECT * FROM m3 QUALIFY row_number() OVER (PARTITION BY a ORDER BY round(s, 9) DESC, c) = 1)
-SELECT id, c AS canonical FROM k2 UNION ALL SELECT id, coalesce(c, id) FROM l1 LEFT JOIN t3 ON a = id WHERE site = 'supplier1'""")
-def level1_sequential(spark: SparkSession, d: str) -> DataFrame:
-    return bottom_up(fx.run(spark, d, _L1), ["customer1", "customer2", "supplier1"], 0.5)
+def site_order(seed: str | None) -> list[str]:
+    """All sites as they arrive, or in the md5 order of a seed."""
+    order = [f"{t}{i}" for t, n, *_ in fx.SITES for i in range(n)]
+    return order if seed is None else sorted(order, key=lambda s: hashlib.md5(f"{s}{seed}".encode()).hexdigest())
 
 
-@query()
-def level1_all_sites(spark: SparkSession, d: str) -> DataFrame:
-    """level1_sequential over all sites; one round a site, which SQL would spell out one by one."""
+def _rounds(order: list[str]) -> str:
+    """CTEs k0, k1, ..: what is known after each site, as the rounds of ``bottom_up`` find it."""
+    out = [f"k0 AS MATERIALIZED (SELECT id, id AS c FROM l1 WHERE site = '{order[0]}')"]
+    for i, site in enumerate(order[1:], 1):
+        out.append(f"""m{i} AS (SELECT a, c, max(s) AS s FROM sm JOIN k{i - 1} ON b = id WHERE sa = '{site}' GROUP BY ALL HAVING max(s) >= 0.5), t{i} AS (SELECT * FROM m{i} QUALIFY row_number() OVER (PARTITION BY a ORDER BY round(s, 9) DESC, c) = 1),
+k{i} AS MATERIALIZED (SELECT * FROM k{i - 1} UNION ALL SELECT id, coalesce(c, id) FROM l1 LEFT JOIN t{i} ON a = id WHERE site = '{site}')""")
+    return ", ".join(out)
+
+
+@query(f"WITH l1 AS ({fx.duck(_ALL_NAMES)}), {_L1_GRAMS.replace('sm AS (', 'sm AS MATERIALIZED (')}, {_rounds(site_order(None))} SELECT id, c AS canonical FROM k{len(site_order(None)) - 1}")
+def level1_sequential(spark: SparkSession, d: str) -> DataFrame:
+    """Level 1 over all sites as they arrive."""
     return bottom_up(fx.run(spark, d, _ALL_NAMES), site_order(None), 0.5)
 
 
@@ -424,9 +430,6 @@ def cascade_survivors(spark: SparkSession, d: str) -> DataFrame:
     return n.crossJoin(one(pairs, "survivors")).crossJoin(one(kept.where("score >= 0.5"), "strong")).crossJoin(one(without, "strong_without"))
 
 
-_ALL_NAMES = f"SELECT attr_id AS id, name, site FROM ({fx.ATTRIBUTES}) a"
-
-
 def _name_links(spark: SparkSession, d: str) -> DataFrame:
     n = fx.run(spark, d, _ALL_NAMES)
     return mt.name_trigram(n, n).where("left < right and substring_index(left, '.', 1) <> substring_index(right, '.', 1)")
@@ -450,12 +453,6 @@ def grouping_agreement(spark: SparkSession, d: str) -> DataFrame:
     return rand_agreement(x, n.select("id", F.col("name").alias("g")))
 
 
-def site_order(seed: str | None) -> list[str]:
-    """All sites as they arrive, or in the md5 order of a seed."""
-    order = [f"{t}{i}" for t, n, *_ in fx.SITES for i in range(n)]
-    return order if seed is None else sorted(order, key=lambda s: hashlib.md5(f"{s}{seed}".encode()).hexdigest())
-
-
 @query()
 def order_sensitivity(spark: SparkSession, d: str) -> DataFrame:
     """(seed, both, first, second): level 1 over all sites as they arrive, against two other orders: attribute pairs that are
@@ -468,7 +465,7 @@ def order_sensitivity(spark: SparkSession, d: str) -> DataFrame:
 
 @query()
 def level1_with_synonyms(spark: SparkSession, d: str) -> DataFrame:
-    """level1_all_sites with other words of a name taken for the name."""
+    """level1_sequential with other words of a name taken for the name."""
     return bottom_up(fx.run(spark, d, _ALL_NAMES), site_order(None), 0.5, fx.run(spark, d, fx.SYNONYM_ROWS))
 
 

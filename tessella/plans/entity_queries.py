@@ -699,20 +699,19 @@ def baseline_loose_key(spark: SparkSession, d: str) -> DataFrame:
     return en.key_join(records(spark, d), key)
 
 
-@query("SELECT a.p_partkey AS l, b.p_partkey AS r FROM part a JOIN part b ON a.p_partkey < b.p_partkey AND a.p_partkey < 200 AND b.p_partkey < 200 WHERE (CAST(a.p_name = b.p_name AS INTEGER) + CAST(a.p_brand = b.p_brand AS INTEGER) + CAST(a.p_type = b.p_type AS INTEGER) + CAST(a.p_size = b.p_size AS INTEGER)) >= 3")
-def bruteforce_pairs_part(spark: SparkSession, d: str) -> DataFrame:
-    """The quadratic baseline, kept to 200 parts by its own guard: it is the oracle of the joins, not a method to scale."""
-    p = table(spark, d, "part").where("p_partkey < 200")
-    if p.count() > 5_000:
-        raise ValueError("all pairs of more than 5,000 records are refused")
-    a, b = p.alias("a"), p.alias("b")
-    same = sum((F.col(f"a.{c}") == F.col(f"b.{c}")).cast("int") for c in ("p_name", "p_brand", "p_type", "p_size"))
+def brute_force_pairs(parts: DataFrame, most: int = 5_000) -> DataFrame:
+    """The quadratic baseline: (l, r) of all pairs equal in three of four columns. More than ``most`` records are refused: it is what
+    joins are held against, on small tables."""
+    if parts.count() > most:
+        raise ValueError(f"all pairs of more than {most} records are refused")
+    a, b = parts.alias("a"), parts.alias("b")
+    same = sum(F.coalesce(F.col(f"a.{c}") == F.col(f"b.{c}"), F.lit(False)).cast("int") for c in ("p_name", "p_brand", "p_type", "p_size"))
     return a.join(b, F.col("a.p_partkey") < F.col("b.p_partkey")).where(same >= 3).select(F.col("a.p_partkey").alias("l"), F.col("b.p_partkey").alias("r"))
 
 
 @query("SELECT a.p_partkey AS l, b.p_partkey AS r FROM part a JOIN part b ON a.p_partkey < b.p_partkey WHERE (CAST(a.p_name = b.p_name AS INTEGER) + CAST(a.p_brand = b.p_brand AS INTEGER) + CAST(a.p_type = b.p_type AS INTEGER) + CAST(a.p_size = b.p_size AS INTEGER)) >= 3")
 def similar_parts(spark: SparkSession, d: str) -> DataFrame:
-    """The pairs of bruteforce_pairs_part over all parts: equal in three of four columns is equal in one of the four triples."""
+    """The pairs that brute force finds: equal in three of four columns is equal in one of the four triples."""
     cols = ("p_name", "p_brand", "p_type", "p_size")
     p = table(spark, d, "part").select("p_partkey", *cols)
     # null equals nothing, and a triple with a null is no key

@@ -16,6 +16,7 @@ from tessella.operators import matchers as mt
 from tessella.operators import schema_match as sc
 from tessella.operators.cleaning import TypeGraph
 from tessella.operators.components import components
+from tessella.plans import entity_queries as eq
 from tessella.plans import fixtures as fx
 from tessella.sources.history import Catalog
 
@@ -165,17 +166,19 @@ def test_similar_parts_sees_every_part(spark, tmp_path):
     parts = [(i * 97, *(rng.choice("ab") if rng.random() < 0.9 else None for _ in range(3)), rng.randint(1, 2)) for i in range(60)]
     spark.createDataFrame(parts, "p_partkey long, p_name string, p_brand string, p_type string, p_size int").write.parquet(str(tmp_path / "part.parquet"))
     got = sorted((r["l"], r["r"]) for r in catalogue.queries()["similar_parts"](spark, str(tmp_path)).collect())
+    brute = eq.brute_force_pairs(spark.read.parquet(str(tmp_path / "part.parquet")))
+    assert sorted((r["l"], r["r"]) for r in brute.collect()) == got
     same = lambda a, b: sum(x is not None and x == y for x, y in zip(a[1:], b[1:], strict=True))
     assert got == [(a[0], b[0]) for a, b in itertools.combinations(parts, 2) if same(a, b) >= 3]
 
 
 def test_level1_and_full_join_see_the_whole_tables(spark, sf_dir):
-    got = catalogue.queries()["level1_all_sites"](spark, sf_dir).collect()
+    got = catalogue.queries()["level1_sequential"](spark, sf_dir).collect()
     ids = {r[0] for r in fx.run(spark, sf_dir, f"SELECT attr_id FROM ({fx.ATTRIBUTES}) a").collect()}
     assert len(got) == len(ids)
     assert {r["id"] for r in got} == ids
     assert {r["canonical"] for r in got} < ids
-    keys = {r["k"] for r in catalogue.queries()["op_join_full_all"](spark, sf_dir).collect()}
+    keys = {r["k"] for r in catalogue.queries()["op_join_full"](spark, sf_dir).collect()}
     assert {r["c_custkey"] for r in spark.read.parquet(f"{sf_dir}/customer.parquet").select("c_custkey").collect()} <= keys
 
 
