@@ -103,10 +103,12 @@ def moments(values: DataFrame) -> DataFrame:
 
 
 @register_matcher("ttest", "values")
-def welch_match(left: DataFrame, right: DataFrame) -> DataFrame:
-    """Two-sided p of Welch's test on numeric attributes; abstains elsewhere. The moments are small tables."""
-    a, b = moments(left), moments(right)
-    pairs = a.select(F.col("id").alias("left"), *[F.col(c).alias(f"{c}1") for c in "mvn"]).join(F.broadcast(b.select(F.col("id").alias("right"), *[F.col(c).alias(f"{c}2") for c in "mvn"])), F.col("n1") * F.col("n2") >= 4)
+def welch_match(left: DataFrame, right: DataFrame, pairs: DataFrame | None = None) -> DataFrame:
+    """Two-sided p of Welch's test on numeric attributes; abstains elsewhere. Of ``pairs`` (left, right) only, where given, by keys;
+    without, every numeric attribute meets every known one: for the few of one scan, not for all that ever came in."""
+    a = moments(left).select(F.col("id").alias("left"), *[F.col(c).alias(f"{c}1") for c in "mvn"])
+    b = moments(right).select(F.col("id").alias("right"), *[F.col(c).alias(f"{c}2") for c in "mvn"])
+    pairs = (pairs.select("left", "right").join(a, "left").join(b, "right") if pairs is not None else a.crossJoin(b)).where("n1 * n2 >= 4")
     t, nu = welch(F.col("m1"), F.col("v1"), F.col("n1"), F.col("m2"), F.col("v2"), F.col("n2"))
     p = F.when(nu.isNotNull(), t_two_sided(t, nu)).when((F.col("n1") >= 2) & (F.col("n2") >= 2), (F.col("m1") == F.col("m2")).cast("double"))
     return pairs.select("left", "right", p.alias("score"), t.alias("t"), nu.alias("nu"))
@@ -144,12 +146,14 @@ def stats(values: DataFrame) -> DataFrame:
 
 
 @register_matcher("metadata", "values")
-def metadata_match(left: DataFrame, right: DataFrame) -> DataFrame:
-    """1 less the mean difference of distinct ratio and length; 0 where one is numeric and the other not."""
+def metadata_match(left: DataFrame, right: DataFrame, pairs: DataFrame | None = None) -> DataFrame:
+    """1 less the mean difference of distinct ratio and length; 0 where one is numeric and the other not. Of ``pairs`` only, where
+    given, as ``welch_match``."""
     a = stats(left).select(F.col("id").alias("left"), *[F.col(c).alias(f"{c}1") for c in ("numeric", "ratio", "len")])
     b = stats(right).select(F.col("id").alias("right"), *[F.col(c).alias(f"{c}2") for c in ("numeric", "ratio", "len")])
     gap = (F.abs(F.col("ratio1") - F.col("ratio2")) + F.abs(F.col("len1") - F.col("len2")) / F.greatest("len1", "len2")) / 2
-    return a.join(F.broadcast(b), (F.col("numeric1") >= 0.5) == (F.col("numeric2") >= 0.5)).select("left", "right", (1 - gap).alias("score"))
+    j = pairs.select("left", "right").join(a, "left").join(b, "right") if pairs is not None else a.crossJoin(b)
+    return j.where((F.col("numeric1") >= 0.5) == (F.col("numeric2") >= 0.5)).select("left", "right", (1 - gap).alias("score"))
 
 
 def histogram_match(left: DataFrame, right: DataFrame, bins: int = 16) -> DataFrame:

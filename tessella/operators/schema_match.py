@@ -546,6 +546,26 @@ def mapping_accuracy(spark: SparkSession, d: str) -> DataFrame:
     return _accuracy(spark, d, composite(spark, d))
 
 
+def score_survivors(n: tuple[DataFrame, DataFrame], v: tuple[DataFrame, DataFrame], gate: float) -> DataFrame:
+    """The four scorers behind a cheap pass: names and most common values first, all others on the pairs that either lets through."""
+    name = mt.name_trigram(*n)
+    pairs, _ = cascade(name.unionByName(mt.topk_jaccard(*v)), lambda p: p, gate)
+    pairs = saved(pairs, "survivors")
+    got = {"name": name.join(pairs, ["left", "right"], "left_semi"), "overlap": mt.value_jaccard(*v, pairs), "ttest": mt.welch_match(*v, pairs), "tfidf": mt.value_tfidf(*v).join(pairs, ["left", "right"], "left_semi")}
+    return reduce(DataFrame.unionByName, [s.select(F.lit(m).alias("matcher"), "left", "right", F.round("score", 6).alias("score")) for m, s in got.items()])
+
+
+_CHEAP = f"""{mt.TOPK_SQL}, {mt.jaccard_sql('topk', 'tk')}, ch AS MATERIALIZED (SELECT "left", "right" FROM (SELECT * FROM name_scores UNION ALL SELECT * FROM topk_scores) GROUP BY ALL HAVING max(score) >= 0.2)"""
+_GATED = COMPOSITE.replace("FROM sc WHERE score IS NOT NULL", """FROM sc SEMI JOIN ch USING ("left", "right") WHERE score IS NOT NULL""").replace(", co AS (", f", {_CHEAP}, co AS (")
+
+
+@query(f"""WITH {BEST.replace(COMPOSITE, _GATED)} SELECT count(*) AS attributes, count(*) FILTER (WHERE "right" = canon_id) AS correct, count(*) FILTER (WHERE status = 'adopt') AS adopted, count(*) FILTER (WHERE status = 'adopt' AND "right" = canon_id) AS adopted_correct FROM tr LEFT JOIN de ON attr_id = "left" """)
+def mapping_accuracy_cascaded(spark: SparkSession, d: str) -> DataFrame:
+    """Accuracy where the dear scorers see the survivors of the cheap pass only: what the saving costs."""
+    scores = once(spark, d, "survivor-scores", lambda: score_survivors(mt.sides(spark, d, "names"), mt.sides(spark, d, "values"), 0.2))
+    return _accuracy(spark, d, combine(scores, WEIGHTS).withColumn("score", F.round("score", 5)))
+
+
 def _accuracy(spark: SparkSession, d: str, scores: DataFrame) -> DataFrame:
     j = truth(spark, d).join(decide(scores).withColumnRenamed("left", "attr_id"), "attr_id", "left")
     ok = F.col("right") == F.col("canon_id")
