@@ -137,22 +137,30 @@ def cluster_quality(spark: SparkSession, d: str) -> DataFrame:
 _KEYS = r"""kk AS (SELECT doc_id, lang || '-' || CAST(len(regexp_extract_all(lower(text), '[\p{L}\p{N}]+')) // 20 AS VARCHAR) AS k FROM documents), kb AS (SELECT a.doc_id AS l, b.doc_id AS r FROM kk a JOIN kk b ON a.k = b.k AND a.doc_id < b.doc_id)"""
 
 
-def _blocks(spark: SparkSession, d: str) -> DataFrame:
+def _block_keys(spark: SparkSession, d: str) -> DataFrame:
     key = F.concat_ws("-", "lang", F.floor(F.size(words(F.col("text"))) / 20).cast("string"))
-    return en.key_join(table(spark, d, "documents").select(F.col("doc_id").alias("record_id"), key.alias("k")), F.col("k"))
+    return (table(spark, d, "documents").select(F.col("doc_id").alias("record_id"), key.alias("k"))).where("k is not null")
 
 
 @query(f"WITH {_KEYS} SELECT count(*) AS pairs FROM kb")
 def baseline_key_blocking(spark: SparkSession, d: str) -> DataFrame:
     """Classical blocking: all pairs within a key (language and length)."""
-    return _blocks(spark, d).agg(F.count(F.lit(1)).alias("pairs"))
+    return _pairs_within(_block_keys(spark, d))
+
+
+def _pairs_within(keys: DataFrame) -> DataFrame:
+    """How many pairs share a key: counted from the sizes of the blocks, never made."""
+    n = keys.groupBy("k").agg(F.count(F.lit(1)).alias("n"))
+    return n.agg(F.coalesce(F.sum(F.expr("n * (n - 1) div 2")), F.lit(0)).alias("pairs"))
 
 
 @query(f"WITH {GRAMS}, {_KEYS}, t AS (SELECT count(*) AS n FROM documents) SELECT (SELECT count(*) FROM kb) AS pairs, round(1 - (SELECT count(*) FROM kb) / (n * (n - 1) / 2), 6) AS reduction, round((SELECT count(*) FROM kb JOIN dp USING (l, r)) / (SELECT count(*) FROM dp), 6) AS completeness FROM t")
 def blocking_quality(spark: SparkSession, d: str) -> DataFrame:
-    b, t = _blocks(spark, d), doc_pairs(spark, d).select("l", "r")
+    keys, t = _block_keys(spark, d), doc_pairs(spark, d).select("l", "r")
+    side = lambda c: keys.select(F.col("record_id").alias(c), F.col("k").alias(f"k{c}"))
+    hit = t.join(side("l"), "l").join(side("r"), "r").where("kl = kr")
     one = lambda df, n: df.agg(F.count(F.lit(1)).alias(n))
-    x = one(table(spark, d, "documents"), "n").crossJoin(one(b, "pairs")).crossJoin(one(t, "t")).crossJoin(one(b.join(t, ["l", "r"]), "hit"))
+    x = one(table(spark, d, "documents"), "n").crossJoin(_pairs_within(keys)).crossJoin(one(t, "t")).crossJoin(one(hit, "hit"))  # single rows
     return x.select("pairs", F.round(1 - F.col("pairs") / (F.col("n") * (F.col("n") - 1) / 2), 6).alias("reduction"), F.round(F.col("hit") / F.col("t"), 6).alias("completeness"))
 
 
