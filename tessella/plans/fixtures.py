@@ -67,7 +67,7 @@ SELECT record_id, orig_id, concat('s', CAST({choice("record_id", 8)} AS STRING))
     CASE {choice(f"concat('nm', {_ID})", 6)} WHEN 0 THEN concat(substr(name, 1, 1), substr(name, 3, 1), substr(name, 2, 1), substr(name, 4)) WHEN 1 THEN concat(upper(name), ' inc') WHEN 2 THEN concat(substr(name, 1, 3), substr(name, 5)) ELSE name END,
     CASE {choice(f"concat('ad', {_ID})", 4)} WHEN 0 THEN concat(substr(address, 1, 3), substr(address, 5)) WHEN 1 THEN concat(substr(address, 1, 14), ' st') ELSE address END,
     CASE {choice(f"concat('ph', {_ID})", 5)} WHEN 0 THEN NULL WHEN 1 THEN concat(substr(phone, 1, 9), 'x') ELSE phone END,
-    nation, CASE {choice(f"concat('ba', {_ID})", 4)} WHEN 0 THEN round(balance * 1.005, 2) WHEN 1 THEN floor(balance * 1.25) ELSE balance END
+    nation, CASE {choice(f"concat('ba', {_ID})", 4)} WHEN 0 THEN floor(balance * 1.005 * 100) / 100 WHEN 1 THEN floor(balance * 1.25) ELSE balance END
   FROM base WHERE {choice(f"concat('copy', {_ID})", 5)} = 0
   UNION ALL
   SELECT concat('c', {_ID}), k + {NAMESAKE}, name, concat(substr(address, 1, 9), ' ', {_word(f"concat('z', {_ID})", 1, 3).replace(' || ', ', ')}, ' ', CAST({choice(f"concat('zn', {_ID})", 200)} AS STRING)),
