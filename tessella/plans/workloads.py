@@ -24,7 +24,7 @@ def w1_mapping(spark: SparkSession, d: str) -> dict[str, DataFrame]:
 
 def w2_dedup(spark: SparkSession, d: str) -> dict[str, DataFrame]:
     """Duplicates among documents against exact rules: same precision, far higher recall."""
-    return {"overlap": eq.pair_overlap_counts(spark, d), "incumbent": eq.pair_quality(spark, d), "clusters": eq.cluster_quality(spark, d), "published": eq.estimated_quality(spark, d)}
+    return {"overlap": eq.pair_overlap_counts(spark, d), "incumbent": eq.pair_quality(spark, d), "clusters": eq.cluster_quality(spark, d), "published": eq.published_quality(spark)}
 
 
 def w2_by_source(spark: SparkSession, d: str, sources: list[str]) -> DataFrame:

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from tessella.functions.numerics import t_two_sided, welch
 from tessella.operators.exchange import confidence, majority_right
-from tessella.plans.entity_queries import estimated_quality
+from tessella.plans.entity_queries import published_quality
 
 
 @pytest.mark.parametrize(
@@ -32,8 +32,8 @@ def test_welch_by_hand(spark):
     assert r["nu"] == pytest.approx(0.85**2 / (0.4**2 / 9 + 0.45**2 / 19))
 
 
-def test_published_arithmetic(spark, sf_dir):
-    r = estimated_quality(spark, sf_dir).first()
+def test_published_arithmetic(spark):
+    r = published_quality(spark).first()
     assert int(r["true_incumbent"]) == 7444
     assert round(r["total"]) == 182453
     assert (round(r["precision_incumbent"], 2), round(r["recall_ours"], 3), round(r["recall_incumbent"], 2)) == (0.97, 0.989, 0.04)
