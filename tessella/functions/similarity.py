@@ -5,16 +5,24 @@ from __future__ import annotations
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
-from tessella.functions.text import char_grams, normal_name, words
+from tessella.functions.text import char_grams, gram_set, normal_name, words
 
 
 def _both(a: Column, b: Column, s: Column) -> Column:
     return F.when(a.isNotNull() & b.isNotNull(), s)
 
 
+def plain(x: Column) -> Column:
+    """Lower case, all but letters and digits as single blanks, none at the ends."""
+    return F.trim(F.regexp_replace(F.lower(x), r"[^\p{L}\p{N}]+", " "))
+
+
+def same(x: Column, y: Column) -> Column:
+    return _both(x, y, (x == y).cast("double"))
+
+
 def sim_exact(a: Column, b: Column) -> Column:
-    n = lambda x: F.trim(F.regexp_replace(F.lower(x), r"[^\p{L}\p{N}]+", " "))
-    return _both(a, b, (n(a) == n(b)).cast("double"))
+    return same(plain(a), plain(b))
 
 
 def jaccard(x: Column, y: Column) -> Column:
@@ -30,6 +38,11 @@ def sim_trigram(a: Column, b: Column) -> Column:
     return _both(a, b, F.size(F.array_intersect(x, y)) / F.sqrt(F.size(x) * F.size(y)))
 
 
+def cosine_of_sets(x: Column, y: Column) -> Column:
+    """Of two arrays without repeats, neither empty."""
+    return _both(x, y, F.size(F.array_intersect(x, y)) / F.sqrt(F.size(x) * F.size(y)))
+
+
 def sim_token_jaccard(a: Column, b: Column) -> Column:
     return _both(a, b, jaccard(F.array_distinct(words(a)), F.array_distinct(words(b))))
 
@@ -66,5 +79,8 @@ def similarity_bin(a: Column, b: Column, s: Column, bins: int = 10) -> Column:
     return F.when(a.isNull() & b.isNull(), -1).when(a.isNull() | b.isNull(), -2).otherwise(F.least(F.floor(s * bins), F.lit(bins - 1))).cast("int")
 
 
+#: Similarities of something that is made of each value alone (null of null only): what is made, and how two of these compare. Joins
+#: make it once a record, not once a pair.
+MADE_ONCE = {sim_trigram: (gram_set, cosine_of_sets), sim_exact: (plain, same)}
 #: Which similarity suits which inferred type.
 SIM_BY_TYPE = {"string": sim_trigram, "text": sim_token_jaccard, "number": sim_numeric, "timestamp": sim_temporal, "vector": sim_vector_cosine, "key": sim_exact}
