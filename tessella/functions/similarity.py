@@ -70,6 +70,11 @@ def sim_vector_cosine(a: Column, b: Column) -> Column:
     return _both(a, b, dot(a, b) / F.sqrt(dot(a, a) * dot(b, b)))
 
 
+def sim_equal(a: Column, b: Column) -> Column:
+    """1 or 0 by the values as they are."""
+    return same(a, b)
+
+
 def sim_soundex(a: Column, b: Column) -> Column:
     return _both(a, b, (F.soundex(a) == F.soundex(b)).cast("double"))
 
@@ -82,5 +87,7 @@ def similarity_bin(a: Column, b: Column, s: Column, bins: int = 10) -> Column:
 #: Similarities of something that is made of each value alone (null of null only): what is made, and how two of these compare. Joins
 #: make it once a record, not once a pair.
 MADE_ONCE = {sim_trigram: (gram_set, cosine_of_sets), sim_exact: (plain, same)}
+#: The same for joins of blocks (``block_similarities``): what is made of each value, and the name of the comparison in arrays.
+KERNELS = {sim_trigram: (gram_set, "grams"), sim_exact: (plain, "same"), sim_equal: (lambda x: x.cast("string"), "same"), sim_numeric: (lambda x: x.cast("double"), "number")}
 #: Which similarity suits which inferred type.
 SIM_BY_TYPE = {"string": sim_trigram, "text": sim_token_jaccard, "number": sim_numeric, "timestamp": sim_temporal, "vector": sim_vector_cosine, "key": sim_exact}
