@@ -24,7 +24,7 @@ def put_features(base: str, t: pa.Table) -> pa.Table:
     fs.create_dir(folder)
     part = f"{folder}/{uuid.uuid4().hex}.part"
     t = t.drop_columns("block").combine_chunks()
-    with fs.open_output_stream(part) as out, pa.ipc.new_file(out, t.schema) as w:
+    with fs.open_output_stream(part) as out, pa.ipc.new_file(out, t.schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as w:
         w.write_table(t)
     fs.move(part, f"{folder}/{block}.arrow")
     return pa.table({"block": pa.array([block], pa.int32()), "rows": pa.array([len(t)], pa.int64())})
@@ -37,8 +37,8 @@ def get_features(base: str, block: int) -> pa.Table | None:
     path = f"{folder}/{block}.arrow"
     if fs.get_file_info(path).type == pafs.FileType.NotFound:
         return None
-    source = pa.memory_map(path) if isinstance(fs, pafs.LocalFileSystem) else fs.open_input_file(path)
-    return pa.ipc.open_file(source).read_all()
+    with fs.open_input_file(path) as f:
+        return pa.ipc.open_file(f).read_all()
 
 
 def rounded(x: np.ndarray) -> np.ndarray:

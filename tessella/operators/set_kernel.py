@@ -29,13 +29,25 @@ def _expanded(ids: pa.ListArray, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarr
     return i, values.take(pa.array(first[a[i]] + k // m[b[i]])), values.take(pa.array(first[b[i]] + k % m[b[i]]))
 
 
+def _ids(ids: pa.ListArray, one: pa.Array) -> pa.ListArray:
+    """Lists of ids; of no list the single id ``one``."""
+    none = ids.is_null().to_numpy(zero_copy_only=False)
+    size = np.where(none, 1, ids.value_lengths().fill_null(0).to_numpy(zero_copy_only=False)).astype(np.int64)
+    first = np.append(0, np.cumsum(size))
+    source = np.zeros(first[-1], np.int64)
+    several = np.repeat(~none, size)
+    source[several] = np.arange(several.sum())
+    source[~several] = len(ids.flatten()) + np.flatnonzero(none)
+    return pa.ListArray.from_arrays(pa.array(first.astype(np.int32)), pa.concat_arrays([ids.flatten(), one]).take(pa.array(source)))
+
+
 def similar_sets(t: pa.Table, threshold: float, measure: str, schema: pa.Schema) -> pa.Table:
     """(l, r, many_l, many_r, common, nl, nr) of the sets of a group that are alike enough, where the group's token is the first that
     they share: so each pair comes from one group.
 
     ``t``: class, ids, many, n, at (the place of the group's token), seeks, found (roles of the set: the larger one of a pair
     seeks, the smaller one is found), fresh (null: every pair counts), seek_size, found_size (lengths of prefixes with ``SHARE``
-    tokens to be shared), least (the least overlap of a set that seeks), toks (rare ones first)."""
+    tokens to be shared), least (the least overlap of a set that seeks), toks (rare ones first); ids null where the class is the only one."""
     t = t.take(pc.sort_indices(t, [("n", "ascending"), ("class", "ascending")])).combine_chunks()
     col = lambda c: t[c].to_numpy()
     one = lambda c: t[c].chunk(0) if t[c].num_chunks else pa.array([], t.schema.field(c).type)
@@ -44,12 +56,12 @@ def similar_sets(t: pa.Table, threshold: float, measure: str, schema: pa.Schema)
     toks = one("toks").flatten().to_numpy()
     row = np.repeat(np.arange(m), n)
     place = np.arange(len(row)) - np.repeat(np.cumsum(n) - n, n)
-    names, tok, count = np.unique(toks, return_inverse=True, return_counts=True)
+    _, tok, count = np.unique(toks, return_inverse=True, return_counts=True)
     kept = count > 1  # the others are not shared
     keep = kept[tok]
     row, place, tok = row[keep], place[keep], (np.cumsum(kept) - 1)[tok[keep]]
     words = (int(kept.sum()) + 63) // 64
-    whole, early = _bits(row, tok, m, words), None
+    whole = _bits(row, tok, m, words)
     before = place < at[row]
     early = _bits(row[before], tok[before], m, words)
 
@@ -115,6 +127,6 @@ def similar_sets(t: pa.Table, threshold: float, measure: str, schema: pa.Schema)
     if not outs:
         return schema.empty_table()
     a, b, common = (np.concatenate(o) for o in zip(*outs, strict=True))
-    i, l, r = _expanded(one("ids"), a, b)
+    i, l, r = _expanded(_ids(one("ids"), one("class")), a, b)
     many = col("many")
     return pa.table([l, r, pa.array(many[a[i]]), pa.array(many[b[i]]), pa.array(common[i].astype(np.int32)), pa.array(n[a[i]].astype(np.int32)), pa.array(n[b[i]].astype(np.int32))], schema=schema)

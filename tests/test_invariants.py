@@ -585,8 +585,9 @@ def test_block_similarities_are_those_of_pairs(spark, sf_dir, monkeypatch):
     want = en.pair_similarities(pairs.distinct(), r, eq.SIMS)
     key = lambda df: sorted((x["l"], x["r"], x["attr"], -1.0 if x["sim"] is None else x["sim"], x["bin"]) for x in df.collect())
     monkeypatch.setattr(en, "RECORDS", 30)
-    assert key(en.block_similarities(pairs, r, eq.SIMS, r.count())) == key(want)
-    few = en.block_similarities(pairs, r, eq.SIMS, r.count(), lowest=2, seed="b")
+    features = state.saved(en.record_features(r, eq.SIMS, r.count()), "features")
+    assert key(en.block_similarities(pairs, features, eq.SIMS)) == key(want)
+    few = en.block_similarities(pairs, features, eq.SIMS, lowest=2, seed="b")
     assert few.count() < want.count()
     assert key(en.bootstrap_bins(few, 2, "b")) == key(en.bootstrap_bins(want, 2, "b"))
 
